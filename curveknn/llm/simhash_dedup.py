@@ -16,7 +16,7 @@ from math import comb
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .bitmath import local_links, simhash
@@ -108,14 +108,14 @@ def plan_parts(sample: np.ndarray, n: int, tau: int) -> list[Part]:
 
 
 def fingerprint_rows(docs: DataFrame, width: int = 4) -> DataFrame:
-    """docs(doc_id, text) -> (doc_id, fp long): map only, the text never leaves its task."""
+    """docs(doc_id, text) -> (doc_id, text_hash, fp long): map only, the text never leaves its task."""
 
     def run(batches):
         for b in batches:
             fps = np.fromiter((simhash(t or "", width) for t in b.column("text").to_pylist()), np.uint64, b.num_rows)
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(fps.view(np.int64))], names=["doc_id", "fp"])
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("text_hash"), pa.array(fps.view(np.int64))], names=["doc_id", "text_hash", "fp"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, fp long")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_hash"), "text").mapInArrow(run, "doc_id long, text_hash long, fp long")
 
 
 def links(fps: DataFrame, tau: int, parts: list[Part], block: int = BLOCK) -> DataFrame:
@@ -185,19 +185,35 @@ def links(fps: DataFrame, tau: int, parts: list[Part], block: int = BLOCK) -> Da
     return keyed.repartition(*[F.col(k) for k in keys]).sortWithinPartitions(*keys).mapInArrow(run, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, tau: int = 4, width: int = 4) -> DataFrame:
-    """docs(doc_id, text) -> (doc_id, fp long, component_id): the class of each document by its smallest doc_id reachable."""
-    prints = materialize(fingerprint_rows(docs, width), "simhash")
-    distinct = materialize(prints.groupBy("fp").agg(F.min("doc_id").alias("first_id")), "fps")
+def classes(prints: DataFrame, tau: int) -> DataFrame:
+    """Written rows (doc_id, text_hash, fp) -> (fp, keeper): for each fingerprint the first row of its class, by (doc_id, hash), nulls first."""
+    place = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "text_hash")
+    distinct = materialize(prints.groupBy("fp").agg(F.min(place).alias("first")), "fps")
     n = distinct.count()
     share = min(1.0, 2.0 * PLAN_SAMPLE / max(1, n))
     sample = np.array([r.fp for r in distinct.select("fp").sample(False, share, 7).limit(PLAN_SAMPLE).collect()], np.int64).view(np.uint64)
     labels = contract(links(distinct.select("fp"), tau, plan_parts(sample, max(2, n), tau)))
     named = distinct.join(labels.select(F.col("node").alias("fp"), "label"), "fp")
-    classes = named.groupBy("label").agg(F.min("first_id").alias("component_id"))
-    linked = named.join(classes, "label").select("fp", "component_id")
-    per_fp = distinct.join(linked, "fp", "left").select("fp", F.coalesce("component_id", "first_id").alias("component_id"))
-    return prints.join(per_fp, "fp").select("doc_id", "fp", "component_id")
+    best = named.groupBy("label").agg(F.min("first").alias("keeper"))
+    linked = named.join(best, "label").select("fp", "keeper")
+    return distinct.join(linked, "fp", "left").select("fp", F.coalesce("keeper", "first").alias("keeper"))
+
+
+def near_duplicates(docs: DataFrame, tau: int = 4, width: int = 4) -> DataFrame:
+    """docs(doc_id, text) -> (doc_id, fp long, component_id): the class of each document by its smallest doc_id reachable (null if one has none)."""
+    prints = materialize(fingerprint_rows(docs, width), "simhash")
+    return prints.join(classes(prints, tau), "fp").select("doc_id", "fp", F.col("keeper.doc_id").alias("component_id"))
+
+
+def keep_one(docs: DataFrame, tau: int = 4, width: int = 4) -> DataFrame:
+    """One row of each class stays, the first by (doc_id, hash of the text); columns as they were."""
+    keys = [F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("_id"), F.col("text_hash").alias("_h")]
+    prints = materialize(fingerprint_rows(docs, width), "simhash")
+    keepers = materialize(classes(prints, tau).select("keeper.*").distinct().select(*keys), "keepers")
+    own = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long").cast("string"), F.lit(""))).withColumn("_h", F.xxhash64("text"))
+    left = own.join(keepers, ["_id", "_h"], "left_semi")
+    once = Window.partitionBy("_id", "_h").orderBy("_h")  # rows equal in id and text are alike
+    return left.withColumn("_rank", F.row_number().over(once)).where("_rank = 1").select(*docs.columns)
 
 
 def op1_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:
