@@ -1,5 +1,410 @@
-QUERIES = {}
+"""The registered queries of the engine: every block, method, variant, baseline and measure on the given tables."""
 
+from __future__ import annotations
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+import tempfile
+from functools import partial
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from ..functions import grid, shifts, zorder
+from ..operators import baseline, exact, join, knn, measure, theory, update
+from ..operators.index import CurveIndex
+from ..sources import fixtures as fx
+from ..streaming.stream import IndexHolder, apply_updates
+from . import sql
+
+K, GAMMA = 10, 20
+_HELD: dict[tuple, CurveIndex] = {}
+
+
+def asked(ps: fx.PointSet, m: int = 20, edges: bool = True) -> list[tuple[int, ...]]:
+    return fx.uniform_queries(ps, m) + (fx.edge_queries(ps) if edges else [])
+
+
+ASKED = {ps.name: asked(ps) for ps in (fx.ORDERS, fx.EVENTS, fx.LINEITEM, fx.PART, fx.CUSTOMER, fx.DOCS, fx.embeddings(2), fx.embeddings(4))}
+
+
+def points(spark: SparkSession, d: str, ps: fx.PointSet) -> DataFrame:
+    return ps.load(spark, d)
+
+
+def index(spark: SparkSession, d: str, ps: fx.PointSet, alpha: int | None = None, vectors=None, curve: str = "z") -> CurveIndex:
+    """Built once for each session and set; the runs are files, so later queries only read."""
+    at = (spark.sparkContext.applicationId, d, ps.name, alpha, tuple(vectors or ()), curve)
+    if at not in _HELD:
+        _HELD[at] = CurveIndex.build(points(spark, d, ps), ps.spec, alpha, vectors=vectors, curve=curve)
+    return _HELD[at]
+
+
+def q_of(spark: SparkSession, ps: fx.PointSet, rows=None) -> DataFrame:
+    return fx.frame(spark, rows or ASKED[ps.name], ps.spec.d)
+
+
+def flagship(spark: SparkSession, d: str) -> DataFrame:
+    return exact.exact_knn(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS), K)
+
+
+# -- building blocks ------------------------------------------------------------------------------------------------------
+def zorder_example(spark, d):
+    one = spark.createDataFrame([(2, 6)], "a long, b long")
+    z = zorder.encode([F.col("a"), F.col("b")], 3)
+    back = zorder.decode(F.col("z"), 2, 3)
+    return one.select("a", "b", z.alias("z")).withColumns({"back_a": back[0], "back_b": back[1]})
+
+
+def zorder_orders(spark, d):
+    ps = fx.ORDERS
+    return points(spark, d, ps).select("pid", zorder.encode([F.col("y1"), F.col("y2")], 26).alias("z"))
+
+
+def zorder_wide(spark, d):
+    ps = fx.embeddings(10)
+    words = zorder.encode_words([F.col(c) for c in ps.spec.coords], 17)
+    return points(spark, d, ps).select("pid", *[w.alias(f"w{i}") for i, w in enumerate(words)])
+
+
+def grid_unit_scale(spark, d):
+    ev = spark.read.parquet(f"{d}/events.parquet").select(F.col("event_id").cast("long").alias("pid"), F.col("value").cast("double").alias("y1"), F.col("user_id").cast("double").alias("y2"))
+    return grid.unit_scale(ev, ["y1", "y2"], 20)
+
+
+def shift_apply(spark, d):
+    ps = fx.EVENTS
+    from ..operators.index import keyed
+
+    return keyed(points(spark, d, ps), ps.spec, shifts.make(2, ps.spec.bits, 2)).select("run", "pid", "z")
+
+
+def index_positions(spark, d):
+    return index(spark, d, fx.ORDERS, 2).positions().select("run", "pid", "z", "pos")
+
+
+def directory_counts(spark, d):
+    return measure.space(index(spark, d, fx.ORDERS, 2)).select("run", "n_rows")
+
+
+def successor(spark, d):
+    w = knn.windows(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS, 2), GAMMA)
+    return w.select("qid", "run", "s", "a", "b", "total")
+
+
+def neighbourhood(spark, d):
+    return knn.candidates(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS, 2), GAMMA).select("qid", "run", "pos", "pid", "dist2")
+
+
+def candidate_union(spark, d):
+    return knn.distinct_candidates(knn.candidates(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS, 2), GAMMA))
+
+
+# -- search ---------------------------------------------------------------------------------------------------------------
+def curve(ps: fx.PointSet, spark, d, alpha=None, gamma=GAMMA, runs=None, where=None, plan="auto"):
+    return knn.curve_knn(q_of(spark, ps), index(spark, d, ps, alpha), K, gamma, runs, where, plan=plan)
+
+
+def single_point_sql(spark, d):
+    idx = index(spark, d, fx.ORDERS, 2)
+    sql.register(idx, "orders_curve")
+    return spark.sql(sql.curve_knn_sql(idx, "orders_curve", ASKED["orders2d"][3][1:], K)).select("pid", "dist2", "dist")
+
+
+def staged(spark, d):
+    return knn.staged_knn(ASKED["orders2d"][3][1:], index(spark, d, fx.ORDERS, 2), K).drop("qid", "rank")
+
+
+def exact_query(ps: fx.PointSet, spark, d, **kw):
+    return exact.exact_knn(q_of(spark, ps), index(spark, d, ps), K, GAMMA, **kw).drop("certified")
+
+
+def exact_metric(metric: str, spark, d):
+    return exact.exact_knn(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS), K, GAMMA, metric=metric).select("qid", "pid", F.col("dist2").alias("measure"), "rank")
+
+
+def radius_scan(spark, d):
+    ps, q = fx.ORDERS, q_of(spark, fx.ORDERS)
+    near = knn.curve_knn(q, index(spark, d, ps), K)
+    radii = near.where(F.col("rank") == K).select("qid", F.ceil("dist").cast("long").alias("r"))
+    return exact.radius_scan_knn(q, points(spark, d, ps), ps.spec, radii, K)
+
+
+def _flags(spark, d, ps=fx.EVENTS):
+    q, idx = q_of(spark, ps), index(spark, d, ps, 2)
+    c = knn.candidates(q, idx, GAMMA).persist()
+    return exact.certificates(c, q, idx, K), idx
+
+
+def interval_sizes(spark, d):
+    return _flags(spark, d)[0].select("qid", "run", "r", "p_lo", "p_hi", "l")
+
+
+def certificate_flags(spark, d):
+    return _flags(spark, d)[0].select("qid", "run", "by_count", "by_interval")
+
+
+def best_run(spark, d):
+    return exact.best_run(_flags(spark, d)[0])
+
+
+# -- joins ----------------------------------------------------------------------------------------------------------------
+def _order_queries(spark, d) -> DataFrame:
+    return points(spark, d, fx.ORDERS).where("pid % 751 = 0").select(F.col("pid").alias("qid"), F.col("y1").alias("x1"), F.col("y2").alias("x2"), "o_orderstatus")
+
+
+def _event_queries(spark, d) -> DataFrame:
+    return points(spark, d, fx.EVENTS).where("pid % 101 = 0").select(F.col("pid").alias("qid"), F.col("y1").alias("x1"), F.col("y2").alias("x2"))
+
+
+def knn_join(spark, d):
+    return join.curve_knn_join(_order_queries(spark, d).drop("o_orderstatus"), index(spark, d, fx.ORDERS, 2), K, GAMMA)
+
+
+def knn_join_shuffle(spark, d):
+    return join.curve_knn_join(_order_queries(spark, d).drop("o_orderstatus"), index(spark, d, fx.ORDERS, 2), K, GAMMA, plan="shuffle")
+
+
+def self_join(spark, d):
+    return join.curve_knn_join(_event_queries(spark, d), index(spark, d, fx.EVENTS, 2), K, GAMMA, exclude_self=True)
+
+
+def exact_join(spark, d):
+    return join.exact_knn_join(_order_queries(spark, d).drop("o_orderstatus"), index(spark, d, fx.ORDERS), K).drop("certified")
+
+
+def exact_join_filtered(spark, d):
+    return join.exact_knn_join(_event_queries(spark, d), index(spark, d, fx.EVENTS), K, where_p="event_type = 'click'", where_q="qid % 2 = 0", exclude_self=True).drop("certified")
+
+
+def within(how: str, ps: fx.PointSet, theta: int, spark, d):
+    q = _event_queries(spark, d) if ps is fx.EVENTS else q_of(spark, ps)
+    out = join.within_join(q, index(spark, d, ps), theta, how)
+    return out.select("qid") if how in ("semi", "anti") else out
+
+
+# -- predicates -----------------------------------------------------------------------------------------------------------
+def where_query(ps: fx.PointSet, condition: str, spark, d):
+    return exact.exact_knn(q_of(spark, ps), index(spark, d, ps), K, where=condition).drop("certified")
+
+
+def pair_predicate(spark, d):
+    sup = points(spark, d, fx.SUPPLIER).select(F.col("pid").alias("qid"), F.col("y1").alias("x1"), "s_nationkey")
+    return baseline.scan_knn_join(sup, points(spark, d, fx.CUSTOMER), fx.CUSTOMER.spec, 3, where_pq="s_nationkey = c_nationkey")
+
+
+def docs_quality(spark, d):
+    good = spark.read.parquet(f"{d}/labels.parquet").where("quality = 1").select(F.col("doc_id").cast("long").alias("pid"))
+    rows = points(spark, d, fx.DOCS).join(good, "pid", "left_semi").where("lang = 'en'")
+    idx = CurveIndex.build(rows, fx.DOCS.spec)
+    return exact.exact_knn(q_of(spark, fx.DOCS), idx, K).drop("certified")
+
+
+# -- updates --------------------------------------------------------------------------------------------------------------
+_CUT = 20 * 86_400
+
+
+def _base_and_rest(spark, d):
+    ev = points(spark, d, fx.EVENTS)
+    return ev.where(F.col("y2") < _CUT), ev.where(F.col("y2") >= _CUT)
+
+
+def _after(idx, spark):
+    return exact.exact_knn(q_of(spark, fx.EVENTS), idx, K).drop("certified")
+
+
+def after_insert(spark, d):
+    base, rest = _base_and_rest(spark, d)
+    return _after(update.insert(CurveIndex.build(base, fx.EVENTS.spec), rest), spark)
+
+
+def after_delete(spark, d):
+    ev = points(spark, d, fx.EVENTS)
+    return _after(update.delete(CurveIndex.build(ev, fx.EVENTS.spec), ev.where("pid % 7 = 0").select("pid")), spark)
+
+
+def after_upsert(spark, d):
+    base, _ = _base_and_rest(spark, d)
+    ev = points(spark, d, fx.EVENTS).where("pid % 5 = 0")
+    moved = ev.withColumn("y1", F.col("y1") + 1000)
+    return _after(update.compact(update.upsert(CurveIndex.build(base, fx.EVENTS.spec), moved)), spark)
+
+
+def stream_insert(spark, d):
+    base, rest = _base_and_rest(spark, d)
+    holder = IndexHolder(CurveIndex.build(base, fx.EVENTS.spec))
+    schema = spark.read.parquet(f"{d}/events.parquet").schema
+    raw = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(d)
+    raw.createOrReplaceTempView("events_arriving")
+    arriving = spark.sql(fx.EVENTS.spark.replace("{src}", "events_arriving")).where(F.col("y2") >= _CUT)
+    done = apply_updates(arriving, holder, tempfile.mkdtemp(prefix="stream-"))
+    done.awaitTermination()
+    return _after(holder.index, spark)
+
+
+# -- baselines ------------------------------------------------------------------------------------------------------------
+def scan(spark, d):
+    return baseline.scan_knn(ASKED["orders2d"][3][1:], points(spark, d, fx.ORDERS), fx.ORDERS.spec, K).drop("qid")
+
+
+def scan_udf(spark, d):
+    return baseline.scan_knn_udf(ASKED["orders2d"][3][1:], points(spark, d, fx.ORDERS), fx.ORDERS.spec, K).drop("qid")
+
+
+def scan_join(spark, d):
+    return baseline.scan_knn_join(q_of(spark, fx.ORDERS), points(spark, d, fx.ORDERS), fx.ORDERS.spec, K)
+
+
+def _rings(spark, d):
+    return baseline.build_rings(points(spark, d, fx.ORDERS), fx.ORDERS.spec, baseline.lattice_pivots(fx.ORDERS.spec, fx.ORDERS.extent))
+
+
+def ring(spark, d):
+    return baseline.ring_knn(q_of(spark, fx.ORDERS, asked(fx.ORDERS, edges=False)), _rings(spark, d), K).drop("rounds")
+
+
+def ring_join(spark, d):
+    q = q_of(spark, fx.ORDERS, asked(fx.ORDERS, edges=False))
+    radii = knn.curve_knn(q, index(spark, d, fx.ORDERS), K).where(F.col("rank") == K).select("qid", F.ceil("dist").cast("long").alias("r"))
+    return baseline.ring_knn_join(q, _rings(spark, d), K, radii)
+
+
+def rankagg(stop: str, spark, d):
+    return baseline.rankagg_knn(q_of(spark, fx.EVENTS, asked(fx.EVENTS, edges=False)), baseline.build_projections(points(spark, d, fx.EVENTS), fx.EVENTS.spec), K, stop)
+
+
+def hilbert(spark, d):
+    return baseline.hilbert_knn(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS, vectors=shifts.diagonal(2, 26), curve="hilbert"), K)
+
+
+def diagonal(spark, d):
+    return knn.curve_knn(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS, vectors=shifts.diagonal(2, 26)), K, GAMMA)
+
+
+def lsh(spark, d):
+    ps = fx.embeddings(10)
+    return baseline.lsh_knn(fx.frame(spark, fx.uniform_queries(ps, 20), 10), points(spark, d, ps), ps.spec, K, width=8000.0)
+
+
+# -- measures -------------------------------------------------------------------------------------------------------------
+def _both(spark, d, alpha=2):
+    q = q_of(spark, fx.ORDERS)
+    return knn.curve_knn(q, index(spark, d, fx.ORDERS, alpha), K, GAMMA), baseline.scan_knn_join(q, points(spark, d, fx.ORDERS), fx.ORDERS.spec, K)
+
+
+def ratio(spark, d):
+    return measure.ratio(*_both(spark, d), K)
+
+
+def ratio_summary(spark, d):
+    return measure.ratio_summary(measure.ratio(*_both(spark, d), K))
+
+
+def recall(spark, d):
+    return measure.recall(*_both(spark, d))
+
+
+def false_positives(spark, d):
+    flags, idx = _flags(spark, d, fx.ORDERS)
+    return measure.false_positives(flags, idx)
+
+
+def candidate_counts(spark, d):
+    return measure.candidate_counts(knn.candidates(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS, 2), GAMMA))
+
+
+def certificate_rate(spark, d):
+    flags, _ = _flags(spark, d, fx.ORDERS)
+    return measure.certificate_rate(flags.select("qid", F.col("by_count").alias("certified")))
+
+
+def theory_levels(spark, d):
+    rows = [(dim, j, model, round(theory.level_prob(j, dim, model), 6)) for dim in (1, 2, 3, 4) for j in range(1, 9) for model in ("retoss", "nested")]
+    return spark.createDataFrame(rows, "d int, level int, model string, p double")
+
+
+def bench_cube(spark, d):
+    q = q_of(spark, fx.ORDERS)
+    truth = baseline.scan_knn_join(q, points(spark, d, fx.ORDERS), fx.ORDERS.spec, K).persist()
+    out = None
+    for alpha in (0, 2):
+        got = knn.curve_knn(q, index(spark, d, fx.ORDERS, alpha), K, GAMMA).persist()
+        for k in (1, K):
+            one = measure.ratio(got, truth, k).select(F.lit(alpha).alias("alpha"), F.lit(k).alias("k"), "ratio")
+            out = one if out is None else out.unionByName(one)
+    return out.cube("alpha", "k").agg(F.count("*").alias("n"), F.round(F.avg("ratio"), 6).alias("mean_ratio"))
+
+
+QUERIES = {
+    "q_zorder_example": zorder_example,
+    "q_zorder_orders": zorder_orders,
+    "q_zorder_wide": zorder_wide,
+    "q_grid_unit_scale": grid_unit_scale,
+    "q_shift_apply": shift_apply,
+    "q_index_positions": index_positions,
+    "q_directory": directory_counts,
+    "q_successor": successor,
+    "q_neighbourhood": neighbourhood,
+    "q_candidates": candidate_union,
+    "q_curve_knn_orders": partial(curve, fx.ORDERS),
+    "q_curve_knn_events": partial(curve, fx.EVENTS),
+    "q_curve_knn_lineitem": partial(curve, fx.LINEITEM),
+    "q_curve_knn_part_ties": partial(curve, fx.PART),
+    "q_curve_knn_customer": partial(curve, fx.CUSTOMER),
+    "q_curve_knn_emb4": partial(curve, fx.embeddings(4)),
+    "q_curve_knn_alpha0": partial(curve, fx.ORDERS, alpha=2, runs=(0,)),
+    "q_curve_knn_gamma_k": partial(curve, fx.ORDERS, alpha=2, gamma=K, runs=(1,)),
+    "q_curve_knn_where": partial(curve, fx.EVENTS, where="event_type = 'click'"),
+    "q_curve_knn_shuffle": partial(curve, fx.ORDERS, plan="shuffle"),
+    "q_curve_knn_sql": single_point_sql,
+    "q_curve_knn_staged": staged,
+    "q_exact_knn_orders": partial(exact_query, fx.ORDERS),
+    "q_exact_knn_events": partial(exact_query, fx.EVENTS),
+    "q_exact_knn_part": partial(exact_query, fx.PART),
+    "q_exact_knn_emb2": partial(exact_query, fx.embeddings(2)),
+    "q_exact_knn_emb4": partial(exact_query, fx.embeddings(4)),
+    "q_exact_certificate_interval": partial(exact_query, fx.ORDERS, certificate="interval"),
+    "q_exact_always_repair": partial(exact_query, fx.ORDERS, certificate="none"),
+    "q_exact_merged_radius": partial(exact_query, fx.ORDERS, radius="merged"),
+    "q_exact_shuffle": partial(exact_query, fx.ORDERS, plan="shuffle"),
+    "q_exact_l1": partial(exact_metric, "l1"),
+    "q_exact_linf": partial(exact_metric, "linf"),
+    "q_radius_scan": radius_scan,
+    "q_best_run": best_run,
+    "q_interval_sizes": interval_sizes,
+    "q_certificate_flags": certificate_flags,
+    "q_curve_knn_join": knn_join,
+    "q_curve_knn_join_shuffle": knn_join_shuffle,
+    "q_curve_knn_join_self": self_join,
+    "q_exact_knn_join": exact_join,
+    "q_exact_knn_join_filtered": exact_join_filtered,
+    "q_within_join": partial(within, "inner", fx.EVENTS, 20_000),
+    "q_within_count": partial(within, "count", fx.EVENTS, 20_000),
+    "q_within_semi": partial(within, "semi", fx.EVENTS, 20_000),
+    "q_within_anti": partial(within, "anti", fx.PART, 300),
+    "q_knn_where_selective": partial(where_query, fx.EVENTS, "user_id = 7"),
+    "q_knn_where_json": partial(where_query, fx.EVENTS, "get_json_object(props, '$.k') = '3'"),
+    "q_knn_where_empty": partial(where_query, fx.ORDERS, "o_orderstatus = 'none'"),
+    "q_knn_pair_predicate": pair_predicate,
+    "q_knn_docs_quality": docs_quality,
+    "q_after_insert": after_insert,
+    "q_after_delete": after_delete,
+    "q_after_upsert": after_upsert,
+    "q_stream_insert_knn": stream_insert,
+    "q_scan_knn": scan,
+    "q_scan_knn_udf": scan_udf,
+    "q_scan_knn_join": scan_join,
+    "q_ring_knn": ring,
+    "q_ring_knn_join": ring_join,
+    "q_rankagg_majority": partial(rankagg, "majority"),
+    "q_rankagg_threshold": partial(rankagg, "threshold"),
+    "q_hilbert_knn": hilbert,
+    "q_diag_shift_knn": diagonal,
+    "q_lsh_knn": lsh,
+    "q_ratio": ratio,
+    "q_ratio_summary": ratio_summary,
+    "q_recall": recall,
+    "q_false_positives": false_positives,
+    "q_candidate_counts": candidate_counts,
+    "q_certificate_rate": certificate_rate,
+    "q_theory_levels": theory_levels,
+    "q_bench_cube": bench_cube,
+}
