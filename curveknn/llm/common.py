@@ -49,6 +49,18 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def slices_of(batches, rows: int = 256):
+    """Arrow batches in slices, so that a worker holds few texts as Python objects at a time."""
+    for b in batches:
+        for at in range(0, b.num_rows, rows):
+            yield b.slice(at, rows)
+
+
+def boxed(rows: DataFrame) -> DataFrame:
+    """All columns of a row in one struct ``_row``, so that helper columns can't clash with them; unbox with select('_row.*')."""
+    return rows.select(F.struct(*[F.col(f"`{c}`") for c in rows.columns]).alias("_row"))
+
+
 def text_or_empty(name: str = "text") -> Column:
     return F.coalesce(F.col(name), F.lit(""))
 

@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import table
+from .common import boxed, table
 
 WIDTH = 13
 #: Most bytes of benchmark text that are broadcast at once; a larger benchmark is scanned in slices of this size.
@@ -132,19 +132,19 @@ def contaminated(n_hit, n_words):
 
 def remove_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """Keep the documents in which benchmark passages make up under a twentieth of the words; columns as they were."""
-    flagged = with_hits(docs, benchmark)
-    return flagged.where(~contaminated(F.col("_hits.n_hit"), F.col("_hits.n_words"))).select(*[docs[c] for c in docs.columns])
+    flagged = with_hits(boxed(docs), benchmark, "_row.text")
+    return flagged.where(~contaminated(F.col("_hits.n_hit"), F.col("_hits.n_words"))).select("_row.*")
 
 
 def remove_spans(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """Cut the hit words out of the texts instead of dropping documents."""
-    flagged = with_hits(docs, benchmark)
+    flagged = with_hits(boxed(docs), benchmark, "_row.text")
 
     @F.pandas_udf("string")
     def cut(text: pd.Series, spans: pd.Series) -> pd.Series:
         return pd.Series([t if s is None or not len(s) else _without(t, s) for t, s in zip(text, spans)], dtype=object)
 
-    return flagged.withColumn("text", cut("text", "_hits.spans")).select(*docs.columns)
+    return flagged.select(F.col("_row").withField("text", cut("_row.text", "_hits.spans")).alias("_row")).select("_row.*")
 
 
 def _without(text: str, spans) -> str:

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import id_crc_mod, table
+from .common import boxed, id_crc_mod, table
 
 BUCKETS = 1 << 16
 PENALTY = 12.0
@@ -206,7 +206,7 @@ def with_language(docs: DataFrame, model: Model, text: str = "text", into: str =
 def reject_unidentified(docs: DataFrame) -> DataFrame:
     """Drop documents in no known language; keep all others as they are."""
     model = train(docs.where(id_crc_mod("doc_id", 5) != 0).select("doc_id", "lang", "text"))
-    return with_language(docs, model).where("_language.lang <> 'und'").select(*[docs[c] for c in docs.columns])
+    return with_language(boxed(docs), model, "_row.text").where("_language.lang <> 'und'").select("_row.*")
 
 
 def op8_language_id(spark, sf_dir: str) -> DataFrame:

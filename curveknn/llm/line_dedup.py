@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialize, table
+from .common import boxed, materialize, slices_of, table
 
 MIN_WORDS = 50
 WINDOWS = "doc_id long, text_hash long, key long, spans array<struct<first:int,last:int,content:long>>"
@@ -64,7 +64,7 @@ def window_rows(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     schema = pa.schema([("doc_id", pa.int64()), ("text_hash", pa.int64()), ("key", pa.int64()), ("spans", pa.list_(pa.struct([("first", pa.int32()), ("last", pa.int32()), ("content", pa.int64())])))])
 
     def run(batches):
-        for b in batches:
+        for b in slices_of(batches):
             cols: list[list] = [[], [], [], []]
             for doc, th, text in zip(b.column("doc_id").to_pylist(), b.column("text_hash").to_pylist(), b.column("text").to_pylist()):
                 for key, spans in windows(text or "", min_words).items():
@@ -94,10 +94,13 @@ def repeated_runs(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     return materialize(runs.groupBy("doc_id", "text_hash").agg(F.sort_array(F.collect_list(F.struct("first", "last"))).alias("runs")), "runs")
 
 
-def with_runs(docs: DataFrame, min_words: int = MIN_WORDS, into: str = "_runs") -> DataFrame:
+def with_runs(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
+    """Rows as (_row struct of all columns, _runs)."""
     runs = repeated_runs(docs.select("doc_id", "text"), min_words)
-    named = runs.select(F.col("doc_id").alias("_doc"), F.col("text_hash").alias("_th"), F.col("runs").alias(into))
-    return docs.join(named, docs["doc_id"].cast("long").eqNullSafe(F.col("_doc")) & (F.xxhash64(docs["text"]) == F.col("_th")), "left").drop("_doc", "_th")
+    named = runs.select(F.col("doc_id").alias("_doc"), F.col("text_hash").alias("_th"), F.col("runs").alias("_runs"))
+    own = boxed(docs)
+    # merged at every size: what is deleted grows with the corpus
+    return own.join(named.hint("merge"), F.col("_row.doc_id").cast("long").eqNullSafe(F.col("_doc")) & (F.xxhash64("_row.text") == F.col("_th")), "left").select("_row", "_runs")
 
 
 def cut(text, runs):
@@ -109,13 +112,14 @@ def cut(text, runs):
 def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """The same rows and columns, texts without the runs that occurred before."""
     marked = with_runs(docs, min_words)
-    return marked.select(*[cut(F.col("text"), F.col("_runs")).alias("text") if c == "text" else F.col(c) for c in docs.columns])
+    return marked.select(F.col("_row").withField("text", cut(F.col("_row.text"), F.col("_runs"))).alias("_row")).select("_row.*")
 
 
 def op2_line_dedup(spark, sf_dir: str) -> DataFrame:
     marked = with_runs(table(spark, sf_dir, "documents").select("doc_id", "text"))
-    clean = cut(F.coalesce("text", F.lit("")), F.col("_runs"))
-    out = marked.select("doc_id", F.size(F.split(F.coalesce("text", F.lit("")), "\n", -1)).cast("long").alias("n_lines"), F.coalesce(F.aggregate("_runs", F.lit(0), lambda n, r: n + r["last"] - r["first"] + 1), F.lit(0)).cast("long").alias("n_deleted"), clean.alias("clean"))
+    text = F.coalesce("_row.text", F.lit(""))
+    deleted = F.coalesce(F.aggregate("_runs", F.lit(0), lambda n, r: n + r["last"] - r["first"] + 1), F.lit(0))
+    out = marked.select(F.col("_row.doc_id").alias("doc_id"), F.size(F.split(text, "\n", -1)).cast("long").alias("n_lines"), deleted.cast("long").alias("n_deleted"), cut(text, F.col("_runs")).alias("clean"))
     return out.select("doc_id", "n_lines", "n_deleted", F.length("clean").cast("long").alias("n_chars"), F.sha2("clean", 256).alias("clean_sha256"))
 
 
