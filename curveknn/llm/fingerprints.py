@@ -1,20 +1,25 @@
 """Document fingerprints by consistent weighted sampling, in DataFrame functions alone.
 
-Terms are pairs of neighbouring lower-cased words (a lone word pairs with nothing), weighted by their counts.  Each term falls into one of
-``BINS`` bins; within each bin the gamma-based sample of consistent weighted sampling is kept: with r, c ~ Gamma(2, 1) and
-b ~ U(0, 1) drawn from the term's hash, t = floor(ln w / r + b), and the term with the least ln c - r (t - b + 1) wins.  The pair
-(term, t) is the bin's sample, so that two documents agree in a bin with the probability of their generalised Jaccard similarity.
-One sample a bin costs one draw a term instead of one draw a term and sample.
+Terms are pairs of neighbouring lower-cased words (the last word pairs with the end), weighted by their counts.  Each term falls into
+one of ``BINS`` bins by its hash; within each bin the gamma-based sample of consistent weighted sampling is kept: with r, c ~ Gamma(2, 1)
+and b ~ U(0, 1) fixed by the term, t = floor(ln w / r + b), and the term with the least ln c - r (t - b + 1) wins.  The pair (term, t) is
+the bin's sample, so two documents agree in a bin with the probability of their generalised Jaccard similarity.  One sample a bin
+costs one draw a term instead of one draw a term and sample.
+
+The three variables are built so that weight one, the common case, needs no more than one of them.  With a1, a2, e2 exponential, put
+c = a1 + a2 and v = a1 / c, which is uniform and independent of c; then r = -ln v + e2 and b = 1 + ln v / r have the laws asked for,
+and at w = 1 (t = 0) the score c exp(-r (1 - b)) is just a1.
 
 A fingerprint is 4 hex digits a bin; a bin without terms is 0000.  Likeness is the share of equal bins among those not empty in both.
 
 Defined results: null, empty and blank texts have the all-zero fingerprint, and two such are alike (1.0); equal texts have equal
-fingerprints; repeated rows each give a row.
+fingerprints; repeated rows each give a row; an empty table gives none.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -22,7 +27,8 @@ from pyspark.sql import functions as F
 from .common import table, text_or_empty
 
 BINS = 128
-_UNIT = float(1 << 21)
+_RANKS = float((1 << 40) - 2)
+_BLANKS = "\t\n\r\f\x0b"
 
 
 def let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -30,102 +36,94 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
     return F.transform(F.array(value), body)[0]
 
 
-def uniform(h: Column, lane: int) -> Column:
-    """A number in (0, 1) from 21 bits of a hash; three lanes a hash."""
-    return (F.shiftrightunsigned(h, 21 * lane).bitwiseAND(F.lit((1 << 21) - 1)) + 0.5) / _UNIT
+def exponential(bits: Column, width: int) -> Column:
+    return -F.log((bits + 0.5) / float(1 << width))
 
 
-def sample(term: Column, weight: Column) -> Column:
-    """The term's draw as one long: bin, then rank in the bin (less is better), then 16 bits that name the sample."""
-    h1, h2 = F.xxhash64(term, F.lit(1)), F.xxhash64(term, F.lit(2))
+def heavy_draw(term: Column, n: Column, a1: Column) -> Column:
+    """ln of the score, and t, of a term of weight over one."""
+    h = F.xxhash64(term, F.lit(2))
+    base = F.struct(a1.alias("a1"), exponential(F.shiftrightunsigned(h, 32), 32).alias("a2"), exponential(h.bitwiseAND(F.lit((1 << 32) - 1)), 32).alias("e2"))
 
     def drawn(x: Column) -> Column:
-        r = -F.log(uniform(x["h1"], 0) * uniform(x["h1"], 1))
-        c = -F.log(uniform(x["h1"], 2) * uniform(x["h2"], 0))
-        return F.struct(r.alias("r"), F.log(c).alias("lc"), uniform(x["h2"], 1).alias("b"), F.shiftrightunsigned(x["h2"], 42).alias("tail"))
-
-    def packed(x: Column) -> Column:
-        t = F.floor(F.log(weight.cast("double")) / x["r"] + x["b"])
-        rank = F.least(F.greatest(((x["lc"] - x["r"] * (t - x["b"] + 1.0)) + 400.0) * 2147483648.0, F.lit(0.0)), F.lit(float((1 << 40) - 1))).cast("long")
-        name_ = F.pmod(F.xxhash64(term, t), F.lit(65535)) + 1
-        return F.shiftleft(F.pmod(term, F.lit(BINS)).cast("long"), 56).bitwiseOR(F.shiftleft(rank, 16)).bitwiseOR(name_)
-
-    return let(F.struct(h1.alias("h1"), h2.alias("h2")), lambda x: let(drawn(x), packed))
-
+        c, v = x["a1"] + x["a2"], -F.log(x["a1"] / (x["a1"] + x["a2"]))
+        return F.struct(F.log(c).alias("lc"), v.alias("v"), (v + x["e2"]).alias("r"))
 
-def terms(text: Column) -> Column:
-    """Sorted hashes of neighbouring words, repeats included."""
-    words = F.filter(F.split(F.lower(text), r"[\s]+"), lambda w: w != "")
-    hashed = F.transform(words, lambda w: F.xxhash64(w))
-    pairs = let(hashed, lambda h: F.when(F.size(h) < 2, h).otherwise(F.zip_with(F.slice(h, 1, F.size(h) - 1), F.slice(h, 2, F.size(h) - 1), lambda a, b: F.xxhash64(a, b))))
-    return F.sort_array(pairs)
+    def scored(x: Column) -> Column:
+        b = 1.0 - x["v"] / x["r"]
+        t = F.floor(F.log(n.cast("double")) / x["r"] + b)
+        return F.struct((x["lc"] - x["r"] * (t - b + 1.0)).alias("score"), t.alias("t"))
 
+    return let(base, lambda x: let(drawn(x), scored))
 
-def draws(text: Column) -> Column:
-    """One long for each distinct term. A term's count is the length of its run in the sorted hashes."""
 
-    def of_runs(h: Column) -> Column:
-        shifted = F.concat(F.slice(h, 2, F.size(h)), F.array(F.lit(None).cast("long")))
-        last = F.zip_with(h, shifted, lambda a, b: a.eqNullSafe(b))  # true where the next is the same
-        ends = F.filter(F.transform(last, lambda same, i: F.when(~same, i)), lambda i: i.isNotNull())
-        return let(ends, lambda e: F.zip_with(e, F.concat(F.array(F.lit(-1)), F.slice(e, 1, F.greatest(F.size(e) - 1, F.lit(0)))), lambda a, b: F.struct(F.get(h, a).alias("term"), (a - b).alias("n"))))
-
-    return let(terms(text), lambda h: F.transform(of_runs(h), lambda x: sample(x["term"], x["n"])))
+def draw(term: Column, n: Column) -> Column:
+    """The term's draw as one long: bin, then 40 bits of rank in the bin (less is better), then 16 bits that name the sample.
 
+    The term's own hash gives the name (16 low bits), the bin and the first exponential (40 high bits).
+    """
+    a1 = exponential(F.shiftrightunsigned(term, 24), 40)
 
-def least_of_bins(drawn: Column) -> Column:
-    """For each bin in order the 16-bit name of its least draw, zero where the bin is empty."""
-    ordered = F.sort_array(drawn)
+    def pack(score: Column, name: Column) -> Column:
+        rank = F.least(F.greatest((score + 64.0) * float(1 << 33), F.lit(0.0)), F.lit(_RANKS)).cast("long")
+        return F.shiftleft(F.shiftrightunsigned(term, 16).bitwiseAND(F.lit(BINS - 1)), 56).bitwiseOR(F.shiftleft(rank, 16)).bitwiseOR(name)
 
-    def firsts(s: Column) -> Column:
-        before = F.concat(F.array(F.lit(-1).cast("long")), F.slice(s, 1, F.greatest(F.size(s) - 1, F.lit(0))))
-        return F.filter(F.zip_with(s, before, lambda a, b: F.when((b < 0) | (F.shiftright(a, 56) != F.shiftright(b, 56)), a)), lambda a: a.isNotNull())
+    low = term.bitwiseAND(F.lit(65535))
+    heavy = let(heavy_draw(term, n, a1), lambda x: pack(x["score"], F.pmod(low + x["t"] * 40503, F.lit(65535)) + 1))
+    return F.when(n == 1, pack(F.log(a1), F.pmod(low, F.lit(65535)) + 1)).otherwise(heavy)
 
-    def spread(f: Column) -> Column:
-        held = F.map_from_arrays(F.transform(f, lambda a: F.shiftright(a, 56).cast("int")), F.transform(f, lambda a: a.bitwiseAND(F.lit(65535))))
-        return let(held, lambda m: F.transform(F.sequence(F.lit(0), F.lit(BINS - 1)), lambda i: F.coalesce(F.element_at(m, i), F.lit(0).cast("long"))))
 
-    return let(ordered, lambda s: let(firsts(s), spread))
+def with_samples(df: DataFrame, text: str, into: str) -> DataFrame:
+    """Add an array<int> of the bins' sample names. Each step is a column of its own that the next one uses twice, which keeps Spark
+    from inlining it into lambdas and lets it sort primitive arrays."""
+    plain = reduce(lambda c, blank: F.replace(c, F.lit(blank), F.lit(" ")), _BLANKS, F.lower(F.col(text)))
+    empty = F.array(*[F.lit((i << 56) | (((1 << 40) - 1) << 16)) for i in range(BINS)])  # sorts last in its bin and names 0
+    out = df.withColumn("_words", F.array_remove(F.split(plain, " "), ""))
+    out = out.withColumn("_terms", F.sort_array(F.zip_with("_words", F.slice(F.col("_words"), F.lit(2), F.size("_words")), lambda a, b: F.xxhash64(a, b)))).drop("_words")
+    out = out.withColumn("_ends", F.array_remove(F.transform("_terms", lambda x, i: F.when(x == F.get("_terms", i + 1), -1).otherwise(i)), -1))
+    drawn = F.transform("_ends", lambda e, j: draw(F.get("_terms", e), e - F.coalesce(F.get("_ends", j - 1), F.lit(-1))))
+    out = out.withColumn("_draws", F.sort_array(F.concat(drawn, empty))).drop("_terms", "_ends")
+    first = F.transform("_draws", lambda x, i: F.when(F.shiftright(x, 56) == F.shiftright(F.get("_draws", i - 1), 56), F.lit(-1).cast("long")).otherwise(x))
+    names = F.transform(F.array_remove(first, F.lit(-1).cast("long")), lambda x: x.bitwiseAND(F.lit(65535)).cast("int"))
+    return out.withColumn(into, names).drop("_draws")
 
 
-def fingerprint(text: Column) -> Column:
-    return F.lower(F.concat_ws("", F.transform(least_of_bins(draws(text)), lambda x: F.lpad(F.hex(x), 4, "0"))))
+def as_text(samples: Column) -> Column:
+    return F.lower(F.array_join(F.transform(samples, lambda x: F.lpad(F.hex(x), 4, "0")), ""))
 
 
 def likeness(a: Column, b: Column) -> Column:
-    at = F.sequence(F.lit(0), F.lit(BINS - 1))
-    cells = F.transform(at, lambda i: F.struct(F.substring(a, i * 4 + 1, F.lit(4)).alias("a"), F.substring(b, i * 4 + 1, F.lit(4)).alias("b")))
-
-    def share(c: Column) -> Column:
-        used = F.filter(c, lambda x: (x["a"] != "0000") | (x["b"] != "0000"))
-        return let(used, lambda u: F.when(F.size(u) == 0, 1.0).otherwise(F.size(F.filter(u, lambda x: x["a"] == x["b"])) / F.size(u)))
-
-    return F.when(a == b, 1.0).otherwise(let(cells, share))
+    """Share of equal bins among those that hold a sample in either; 1 if none does."""
+    cells = F.zip_with(a, b, lambda x, y: F.when((x == 0) & (y == 0), 0).when(x == y, 1).otherwise(2))
+    total = F.aggregate(cells, F.struct(F.lit(0).alias("same"), F.lit(0).alias("used")), lambda s, c: F.struct((s["same"] + (c == 1).cast("int")).alias("same"), (s["used"] + (c > 0).cast("int")).alias("used")), lambda s: F.when(s["used"] == 0, 1.0).otherwise(s["same"] / s["used"]))
+    return F.when(a == b, 1.0).otherwise(total)
 
 
-def next_rows(rows: DataFrame, key: str, columns: list[str], blocks: int) -> DataFrame:
-    """Add next_<column> of the row that follows in ascending key order (the last: of the first), ties in any order.
+def next_rows(rows: DataFrame, key: str, tie: str, columns: list[str], blocks: int, prepare: Callable[[DataFrame], DataFrame] = lambda df: df) -> DataFrame:
+    """Add next_<column> of the row that follows in ascending key order (the last: of the first), ties by the hash of ``tie``.
 
     Rows are dealt by key ranges. The first row of each range is also sent to the range before it (that of the first range to the
-    last), so each range finds all its followers itself and rows move once; only range bounds reach the driver.
+    last), so each range finds all its followers itself and rows move once; only range bounds reach the driver.  ``prepare`` adds further
+    columns to rows and sent rows alike, before they move.
     """
     bounds = rows.where(F.col(key).isNotNull()).agg(F.percentile_approx(key, [i / blocks for i in range(1, blocks)] or [0.5], 10_000).alias("b")).first().b or []
     bounds = sorted(set(bounds))
     # nulls come first; a key equal to a bound belongs to the range that the bound ends
-    which = F.when(F.col(key).isNull(), 0).otherwise(F.coalesce(*[F.when(F.col(key) <= b, i) for i, b in enumerate(bounds)], F.lit(len(bounds)))) if len(bounds) <= 64 else F.when(F.col(key).isNull(), 0).otherwise(F.size(F.filter(F.array(*map(F.lit, bounds)), lambda b: b < F.col(key))))
-    order = [F.col(key).asc_nulls_first(), F.xxhash64(*columns).asc()]
+    below = F.size(F.filter(F.array(*map(F.lit, bounds)), lambda b: b < F.col(key))) if bounds else F.lit(0)
+    which = F.when(F.col(key).isNull(), 0).otherwise(below)
+    order = [F.col(key).asc_nulls_first(), F.xxhash64(tie).asc()]
     tagged = rows.withColumn("_range", which)
-    first = tagged.groupBy("_range").agg(F.min(F.struct(F.col(key).isNotNull().alias("k"), F.col(key).alias("v"), F.xxhash64(*columns).alias("h"))).alias("m")).collect()  # a row for each range
-    found = sorted((r["_range"], r.m.v, r.m.h) for r in first) if not any(r.m.v is None for r in first) else sorted(((r["_range"], r.m.v, r.m.h) for r in first), key=lambda r: r[0])
+    first = tagged.groupBy("_range").agg(F.min(F.struct(F.col(key).isNotNull().alias("k"), F.col(key).alias("v"), F.xxhash64(tie).alias("h"))).alias("m")).collect()  # a row for each range
+    found = sorted(((r["_range"], r.m.v, r.m.h) for r in first), key=lambda r: r[0])
     if not found:
-        return rows.select("*", *[F.col(c).alias(f"next_{c}") for c in columns])
+        return prepare(rows).select("*", *[F.col(c).alias(f"next_{c}") for c in columns])
     heads = [(r, v, h, prev) for (r, v, h), (prev, _, _) in zip(found, [found[-1], *found[:-1]])]
     spark = rows.sparkSession
     kind = rows.schema[key].dataType.simpleString()
     guide = spark.createDataFrame(heads, f"_range int, _v {kind}, _h long, _to int")
-    copies = tagged.join(F.broadcast(guide), "_range").where(F.col("_v").eqNullSafe(F.col(key)) & (F.col("_h") == F.xxhash64(*columns)))
+    copies = tagged.join(F.broadcast(guide), "_range").where(F.col("_v").eqNullSafe(F.col(key)) & (F.col("_h") == F.xxhash64(tie)))
     copies = copies.select(*rows.columns, F.col("_to").alias("_range"), F.lit(True).alias("_copy"))
-    both = tagged.withColumn("_copy", F.lit(False)).unionByName(copies)
+    both = prepare(tagged.withColumn("_copy", F.lit(False)).unionByName(copies))
     w = Window.partitionBy("_range").orderBy(F.col("_copy"), *order)
     led = both.select("*", *[F.lead(c).over(w).alias(f"next_{c}") for c in columns])
     return led.where(~F.col("_copy")).drop("_range", "_copy")
@@ -133,14 +131,14 @@ def next_rows(rows: DataFrame, key: str, columns: list[str], blocks: int) -> Dat
 
 def with_edits(docs: DataFrame, blocks: int) -> DataFrame:
     """docs(doc_id, text) -> each document's fingerprint, its edited text's, and the likenesses."""
-    own = docs.select("doc_id", text_or_empty().alias("text")).withColumn("fingerprint", fingerprint(F.col("text")))
-    led = next_rows(own, "doc_id", ["text", "fingerprint"], blocks)
+    plain = docs.select("doc_id", text_or_empty().alias("text"))
+    led = next_rows(plain, "doc_id", "text", ["text", "own"], blocks, lambda df: with_samples(df, "text", "own"))
     n = F.length("text")
     half = F.floor(n / 2).cast("int")
-    edited = led.select("doc_id", n.cast("long").alias("n_chars"), "fingerprint", "next_fingerprint", F.concat(F.substring("text", F.lit(1), n - half), F.substring("next_text", F.lit(1), half)).alias("edited"))
-    out = edited.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), "fingerprint", fingerprint(F.col("edited")).alias("edited_fingerprint"), "next_fingerprint")
-    return out.select("doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", likeness(F.col("fingerprint"), F.col("edited_fingerprint")).alias("near_edited"), likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"))
+    edited = led.select("doc_id", n.cast("long").alias("n_chars"), "own", "next_own", F.concat(F.substring("text", F.lit(1), n - half), F.substring("next_text", F.lit(1), half)).alias("edited"))
+    both = with_samples(edited.withColumn("edited_sha256", F.sha2("edited", 256)), "edited", "changed")
+    return both.select("doc_id", "n_chars", "edited_sha256", as_text(F.col("own")).alias("fingerprint"), as_text(F.col("changed")).alias("edited_fingerprint"), likeness(F.col("own"), F.col("changed")).alias("near_edited"), likeness(F.col("own"), F.col("next_own")).alias("near_next"))
 
 
 def op3_fingerprints(spark, sf_dir: str) -> DataFrame:
-    return with_edits(table(spark, sf_dir, "documents"), int(spark.conf.get("spark.sql.shuffle.partitions")))
+    return with_edits(table(spark, sf_dir, "documents"), 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))  # more ranges than tasks, for even tasks
