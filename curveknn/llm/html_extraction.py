@@ -36,13 +36,13 @@ NAME_HINTS = {
 }
 _HINTS = {k: re.compile(v) for k, v in NAME_HINTS.items()}
 TAGS = "a address article aside b blockquote body button caption code dd details dialog div dl dt em fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header i label li main nav ol p pre section select small span strong summary table tbody td th thead tr ul".split()
-LENGTHS = [15, 30, 60, 120, 250, 500]
+LENGTHS = [15, 30, 60, 120, 250, 500, 1500]
 
 
 def names_of() -> list[str]:
     out = ["bias", "hidden"] + [f"above:{t}" for t in TAGS] + [f"leaf:{t}" for t in TAGS] + [f"name:{h}" for h in NAME_HINTS] + [f"near:{h}" for h in NAME_HINTS]
     out += [f"length:{i}" for i in range(len(LENGTHS) + 1)] + [f"link:{i}" for i in range(4)]
-    return out + ["stop", "commas", "upper", "copyright", "rights", "first", "second", "last", "leafless", "in-article-p", "in-main-p", "nested-article", "words:1", "words:2-4"]
+    return out + ["stop", "commas", "upper", "copyright", "rights", "first", "second", "last", "only", "leafless", "in-article-p", "in-main-p", "nested-article", "words:1", "words:2-4"]
 
 
 NAMES = names_of()
@@ -96,6 +96,8 @@ def active(block: Block, n: int) -> list[int]:
         on.append("second")
     if block.index == n - 1:
         on.append("last")
+    if n == 1:
+        on.append("only")
     return [NUMBER[k] for k in on] + list(of_path(block.tags, block.names))
 
 
@@ -239,8 +241,10 @@ class Writer:
 
     def paragraph(self) -> str:
         k = self.r.random()
-        if k < 0.62:
+        if k < 0.58:
             return f"<p>{self.say(1, self.prose())}</p>"
+        if k < 0.62:
+            return f"<p>{self.say(1, self.phrase(20, 400))}</p>"
         if k < 0.68:
             return f"<p>{self.say(1, self.phrase(1, 4))}.</p>"
         if k < 0.76:
@@ -261,7 +265,7 @@ class Writer:
         r = self.r.random
         body = []
         title = self.pick(f"<h1>{self.say(1, self.phrase(2, 10))}</h1>", f"<h1>{self.say(1, self.phrase(2, 10))}</h1>", f"<h2>{self.say(1, self.phrase(2, 10))}</h2>", f"<header><h1>{self.say(1, self.phrase(2, 10))}</h1></header>", "")
-        for _ in range(self.r.randint(1, 12)):
+        for _ in range(self.pick(1, 1, *range(2, 13))):
             body.append(self.paragraph())
             if r() < 0.05:
                 body.append(self.pick(self.ad, self.side, self.notice, self.share, self.menu, self.form)())
@@ -277,6 +281,8 @@ class Writer:
             f"<article>{inside}</article>", f"<article>{inside}</article>", f"<main><article>{inside}</article></main>", f"<main>{inside}</main>", f'<div class="{name}">{inside}</div>', f'<div id="{name}">{inside}</div>', f"<div><div>{inside}</div></div>",
             f'<section class="{name}">{inside}</section>', f'<article class="{name}">{inside}</article>', f"<div>{inside}</div>", f'<div role="main">{inside}</div>', f"<table><tr><td>{self.menu()}</td><td>{inside}</td></tr></table>",
         )
+        if r() < 0.08:  # a text and nothing else
+            return f"<html><body>{self.pick(inside, main, ''.join(body))}</body></html>"
         top = [f() for f, p in ((self.notice, 0.25), (self.header, 0.5), (self.menu, 0.75), (self.ad, 0.4), (self.form, 0.2), (self.side, 0.15)) if r() < p]
         low = [f() for f, p in ((self.comments, 0.35), (self.side, 0.4), (self.ad, 0.25), (self.form, 0.15), (self.notice, 0.15), (self.footer, 0.85)) if r() < p]
         if r() < 0.4:

@@ -112,6 +112,8 @@ def estimate_prior(positive: np.ndarray, unlabelled: np.ndarray, seed: int = 9)
     hp, hu = len(positive) // 2, len(unlabelled) // 2
     if hp < 20 or hu < 20:
         return 0.5
+    rng = np.random.default_rng(seed)
+    positive, unlabelled = rng.permutation(positive), rng.permutation(unlabelled)
     net = fit(positive[:hp], unlabelled[:hu], 0.5, epochs=15, seed=seed)
     sp, su = np.sort(net.raw(positive[hp:])), np.sort(net.raw(unlabelled[hu:]))
     cut = np.quantile(su, np.linspace(0, 0.9, 46))
