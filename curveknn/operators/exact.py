@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions import box as boxes
 from ..functions import metric as metrics
+from ..functions import ranges
 from . import rank, topk
 from .index import CurveIndex
 from .knn import answer, candidates, choose_plan, distinct_candidates, queries
@@ -60,9 +61,12 @@ def best_run(certified: DataFrame) -> DataFrame:
 
 def exact_knn(
     q: DataFrame | Iterable[Sequence[int]], idx: CurveIndex, k: int, gamma: int | None = None, certificate: str = "count", radius: str = "per_run", runs: Iterable[int] | None = None, where: Column | str | None = None,
-    plan: str = "auto", metric: str = "l2", exclude_self: bool = False, ties: str = "row_number",
+    plan: str = "auto", metric: str = "l2", exclude_self: bool = False, ties: str = "row_number", split: int = 0,
 ) -> DataFrame:
-    """(qid, pid, dist2, dist, rank, certified). certificate: 'count', 'interval' or 'none' (always repair)."""
+    """(qid, pid, dist2, dist, rank, certified). certificate: 'count', 'interval' or 'none' (always repair).
+
+    split: read the box in up to so many key ranges instead of one interval (keys of one word only).
+    """
     gamma = 2 * k if gamma is None else gamma
     idx = idx.where(where) if where is not None else idx
     q = queries(idx.spark, q, idx.spec)
@@ -72,9 +76,11 @@ def exact_knn(
     c = candidates(q, idx, max(gamma, want), runs, plan, metric).persist()  # bounded by queries x runs x window; read three times
     flags = certificates(c, q, idx, want, radius, low, metric)
     passed = {"count": F.col("by_count"), "interval": F.col("by_interval"), "none": F.lit(False)}[certificate]
-    verdict = flags.groupBy("qid").agg(F.max(passed).alias("certified"), F.min_by(F.struct("run", "p_lo", "p_hi"), F.struct("l", "run")).alias("m")).persist()  # a row for each query
+    verdict = flags.groupBy("qid").agg(F.max(passed).alias("certified"), F.min_by(F.struct("run", "p_lo", "p_hi", "r"), F.struct("l", "run")).alias("m")).persist()  # a row for each query
     kept = c.join(verdict.where("certified").select("qid"), "qid", "left_semi")
-    spans = verdict.where("not certified").select("qid", F.col("m.run").alias("run"), F.col("m.p_lo").alias("p_from"), F.col("m.p_hi").alias("p_to")).join(q.select("qid", *idx.spec.queries), "qid")
+    spans = verdict.where("not certified").select("qid", F.col("m.run").alias("run"), F.col("m.p_lo").alias("p_from"), F.col("m.p_hi").alias("p_to"), F.col("m.r").alias("r")).join(q.select("qid", *idx.spec.queries), "qid")
+    if split > 1:
+        spans = split_spans(spans, idx, split, low)
     repaired = rank.scan(spans, idx, plan).withColumn("dist2", metrics.MEASURES[metric]([F.col(x) for x in idx.spec.queries], [F.col(y) for y in idx.spec.coords]))
     either = distinct_candidates(kept).withColumn("certified", F.lit(True)).unionByName(repaired.select("qid", "pid", "dist2").withColumn("certified", F.lit(False)))
     if exclude_self:
@@ -83,6 +89,15 @@ def exact_knn(
     return out.select("qid", "pid", "dist2", F.sqrt("dist2").alias("dist"), "rank", "certified")
 
 
+def split_spans(spans: DataFrame, idx: CurveIndex, most: int, plan: str) -> DataFrame:
+    """spans(qid, x.., run, r) -> the position intervals of the box's key ranges."""
+    lo, hi = boxes.corners(idx.spec, idx.shift_of_run(), F.col("r"))
+    parts = spans.withColumn("z", F.explode(ranges.split_column(lo, hi, idx.spec.key_bits, most))).select("qid", *idx.spec.queries, "run", "r", "z.z_lo", "z.z_hi")
+    ends = F.explode(F.array(F.struct(F.lit(False).alias("closed"), F.col("z_lo").alias("key")), F.struct(F.lit(True).alias("closed"), F.col("z_hi").alias("key"))))
+    ranked = rank.ranks(parts.withColumn("e", ends).select(*parts.columns, "e.closed", "e.key"), idx, plan)
+    return ranked.groupBy(*parts.columns).agg(F.max(F.when(~F.col("closed"), F.col("rank"))).alias("p_from"), F.max(F.when(F.col("closed"), F.col("rank"))).alias("p_to")).drop("z_lo", "z_hi")
+
+
 def radius_scan_knn(q: DataFrame, points: DataFrame, spec, radii: DataFrame, k: int, metric: str = "l2") -> DataFrame:
     """The straightforward repair: scan all points once, keep those within each query's radius, cut to k. radii(qid, r)."""
     asked = q.join(radii, "qid").where("r is not null")

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable
+from collections.abc import Iterable, Sequence
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -55,3 +55,8 @@ def within_join(q: DataFrame, idx: CurveIndex, theta: int, how: str = "inner", r
     if how == "count":
         return q.select("qid").join(pairs.groupBy("qid").agg(F.count("*").alias("n")), "qid", "left").select("qid", F.coalesce("n", F.lit(0)).alias("n"))
     return q.join(pairs.select("qid").distinct(), "qid", f"left_{how}")
+
+
+def within_range(point: Sequence[int], idx: CurveIndex, theta: int, where: Column | str | None = None) -> DataFrame:
+    """All rows at most ``theta`` from one point: (pid, dist2)."""
+    return within_join(knn.queries(idx.spark, [point], idx.spec), idx, theta, where_p=where, plan="broadcast").select("pid", "dist2")

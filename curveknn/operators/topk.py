@@ -13,3 +13,14 @@ def per_group(df: DataFrame, k: int, by: list[str], ties: str = "row_number") ->
     else:
         place = F.row_number().over(Window.partitionBy(*by).orderBy("dist2", "pid"))
     return df.withColumn("rank", place).where(F.col("rank") <= k)
+
+
+def by_aggregate(df: DataFrame, k: int, by: list[str]) -> DataFrame:
+    """The same rows through an aggregate: each task cuts to k a group first, then the short lists are merged and cut.
+
+    One row for each group reaches the last step, with a list of at most k entries a task.
+    """
+    task = df.withColumn("_task", F.spark_partition_id())
+    local = per_group(task, k, [*by, "_task"])
+    lists = local.groupBy(*by).agg(F.slice(F.array_sort(F.collect_list(F.struct("dist2", "pid"))), 1, k).alias("best"))
+    return lists.select(*by, F.posexplode("best").alias("at", "e")).select(*by, "e.pid", "e.dist2", (F.col("at") + 1).alias("rank"))

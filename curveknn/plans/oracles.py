@@ -135,6 +135,7 @@ ORACLES = {
     "q_exact_certificate_interval": brute(O),
     "q_exact_always_repair": brute(O),
     "q_exact_merged_radius": brute(O),
+    "q_exact_split_ranges": brute(O),
     "q_exact_shuffle": brute(O),
     "q_exact_l1": measure_sql(O, "l1"),
     "q_exact_linf": measure_sql(O, "linf"),
@@ -152,6 +153,10 @@ ORACLES = {
     "q_within_semi": within(E, 20_000, EVENT_Q, "SELECT DISTINCT qid FROM pairs"),
     "q_within_anti": within(P, 300, "", "SELECT qid FROM q WHERE qid NOT IN (SELECT qid FROM pairs)"),
     "q_knn_where_selective": brute(E, where="user_id = 7"),
+    "q_knn_where_scan": brute(E, where="event_type = 'click'"),
+    "q_knn_where_overscan": brute(E, where="event_type = 'click'"),
+    "q_within_range": within(E, 60_000, "", "SELECT pid, dist2 FROM pairs WHERE qid = 3"),
+    "q_topk_aggregate": f"SELECT qid, pid, dist2, rank FROM ({curve(O)})",
     "q_knn_where_json": brute(E, where="json_extract_string(props, '$.k') = '3'"),
     "q_knn_where_empty": brute(O, where="o_orderstatus = 'none'"),
     "q_knn_pair_predicate": f"WITH p AS ({C.duck}), q AS (SELECT pid AS qid, y1 AS x1, s_nationkey FROM ({fx.SUPPLIER.duck})) {duck.top('SELECT qid, pid, (x1 - y1) * (x1 - y1) AS dist2 FROM q, p WHERE s_nationkey = c_nationkey', 3)}",

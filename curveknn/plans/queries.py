@@ -9,7 +9,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import grid, shifts, zorder
-from ..operators import baseline, exact, join, knn, measure, theory, update
+from ..operators import baseline, exact, join, knn, measure, theory, topk, update
+from ..operators import filtered as filters
 from ..operators.index import CurveIndex
 from ..sources import fixtures as fx
 from ..streaming.stream import IndexHolder, apply_updates
@@ -186,6 +187,19 @@ def where_query(ps: fx.PointSet, condition: str, spark, d):
     return exact.exact_knn(q_of(spark, ps), index(spark, d, ps), K, where=condition).drop("certified")
 
 
+def filtered(strategy: str, spark, d):
+    return filters.filtered_knn(q_of(spark, fx.EVENTS), index(spark, d, fx.EVENTS), K, "event_type = 'click'", strategy)
+
+
+def within_one(spark, d):
+    return join.within_range(ASKED["events2d"][3][1:], index(spark, d, fx.EVENTS), 60_000)
+
+
+def topk_aggregate(spark, d):
+    c = knn.distinct_candidates(knn.candidates(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS), GAMMA))
+    return topk.by_aggregate(c, K, ["qid"])
+
+
 def pair_predicate(spark, d):
     sup = points(spark, d, fx.SUPPLIER).select(F.col("pid").alias("qid"), F.col("y1").alias("x1"), "s_nationkey")
     return baseline.scan_knn_join(sup, points(spark, d, fx.CUSTOMER), fx.CUSTOMER.spec, 3, where_pq="s_nationkey = c_nationkey")
@@ -364,6 +378,7 @@ QUERIES = {
     "q_exact_certificate_interval": partial(exact_query, fx.ORDERS, certificate="interval"),
     "q_exact_always_repair": partial(exact_query, fx.ORDERS, certificate="none"),
     "q_exact_merged_radius": partial(exact_query, fx.ORDERS, radius="merged"),
+    "q_exact_split_ranges": partial(exact_query, fx.ORDERS, certificate="none", split=8),
     "q_exact_shuffle": partial(exact_query, fx.ORDERS, plan="shuffle"),
     "q_exact_l1": partial(exact_metric, "l1"),
     "q_exact_linf": partial(exact_metric, "linf"),
@@ -381,6 +396,10 @@ QUERIES = {
     "q_within_semi": partial(within, "semi", fx.EVENTS, 20_000),
     "q_within_anti": partial(within, "anti", fx.PART, 300),
     "q_knn_where_selective": partial(where_query, fx.EVENTS, "user_id = 7"),
+    "q_knn_where_scan": partial(filtered, "scan"),
+    "q_knn_where_overscan": partial(filtered, "overscan"),
+    "q_within_range": within_one,
+    "q_topk_aggregate": topk_aggregate,
     "q_knn_where_json": partial(where_query, fx.EVENTS, "get_json_object(props, '$.k') = '3'"),
     "q_knn_where_empty": partial(where_query, fx.ORDERS, "o_orderstatus = 'none'"),
     "q_knn_pair_predicate": pair_predicate,

@@ -8,7 +8,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from curveknn.functions import box, hilbert, metric, shifts, zorder
+from curveknn.functions import box, hilbert, metric, ranges, shifts, zorder
 from curveknn.functions.grid import PointSpec, check_range, to_cells, unit_scale
 from curveknn.operators import theory
 
@@ -129,3 +129,24 @@ def test_page_costs_move_as_stated():
     assert theory.pages_knn(10**9, 100, 100, 10) > theory.pages_knn(10**6, 100, 100, 10)
     assert theory.pages_knn(10**6, 100, 100, 10, runs=3) == 3 * theory.pages_knn(10**6, 100, 100, 10)
     assert theory.pages_join_per_row(100, 10**6, 100, 100, 10) > theory.pages_join_paper(100, 10**6, 100, 100, 10)
+
+
+@given(st.data())
+@settings(max_examples=60, deadline=None)
+def test_split_ranges_hold_the_box_and_lie_in_its_interval(data):
+    d, bits = data.draw(st.integers(1, 3)), 4
+    lo = [data.draw(st.integers(0, 15)) for _ in range(d)]
+    hi = [data.draw(st.integers(x, 15)) for x in lo]
+    most = data.draw(st.integers(1, 9))
+    got = ranges.split_box(lo, hi, bits, most)
+    assert 1 <= len(got) <= most and got[0][0] >= zorder.encode_int(lo, bits) and got[-1][1] <= zorder.encode_int(hi, bits)
+    import itertools
+
+    for cell in itertools.product(*[range(a, b + 1) for a, b in zip(lo, hi)]):
+        assert any(a <= zorder.encode_int(cell, bits) <= b for a, b in got)
+
+
+def test_split_in_sql(spark):
+    ranges.register(spark)
+    got = [tuple(r) for r in spark.sql("SELECT * FROM split_box(array(1L, 1L), array(2L, 2L), 2, 4)").collect()]
+    assert got == ranges.split_box([1, 1], [2, 2], 2, 4)

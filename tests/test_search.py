@@ -8,10 +8,10 @@ from pyspark.sql import functions as F
 from curveknn.api import Neighbours
 from curveknn.functions import shifts
 from curveknn.functions.grid import PointSpec
-from curveknn.operators import baseline, exact, join, knn, measure, rank, update
+from curveknn.operators import baseline, exact, filtered, join, knn, measure, rank, topk, update
 from curveknn.operators.index import CurveIndex
 from curveknn.sources import fixtures as fx
-from curveknn.sources import gen
+from curveknn.sources import gen, io
 
 SPEC = PointSpec(2, 10, ("tag",))
 
@@ -46,7 +46,7 @@ def idx(spark, cloud):
 QS = [(0, 0), (1023, 1023), (500, 500), (512, 3), (-50, 2000), (7, 77), (900, 100)]
 
 
-@pytest.mark.parametrize("kw", [{}, {"certificate": "interval"}, {"certificate": "none"}, {"radius": "merged"}, {"plan": "shuffle"}, {"gamma": 5}])
+@pytest.mark.parametrize("kw", [{}, {"certificate": "interval"}, {"certificate": "none"}, {"radius": "merged"}, {"plan": "shuffle"}, {"gamma": 5}, {"split": 6}, {"split": 6, "certificate": "none"}])
 def test_exact_equals_brute_force(idx, cloud, kw):
     got = by_query(exact.exact_knn(QS, idx, 5, **kw))
     assert got == {i: brute(cloud, q, 5) for i, q in enumerate(QS)}
@@ -101,6 +101,26 @@ def test_predicates(spark, idx, cloud):
     assert exact.exact_knn(QS, idx, 4, where="tag = 99").count() == 0
 
 
+@pytest.mark.parametrize("strategy", ["auto", "scan", "rank", "overscan"])
+def test_predicate_strategies_agree(idx, cloud, strategy):
+    assert by_query(filtered.filtered_knn(QS, idx, 4, "tag = 1", strategy)) == {i: brute(cloud, q, 4, lambda p: p % 3 == 1) for i, q in enumerate(QS)}
+
+
+def test_other_surfaces(spark, idx, cloud, tmp_path):
+    with pytest.warns(UserWarning):
+        assert filtered.post_filter_knn(QS, idx, 4, "tag = 1").count() <= 4 * len(QS)
+    assert {r.pid for r in join.within_range((500, 500), idx, 30).collect()} == {p for p, x in enumerate(cloud) if (x[0] - 500) ** 2 + (x[1] - 500) ** 2 <= 900}
+    q = knn.queries(spark, QS, SPEC)
+    c = knn.distinct_candidates(knn.candidates(q, idx, 10))
+    assert by_query(topk.by_aggregate(c.repartition(3), 5, ["qid"])) == by_query(knn.curve_knn(q, idx, 5, 10))
+    q.write.option("header", True).csv(str(tmp_path / "q"))
+    assert io.read_queries(spark, str(tmp_path / "q"), SPEC, "csv").exceptAll(q).count() == 0
+    io.write_result(knn.curve_knn(q, idx, 3), str(tmp_path / "r"), by=["rank"])
+    assert spark.read.parquet(str(tmp_path / "r")).count() == 3 * len(QS)
+    frame(spark, cloud).createOrReplaceTempView("cloud")
+    assert io.points_from_view(spark, "cloud", "pid", [F.col("y1"), F.col("y2")], ("tag",)).count() == len(cloud)
+
+
 def test_joins(spark, idx, cloud):
     q = frame(spark, cloud).where("pid % 40 = 0").selectExpr("pid AS qid", "y1 AS x1", "y2 AS x2")
     ids = [i for i in range(len(cloud)) if i % 40 == 0]
