@@ -4,6 +4,9 @@ Fingerprint bits are grouped by correlation, each group gets its own threshold b
 counts (the thresholds of m groups sum to tau - m + 1, so any two fingerprints within tau agree within the threshold on at
 least one group), and one side of each group is probed with all flips within that threshold.  Hits are verified on all bits.
 
+`keep_one` finds near copies for filtering: four SimHashes of the set of words instead of one of the shingles, candidates within the same
+distance on any of them, and a check of the five-word shingles' similarity (0.8 or more) on every candidate.
+
 Defined results: a null or blank text has fingerprint zero and links like any other; repeated rows share their class; an empty
 table gives an empty result.  Extra columns are ignored.
 """
@@ -16,12 +19,14 @@ from math import comb
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .bitmath import local_links, simhash
-from .common import materialize, table
+from .bitmath import SEED, local_links, majority, shingle_hashes, simhash
+from .common import boxed, materialize, slices_of, table
 from .components import contract
+from .perfect_hash import mix
 
 BITS = 64
 #: Fingerprints that one task holds of one bucket; larger buckets are dealt in pairs of blocks.
@@ -81,7 +86,7 @@ def expected_pairs(sample: np.ndarray, bits: tuple[int, ...], threshold: int) ->
 def plan_parts(sample: np.ndarray, n: int, tau: int) -> list[Part]:
     """Choose the number of groups and their thresholds so that probes and estimated candidates together cost least."""
     best: tuple[float, list[Part]] | None = None
-    for m in range(2, tau + 2):
+    for m in range(min(2, tau + 1), tau + 2):
         groups = group_bits(sample, m)
         budget = tau - m + 1
 
@@ -190,13 +195,12 @@ def classes(prints: DataFrame, tau: int) -> DataFrame:
     place = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "text_hash")
     distinct = materialize(prints.groupBy("fp").agg(F.min(place).alias("first")), "fps")
     n = distinct.count()
-    share = min(1.0, 2.0 * PLAN_SAMPLE / max(1, n))
-    sample = np.array([r.fp for r in distinct.select("fp").sample(False, share, 7).limit(PLAN_SAMPLE).collect()], np.int64).view(np.uint64)
-    labels = contract(links(distinct.select("fp"), tau, plan_parts(sample, max(2, n), tau)))
+    labels = contract(links(distinct.select("fp"), tau, plan_parts(fp_sample(distinct, n), max(2, n), tau)))
     named = distinct.join(labels.select(F.col("node").alias("fp"), "label"), "fp")
     best = named.groupBy("label").agg(F.min("first").alias("keeper"))
     linked = named.join(best, "label").select("fp", "keeper")
-    return distinct.join(linked, "fp", "left").select("fp", F.coalesce("keeper", "first").alias("keeper"))
+    # written, so that the join with the documents has plain exchanges on both sides, which Spark splits where a fingerprint is common
+    return materialize(distinct.join(linked, "fp", "left").select("fp", F.coalesce("keeper", "first").alias("keeper")), "classes")
 
 
 def near_duplicates(docs: DataFrame, tau: int = 4, width: int = 4) -> DataFrame:
@@ -205,15 +209,99 @@ def near_duplicates(docs: DataFrame, tau: int = 4, width: int = 4) -> DataFrame:
     return prints.join(classes(prints, tau), "fp").select("doc_id", "fp", F.col("keeper.doc_id").alias("component_id"))
 
 
-def keep_one(docs: DataFrame, tau: int = 4, width: int = 4) -> DataFrame:
-    """One row of each class stays, the first by (doc_id, hash of the text); columns as they were."""
-    keys = [F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("_id"), F.col("text_hash").alias("_h")]
-    prints = materialize(fingerprint_rows(docs, width), "simhash")
-    keepers = materialize(classes(prints, tau).select("keeper.*").distinct().select(*keys), "keepers")
-    own = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long").cast("string"), F.lit(""))).withColumn("_h", F.xxhash64("text"))
-    left = own.join(keepers, ["_id", "_h"], "left_semi")
+# -- near copies by word-shingle similarity -----------------------------------------------------------------------------
+#: Independent SimHashes of the set of words; a pair within tau bits on any of them is compared.
+FAMILIES = 4
+SHINGLE, SIMILARITY = 5, 0.8
+
+
+def word_set_prints(text: str | None) -> list[int]:
+    """FAMILIES fingerprints of the set of words: one changed word turns few bits."""
+    raw = (text or "").encode("utf-8", "surrogatepass").lower()
+    h = np.fromiter((xxhash.xxh64_intdigest(w, SEED) for w in set(raw.split())), np.uint64)
+    return np.array([majority(mix(h, k)) for k in range(FAMILIES)], np.uint64).view(np.int64).tolist()
+
+
+def copy_nodes(docs: DataFrame) -> DataFrame:
+    """A row for each distinct text (by 64-bit hash): its fingerprints and its first row by (doc_id, hash)."""
+
+    def run(batches):
+        for b in slices_of(batches):
+            fps = [word_set_prints(t) for t in b.column("text").to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("text_hash"), pa.array(fps, pa.list_(pa.int64()))], names=["doc_id", "text_hash", "fps"])
+
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_hash"), "text").mapInArrow(run, "doc_id long, text_hash long, fps array<long>")
+    place = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "text_hash")
+    return rows.groupBy("text_hash").agg(F.min(place).alias("first"), F.any_value("fps").alias("fps"))
+
+
+def keyed_rows(docs: DataFrame) -> DataFrame:
+    """Rows in a box with the keys that name them: the id as text (empty: none) and the hash of the text."""
+    return boxed(docs).withColumn("_id", F.coalesce(F.col("_row.doc_id").cast("long").cast("string"), F.lit(""))).withColumn("_h", F.xxhash64("_row.text"))
+
+
+def row_keys(places: DataFrame) -> DataFrame:
+    return places.select(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("_id"), F.col("text_hash").alias("_h"))
+
+
+def shingle_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """Shingle hashes (31 bits each, sorted) of the whole texts of the wanted rows (_id, _h): (text_hash, shingles)."""
+
+    def run(batches):
+        for b in slices_of(batches):
+            sets = [np.unique((shingle_hashes(t or "", SHINGLE) >> np.uint64(33)).astype(np.int32)) for t in b.column("text").to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column("_h"), pa.array(sets, pa.list_(pa.int32()))], names=["text_hash", "shingles"])
+
+    rows = keyed_rows(docs).join(wanted, ["_id", "_h"], "left_semi").select("_h", F.col("_row.text").alias("text"))
+    return rows.mapInArrow(run, "text_hash long, shingles array<int>").groupBy("text_hash").agg(F.any_value("shingles").alias("shingles"))
+
+
+def similar(a, b):
+    """Jaccard similarity of two sets is high enough; two empty ones are alike."""
+    common = F.size(F.array_intersect(a, b))
+    union = F.size(a) + F.size(b) - common
+    return F.when(union == 0, True).otherwise(common >= SIMILARITY * union)
+
+
+def copy_edges(docs: DataFrame, nodes: DataFrame, tau: int = 4) -> DataFrame:
+    """Written nodes -> edges (a, b) between texts that some family brings together and whose whole texts are similar enough."""
+    found = None
+    for k in range(FAMILIES):
+        own = nodes.select("text_hash", F.col("fps")[k].alias("fp"))
+        heads = materialize(own.groupBy("fp").agg(F.min("text_hash").alias("head"), F.count("*").alias("n")), "heads")
+        n = heads.count()
+        # texts of one fingerprint hang on their head; heads of near fingerprints are linked by a spanning forest
+        alike = own.join(heads.where("n > 1").select("fp", "head"), "fp").where("text_hash <> head").select(F.col("text_hash").alias("a"), F.col("head").alias("b"))
+        near = links(heads.select("fp"), tau, plan_parts(fp_sample(heads, n), max(2, n), tau))
+        of = heads.select("fp", "head")
+        across = near.join(of.select(F.col("fp").alias("a"), F.col("head").alias("x")), "a").join(of.select(F.col("fp").alias("b"), F.col("head").alias("y")), "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
+        both = alike.unionByName(across)
+        found = both if found is None else found.unionByName(both)
+    pairs = materialize(found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "pairs")
+    ends = pairs.select(F.col("a").alias("text_hash")).union(pairs.select("b")).distinct()
+    wanted = nodes.join(ends, "text_hash", "left_semi").select("first.doc_id", "first.text_hash")
+    sets = materialize(shingle_sets(docs, row_keys(wanted)), "shingles")
+    left, right = (sets.select(F.col("text_hash").alias(k), F.col("shingles").alias(f"s{k}")) for k in "ab")
+    return pairs.join(left, "a").join(right, "b").where(similar(F.col("sa"), F.col("sb"))).select("a", "b")
+
+
+def fp_sample(distinct: DataFrame, n: int) -> np.ndarray:
+    share = min(1.0, 2.0 * PLAN_SAMPLE / max(1, n))
+    return np.array([r.fp for r in distinct.select("fp").sample(False, share, 7).limit(PLAN_SAMPLE).collect()], np.int64).view(np.uint64)
+
+
+def keep_one(docs: DataFrame, tau: int = 4) -> DataFrame:
+    """Of each class of near copies (five-word shingles at a similarity of 0.8 or more, and what these join) the first row by
+    (doc_id, hash of the text) stays, nulls first; columns as they were."""
+    nodes = materialize(copy_nodes(docs), "nodes")
+    labels = contract(copy_edges(docs, nodes, tau))
+    named = materialize(nodes.select("text_hash", "first").join(labels.select(F.col("node").alias("text_hash"), "label"), "text_hash"), "named")
+    best = named.groupBy("label").agg(F.min("first").alias("best")).select("best.text_hash")
+    lost = named.select("text_hash").join(best, "text_hash", "left_anti")
+    keepers = materialize(row_keys(nodes.join(lost, "text_hash", "left_anti").select("first.doc_id", "first.text_hash")), "keepers")
+    left = keyed_rows(docs).join(keepers, ["_id", "_h"], "left_semi")
     once = Window.partitionBy("_id", "_h").orderBy("_h")  # rows equal in id and text are alike
-    return left.withColumn("_rank", F.row_number().over(once)).where("_rank = 1").select(*docs.columns)
+    return left.withColumn("_rank", F.row_number().over(once)).where("_rank = 1").select("_row.*")
 
 
 def op1_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:
