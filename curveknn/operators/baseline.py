@@ -6,7 +6,6 @@ import random
 from collections.abc import Iterable, Sequence
 from dataclasses import dataclass
 
-from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -14,7 +13,7 @@ from ..functions import metric as metrics
 from ..functions import shifts
 from ..functions.grid import PointSpec
 from . import topk
-from .index import CurveIndex
+from .index import CurveIndex, settle
 from .knn import answer, curve_knn, queries
 
 
@@ -91,7 +90,7 @@ def build_rings(points: DataFrame, spec: PointSpec, pivots: list[tuple[int, ...]
     far = [metrics.dist2([F.col(y) for y in spec.coords], [F.lit(c).cast("long") for c in p]) for p in pivots]
     nearest = F.array_min(F.array(*[F.struct(d.alias("d2"), F.lit(i).alias("pivot")) for i, d in enumerate(far)]))
     placed = points.withColumn("n", nearest).select(F.col("n.pivot").alias("pivot"), F.floor(F.sqrt(F.col("n.d2").cast("double"))).cast("long").alias("ring"), "pid", *spec.coords, *spec.attrs)
-    rows = placed.repartitionByRange("pivot", "ring").sortWithinPartitions("pivot", "ring").persist(StorageLevel.MEMORY_AND_DISK)
+    rows = settle(placed.repartitionByRange("pivot", "ring").sortWithinPartitions("pivot", "ring"), "rings")
     return RingIndex(spec, pivots, rows, rows.groupBy("pivot").agg(F.max("ring").alias("reach")))
 
 
@@ -120,17 +119,17 @@ def ring_knn(q: DataFrame | Iterable[Sequence[int]], rings: RingIndex, k: int, d
         for c in spec.coords:
             volume *= max(1, spread[c] or 1)
         delta_r = max(1, int((volume * k / max(1, total)) ** (1 / spec.d) / 2))
-    out, open_, r, step = None, q.persist(), delta_r, delta_r
+    out, open_, r, step = None, settle(q), delta_r, delta_r
     for turn in range(1, max_rounds + 1):
         asked = open_.withColumn("r", F.lit(r).cast("long"))
         hits = _ring_hits(asked, rings)
         within = hits.where(F.col("dist2") <= F.col("r") * F.col("r"))
-        best = topk.per_group(within.select("qid", "pid", "dist2"), k, ["qid"]).persist()
+        best = settle(topk.per_group(within.select("qid", "pid", "dist2"), k, ["qid"]))
         limit = min(k, total)
         full = best.groupBy("qid").agg(F.count("*").alias("n")).where(F.col("n") >= limit).select("qid")
         done = best.join(full, "qid", "left_semi").withColumn("rounds", F.lit(turn))
         out = done if out is None else out.unionByName(done)
-        open_ = open_.join(full, "qid", "left_anti").persist()
+        open_ = settle(open_.join(full, "qid", "left_anti"))
         if open_.isEmpty():
             break
         step = step * 2 if turn % 4 == 0 else step
@@ -192,9 +191,9 @@ def rankagg_knn(q: DataFrame | Iterable[Sequence[int]], p: ProjectionIndex, k: i
     lists = len(p.vectors)
     need = min(int(lists * minfreq) + 1, lists)
     total = p.rows.count()
-    depth, out, open_ = min(total, max(4 * k, 64)), None, q.persist()
+    depth, out, open_ = min(total, max(4 * k, 64)), None, settle(q)
     while True:
-        heads = _rank_depth(open_, p, depth).persist()
+        heads = settle(_rank_depth(open_, p, depth))
         if stop == "majority":
             met = heads.groupBy("qid", "pid", "dist2").agg(F.sort_array(F.collect_list("rho")).alias("rhos")).where(F.size("rhos") >= need)
             scored = met.select("qid", "pid", "dist2", F.element_at("rhos", need).alias("score"))
@@ -206,10 +205,10 @@ def rankagg_knn(q: DataFrame | Iterable[Sequence[int]], p: ProjectionIndex, k: i
             best = topk.per_group(heads.select("qid", "pid", "dist2").distinct(), k, ["qid"])
             reached = best.groupBy("qid").agg(F.max("dist2").alias("far"), F.count("*").alias("n")).join(bound, "qid")
             ready = reached.where((F.lit(depth) >= total) | ((F.col("n") >= k) & (F.sqrt(F.col("far").cast("double")) < F.col("tau") * (1 - 1e-9)))).select("qid")
-        ready = ready.persist()
+        ready = settle(ready)
         done = best.join(ready, "qid", "left_semi")
         out = done if out is None else out.unionByName(done)
-        open_ = open_.join(ready, "qid", "left_anti").persist()
+        open_ = settle(open_.join(ready, "qid", "left_anti"))
         if depth >= total or open_.isEmpty():
             if stop == "majority" and depth >= total:
                 out = out.unionByName(best.join(ready, "qid", "left_anti"))

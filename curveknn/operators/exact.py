@@ -4,30 +4,34 @@ from __future__ import annotations
 
 from collections.abc import Iterable, Sequence
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import box as boxes
 from ..functions import metric as metrics
 from ..functions import ranges
 from . import rank, topk
-from .index import CurveIndex
+from .index import CurveIndex, settle
 from .knn import answer, candidates, choose_plan, distinct_candidates, queries
 
 
-def per_run_radius(c: DataFrame, k: int, metric: str = "l2") -> DataFrame:
-    """(qid, run) -> radius of the run's own k nearest, null if it holds fewer than k."""
-    own = topk.per_group(c, k, ["qid", "run"])
-    got = own.groupBy("qid", "run").agg(F.max("dist2").alias("far"), F.count("*").alias("n"))
-    return got.select("qid", "run", F.when(F.col("n") >= k, metrics.radius_of(F.col("far"), metric)).alias("r"))
+def per_run(c: DataFrame, idx: CurveIndex, k: int, metric: str = "l2") -> DataFrame:
+    """Candidates -> a row for each query and run: radius r of the run's own k nearest (null if it holds fewer), its window and end keys."""
+    place = F.row_number().over(Window.partitionBy("qid", "run").orderBy("dist2", "pid"))
+    own = c.withColumn("_r", place)
+    got = own.groupBy("qid", "run").agg(
+        F.max(F.when(F.col("_r") <= k, F.col("dist2"))).alias("far"), F.max("_r").alias("n"), F.first("a").alias("a"), F.first("b").alias("b"), F.min("z").alias("z_a"), F.max("z").alias("z_b"), *[F.first(x).alias(x) for x in idx.spec.queries]
+    )
+    return got.withColumn("r", F.when(F.col("n") >= k, metrics.radius_of(F.col("far"), metric))).drop("far", "n")
 
 
 def intervals(asked: DataFrame, idx: CurveIndex, plan: str = "broadcast") -> DataFrame:
     """asked(qid, x.., run, r, ...) -> box corners, their keys, positions [p_lo, p_hi) of all rows whose keys lie between, and l = their number."""
     lo, hi = boxes.corners(idx.spec, idx.shift_of_run(), F.col("r"))
-    z_lo, z_hi = boxes.key_range(idx.spec, lo, hi)
     d = range(1, idx.spec.d + 1)
-    boxed = asked.withColumns({**{f"lo{j}": lo[j - 1] for j in d}, **{f"hi{j}": hi[j - 1] for j in d}, "z_lo": z_lo, "z_hi": z_hi})
+    z_lo, z_hi = boxes.key_range(idx.spec, [F.col(f"lo{j}") for j in d], [F.col(f"hi{j}") for j in d])
+    cornered = asked.withColumns({**{f"lo{j}": lo[j - 1] for j in d}, **{f"hi{j}": hi[j - 1] for j in d}})
+    boxed = cornered.withColumns({"z_lo": z_lo, "z_hi": z_hi})
     ends = F.explode(F.array(F.struct(F.lit(False).alias("closed"), F.col("z_lo").alias("key")), F.struct(F.lit(True).alias("closed"), F.col("z_hi").alias("key"))))
     probes = boxed.withColumn("e", ends).select(*boxed.columns, "e.closed", "e.key")
     ranked = rank.ranks(probes, idx, plan).drop("key")
@@ -35,19 +39,17 @@ def intervals(asked: DataFrame, idx: CurveIndex, plan: str = "broadcast") -> Dat
     return out.withColumn("l", F.col("p_hi") - F.col("p_lo"))
 
 
-def certificates(c: DataFrame, q: DataFrame, idx: CurveIndex, k: int, radius: str = "per_run", plan: str = "broadcast", metric: str = "l2") -> DataFrame:
+def certificates(c: DataFrame, idx: CurveIndex, k: int, radius: str = "per_run", plan: str = "broadcast", metric: str = "l2") -> DataFrame:
     """A row for each query and run: box, interval, window and whether the window certifies the answer (by count and by keys).
 
     count: every position of the interval was scanned. interval: the window's end keys enclose the corner keys, strictly
     unless the window ends where the run does, since rows of equal key may lie just outside.
     """
-    windows = c.groupBy("qid", "run").agg(F.first("a").alias("a"), F.first("b").alias("b"), F.min("z").alias("z_a"), F.max("z").alias("z_b"))
-    radii = per_run_radius(c, k, metric)
+    asked = per_run(c, idx, k, metric)
     if radius == "merged":
         best = topk.per_group(distinct_candidates(c), k, ["qid"]).groupBy("qid").agg(F.max("dist2").alias("far"), F.count("*").alias("n"))
         merged = best.select("qid", F.when(F.col("n") >= k, metrics.radius_of(F.col("far"), metric)).alias("r"))
-        radii = radii.drop("r").join(merged, "qid")
-    asked = radii.join(windows, ["qid", "run"]).join(q.select("qid", *idx.spec.queries), "qid")
+        asked = asked.drop("r").join(merged, "qid")
     out = intervals(asked, idx, plan)
     by_count = (F.col("a") <= F.col("p_lo")) & (F.col("p_hi") - 1 <= F.col("b"))
     by_keys = ((F.col("a") == 0) | (F.col("z_a") < F.col("z_lo"))) & ((F.col("b") == F.col("total") - 1) | (F.col("z_b") > F.col("z_hi")))
@@ -71,16 +73,17 @@ def exact_knn(
     idx = idx.where(where) if where is not None else idx
     q = queries(idx.spark, q, idx.spec)
     plan = choose_plan(q, idx, plan)
-    low = "merge" if plan == "shuffle" else plan
     want = k + int(exclude_self)
-    c = candidates(q, idx, max(gamma, want), runs, plan, metric).persist()  # bounded by queries x runs x window; read three times
-    flags = certificates(c, q, idx, want, radius, low, metric)
+    q = settle(q, "queries")
+    c = settle(candidates(q, idx, max(gamma, want), runs, plan, metric), "candidates")  # queries x runs x window rows at most; read twice
+    flags = certificates(c, idx, want, radius, plan, metric)
     passed = {"count": F.col("by_count"), "interval": F.col("by_interval"), "none": F.lit(False)}[certificate]
-    verdict = flags.groupBy("qid").agg(F.max(passed).alias("certified"), F.min_by(F.struct("run", "p_lo", "p_hi", "r"), F.struct("l", "run")).alias("m")).persist()  # a row for each query
+    verdict = flags.groupBy("qid").agg(F.max(passed).alias("certified"), F.min_by(F.struct("run", "p_lo", "p_hi", "r", *idx.spec.queries), F.struct("l", "run")).alias("m"))
+    verdict = settle(verdict, "verdicts")  # a row for each query
     kept = c.join(verdict.where("certified").select("qid"), "qid", "left_semi")
-    spans = verdict.where("not certified").select("qid", F.col("m.run").alias("run"), F.col("m.p_lo").alias("p_from"), F.col("m.p_hi").alias("p_to"), F.col("m.r").alias("r")).join(q.select("qid", *idx.spec.queries), "qid")
+    spans = verdict.where("not certified").select("qid", "m.run", F.col("m.p_lo").alias("p_from"), F.col("m.p_hi").alias("p_to"), "m.r", *[f"m.{x}" for x in idx.spec.queries])
     if split > 1:
-        spans = split_spans(spans, idx, split, low)
+        spans = split_spans(spans, idx, split, plan)
     repaired = rank.scan(spans, idx, plan).withColumn("dist2", metrics.MEASURES[metric]([F.col(x) for x in idx.spec.queries], [F.col(y) for y in idx.spec.coords]))
     either = distinct_candidates(kept).withColumn("certified", F.lit(True)).unionByName(repaired.select("qid", "pid", "dist2").withColumn("certified", F.lit(False)))
     if exclude_self:

@@ -9,7 +9,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import baseline, exact, knn
-from .index import CurveIndex
+from .index import CurveIndex, settle
 
 #: Qualifying rows up to which a filtered scan is cheaper than ranking them.
 FEW = 20_000
@@ -34,11 +34,11 @@ def filtered_knn(q: DataFrame | Iterable[Sequence[int]], idx: CurveIndex, k: int
     qualifying = idx.base().where(where).select("pid")
     for _ in range(max_rounds):
         near = exact.exact_knn(open_, idx, want).join(qualifying, "pid", "left_semi").drop("rank", "certified", "dist")
-        best = knn.answer(near, k).persist()
-        full = best.groupBy("qid").agg(F.count("*").alias("n")).where((F.col("n") >= k) | F.lit(want >= total)).select("qid").persist()
+        best = settle(knn.answer(near, k))
+        full = best.groupBy("qid").agg(F.count("*").alias("n")).where((F.col("n") >= k) | F.lit(want >= total)).select("qid")
         done = best.join(full, "qid", "left_semi")
         out = done if out is None else out.unionByName(done)
-        open_ = open_.join(full, "qid", "left_anti").persist()
+        open_ = settle(open_.join(full, "qid", "left_anti"))
         if want >= total or open_.isEmpty():
             return out
         want *= 4

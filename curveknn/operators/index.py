@@ -1,17 +1,21 @@
 """Curve runs: shifted copies of a point table, each sorted by its own key, cut into buckets, with a small directory.
 
 Layout on disk: ``rows/version=v/run=r/bucket=b`` in Parquet, rows (z, pid, y1..yd, attrs, ord) sorted by (z, pid); ``ord`` counts
-the rows of a written partition.  ``directory/NNNNNN`` names for each (run, bucket) the version that counts, its key range, size and
+the rows of a written partition.  ``keys`` holds each block's sorted keys as one array, ``fences`` each bucket's blocks with their last keys; with
+them a position is found by two joins that keep one row a probe.  ``directory/NNNNNN`` names for each (run, bucket) the version that counts, its key range, size and
 first ord.  Updates write new versions of the touched buckets and then a new directory, so readers of the old one are not disturbed.
 """
 
 from __future__ import annotations
 
+import atexit
+import json
+import shutil
 import tempfile
 import uuid
 from collections.abc import Iterable
+from functools import cache
 
-from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -28,9 +32,25 @@ _LOCAL = (1 << 33) - 1
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """Where the driver and all executors see the same files."""
+    """Where the driver and all executors see the same files: spark.checkpoint.dir, or a local folder where it is unset (tests)."""
     found = spark.conf.get("spark.checkpoint.dir", None)
-    return found.rstrip("/") if found else tempfile.mkdtemp(prefix="runs-")
+    return found.rstrip("/") if found else _local_folder()
+
+
+@cache
+def _local_folder() -> str:
+    made = tempfile.mkdtemp(prefix="runs-")
+    atexit.register(shutil.rmtree, made, ignore_errors=True)
+    return made
+
+
+def settle(df: DataFrame, name: str = "step") -> DataFrame:
+    """Write an intermediate result to the shared folder and read it back: later plans start from files, which keeps them small and
+    survives lost executors. The application's folder may be deleted once it has ended."""
+    spark = df.sparkSession
+    path = f"{shared_folder(spark)}/steps-{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def shift_array(vectors: list[tuple[int, ...]]) -> Column:
@@ -41,8 +61,8 @@ def shift_array(vectors: list[tuple[int, ...]]) -> Column:
 def keyed(points: DataFrame, spec: PointSpec, vectors: list[tuple[int, ...]], curve: str = "z") -> DataFrame:
     """A row for each point and run, with its shifted key; the coordinates stay unshifted."""
     out = points.select(F.explode(shift_array(vectors)).alias("s"), "pid", *spec.coords, *spec.attrs)
-    moved = [F.col(c) + F.col(f"s.v{j}") for j, c in enumerate(spec.coords, 1)]
-    return out.select(F.col("s.run").alias("run"), curve_key(moved, spec, curve).alias("z"), "pid", *spec.coords, *spec.attrs)
+    moved = {f"_m{j}": F.col(c) + F.col(f"s.v{j}") for j, c in enumerate(spec.coords, 1)}
+    return out.withColumns(moved).select(F.col("s.run").alias("run"), curve_key([F.col(m) for m in moved], spec, curve).alias("z"), "pid", *spec.coords, *spec.attrs)
 
 
 def curve_key(cols: list[Column], spec: PointSpec, curve: str) -> Column:
@@ -56,10 +76,11 @@ def curve_key(cols: list[Column], spec: PointSpec, curve: str) -> Column:
 class CurveIndex:
     """Handle of a built index. ``rows`` and ``directory`` are plain DataFrames that any query can use."""
 
-    def __init__(self, spark: SparkSession, spec: PointSpec, vectors: list[tuple[int, ...]], rows: DataFrame, directory: DataFrame, path: str | None = None, curve: str = "z", generation: int = 0):
+    def __init__(self, spark: SparkSession, spec: PointSpec, vectors: list[tuple[int, ...]], rows: DataFrame, directory: DataFrame, path: str | None = None, curve: str = "z", generation: int = 0, keys: DataFrame | None = None, fences: DataFrame | None = None):
         self.spark, self.spec, self.vectors, self.path, self.curve, self.generation = spark, spec, vectors, path, curve, generation
-        self.rows, self.directory = rows, directory
+        self.rows, self.directory, self.keys, self.fences = rows, directory, keys, fences
         self._guide: DataFrame | None = None
+        self._attrs: list[T.StructField] | None = None
 
     # -- building ---------------------------------------------------------------------------------------------------------
     @classmethod
@@ -69,12 +90,14 @@ class CurveIndex:
         vectors = vectors or shift_vectors.make(spec.d, spec.bits, shift_vectors.default_alpha(spec.d) if alpha is None else alpha, seed)
         n = min(buckets or int(spark.conf.get("spark.sql.shuffle.partitions")), MAX_BUCKETS)
         path = path or f"{shared_folder(spark)}/index-{uuid.uuid4().hex}"
+        attrs = T.StructType([points.schema[a] for a in spec.attrs])
+        spark.createDataFrame([(attrs.json(),)], "attrs string").coalesce(1).write.text(f"{path}/meta")
         sorted_ = keyed(points, spec, vectors, curve).repartitionByRange(n, "run", "z", "pid").sortWithinPartitions("run", "z", "pid")
         numbered = sorted_.withColumn("_m", F.monotonically_increasing_id()).withColumn("bucket", F.shiftright("_m", 33).cast("int")).withColumn("ord", F.col("_m").bitwiseAND(F.lit(_LOCAL))).drop("_m")
         numbered.withColumn("version", F.lit(0)).write.partitionBy("version", "run", "bucket").parquet(f"{path}/rows")
         out = cls._at(spark, spec, vectors, path, curve, 0, None)
-        fresh = summarize(out.all_rows())
-        fresh.coalesce(1).write.parquet(f"{path}/directory/{0:06d}")
+        write_keys(out.all_rows(), path)
+        summarize(out.all_rows()).coalesce(1).write.parquet(f"{path}/directory/{0:06d}")
         return cls._at(spark, spec, vectors, path, curve, 0, f"{path}/directory/{0:06d}")
 
     @classmethod
@@ -84,7 +107,9 @@ class CurveIndex:
             out.directory = spark.read.parquet(directory)
             live = out.directory.select("version", "run", "bucket")
             # after updates, versions that no longer count are left out by the broadcast directory
-            out.rows = out.all_rows() if generation == 0 else out.all_rows().join(F.broadcast(live), ["version", "run", "bucket"], "left_semi")
+            alive = lambda df: df if generation == 0 else df.join(F.broadcast(live), ["version", "run", "bucket"], "left_semi")
+            out.rows = alive(out.all_rows())
+            out.keys, out.fences = (alive(spark.read.schema(f"{kind}, version int, run int, bucket int").parquet(f"{path}/{name}")) for name, kind in (("keys", f"blk long, zs array<{out.key_type().simpleString()}>, o long"), ("fences", f"fences array<struct<blk:bigint,z_max:{out.key_type().simpleString()}>>")))
         return out
 
     def all_rows(self) -> DataFrame:
@@ -96,10 +121,10 @@ class CurveIndex:
         return T.StructType([*fields, *self.attr_fields(), T.StructField("ord", T.LongType()), *[T.StructField(c, T.IntegerType()) for c in ("version", "run", "bucket")]])
 
     def attr_fields(self) -> list[T.StructField]:
-        if not self.spec.attrs:
-            return []
-        found = {f.name: f for f in self.spark.read.parquet(f"{self.path}/rows").schema}
-        return [found[a] for a in self.spec.attrs]
+        """As written at build: an index without rows has no file to tell them."""
+        if self._attrs is None:
+            self._attrs = T.StructType.fromJson(json.loads(self.spark.read.text(f"{self.path}/meta").first()[0])).fields if self.spec.attrs else []
+        return self._attrs
 
     def key_type(self) -> T.DataType:
         if self.curve == "hilbert" or zorder.fits(self.spec.d, self.spec.key_bits):
@@ -119,18 +144,16 @@ class CurveIndex:
     def only(self, runs: Iterable[int]) -> CurveIndex:
         """The same index seen through some of its runs."""
         keep = sorted(set(runs))
-        out = CurveIndex(self.spark, self.spec, self.vectors, self.rows.where(F.col("run").isin(keep)), self.directory.where(F.col("run").isin(keep)), self.path, self.curve, self.generation)
-        return out
+        rows, directory, keys, fences = (df.where(F.col("run").isin(keep)) for df in (self.rows, self.directory, self.keys, self.fences))
+        return CurveIndex(self.spark, self.spec, self.vectors, rows, directory, self.path, self.curve, self.generation, keys, fences)
 
     def where(self, condition: Column | str) -> CurveIndex:
         """The index of the qualifying rows alone: ranks are counted anew within buckets, so neighbourhoods hold qualifying rows only."""
         place = Window.partitionBy("run", "bucket").orderBy("z", "pid")
-        rows = self.rows.where(condition).withColumn("ord", (F.row_number().over(place) - 1).cast("long")).withColumn("blk", F.shiftright("ord", BLOCK_BITS))
-        rows = rows.persist(StorageLevel.MEMORY_AND_DISK)
-        return CurveIndex(self.spark, self.spec, self.vectors, rows, summarize(rows), None, self.curve, self.generation)
-
-    def unpersist(self) -> None:
-        self.rows.unpersist()
+        kept = self.rows.where(condition).drop("ord", "blk").withColumn("ord", (F.row_number().over(place) - 1).cast("long"))
+        rows = settle(kept, "filtered").withColumn("blk", F.shiftright("ord", BLOCK_BITS))
+        keys = settle(key_blocks(rows), "keys")
+        return CurveIndex(self.spark, self.spec, self.vectors, rows, settle(summarize(rows).coalesce(1), "directory"), None, self.curve, self.generation, keys, settle(fence_posts(keys), "fences"))
 
     def shift_columns(self, axis_names: str = "s") -> list[Column]:
         return [F.col(f"{axis_names}.v{j}") for j in range(1, self.spec.d + 1)]
@@ -144,9 +167,9 @@ class CurveIndex:
         return self.rows.where(F.col("run") == 0).select("pid", *self.spec.coords, *self.spec.attrs)
 
     def guide(self) -> DataFrame:
-        """A row for each run with its bucket table as an array, and every chunk's last entry for lookup in two short scans. Kept in memory."""
+        """A row for each run with its bucket table as an array, and every chunk's last entry for lookup in two short scans. Written once."""
         if self._guide is None:
-            self._guide = self._make_guide().persist(StorageLevel.MEMORY_AND_DISK)
+            self._guide = settle(self._make_guide().coalesce(1), "guide").where("run >= 0")
         return self._guide
 
     def _make_guide(self) -> DataFrame:
@@ -156,7 +179,7 @@ class CurveIndex:
         per_run = listed.groupBy("run").agg(F.array_sort(F.collect_list(F.struct("bucket", "base", "end", "z_max", "ord_min"))).alias("buckets"), F.sum("n").alias("total"))
         chunk = F.ceil(F.sqrt(F.size("buckets"))).cast("int")
         tops = F.transform(F.sequence(F.lit(0), F.floor((F.size("buckets") - 1) / F.col("chunk")).cast("int")), lambda i: F.get(F.col("buckets"), F.least(i * F.col("chunk") + F.col("chunk"), F.size("buckets")) - 1))
-        return per_run.withColumn("chunk", chunk).withColumn("tops", tops).where("run >= 0")
+        return per_run.withColumn("chunk", chunk).withColumn("tops", tops)
 
     def positions(self) -> DataFrame:
         """Every row with its rank in its run."""
@@ -168,3 +191,25 @@ class CurveIndex:
 def summarize(rows: DataFrame) -> DataFrame:
     out = rows.groupBy("run", "bucket") if "version" not in rows.columns else rows.groupBy("version", "run", "bucket")
     return out.agg(F.min("z").alias("z_min"), F.max("z").alias("z_max"), F.count("*").alias("n"), F.min("ord").alias("ord_min"))
+
+
+def _bucket(rows: DataFrame) -> list[str]:
+    return [c for c in ("version", "run", "bucket") if c in rows.columns]
+
+
+def key_blocks(rows: DataFrame) -> DataFrame:
+    """A row for each block: its sorted keys and its first ord."""
+    return rows.groupBy(*_bucket(rows), "blk").agg(F.sort_array(F.collect_list("z")).alias("zs"), F.min("ord").alias("o"))
+
+
+def fence_posts(keys: DataFrame) -> DataFrame:
+    """A row for each bucket: its blocks in order, with their last keys."""
+    return keys.groupBy(*_bucket(keys)).agg(F.sort_array(F.collect_list(F.struct("blk", F.element_at("zs", -1).alias("z_max")))).alias("fences"))
+
+
+def write_keys(rows: DataFrame, path: str, version: int = 0) -> None:
+    """Key blocks and fences of one version's rows."""
+    key_blocks(rows).write.mode("append").partitionBy("version", "run", "bucket").parquet(f"{path}/keys")
+    schema = rows.select(F.lit(0).cast("long").alias("blk"), F.array("z").alias("zs"), F.col("ord").alias("o"), "version", "run", "bucket").schema
+    written = rows.sparkSession.read.schema(schema).parquet(f"{path}/keys").where(F.col("version") == version)
+    fence_posts(written).write.mode("append").partitionBy("version", "run", "bucket").parquet(f"{path}/fences")

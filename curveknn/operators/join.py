@@ -45,7 +45,7 @@ def within_join(q: DataFrame, idx: CurveIndex, theta: int, how: str = "inner", r
     plan = knn.choose_plan(q, idx, plan)
     runs = range(idx.n_runs) if run is None else [run]
     asked = q.select("qid", *idx.spec.queries).withColumn("run", F.explode(F.array(*[F.lit(i) for i in runs]))).withColumn("r", F.lit(int(theta)).cast("long"))
-    chosen = exact.best_run(exact.intervals(asked, idx, "merge" if plan == "shuffle" else plan))
+    chosen = exact.best_run(exact.intervals(asked, idx, plan))
     spans = chosen.select("qid", "run", F.col("p_lo").alias("p_from"), F.col("p_hi").alias("p_to")).join(q.select("qid", *idx.spec.queries), "qid")
     measure = metrics.MEASURES[metric]([F.col(x) for x in idx.spec.queries], [F.col(y) for y in idx.spec.coords])
     bound = theta * theta if metric == "l2" else theta

@@ -35,14 +35,15 @@ def with_runs(q: DataFrame, idx: CurveIndex, runs: Iterable[int] | None = None)
     """A row for each query and run, with the run's key of the query (clamped to the grid)."""
     chosen = set(range(idx.n_runs) if runs is None else runs)
     out = q.withColumn("s", F.explode(shift_array(idx.vectors))).where(F.col("s.run").isin(sorted(chosen)))
-    moved = [clamp(idx.spec, F.col(x)) + v for x, v in zip(idx.spec.queries, idx.shift_columns())]
-    return out.withColumn("key", curve_key(moved, idx.spec, idx.curve)).withColumn("run", F.col("s.run")).drop("s")
+    # shifted cells as columns of their own: the key refers to each many times
+    moved = {f"_m{j}": clamp(idx.spec, F.col(x)) + v for j, (x, v) in enumerate(zip(idx.spec.queries, idx.shift_columns()))}
+    return out.withColumns(moved).withColumn("key", curve_key([F.col(m) for m in moved], idx.spec, idx.curve)).withColumn("run", F.col("s.run")).drop("s", *moved)
 
 
 def windows(q: DataFrame, idx: CurveIndex, gamma: int, runs: Iterable[int] | None = None, plan: str = "broadcast") -> DataFrame:
     """Successor position s and the window [a, b] of 2*gamma+1 positions around it, topped up at the ends of the run."""
     probes = with_runs(q, idx, runs).withColumn("closed", F.lit(False))
-    found = rank.ranks(probes, idx, "merge" if plan == "shuffle" else plan)
+    found = rank.ranks(probes, idx, plan)
     last = F.col("total") - 1
     out = found.withColumn("s", F.least(F.col("rank"), last))
     out = out.withColumn("a", F.greatest(F.least(F.col("s") - gamma, last - 2 * gamma), F.lit(0)))

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .index import BLOCK_BITS, CurveIndex
@@ -27,24 +27,22 @@ def small(df: DataFrame, plan: str) -> DataFrame:
 def ranks(probes: DataFrame, idx: CurveIndex, plan: str = "broadcast") -> DataFrame:
     """probes(run, key, closed, ...) -> the same with rank: rows of the run with a key below (closed: or equal to) the probe's, and total.
 
-    plan 'broadcast' sends probes to their buckets; 'merge' sorts probes and rows of a bucket together and counts in one pass.
+    Guide, then the bucket's fences, then the block's keys: each step is an equi-join that keeps one row a probe, so nothing is
+    aggregated. Few probes are broadcast; many are shuffled with the buckets, where Spark can split a bucket that many ask for.
     """
     keep = probes.columns
-    b = F.get(F.col("buckets"), leading(lambda x: F.when(F.col("closed"), x["z_max"] <= F.col("key")).otherwise(x["z_max"] < F.col("key"))))
-    located = probes.join(F.broadcast(idx.guide()), "run").select(*keep, "total", b.alias("_bk")).select(*keep, "total", "_bk.bucket", "_bk.base")
-    beyond = located.where("bucket is null").select(*keep, "total", F.col("total").alias("rank"))
-    inside = located.where("bucket >= 0")  # the comparison lets Spark prune partitions by what the probes need
-    rows = idx.rows.select("run", "bucket", "z")
-    if plan == "merge":
-        either = rows.select("run", "bucket", F.col("z").alias("key"), F.lit(1).alias("n"), F.lit(1).alias("turn"), F.lit(None).cast(inside.select(F.struct(*keep)).schema[0].dataType).alias("probe"), F.lit(None).cast("long").alias("total"), F.lit(None).cast("long").alias("base"))
-        asked = inside.select("run", "bucket", "key", F.lit(0).alias("n"), F.when(F.col("closed"), 2).otherwise(0).alias("turn"), F.struct(*keep).alias("probe"), "total", "base")
-        seen = F.sum("n").over(Window.partitionBy("run", "bucket").orderBy("key", "turn").rowsBetween(Window.unboundedPreceding, 0))
-        counted = either.unionByName(asked).withColumn("seen", seen).where("probe is not null").select("probe.*", "total", (F.col("base") + F.col("seen")).alias("rank"))
-    else:
-        met = rows.join(small(inside, plan), ["run", "bucket"]).withColumn("below", (F.col("z") < F.col("key")) | (F.col("closed") & (F.col("z") == F.col("key"))))
-        counted = met.groupBy(*keep, "total", "base").agg(F.count_if("below").alias("c")).select(*keep, "total", (F.col("base") + F.col("c")).alias("rank"))
-    return counted.unionByName(beyond)
 
+    def passed(z: Column) -> Column:
+        return F.when(F.col("closed"), z <= F.col("key")).otherwise(z < F.col("key"))
+
+    # a key beyond all rows goes to the last block, all of which is below it
+    b = F.get(F.col("buckets"), F.least(leading(lambda x: passed(x["z_max"])), F.size("buckets") - 1))
+    located = probes.join(F.broadcast(idx.guide()), "run").select(*keep, "total", b.alias("_bk")).select(*keep, "total", "_bk.bucket", "_bk.base", "_bk.ord_min")
+    inside = located.where("bucket >= 0")  # the comparison lets Spark prune partitions by what the probes need
+    post = F.get(F.col("fences"), F.least(F.size(F.filter("fences", lambda f: passed(f["z_max"]))), F.size("fences") - 1))
+    at_block = idx.fences.select("run", "bucket", "fences").join(small(inside, plan), ["run", "bucket"]).withColumn("blk", post["blk"]).drop("fences").where("blk >= 0")
+    below = F.size(F.filter("zs", passed))
+    return idx.keys.select("run", "bucket", "blk", "zs", "o").join(small(at_block, plan), ["run", "bucket", "blk"]).select(*keep, "total", (F.col("base") + F.col("o") - F.col("ord_min") + below).alias("rank"))
 
 def scan(spans: DataFrame, idx: CurveIndex, plan: str = "broadcast") -> DataFrame:
     """spans(run, p_from, p_to, ...) half-open position intervals -> the index rows in them, with pos; an equi-join on block numbers."""

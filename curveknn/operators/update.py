@@ -11,7 +11,7 @@ import uuid
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .index import _LOCAL, CurveIndex, keyed, shared_folder, summarize
+from .index import _LOCAL, CurveIndex, keyed, shared_folder, summarize, write_keys
 from .rank import leading
 
 MAX_GROWTH = 4.0
@@ -26,11 +26,13 @@ def _placed(rows: DataFrame, idx: CurveIndex) -> DataFrame:
 
 def _rewrite(idx: CurveIndex, touched: DataFrame, rows: DataFrame) -> CurveIndex:
     """rows: all rows of the touched (run, bucket)s as they should be. One shuffle of those buckets alone."""
-    spark, spec, turn = idx.spark, idx.spec, idx.generation + 1
+    # a fresh number, not the next: two updates of one handle give two generations beside each other
+    spark, spec, turn = idx.spark, idx.spec, 1 + uuid.uuid4().int % (2**31 - 2)
     cols = ["run", "bucket", "z", "pid", *spec.coords, *spec.attrs]
     sorted_ = rows.select(*cols).repartition("run", "bucket").sortWithinPartitions("run", "bucket", "z", "pid")
     numbered = sorted_.withColumn("ord", F.monotonically_increasing_id().bitwiseAND(F.lit(_LOCAL))).withColumn("version", F.lit(turn))
     numbered.write.mode("append").partitionBy("version", "run", "bucket").parquet(f"{idx.path}/rows")
+    write_keys(idx.all_rows().where(F.col("version") == turn), idx.path, turn)
     fresh = summarize(idx.all_rows().where(F.col("version") == turn))
     kept = idx.directory.join(touched, ["run", "bucket"], "left_anti").select(fresh.columns)
     kept.unionByName(fresh).coalesce(1).write.parquet(f"{idx.path}/directory/{turn:06d}")

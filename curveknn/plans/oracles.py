@@ -83,8 +83,8 @@ def theory_sql() -> str:
     """Products of misses by recursion over the levels."""
     return """WITH RECURSIVE base AS (SELECT CAST(d AS INTEGER) AS d, CAST(j AS INTEGER) AS j, pow(1 - pow(2.0, -j), d) AS inside FROM (SELECT unnest([1, 2, 3, 4]) AS d), (SELECT unnest(range(1, 9)) AS j)),
 m AS (SELECT d, 1 AS j, CAST(1.0 AS DOUBLE) AS miss FROM (SELECT DISTINCT d FROM base) UNION ALL SELECT m.d, m.j + 1, m.miss * (1 - b.inside) FROM m JOIN base b ON b.d = m.d AND b.j = m.j WHERE m.j < 8)
-SELECT b.d, b.j AS level, 'retoss' AS model, round(m.miss * b.inside, 6) AS p FROM base b JOIN m ON m.d = b.d AND m.j = b.j
-UNION ALL SELECT a.d, a.j, 'nested', round(a.inside - coalesce(b.inside, 0), 6) FROM base a LEFT JOIN base b ON b.d = a.d AND b.j = a.j - 1"""
+SELECT b.d, b.j AS level, 'retoss' AS model, floor(m.miss * b.inside * 1e6 + 0.5) / 1e6 AS p FROM base b JOIN m ON m.d = b.d AND m.j = b.j
+UNION ALL SELECT a.d, a.j, 'nested', floor((a.inside - coalesce(b.inside, 0)) * 1e6 + 0.5) / 1e6 FROM base a LEFT JOIN base b ON b.d = a.d AND b.j = a.j - 1"""
 
 
 def wide_words() -> str:

@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
-import tempfile
+import uuid
 from functools import partial
+from math import floor
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -11,7 +12,7 @@ from pyspark.sql import functions as F
 from ..functions import grid, shifts, zorder
 from ..operators import baseline, exact, join, knn, measure, theory, topk, update
 from ..operators import filtered as filters
-from ..operators.index import CurveIndex
+from ..operators.index import CurveIndex, shared_folder
 from ..sources import fixtures as fx
 from ..streaming.stream import IndexHolder, apply_updates
 from . import sql
@@ -131,8 +132,8 @@ def radius_scan(spark, d):
 
 def _flags(spark, d, ps=fx.EVENTS):
     q, idx = q_of(spark, ps), index(spark, d, ps, 2)
-    c = knn.candidates(q, idx, GAMMA).persist()
-    return exact.certificates(c, q, idx, K), idx
+    idx = index(spark, d, ps, 2)
+    return exact.certificates(knn.candidates(q_of(spark, ps), idx, GAMMA).persist(), idx, K), idx
 
 
 def interval_sizes(spark, d):
@@ -249,7 +250,7 @@ def stream_insert(spark, d):
     raw = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(d)
     raw.createOrReplaceTempView("events_arriving")
     arriving = spark.sql(fx.EVENTS.spark.replace("{src}", "events_arriving")).where(F.col("y2") >= _CUT)
-    done = apply_updates(arriving, holder, tempfile.mkdtemp(prefix="stream-"))
+    done = apply_updates(arriving, holder, f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}")
     done.awaitTermination()
     return _after(holder.index, spark)
 
@@ -331,7 +332,7 @@ def certificate_rate(spark, d):
 
 
 def theory_levels(spark, d):
-    rows = [(dim, j, model, round(theory.level_prob(j, dim, model), 6)) for dim in (1, 2, 3, 4) for j in range(1, 9) for model in ("retoss", "nested")]
+    rows = [(dim, j, model, floor(theory.level_prob(j, dim, model) * 1e6 + 0.5) / 1e6) for dim in (1, 2, 3, 4) for j in range(1, 9) for model in ("retoss", "nested")]
     return spark.createDataFrame(rows, "d int, level int, model string, p double")
 
 

@@ -245,7 +245,7 @@ def w16(spark, sf_dir, k=10):
     out = []
     for b in (bed(spark, sf_dir, fx.ORDERS), made_bed(spark, "uniform", 50_000, 2), made_bed(spark, "clustered", 50_000, 2)):
         idx = b.index(2)
-        flags = exact.certificates(knn.candidates(b.q, idx, 2 * k).persist(), b.q, idx, k).persist()
+        flags = exact.certificates(knn.candidates(b.q, idx, 2 * k).persist(), idx, k).persist()
         fp = measure.false_positives(flags, idx).agg(F.avg("in_box").alias("box"), F.avg("false_positives").alias("fp")).first()
         best = exact.best_run(flags).agg(F.avg("l").alias("l")).first()
         rate = measure.certificate_rate(flags.select("qid", F.col("by_count").alias("certified"))).first()

@@ -182,7 +182,7 @@ def test_measures(spark, idx, cloud):
     assert 1 <= s.mean <= s.worst
     assert measure.recall(truth, truth).where("recall <> 1").count() == 0
     assert measure.space(idx).where(f"n_rows <> {len(cloud)}").count() == 0 and measure.stored_bytes(idx) > 0
-    flags = exact.certificates(knn.candidates(q, idx, 10).persist(), q, idx, 5)
+    flags = exact.certificates(knn.candidates(q, idx, 10).persist(), idx, 5)
     fp = measure.false_positives(flags, idx).collect()
     assert all(r.in_box >= 5 and r.l == r.in_box + r.false_positives for r in fp)
     # what the key interval test accepts, the count test accepts too
@@ -207,8 +207,8 @@ def test_plans(spark, idx):
     plan = knn.curve_knn(q, idx, 5, plan="broadcast")._jdf.queryExecution().toString()
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
     assert "dynamicpruning" in plan.lower() and "WindowGroupLimit" in plan
-    merged = rank.ranks(knn.with_runs(q, idx).withColumn("closed", F.lit(False)), idx, "merge")._jdf.queryExecution().toString()
-    assert "CartesianProduct" not in merged
+    merged = rank.ranks(knn.with_runs(q, idx).withColumn("closed", F.lit(False)), idx, "shuffle")._jdf.queryExecution().toString()
+    assert "CartesianProduct" not in merged and "BroadcastNestedLoopJoin" not in merged
 
 
 def test_surface(spark, cloud):
