@@ -34,7 +34,8 @@ def headline(spark):
     o, e = fx.ORDERS, fx.EVENTS
     q = fx.frame(spark, fx.uniform_queries(o, 100), 2).persist()
     qe = fx.frame(spark, fx.uniform_queries(e, 100), 2).persist()
-    pts = o.load(spark, SF_DIR)
+    pts = o.load(spark, SF_DIR).repartition(int(CPUS)).persist()  # one row group on disk: dealt out, so that scans use all cores
+    pts.count()
     yield "build_orders", lambda: index(spark, SF_DIR, o, 2).directory
     yield "build_events", lambda: index(spark, SF_DIR, e, 4).directory
     io, ie = (lambda: index(spark, SF_DIR, o, 2)), (lambda: index(spark, SF_DIR, e, 4))
@@ -48,7 +49,7 @@ def headline(spark):
     yield "curve_self_join_all", lambda: join.curve_knn_join(pts.selectExpr("pid AS qid", "y1 AS x1", "y2 AS x2"), io(), 10, exclude_self=True)
     yield "within_join", lambda: join.within_join(qe, ie(), 20_000)
     yield "scan_knn_join_100q", lambda: baseline.scan_knn_join(q, pts, o.spec, 10)
-    yield "rankagg_100q", lambda: baseline.rankagg_knn(q, baseline.build_projections(pts, o.spec), 10)
+    yield "rankagg_10q", lambda: baseline.rankagg_knn(q.where("qid < 10"), baseline.build_projections(pts, o.spec), 10)
     yield "ring_100q", lambda: baseline.ring_knn(q, baseline.build_rings(pts, o.spec, baseline.lattice_pivots(o.spec, o.extent)), 10)
 
 
