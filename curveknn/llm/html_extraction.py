@@ -282,6 +282,9 @@ class Writer:
             f'<section class="{name}">{inside}</section>', f'<article class="{name}">{inside}</article>', f"<div>{inside}</div>", f'<div role="main">{inside}</div>', f"<table><tr><td>{self.menu()}</td><td>{inside}</td></tr></table>",
         )
         if r() < 0.08:  # a text and nothing else
+            if r() < 0.6:
+                one = self.say(1, self.pick(self.prose(1, 2), self.phrase(1, 6), self.phrase(5, 60)))
+                return self.pick(f"<p>{one}", f"<article><p>{one}</p></article>", f"<body><article>{one}", f"<main><p>{one}</main>", f'<div class="content">{one}</div>')
             return f"<html><body>{self.pick(inside, main, ''.join(body))}</body></html>"
         top = [f() for f, p in ((self.notice, 0.25), (self.header, 0.5), (self.menu, 0.75), (self.ad, 0.4), (self.form, 0.2), (self.side, 0.15)) if r() < p]
         low = [f() for f, p in ((self.comments, 0.35), (self.side, 0.4), (self.ad, 0.25), (self.form, 0.15), (self.notice, 0.15), (self.footer, 0.85)) if r() < p]

@@ -1,7 +1,7 @@
 """Quality scores by positive-unlabelled learning with the non-negative unbiased risk.
 
 Trusted positives are labelled documents of quality 1; the unlabelled set is web text without regard to labels.  The class prior is
-estimated from both (least density ratio above a score threshold).  A small network is trained in NumPy on the driver on a bounded
+estimated from the learnable labels' share of positives, or without others from both sets (least density ratio above a score threshold).  A small network is trained in NumPy on the driver on a bounded
 hash sample, then scores whole texts where they lie.
 
 The unlabelled set is drawn from the documents that the labels' rows cover, their labels unread, since elsewhere another share of
@@ -143,7 +143,9 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, modulus: i
     p, u = (np.array(found.f[found[c].astype(bool)].tolist(), np.float64).reshape(-1, 120 + N_STATS) for c in ("as_p", "as_u"))
     if not len(p) or not len(u):
         return None
-    return fit(p, u, estimate_prior(p, u))
+    # both samples come from one population of ids, so its share of trusted positives is the class prior; if nothing but positives is
+    # labelled, the prior is read off the scores
+    return fit(p, u, float(np.clip(sizes.p / sizes.n, 0.05, 0.98)) if sizes.p < sizes.n else estimate_prior(p, u))
 
 
 SCORE = T.StructType([T.StructField("score", T.DoubleType())])
