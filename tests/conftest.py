@@ -35,10 +35,20 @@ def duck(sf):
     return con
 
 
+def plain(v):
+    import numpy as np
+    import pandas as pd
+
+    if isinstance(v, np.generic):
+        v = v.item()
+    if v is None or v is pd.NA or (isinstance(v, float) and v != v):
+        return None
+    return int(v) if isinstance(v, (bool, float)) and v == int(v) else v
+
+
 def same_rows(got, want):
     """Both as pandas frames: equal columns and equal rows, in any order."""
     cols = sorted(want.columns)
     assert cols == sorted(got.columns)
-    a, b = (sorted(map(repr, x[cols].astype(object).where(x[cols].notna(), None).itertuples(index=False, name=None))) for x in (got, want))
-    a, b = ([r.replace("np.int64(", "").replace("np.int32(", "").replace("np.float64(", "").replace("np.True_", "True").replace("np.False_", "False").replace(")", "") for r in x] for x in (a, b))
+    a, b = (sorted(repr(tuple(map(plain, r))) for r in x[cols].itertuples(index=False, name=None)) for x in (got, want))
     assert a == b
