@@ -4,8 +4,8 @@ Fingerprint bits are grouped by correlation, each group gets its own threshold b
 counts (the thresholds of m groups sum to tau - m + 1, so any two fingerprints within tau agree within the threshold on at
 least one group), and one side of each group is probed with all flips within that threshold.  Hits are verified on all bits.
 
-`keep_one` finds near copies for filtering: four SimHashes of the set of words instead of one of the shingles, candidates within the same
-distance on any of them, and a check of the five-word shingles' similarity (0.8 or more) on every candidate.
+`keep_one` finds near copies for filtering by the similarity of their five-word shingles (0.8 or more) instead of fingerprints: candidates
+share one of their first shingles in a common order, which no similar pair misses, and every candidate is checked on the whole texts.
 
 Defined results: a null or blank text has fingerprint zero and links like any other; repeated rows share their class; an empty
 table gives an empty result.  Extra columns are ignored.
@@ -15,18 +15,16 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 from itertools import combinations
-from math import comb
+from math import ceil, comb
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .bitmath import SEED, local_links, majority, shingle_hashes, simhash
+from .bitmath import local_links, shingle_hashes, simhash
 from .common import boxed, materialize, slices_of, table
 from .components import contract
-from .perfect_hash import mix
 
 BITS = 64
 #: Fingerprints that one task holds of one bucket; larger buckets are dealt in pairs of blocks.
@@ -210,29 +208,59 @@ def near_duplicates(docs: DataFrame, tau: int = 4, width: int = 4) -> DataFrame:
 
 
 # -- near copies by word-shingle similarity -----------------------------------------------------------------------------
-#: Independent SimHashes of the set of words; a pair within tau bits on any of them is compared.
-FAMILIES = 4
 SHINGLE, SIMILARITY = 5, 0.8
+#: Shingles found this often in the sampled texts count as common and come last in the order, the most frequent at the end.
+#: The order changes cost, never results.
+COMMON_SAMPLE, COMMON, MOST_COMMON = 5_000, 2, 1 << 16
 
 
-def word_set_prints(text: str | None) -> list[int]:
-    """FAMILIES fingerprints of the set of words: one changed word turns few bits."""
-    raw = (text or "").encode("utf-8", "surrogatepass").lower()
-    h = np.fromiter((xxhash.xxh64_intdigest(w, SEED) for w in set(raw.split())), np.uint64)
-    return np.array([majority(mix(h, k)) for k in range(FAMILIES)], np.uint64).view(np.int64).tolist()
+def shingle_set(text: str | None) -> np.ndarray:
+    """Distinct shingle hashes, sorted; a text without words has one that stands for that, so that such texts are alike."""
+    found = np.unique(shingle_hashes(text or "", SHINGLE))
+    return found if len(found) else np.zeros(1, np.uint64)
+
+
+def common_shingles(docs: DataFrame) -> np.ndarray:
+    """Common shingles of a sample of the texts, from rare to frequent."""
+
+    def run(batches):
+        for b in slices_of(batches):
+            sets = [shingle_set(t) for t in b.column("text").to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sets).view(np.int64))], names=["shingle"])
+
+    some = docs.select("text").sample(False, min(1.0, COMMON_SAMPLE / max(1, docs.count())), 7)
+    counts = some.mapInArrow(run, "shingle long").groupBy("shingle").agg(F.count("*").alias("n")).where(F.col("n") >= COMMON)
+    most = counts.orderBy(F.desc("n"), "shingle").limit(MOST_COMMON).select("shingle").toArrow()
+    return most.column("shingle").to_numpy().view(np.uint64)[::-1]
+
+
+def prefix(found: np.ndarray, common: np.ndarray, place: np.ndarray) -> np.ndarray:
+    """The first shingles of a set in the order of all sets: two sets of enough similarity have one in common.
+
+    ``common`` is sorted and ``place`` holds its ranks. Of n shingles at least SIMILARITY * n are shared, so the first shared one
+    has at most the rest before it.
+    """
+    at = np.minimum(np.searchsorted(common, found), max(0, len(common) - 1))
+    rank = np.where(common[at] == found, place[at], -1) if len(common) else np.full(len(found), -1)
+    least = ceil(SIMILARITY * len(found) - 1e-6)
+    return found[np.lexsort((found, rank))[: len(found) - least + 1]]
 
 
 def copy_nodes(docs: DataFrame) -> DataFrame:
-    """A row for each distinct text (by 64-bit hash): its fingerprints and its first row by (doc_id, hash)."""
+    """A row for each distinct text (by 64-bit hash): number of shingles, prefix, and its first row by (doc_id, hash)."""
+    ordered = common_shingles(docs)
+    place = np.argsort(ordered, kind="stable")
+    common = ordered[place]
 
     def run(batches):
         for b in slices_of(batches):
-            fps = [word_set_prints(t) for t in b.column("text").to_pylist()]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("text_hash"), pa.array(fps, pa.list_(pa.int64()))], names=["doc_id", "text_hash", "fps"])
+            sets = [shingle_set(t) for t in b.column("text").to_pylist()]
+            heads = [prefix(s, common, place).view(np.int64) for s in sets]
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("text_hash"), pa.array([len(s) for s in sets], pa.int32()), pa.array(heads, pa.list_(pa.int64()))], names=["doc_id", "text_hash", "size", "prefix"])
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_hash"), "text").mapInArrow(run, "doc_id long, text_hash long, fps array<long>")
-    place = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "text_hash")
-    return rows.groupBy("text_hash").agg(F.min(place).alias("first"), F.any_value("fps").alias("fps"))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_hash"), "text").mapInArrow(run, "doc_id long, text_hash long, size int, prefix array<long>")
+    first = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "text_hash")
+    return rows.groupBy("text_hash").agg(F.min(first).alias("first"), F.any_value("size").alias("size"), F.any_value("prefix").alias("prefix"))
 
 
 def keyed_rows(docs: DataFrame) -> DataFrame:
@@ -245,44 +273,75 @@ def row_keys(places: DataFrame) -> DataFrame:
 
 
 def shingle_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """Shingle hashes (31 bits each, sorted) of the whole texts of the wanted rows (_id, _h): (text_hash, shingles)."""
+    """Shingle hashes (sorted) of the whole texts of the wanted rows (_id, _h): (text_hash, shingles)."""
 
     def run(batches):
         for b in slices_of(batches):
-            sets = [np.unique((shingle_hashes(t or "", SHINGLE) >> np.uint64(33)).astype(np.int32)) for t in b.column("text").to_pylist()]
-            yield pa.RecordBatch.from_arrays([b.column("_h"), pa.array(sets, pa.list_(pa.int32()))], names=["text_hash", "shingles"])
+            sets = [shingle_set(t).view(np.int64) for t in b.column("text").to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column("_h"), pa.array(sets, pa.list_(pa.int64()))], names=["text_hash", "shingles"])
 
     rows = keyed_rows(docs).join(wanted, ["_id", "_h"], "left_semi").select("_h", F.col("_row.text").alias("text"))
-    return rows.mapInArrow(run, "text_hash long, shingles array<int>").groupBy("text_hash").agg(F.any_value("shingles").alias("shingles"))
+    return rows.mapInArrow(run, "text_hash long, shingles array<long>").groupBy("text_hash").agg(F.any_value("shingles").alias("shingles"))
 
 
 def similar(a, b):
-    """Jaccard similarity of two sets is high enough; two empty ones are alike."""
+    """Jaccard similarity of two sets is high enough."""
     common = F.size(F.array_intersect(a, b))
-    union = F.size(a) + F.size(b) - common
-    return F.when(union == 0, True).otherwise(common >= SIMILARITY * union)
-
-
-def copy_edges(docs: DataFrame, nodes: DataFrame, tau: int = 4) -> DataFrame:
-    """Written nodes -> edges (a, b) between texts that some family brings together and whose whole texts are similar enough."""
-    found = None
-    for k in range(FAMILIES):
-        own = nodes.select("text_hash", F.col("fps")[k].alias("fp"))
-        heads = materialize(own.groupBy("fp").agg(F.min("text_hash").alias("head"), F.count("*").alias("n")), "heads")
-        n = heads.count()
-        # texts of one fingerprint hang on their head; heads of near fingerprints are linked by a spanning forest
-        alike = own.join(heads.where("n > 1").select("fp", "head"), "fp").where("text_hash <> head").select(F.col("text_hash").alias("a"), F.col("head").alias("b"))
-        near = links(heads.select("fp"), tau, plan_parts(fp_sample(heads, n), max(2, n), tau))
-        of = heads.select("fp", "head")
-        across = near.join(of.select(F.col("fp").alias("a"), F.col("head").alias("x")), "a").join(of.select(F.col("fp").alias("b"), F.col("head").alias("y")), "b").select(F.col("x").alias("a"), F.col("y").alias("b"))
-        both = alike.unionByName(across)
-        found = both if found is None else found.unionByName(both)
-    pairs = materialize(found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "pairs")
+    return common >= SIMILARITY * (F.size(a) + F.size(b) - common)
+
+
+def may_be_similar(size_a, at_a, size_b, at_b):
+    """Sets of these sizes whose first shared shingle is at these places can still share enough."""
+    rest = F.least(size_a - at_a, size_b - at_b)
+    return rest * (1 + SIMILARITY) >= SIMILARITY * (size_a + size_b) - 1e-6
+
+
+def with_enough(pairs: DataFrame, held: DataFrame) -> DataFrame:
+    """Pairs (a, b) whose prefixes have so much in common that the sets can be similar; held(text_hash, size, some): repeated prefix shingles.
+
+    Up to the end of the prefix that ends first, all shared shingles are in both prefixes; after it, at most the rest of that set.
+    """
+    left, right = (held.select(F.col("text_hash").alias(k), F.col("size").alias(f"size_{k}"), F.col("some").alias(f"some_{k}")) for k in "ab")
+    rest = F.greatest(*[F.ceil(SIMILARITY * F.col(f"size_{k}") - 1e-6) - 1 for k in "ab"])
+    most = F.size(F.array_intersect("some_a", "some_b")) + rest
+    both = pairs.join(left, "a").join(right, "b")
+    return both.where(most * (1 + SIMILARITY) >= SIMILARITY * (F.col("size_a") + F.col("size_b")) - 1e-6).select("a", "b")
+
+
+def checked(docs: DataFrame, nodes: DataFrame, pairs: DataFrame) -> DataFrame:
+    """Written pairs (a, b) of texts -> those that are similar enough on their whole texts."""
     ends = pairs.select(F.col("a").alias("text_hash")).union(pairs.select("b")).distinct()
     wanted = nodes.join(ends, "text_hash", "left_semi").select("first.doc_id", "first.text_hash")
     sets = materialize(shingle_sets(docs, row_keys(wanted)), "shingles")
     left, right = (sets.select(F.col("text_hash").alias(k), F.col("shingles").alias(f"s{k}")) for k in "ab")
-    return pairs.join(left, "a").join(right, "b").where(similar(F.col("sa"), F.col("sb"))).select("a", "b")
+    return materialize(pairs.join(left, "a").join(right, "b").where(similar(F.col("sa"), F.col("sb"))).select("a", "b"), "checked")
+
+
+def copy_edges(docs: DataFrame, nodes: DataFrame) -> DataFrame:
+    """Written nodes -> edges (a, b) between similar texts that join all that similar pairs join.
+
+    Similar texts share a shingle of their prefixes.  First each text is compared with the least text of each shingle, which settles
+    large groups in one pair a member.  Then all pairs of a shingle whose texts are not yet in one class are compared; pairs within
+    a class could join nothing more.
+    """
+    rows = nodes.select("text_hash", "size", F.posexplode("prefix").alias("at", "shingle"))
+    repeated = rows.groupBy("shingle").agg(F.min("text_hash").alias("head"), F.count("*").alias("n")).where("n > 1").drop("n")
+    shared = materialize(rows.join(repeated, "shingle"), "shared")
+    heads = shared.where("text_hash = head").select("shingle", F.col("size").alias("head_size"), F.col("at").alias("head_at"))
+    ok = may_be_similar(F.col("size"), F.col("at"), F.col("head_size"), F.col("head_at"))
+    stars = materialize(shared.where("text_hash <> head").join(heads, "shingle").where(ok).select(F.col("head").alias("a"), F.col("text_hash").alias("b")).distinct(), "stars")
+    held = materialize(shared.groupBy("text_hash").agg(F.any_value("size").alias("size"), F.collect_list("shingle").alias("some")), "held")
+    first = checked(docs, nodes, materialize(with_enough(stars, held), "likely"))
+    labels = contract(first)
+    own = shared.join(labels.select(F.col("node").alias("text_hash"), "label"), "text_hash", "left").select("shingle", "text_hash", "size", "at", F.coalesce("label", "text_hash").alias("class"))
+    own = materialize(own, "own")
+    mixed = own.groupBy("shingle").agg(F.min("class").alias("low"), F.max("class").alias("high")).where("low <> high").select("shingle")
+    own = own.join(mixed, "shingle", "left_semi")
+    x, y = (own.select("shingle", *[F.col(c).alias(f"{c}_{k}") for c in ("text_hash", "size", "at", "class")]) for k in "ab")
+    ok = may_be_similar(F.col("size_a"), F.col("at_a"), F.col("size_b"), F.col("at_b"))
+    across = x.join(y, (x.shingle == y.shingle) & F.expr("text_hash_a < text_hash_b AND class_a <> class_b") & ok)
+    across = across.select(F.col("text_hash_a").alias("a"), F.col("text_hash_b").alias("b")).distinct().join(stars, ["a", "b"], "left_anti")
+    return first.unionByName(checked(docs, nodes, materialize(with_enough(across, held), "across")))
 
 
 def fp_sample(distinct: DataFrame, n: int) -> np.ndarray:
@@ -290,11 +349,11 @@ def fp_sample(distinct: DataFrame, n: int) -> np.ndarray:
     return np.array([r.fp for r in distinct.select("fp").sample(False, share, 7).limit(PLAN_SAMPLE).collect()], np.int64).view(np.uint64)
 
 
-def keep_one(docs: DataFrame, tau: int = 4) -> DataFrame:
+def keep_one(docs: DataFrame) -> DataFrame:
     """Of each class of near copies (five-word shingles at a similarity of 0.8 or more, and what these join) the first row by
     (doc_id, hash of the text) stays, nulls first; columns as they were."""
     nodes = materialize(copy_nodes(docs), "nodes")
-    labels = contract(copy_edges(docs, nodes, tau))
+    labels = contract(copy_edges(docs, nodes))
     named = materialize(nodes.select("text_hash", "first").join(labels.select(F.col("node").alias("text_hash"), "label"), "text_hash"), "named")
     best = named.groupBy("label").agg(F.min("first").alias("best")).select("best.text_hash")
     lost = named.select("text_hash").join(best, "text_hash", "left_anti")

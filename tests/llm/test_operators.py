@@ -83,6 +83,21 @@ def test_simhash_edges(spark):
     assert simhash_dedup.near_duplicates(empty(spark)).count() == 0 and simhash_dedup.keep_one(empty(spark)).count() == 0
 
 
+def made_up(seed, n):
+    return [f"t{seed}x{i}" for i in range(n)]
+
+
+def test_near_copies_by_blocks_and_edits(spark):
+    rows, keep = [], set()
+    for seed in range(8):
+        words = made_up(seed, 400)
+        edited = [f"new{i}" if i % 60 == 7 else w for i, w in enumerate(words)]
+        texts = [words, words[:330], words + made_up(f"more{seed}", 80), edited, words[:250]]
+        rows += [(10 * seed + k, " ".join(t), "en") for k, t in enumerate(texts)]
+        keep |= {10 * seed, 10 * seed + 4}  # the last one is under 0.8 to all others
+    assert {r.doc_id for r in simhash_dedup.keep_one(documents(spark, rows)).collect()} == keep
+
+
 @pytest.mark.parametrize("tau", [0, 1, 4, 6])
 def test_links_lose_nothing(spark, tau):
     rng = np.random.default_rng(tau)
