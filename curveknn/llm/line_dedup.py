@@ -4,9 +4,13 @@ A line's content is its words joined by single spaces; blank lines have none and
 takes the fewest lines that hold ``MIN_WORDS`` words.  Winnowing selects the least line hash of each window as a fingerprint, so two
 occurrences of a window always share one.  Positions are joined on the fingerprints first: windows whose fingerprint occurs once in
 the corpus cannot repeat and go.  Those left are joined on the hash of their whole content; all but the first occurrence in
-(doc_id, line) order are repeats.  Repeats that touch or overlap extend each other both ways to maximal runs, which are deleted.
+(doc_id, line) order are repeats.  Repeats that touch or overlap are joined to runs, which are deleted.
 
-A line is hence deleted exactly if it lies in a window of ``MIN_WORDS`` words or more whose content occurred earlier.
+`dedup_lines` also takes the window that ends at each line, again with the fewest lines that hold ``MIN_WORDS`` words.  Within a repeated
+run of ``MIN_WORDS`` words or more, each line lies in a window that starts or in one that ends inside the run and stays within it, so
+a match reaches both ends of the run: a line is deleted exactly if it lies in a run of ``MIN_WORDS`` words or more whose content
+occurred earlier.  `op2_line_dedup` keeps to the windows of its SQL, which start at a line: up to ``MIN_WORDS`` - 1 words after the
+last full window of a repeated run stay there.
 
 Defined results: null and empty texts stay as they are; null ids come first in the order; rows equal in id and text count as one
 occurrence and are treated alike; the rows stay, if need be with an empty text; an empty table stays empty.
@@ -28,8 +32,8 @@ MIN_WORDS = 50
 WINDOWS = "doc_id long, text_hash long, key long, spans array<struct<first:int,last:int,content:long>>"
 
 
-def windows(text: str, min_words: int = MIN_WORDS) -> dict[int, list[tuple[int, int, int]]]:
-    """Selected fingerprint -> its windows (first line, last line, hash of the content)."""
+def windows(text: str, min_words: int = MIN_WORDS, ends: bool = True) -> dict[int, list[tuple[int, int, int]]]:
+    """Selected fingerprint -> its windows (first line, last line, hash of the content); ``ends``: those of least length to an end too."""
     at, hashes, counts = [], [], []
     for i, line in enumerate(text.encode("utf-8", "surrogatepass").split(b"\n")):
         words = line.split()
@@ -42,6 +46,7 @@ def windows(text: str, min_words: int = MIN_WORDS) -> dict[int, list[tuple[int,
     out: dict[int, list[tuple[int, int, int]]] = {}
     end = last_end = 0
     low = -1
+    taken = set()
     for i in range(len(at)):
         while end < len(at) and total[end] - total[i] < min_words:
             end += 1
@@ -52,7 +57,14 @@ def windows(text: str, min_words: int = MIN_WORDS) -> dict[int, list[tuple[int,
         else:
             low = min((low, *range(last_end, end)), key=hashes.__getitem__)
         last_end = end
+        taken.add((i, end))
         out.setdefault(hashes[low], []).append((at[i], at[end - 1], xxhash.xxh64_intdigest(packed[8 * i : 8 * end], 11)))
+    start = 0
+    for end in range(1, len(at) + 1 if ends else 0):
+        while total[end] - total[start + 1] >= min_words:
+            start += 1
+        if total[end] - total[start] >= min_words and (start, end) not in taken:
+            out.setdefault(min(hashes[start:end]), []).append((at[start], at[end - 1], xxhash.xxh64_intdigest(packed[8 * start : 8 * end], 11)))
     return out
 
 
@@ -60,14 +72,14 @@ def signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
-def window_rows(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
+def window_rows(docs: DataFrame, min_words: int = MIN_WORDS, ends: bool = True) -> DataFrame:
     schema = pa.schema([("doc_id", pa.int64()), ("text_hash", pa.int64()), ("key", pa.int64()), ("spans", pa.list_(pa.struct([("first", pa.int32()), ("last", pa.int32()), ("content", pa.int64())])))])
 
     def run(batches):
         for b in slices_of(batches):
             cols: list[list] = [[], [], [], []]
             for doc, th, text in zip(b.column("doc_id").to_pylist(), b.column("text_hash").to_pylist(), b.column("text").to_pylist()):
-                for key, spans in windows(text or "", min_words).items():
+                for key, spans in windows(text or "", min_words, ends).items():
                     cols[0].append(doc)
                     cols[1].append(th)
                     cols[2].append(signed(key))
@@ -77,9 +89,9 @@ def window_rows(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_hash"), "text").mapInArrow(run, WINDOWS)
 
 
-def repeated_runs(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
+def repeated_runs(docs: DataFrame, min_words: int = MIN_WORDS, ends: bool = True) -> DataFrame:
     """docs(doc_id, text) -> (doc_id, text_hash, runs array<struct<first, last>>): the maximal runs of lines to delete."""
-    rows = materialize(window_rows(docs, min_words), "windows")
+    rows = materialize(window_rows(docs, min_words, ends), "windows")
     shared = materialize(rows.groupBy("key").agg(F.sum(F.size("spans")).alias("n")).where("n > 1").select("key"), "shared")
     spans = rows.join(shared, "key", "left_semi").select("doc_id", "text_hash", F.explode("spans").alias("s")).select("doc_id", "text_hash", "s.*")
     spans = materialize(spans, "spans")
@@ -94,9 +106,9 @@ def repeated_runs(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     return materialize(runs.groupBy("doc_id", "text_hash").agg(F.sort_array(F.collect_list(F.struct("first", "last"))).alias("runs")), "runs")
 
 
-def with_runs(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
+def with_runs(docs: DataFrame, min_words: int = MIN_WORDS, ends: bool = True) -> DataFrame:
     """Rows as (_row struct of all columns, _runs)."""
-    runs = repeated_runs(docs.select("doc_id", "text"), min_words)
+    runs = repeated_runs(docs.select("doc_id", "text"), min_words, ends)
     named = runs.select(F.col("doc_id").alias("_doc"), F.col("text_hash").alias("_th"), F.col("runs").alias("_runs"))
     own = boxed(docs)
     # merged at every size: what is deleted grows with the corpus
@@ -116,7 +128,7 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
 
 
 def op2_line_dedup(spark, sf_dir: str) -> DataFrame:
-    marked = with_runs(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    marked = with_runs(table(spark, sf_dir, "documents").select("doc_id", "text"), ends=False)  # as in OP2_SQL
     text = F.coalesce("_row.text", F.lit(""))
     deleted = F.coalesce(F.aggregate("_runs", F.lit(0), lambda n, r: n + r["last"] - r["first"] + 1), F.lit(0))
     out = marked.select(F.col("_row.doc_id").alias("doc_id"), F.size(F.split(text, "\n", -1)).cast("long").alias("n_lines"), deleted.cast("long").alias("n_deleted"), cut(text, F.col("_runs")).alias("clean"))

@@ -190,6 +190,37 @@ def test_line_dedup_runs_within_a_text(spark):
     assert got[1] == f"x\n{once}\n\ny" and got[2] == PASSAGE and got[4] == f"{once} tail"
 
 
+def runs_cut_by_hand(rows, least=50):
+    """Lines go that lie in any run of enough words that occurred earlier; ids ascending and known."""
+    seen, out = set(), []
+    for _, text in rows:
+        lines = text.split("\n")
+        full = [i for i, line in enumerate(lines) if line.split()]
+        gone = set()
+        for b in range(len(full)):
+            for a in range(b + 1):
+                run = tuple(" ".join(lines[i].split()) for i in full[a : b + 1])
+                if sum(len(x.split()) for x in run) >= least:
+                    if run in seen:
+                        gone |= set(range(full[a], full[b] + 1))
+                    seen.add(run)
+        out.append("\n".join(x for i, x in enumerate(lines) if i not in gone))
+    return out
+
+
+def test_line_dedup_cuts_whole_runs(spark):
+    import random
+
+    long, short = " ".join(f"a{i}" for i in range(60)), " ".join(f"b{i}" for i in range(10))
+    rows = [(1, f"x\n{long}\n{short}\ny", "en"), (2, f"p\n{long}\n\n{short}\nq", "en"), (3, f"{short}\n{long}\nr", "en"), (4, f"{short}\n{long}\n{short}", "en")]
+    r = random.Random(3)
+    pool = [" ".join(f"l{i}w{j}" for j in range(n)) for i, n in enumerate((3, 8, 17, 30, 49, 55))]
+    rows += [(k, "\n".join(r.choice(pool) for _ in range(9)), "en") for k in range(5, 30)]
+    got = {x.doc_id: x.text for x in line_dedup.dedup_lines(documents(spark, rows)).collect()}
+    assert got == dict(zip((x[0] for x in rows), runs_cut_by_hand([x[:2] for x in rows])))
+    assert got[2] == "p\nq" and got[4] == ""
+
+
 # -- 3 --------------------------------------------------------------------------------------------------------------------
 def bag(text):
     w = (text or "").lower().split()
