@@ -98,6 +98,21 @@ def test_near_copies_by_blocks_and_edits(spark):
     assert {r.doc_id for r in simhash_dedup.keep_one(documents(spark, rows)).collect()} == keep
 
 
+def test_near_copies_beside_texts_of_the_same_words(spark):
+    """Orders of the same words are no copies of each other, but must not hide two that are."""
+    import random
+
+    rows = []
+    for i in range(40):
+        words = made_up("same", 200)
+        if i > 1:
+            random.Random(i).shuffle(words)
+        elif i == 1:
+            words[100], words[101] = words[101], words[100]
+        rows.append((i, " ".join(words), "en"))
+    assert {r.doc_id for r in simhash_dedup.keep_one(documents(spark, rows)).collect()} == set(range(40)) - {1}
+
+
 @pytest.mark.parametrize("tau", [0, 1, 4, 6])
 def test_links_lose_nothing(spark, tau):
     rng = np.random.default_rng(tau)
