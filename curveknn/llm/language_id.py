@@ -109,8 +109,8 @@ class Model:
         ok = self.allowed[script]
         return np.where(ok | ~ok.any(axis=1, keepdims=True), s, s + RULED_OUT)
 
-    def label(self, texts: list[str]) -> list[tuple[str, float, list[tuple[int, int, str]]]]:
-        """For each text: language, score, and spans (first word, end, language)."""
+    def label(self, texts: list[str], strict: bool = False) -> list[tuple[str, float, list[tuple[int, int, str]]]]:
+        """For each text: language, score, and spans (first word, end, language); ``strict``: ``und`` if no word is in a script of any language."""
         none = ("und", 0.0, [])
         if not self.langs:
             return [none] * len(texts)
@@ -132,8 +132,11 @@ class Model:
         lowered = np.vstack([run - gain]) - (doc * reach)[:, None]
         top = np.maximum.reduceat(run - (np.minimum.accumulate(lowered, axis=0) + (doc * reach)[:, None]), starts, axis=0).max(axis=1)
         out = [none] * len(texts)
+        known = np.logical_or.reduceat(self.allowed[script].any(axis=1), starts)
         for k in range(len(starts)):
             a, b, text = starts[k], ends[k], owner[starts[k]]
+            if strict and not known[k]:
+                continue
             if top[k] <= self.penalty:
                 out[text] = (self.langs[best[k]], 1.0, [(0, int(b - a), self.langs[best[k]])])
             else:
@@ -191,22 +194,22 @@ def train(labelled: DataFrame, per_lang: int = TRAIN_DOCS, penalty: float = PENA
 LABEL = T.StructType([T.StructField("lang", T.StringType()), T.StructField("score", T.DoubleType())])
 
 
-def with_language(docs: DataFrame, model: Model, text: str = "text", into: str = "_language") -> DataFrame:
+def with_language(docs: DataFrame, model: Model, text: str = "text", into: str = "_language", strict: bool = False) -> DataFrame:
     """Add a struct column (lang, score); no shuffle."""
     given = docs.sparkSession.sparkContext.broadcast(model)
 
     @F.pandas_udf(LABEL)
     def label(col: pd.Series) -> pd.DataFrame:
-        rows = [x[:2] for part in slices([t or "" for t in col]) for x in given.value.label(part)]
+        rows = [x[:2] for part in slices([t or "" for t in col]) for x in given.value.label(part, strict)]
         return pd.DataFrame(rows, columns=["lang", "score"])
 
     return docs.withColumn(into, label.asNondeterministic()(F.col(text)))
 
 
 def reject_unidentified(docs: DataFrame) -> DataFrame:
-    """Drop documents in no known language; keep all others as they are."""
+    """Drop documents without a letter and those of which no word is in a script that a labelled language uses; keep all others as they are."""
     model = train(docs.where(id_crc_mod("doc_id", 5) != 0).select("doc_id", "lang", "text"))
-    return with_language(boxed(docs), model, "_row.text").where("_language.lang <> 'und'").select("_row.*")
+    return with_language(boxed(docs), model, "_row.text", strict=True).where("_language.lang <> 'und'").select("_row.*")
 
 
 def op8_language_id(spark, sf_dir: str) -> DataFrame:

@@ -471,6 +471,13 @@ def test_language_edges(spark):
     assert language_id.reject_unidentified(empty(spark)).count() == 0
 
 
+def test_texts_in_unknown_scripts_are_rejected(spark):
+    rows = [(i, "the birds sing in the garden every morning", "en") for i in range(30)]
+    rows += [(40, "άλλο κείμενο χωρίς γλώσσα", None), (41, "漢字", None), (42, "άλλο κείμενο with a word", None), (43, "some other text", None)]
+    kept = {r.doc_id for r in language_id.reject_unidentified(documents(spark, rows)).collect()}
+    assert kept == {*range(30), 42, 43}
+
+
 # -- 9 --------------------------------------------------------------------------------------------------------------------
 def test_extraction_of_the_articles(spark, sf):
     import html
