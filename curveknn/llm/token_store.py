@@ -65,10 +65,14 @@ def index_arrays(keys: list[int | None], offsets: np.ndarray) -> dict[str, np.nd
     return {"nulls": np.array([nulls], "<i8"), "keys": known, "offsets": offsets.astype("<i8"), "sizes": ph.sizes.astype("<i8"), "words": ph.words.astype("<u8"), "stamps": stamps, "first": first}
 
 
-def write_store(docs: DataFrame, path: str, shards: int | None = None, vocabulary: str = DEFAULT, wide: bool = False) -> list:
+def id_width(vocabulary_size: int, wide: bool | None = None) -> int:
+    return 4 if wide or (wide is None and vocabulary_size > 1 << 16) else 2
+
+
+def write_store(docs: DataFrame, path: str, shards: int | None = None, vocabulary: str = DEFAULT, wide: bool | None = None) -> list:
     """docs(doc_id, text) -> the shards' rows. Range partitions on (doc_id, hash of text) become shards in key order.
 
-    A shard is written under the name of its task attempt and then renamed, so a lost or repeated task leaves no half shard.
+    Ids take 32 bits if ``wide``, 16 if not; None: as the vocabulary's size asks. A shard is written under the name of its task attempt and then renamed, so a lost or repeated task leaves no half shard.
     """
     spark = docs.sparkSession
     n = shards or int(spark.conf.get("spark.sql.shuffle.partitions"))
@@ -80,7 +84,9 @@ def write_store(docs: DataFrame, path: str, shards: int | None = None, vocabular
     def run(batches):
         store, base = open_store(path)
         shard, attempt = TaskContext.get().partitionId(), TaskContext.get().taskAttemptId()
-        enc, kind = encoder(vocabulary), "<u4" if wide else "<u2"
+        enc = encoder(vocabulary)
+        width = id_width(enc.whole.get_vocab_size(), wide)
+        kind = f"<u{width}"
         keys, lengths = [], []
         draft = {k: f"{base}/.{name(shard, k)}.{attempt}" for k in ("ids", "idx")}
         with store.open_output_stream(draft["ids"], buffer_size=BUFFER) as out:
@@ -99,7 +105,7 @@ def write_store(docs: DataFrame, path: str, shards: int | None = None, vocabular
         for k, at in draft.items():
             store.move(at, f"{base}/{name(shard, k)}")
         known = [k for k in keys if k is not None]
-        row = (shard, len(keys), int(offsets[-1]), known[0] if known else None, known[-1] if known else None, 4 if wide else 2)
+        row = (shard, len(keys), int(offsets[-1]), known[0] if known else None, known[-1] if known else None, width)
         kinds = (pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32())
         yield pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(row, kinds)], names=[x.split()[0] for x in SHARDS.split(", ")])
 
@@ -108,8 +114,32 @@ def write_store(docs: DataFrame, path: str, shards: int | None = None, vocabular
     return rows
 
 
+def looked_up(index: dict[str, np.ndarray]) -> np.ndarray:
+    """The place of each document of a shard, found by its key: hash slot, check of the stamp, first document of the key."""
+    known, nulls = index["keys"], int(index["nulls"][0])
+    own = known.view("<u8")
+    slot = PerfectHash(index["sizes"], index["words"]).index(own)
+    if (slot < 0).any() or (index["stamps"][slot] != stamp(own)).any():
+        raise ValueError("a stored key is not found by its hash")
+    repeat = np.arange(len(known)) - np.searchsorted(known, known)
+    return np.concatenate((np.arange(nulls), index["first"][slot] + repeat))
+
+
+class Window:
+    """Byte ranges of a file, read in large pieces."""
+
+    def __init__(self, f, size: int = BUFFER):
+        self.f, self.size, self.at, self.held = f, size, 0, b""
+
+    def read(self, start: int, n: int) -> bytes:
+        if start < self.at or start + n > self.at + len(self.held):
+            self.f.seek(start)
+            self.at, self.held = start, self.f.read(max(n, self.size))
+        return self.held[start - self.at : start - self.at + n]
+
+
 def read_store(spark: SparkSession, path: str) -> DataFrame:
-    """The store's documents from its files: (doc_id, start, n_tokens, ids_crc32), start counted over the whole store."""
+    """The store's documents from its files, each looked up by its key: (doc_id, start, n_tokens, ids_crc32), start counted over the whole store."""
     rows = sorted(spark.read.schema(SHARDS).parquet(f"{path}/shards").collect(), key=lambda r: r.shard)
     base, given = 0, []
     for r in rows:
@@ -124,12 +154,14 @@ def read_store(spark: SparkSession, path: str) -> DataFrame:
                     index = unpack_arrays(f.read())
                 offsets, nulls = index["offsets"], int(index["nulls"][0])
                 keys = [None] * nulls + index["keys"].tolist()
-                sizes, crcs = np.diff(offsets), []
-                with store.open_input_stream(f"{root}/{name(shard, 'ids')}", buffer_size=BUFFER) as f:
-                    for n in sizes.tolist():
-                        ids = np.frombuffer(f.read(n * width), f"<u{width}")
+                at = looked_up(index)
+                starts, sizes, crcs = offsets[at], offsets[at + 1] - offsets[at], []
+                with store.open_input_file(f"{root}/{name(shard, 'ids')}") as f:
+                    window = Window(f)
+                    for a, n in zip(starts.tolist(), sizes.tolist()):
+                        ids = np.frombuffer(window.read(a * width, n * width), f"<u{width}")
                         crcs.append(zlib.crc32(ids.astype("<u4").tobytes()))
-                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(offsets[:-1] + base), pa.array(sizes), pa.array(crcs, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
+                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(starts + base), pa.array(sizes), pa.array(crcs, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
     frame = spark.createDataFrame(given, "shard int, base long, width int")
     return frame.repartition(max(1, len(given))).mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")

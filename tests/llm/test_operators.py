@@ -552,6 +552,26 @@ def test_store_edges_and_lookup(spark, tmp_path, wide):
     assert token_store.read_store(spark, bare).count() == 0 and token_store.Store(spark, bare).get(1) == []
 
 
+def test_store_width_follows_the_vocabulary():
+    assert [token_store.id_width(n) for n in (50_257, 1 << 16, (1 << 16) + 1)] == [2, 2, 4]
+    assert token_store.id_width(100_000, False) == 2 and token_store.id_width(10, True) == 4
+
+
+@pytest.mark.parametrize("part", ["first", "stamps", "words"])
+def test_store_rows_come_by_lookup(spark, tmp_path, part):
+    path = str(tmp_path / "store")
+    token_store.write_store(documents(spark, [(i, f"text {i} " * i, "en") for i in range(1, 9)]), path, shards=1)
+    right = sorted(token_store.read_store(spark, path).collect())
+    (at,) = tmp_path.glob("store/*.idx")
+    arrays = token_store.unpack_arrays(at.read_bytes())
+    arrays[part] = arrays[part][::-1] if part == "first" else ~arrays[part]
+    at.write_bytes(token_store.pack_arrays(arrays))
+    try:
+        assert sorted(token_store.read_store(spark, path).collect()) != right
+    except Exception as e:
+        assert "not found by its hash" in str(e) or "out of bounds" in str(e)
+
+
 def test_perfect_hash():
     rng = np.random.default_rng(0)
     for n in (0, 1, 2, 1000, 50_000):
