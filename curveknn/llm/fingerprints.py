@@ -1,24 +1,24 @@
 """Document fingerprints by consistent weighted sampling, in DataFrame functions alone.
 
-Terms are pairs of neighbouring lower-cased words (the last word pairs with the end), weighted by their counts.  Each term falls into
-one of ``BINS`` bins by its hash; within each bin the gamma-based sample of consistent weighted sampling is kept: with r, c ~ Gamma(2, 1)
-and b ~ U(0, 1) fixed by the term, t = floor(ln w / r + b), and the term with the least ln c - r (t - b + 1) wins.  The pair (term, t) is
-the bin's sample, so two documents agree in a bin with the probability of their generalised Jaccard similarity.  One sample a bin
-costs one draw a term instead of one draw a term and sample.
+Terms are pairs of neighbouring lower-cased words (the last word pairs with the end), weighted by their counts.  A fingerprint holds
+``SAMPLES`` independent samples of the whole document: for each sample every weighted term gets r, c ~ Gamma(2, 1) and b ~ U(0, 1), fixed by
+the term and the sample's number, t = floor(ln w / r + b) and the score ln c - r (t - b + 1); the term with the least score wins and
+the pair (term, t) is the sample.  Two documents agree in a sample with the probability of their generalised Jaccard similarity, so the share
+of equal samples estimates it with a standard error of at most 0.5 / sqrt(SAMPLES).
 
 The three variables are built so that weight one, the common case, needs no more than one of them.  With a1, a2, e2 exponential, put
 c = a1 + a2 and v = a1 / c, which is uniform and independent of c; then r = -ln v + e2 and b = 1 + ln v / r have the laws asked for,
-and at w = 1 (t = 0) the score c exp(-r (1 - b)) is just a1.
+and at w = 1 (t = 0) the score is just ln a1.  Since a1 = -ln u of a uniform u, least score is greatest u: a term of weight one costs half a hash a sample.
+Scores are kept as u = exp(-exp(score)) in 32 bits, above 31 bits that name (term, t), which settle ties.
 
-A fingerprint is 4 hex digits a bin; a bin without terms is 0000.  Likeness is the share of equal bins among those not empty in both.
+A fingerprint is 8 hex digits a sample (the name), zeros where the document has no terms.  Likeness is the share of equal samples.
 
 Defined results: null, empty and blank texts have the all-zero fingerprint, and two such are alike (1.0); equal texts have equal
-fingerprints; repeated rows each give a row; an empty table gives none.
+fingerprints; repeated rows each give a row, in the order of their texts' hashes; null ids come first; an empty table gives none.
 """
 
 from __future__ import annotations
 
-from collections.abc import Callable
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
@@ -26,119 +26,179 @@ from pyspark.sql import functions as F
 
 from .common import table, text_or_empty
 
-BINS = 128
-_RANKS = float((1 << 40) - 2)
+SAMPLES = 64
+_NAMES = (1 << 31) - 1
 _BLANKS = "\t\n\r\f\x0b"
 
 
-def let(value: Column, body: Callable[[Column], Column]) -> Column:
-    """Bind a value once for use in lambdas, where Spark would work it out again at every use."""
-    return F.transform(F.array(value), body)[0]
+def with_terms(df: DataFrame, text: str) -> DataFrame:
+    """Add _terms, the sorted hashes of all terms, and _ends, the place of each distinct term's last copy in it.
 
+    Each step is a column of its own that the next one uses twice, which keeps Spark from inlining it into lambdas and lets it sort
+    primitive arrays."""
+    plain = reduce(lambda c, blank: F.replace(c, F.lit(blank), F.lit(" ")), _BLANKS, F.lower(F.col(text)))
+    out = df.withColumn("_words", F.array_remove(F.split(plain, " "), ""))
+    out = out.withColumn("_terms", F.sort_array(F.zip_with("_words", F.slice(F.col("_words"), F.lit(2), F.size("_words")), lambda a, b: F.xxhash64(a, b)))).drop("_words")
+    return out.withColumn("_ends", F.array_remove(F.transform("_terms", lambda x, i: F.when(x == F.get("_terms", i + 1), -1).otherwise(i)), -1))
 
-def exponential(bits: Column, width: int) -> Column:
-    return -F.log((bits + 0.5) / float(1 << width))
 
+def seed(pair: int) -> int:
+    """The constant that makes a pair of samples read hashes of their own: multiples of an odd number, as signed longs."""
+    x = ((pair + 1) * 0x9E3779B97F4A7C15) % (1 << 64)
+    return x - (1 << 64) if x >> 63 else x
 
-def heavy_draw(term: Column, n: Column, a1: Column) -> Column:
-    """ln of the score, and t, of a term of weight over one."""
-    h = F.xxhash64(term, F.lit(2))
-    base = F.struct(a1.alias("a1"), exponential(F.shiftrightunsigned(h, 32), 32).alias("a2"), exponential(h.bitwiseAND(F.lit((1 << 32) - 1)), 32).alias("e2"))
 
-    def drawn(x: Column) -> Column:
-        c, v = x["a1"] + x["a2"], -F.log(x["a1"] / (x["a1"] + x["a2"]))
-        return F.struct(F.log(c).alias("lc"), v.alias("v"), (v + x["e2"]).alias("r"))
+def exponential(half: Column) -> Column:
+    """Of a uniform number of 32 bits."""
+    return -F.log((half + 0.5) / float(1 << 32))
 
-    def scored(x: Column) -> Column:
-        b = 1.0 - x["v"] / x["r"]
-        t = F.floor(F.log(n.cast("double")) / x["r"] + b)
-        return F.struct((x["lc"] - x["r"] * (t - b + 1.0)).alias("score"), t.alias("t"))
 
-    return let(base, lambda x: let(drawn(x), scored))
+def upper(h: Column) -> Column:
+    return F.shiftrightunsigned(h, 32)
 
 
-def draw(term: Column, n: Column) -> Column:
-    """The term's draw as one long: bin, then 40 bits of rank in the bin (less is better), then 16 bits that name the sample.
+def lower_half(h: Column) -> Column:
+    return h.bitwiseAND(F.lit((1 << 32) - 1))
 
-    The term's own hash gives the name (16 low bits), the bin and the first exponential (40 high bits).
-    """
-    a1 = exponential(F.shiftrightunsigned(term, 24), 40)
 
-    def pack(score: Column, name: Column) -> Column:
-        rank = F.least(F.greatest((score + 64.0) * float(1 << 33), F.lit(0.0)), F.lit(_RANKS)).cast("long")
-        return F.shiftleft(F.shiftrightunsigned(term, 16).bitwiseAND(F.lit(BINS - 1)), 56).bitwiseOR(F.shiftleft(rank, 16)).bitwiseOR(name)
+def packed(rank: Column, name: Column) -> Column:
+    return F.shiftleft(rank, 31).bitwiseOR(name)
 
-    low = term.bitwiseAND(F.lit(65535))
-    heavy = let(heavy_draw(term, n, a1), lambda x: pack(x["score"], F.pmod(low + x["t"] * 40503, F.lit(65535)) + 1))
-    return F.when(n == 1, pack(F.log(a1), F.pmod(low, F.lit(65535)) + 1)).otherwise(heavy)
 
+def named(h: Column) -> Column:
+    return F.shiftrightunsigned(h, 34).bitwiseOR(F.lit(1))
+
+
+def light(pair: int) -> tuple[Column, Column]:
+    """The draws of a term of weight one for the two samples of a pair; more is better."""
+    h = F.xxhash64(F.col("_term").bitwiseXOR(F.lit(seed(pair))))
+    return packed(upper(h), F.col("_name")), packed(lower_half(h), F.col("_name"))
 
-def with_samples(df: DataFrame, text: str, into: str) -> DataFrame:
-    """Add an array<int> of the bins' sample names. Each step is a column of its own that the next one uses twice, which keeps Spark
-    from inlining it into lambdas and lets it sort primitive arrays."""
-    plain = reduce(lambda c, blank: F.replace(c, F.lit(blank), F.lit(" ")), _BLANKS, F.lower(F.col(text)))
-    empty = F.array(*[F.lit((i << 56) | (((1 << 40) - 1) << 16)) for i in range(BINS)])  # sorts last in its bin and names 0
-    out = df.withColumn("_words", F.array_remove(F.split(plain, " "), ""))
-    out = out.withColumn("_terms", F.sort_array(F.zip_with("_words", F.slice(F.col("_words"), F.lit(2), F.size("_words")), lambda a, b: F.xxhash64(a, b)))).drop("_words")
-    out = out.withColumn("_ends", F.array_remove(F.transform("_terms", lambda x, i: F.when(x == F.get("_terms", i + 1), -1).otherwise(i)), -1))
-    drawn = F.transform("_ends", lambda e, j: draw(F.get("_terms", e), e - F.coalesce(F.get("_ends", j - 1), F.lit(-1))))
-    out = out.withColumn("_draws", F.sort_array(F.concat(drawn, empty))).drop("_terms", "_ends")
-    first = F.transform("_draws", lambda x, i: F.when(F.shiftright(x, 56) == F.shiftright(F.get("_draws", i - 1), 56), F.lit(-1).cast("long")).otherwise(x))
-    names = F.transform(F.array_remove(first, F.lit(-1).cast("long")), lambda x: x.bitwiseAND(F.lit(65535)).cast("int"))
-    return out.withColumn(into, names).drop("_draws")
+
+def heavy_draws(rows: DataFrame) -> DataFrame:
+    """rows(_term, _n, _name, _g, ...) -> the same with _d0.._d3, the term's draws for samples 4 _g to 4 _g + 3; null where _g is negative.
+
+    Each step is a set of columns that the next one uses more than once, so it is worked out once, and not at all for terms of weight one.
+    """
+    steps: list[dict[str, Column]] = [{"_x": F.when(F.col("_g") >= 0, F.col("_term"))}, {}, {}, {}, {}, {}, {}, {}]
+    for i in range(2):  # two pairs of samples a row
+        seeds = F.lit([seed(p) for p in range(i, SAMPLES // 2, 2)]).cast("array<bigint>")
+        steps[1][f"_h{i}"] = F.xxhash64(F.col("_x").bitwiseXOR(F.get(seeds, F.greatest("_g", F.lit(0)))))
+        for j, half in ((0, upper), (1, lower_half)):
+            at = 2 * i + j
+            steps[2] |= {f"_a{at}": exponential(half(F.col(f"_h{i}"))), f"_o{at}": F.xxhash64(f"_h{i}", F.lit(j))}
+            steps[3][f"_c{at}"] = F.col(f"_a{at}") + exponential(upper(F.col(f"_o{at}")))
+            steps[4][f"_v{at}"] = -F.log(F.col(f"_a{at}") / F.col(f"_c{at}"))
+            steps[5][f"_r{at}"] = F.col(f"_v{at}") + exponential(lower_half(F.col(f"_o{at}")))
+            steps[6][f"_b{at}"] = 1.0 - F.col(f"_v{at}") / F.col(f"_r{at}")
+            steps[7][f"_t{at}"] = F.floor(F.log(F.col("_n").cast("double")) / F.col(f"_r{at}") + F.col(f"_b{at}"))
+    out = rows
+    for step in steps:
+        out = out.withColumns(step)
+    draws = {}
+    for at in range(4):
+        t = F.col(f"_t{at}")
+        u = F.exp(-F.exp(F.log(F.col(f"_c{at}")) - F.col(f"_r{at}") * (t - F.col(f"_b{at}") + 1.0)))
+        rank = F.least(F.floor(u * float(1 << 32)), F.lit((1 << 32) - 1))
+        draws[f"_d{at}"] = packed(rank, F.when(t == 0, F.col("_name")).otherwise(named(F.xxhash64("_term", t))))
+    return out.withColumns(draws).drop(*(c for step in steps for c in step))
+
+
+def with_samples(df: DataFrame, text: str, keys: list[str], into: str) -> DataFrame:
+    """A row for each distinct ``keys`` of df with the array<long> of its samples (0: no terms); keys must name its rows.
+
+    Terms become rows and the samples are aggregates, so the draws run in generated code.  Nothing is shuffled if df is partitioned
+    by some of the keys; else a row of samples a task and key is.
+    """
+    terms = with_terms(df.select(*keys, F.col(text).alias("_text")), "_text").drop("_text")
+    rows = terms.select(*keys, "_terms", "_ends", F.posexplode_outer("_ends").alias("_i", "_e"))
+    rows = rows.withColumn("_n", F.coalesce(F.col("_e") - F.coalesce(F.get("_ends", F.col("_i") - 1), F.lit(-1)), F.lit(0)))
+    rows = rows.select(*keys, F.coalesce(F.get("_terms", F.coalesce("_e", F.lit(0))), F.lit(0)).alias("_term"), "_n")
+    # a heavy term is a row for each four samples, for its draws need logarithms; a light one is one row that all samples read
+    groups = F.when(F.col("_n") == 1, F.lit([-1])).when(F.col("_n") > 1, F.lit(list(range(SAMPLES // 4)))).otherwise(F.lit([-2]))
+    drawn = heavy_draws(rows.select(*keys, "_term", "_n", F.explode(groups).alias("_g")).withColumn("_name", named(F.col("_term"))))
+    drawn = drawn.withColumns({f"_d{i}": F.coalesce(f"_d{i}", F.lit(0)) for i in range(4)})
+    one = [x for pair in range(SAMPLES // 2) for x in light(pair)]
+    best = [F.max(F.when(F.col("_g") == -1, one[k]).when(F.col("_g") == k // 4, F.col(f"_d{k % 4}")).otherwise(F.lit(0))).alias(f"_s{k}") for k in range(SAMPLES)]
+    return drawn.groupBy(*keys).agg(*best).select(*keys, F.array(*[f"_s{k}" for k in range(SAMPLES)]).alias(into))
 
 
 def as_text(samples: Column) -> Column:
-    return F.lower(F.array_join(F.transform(samples, lambda x: F.lpad(F.hex(x), 4, "0")), ""))
+    return F.lower(F.array_join(F.transform(samples, lambda x: F.lpad(F.hex(x.bitwiseAND(F.lit(_NAMES))), 8, "0")), ""))
 
 
 def likeness(a: Column, b: Column) -> Column:
-    """Share of equal bins among those that hold a sample in either; 1 if none does."""
-    cells = F.zip_with(a, b, lambda x, y: F.when((x == 0) & (y == 0), 0).when(x == y, 1).otherwise(2))
-    total = F.aggregate(cells, F.struct(F.lit(0).alias("same"), F.lit(0).alias("used")), lambda s, c: F.struct((s["same"] + (c == 1).cast("int")).alias("same"), (s["used"] + (c > 0).cast("int")).alias("used")), lambda s: F.when(s["used"] == 0, 1.0).otherwise(s["same"] / s["used"]))
-    return F.when(a == b, 1.0).otherwise(total)
+    """Share of equal samples; two documents without terms are alike."""
+    return F.aggregate(F.zip_with(a, b, lambda x, y: (x == y).cast("int")), F.lit(0), lambda s, x: s + x) / float(SAMPLES)
 
 
-def next_rows(rows: DataFrame, key: str, tie: str, columns: list[str], blocks: int, prepare: Callable[[DataFrame], DataFrame] = lambda df: df) -> DataFrame:
+def dealt(rows: DataFrame, key: str, tie: str, blocks: int) -> DataFrame:
+    """Add _range: rows in about ``blocks`` even ranges by (key, hash of ``tie``), nulls first. Only range bounds reach the driver.
+
+    A key that fills several ranges is split by the hash, so neither null nor a common key makes a range large.
+    """
+    got = rows.agg(F.percentile_approx(key, [i / blocks for i in range(1, blocks)] or [0.5], 10_000).alias("b"), F.count("*").alias("n"), F.count(key).alias("known")).first()
+    repeats: dict[int, int] = {}
+    for b in got.b or []:
+        repeats[b] = repeats.get(b, 0) + 1
+    nulls = 1 + (blocks * (got.n - got.known)) // max(1, got.n)
+    bounds, bases, base = sorted(repeats), [], nulls
+    for b in bounds:  # the rows below the bound are one range, those at it as many as the bound was met
+        bases.append(base)
+        base += 1 + repeats[b]
+    share = F.shiftright(F.xxhash64(tie), 32) / float(1 << 32) + 0.5  # in the order of the signed hash
+    listed = lambda xs: F.split(F.lit(",".join(map(str, xs)) or "0"), ",").cast("array<bigint>")  # noqa: E731  # folded to one literal
+    step = max(1, round(len(bounds) ** 0.5))
+    tops = bounds[step - 1 :: step]
+    whole = F.size(F.filter(listed(tops), lambda b: b < F.col(key))) * step if tops else F.lit(0)
+    below = whole + F.size(F.filter(F.slice(listed(bounds), F.least(whole, F.lit(max(0, len(bounds) - 1))) + 1, step), lambda b: b < F.col(key)))
+    place = F.least(below, F.lit(len(bounds))).cast("int") if bounds else F.lit(0)
+    at = F.get(listed([*bases, base]), F.col("_p"))
+    on = F.get(listed([*bounds, 0]), F.col("_p"))
+    times = F.get(listed([*(repeats[b] for b in bounds), 0]), F.col("_p"))
+    known = F.when((F.col("_p") < len(bounds)) & (on == F.col(key)), at + 1 + F.floor(share * times)).otherwise(at)
+    return rows.withColumn("_p", place).withColumn("_range", F.when(F.col(key).isNull(), F.floor(share * nulls)).otherwise(known).cast("int")).drop("_p")
+
+
+def next_rows(rows: DataFrame, key: str, tie: str, columns: list[str], blocks: int) -> DataFrame:
     """Add next_<column> of the row that follows in ascending key order (the last: of the first), ties by the hash of ``tie``.
 
-    Rows are dealt by key ranges. The first row of each range is also sent to the range before it (that of the first range to the
-    last), so each range finds all its followers itself and rows move once; only range bounds reach the driver.  ``prepare`` adds further
-    columns to rows and sent rows alike, before they move.
+    The first row of each range is also sent to the range before it (that of the first range to the last), so each range finds
+    all its followers itself and rows move once.  Adds _range, _place within it and _copy, true for the rows that were sent.
     """
-    bounds = rows.where(F.col(key).isNotNull()).agg(F.percentile_approx(key, [i / blocks for i in range(1, blocks)] or [0.5], 10_000).alias("b")).first().b or []
-    bounds = sorted(set(bounds))
-    # nulls come first; a key equal to a bound belongs to the range that the bound ends
-    below = F.size(F.filter(F.array(*map(F.lit, bounds)), lambda b: b < F.col(key))) if bounds else F.lit(0)
-    which = F.when(F.col(key).isNull(), 0).otherwise(below)
+    tagged = dealt(rows, key, tie, blocks)
     order = [F.col(key).asc_nulls_first(), F.xxhash64(tie).asc()]
-    tagged = rows.withColumn("_range", which)
     first = tagged.groupBy("_range").agg(F.min(F.struct(F.col(key).isNotNull().alias("k"), F.col(key).alias("v"), F.xxhash64(tie).alias("h"))).alias("m")).collect()  # a row for each range
     found = sorted(((r["_range"], r.m.v, r.m.h) for r in first), key=lambda r: r[0])
-    if not found:
-        return prepare(rows).select("*", *[F.col(c).alias(f"next_{c}") for c in columns])
-    heads = [(r, v, h, prev) for (r, v, h), (prev, _, _) in zip(found, [found[-1], *found[:-1]])]
-    spark = rows.sparkSession
-    kind = rows.schema[key].dataType.simpleString()
-    guide = spark.createDataFrame(heads, f"_range int, _v {kind}, _h long, _to int")
+    heads = [(r, v, h, prev) for (r, v, h), (prev, _, _) in zip(found, [*found[-1:], *found[:-1]])]
+    guide = rows.sparkSession.createDataFrame(heads, f"_range int, _v {rows.schema[key].dataType.simpleString()}, _h long, _to int")
     copies = tagged.join(F.broadcast(guide), "_range").where(F.col("_v").eqNullSafe(F.col(key)) & (F.col("_h") == F.xxhash64(tie)))
-    copies = copies.select(*rows.columns, F.col("_to").alias("_range"), F.lit(True).alias("_copy"))
-    both = prepare(tagged.withColumn("_copy", F.lit(False)).unionByName(copies))
+    copies = copies.select(*rows.columns, F.col("_to").alias("_range"), F.lit(True).alias("_copy")).dropDuplicates(["_range"])
+    both = tagged.withColumn("_copy", F.lit(False)).unionByName(copies)
     w = Window.partitionBy("_range").orderBy(F.col("_copy"), *order)
-    led = both.select("*", *[F.lead(c).over(w).alias(f"next_{c}") for c in columns])
-    return led.where(~F.col("_copy")).drop("_range", "_copy")
+    return both.select("*", *[F.lead(c).over(w).alias(f"next_{c}") for c in columns], F.row_number().over(w).alias("_place"))
 
 
 def with_edits(docs: DataFrame, blocks: int) -> DataFrame:
-    """docs(doc_id, text) -> each document's fingerprint, its edited text's, and the likenesses."""
-    plain = docs.select("doc_id", text_or_empty().alias("text"))
-    led = next_rows(plain, "doc_id", "text", ["text", "own"], blocks, lambda df: with_samples(df, "text", "own"))
+    """docs(doc_id, text) -> each document's fingerprint, its edited text's, and the likenesses.
+
+    One shuffle brings the texts into ranges of ids; terms, samples and both likenesses are worked out within the ranges.
+    """
+    led = next_rows(docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text")), "doc_id", "text", ["text"], blocks)
     n = F.length("text")
-    half = F.floor(n / 2).cast("int")
-    edited = led.select("doc_id", n.cast("long").alias("n_chars"), "own", "next_own", F.concat(F.substring("text", F.lit(1), n - half), F.substring("next_text", F.lit(1), half)).alias("edited"))
-    both = with_samples(edited.withColumn("edited_sha256", F.sha2("edited", 256)), "edited", "changed")
-    return both.select("doc_id", "n_chars", "edited_sha256", as_text(F.col("own")).alias("fingerprint"), as_text(F.col("changed")).alias("edited_fingerprint"), likeness(F.col("own"), F.col("changed")).alias("near_edited"), likeness(F.col("own"), F.col("next_own")).alias("near_next"))
+    half = F.floor(F.length("text") / 2).cast("int")
+    edited = led.withColumn("edited", F.concat(F.substring("text", F.lit(1), n - half), F.substring(F.coalesce("next_text", F.lit("")), F.lit(1), half)))
+    shown = edited.withColumn("edited_sha256", F.sha2("edited", 256)).withColumn("n_chars", n.cast("long"))
+    keys = ["_range", "_place", "_kind", "_copy", "doc_id", "n_chars", "edited_sha256"]
+    own, changed = F.struct(F.lit(0).alias("_kind"), F.col("text").alias("_body")), F.struct(F.lit(1).alias("_kind"), F.col("edited").alias("_body"))
+    bodies = shown.withColumn("_e", F.explode(F.when(F.col("_copy"), F.array(own)).otherwise(F.array(own, changed)))).select("*", "_e.*")
+    sampled = with_samples(bodies, "_body", keys, "_samples")
+    # by place and kind: a document's own samples, those of its edited text, then those of the next document
+    w = Window.partitionBy("_range").orderBy("_place", "_kind")
+    out = sampled.select("*", F.lead("_samples", 1).over(w).alias("_edited"), F.lead("_samples", 2).over(w).alias("_next")).where("_kind = 0 AND NOT _copy")
+    return out.select("doc_id", "n_chars", "edited_sha256", as_text(F.col("_samples")).alias("fingerprint"), as_text(F.col("_edited")).alias("edited_fingerprint"), likeness(F.col("_samples"), F.col("_edited")).alias("near_edited"), likeness(F.col("_samples"), F.col("_next")).alias("near_next"))
 
 
 def op3_fingerprints(spark, sf_dir: str) -> DataFrame:
+    """Every document's fingerprint, its edited text's and the likenesses; nulls, empty and repeated rows as told above."""
     return with_edits(table(spark, sf_dir, "documents"), 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))  # more ranges than tasks, for even tasks

@@ -261,19 +261,81 @@ def test_fingerprints(spark, sf, docs):
     assert len(got) == len(docs) and abs(np.mean(errors)) < 0.02 and np.std(errors) < 0.08
 
 
+def samples_by_hand(text):
+    """The names of all samples, from the definition."""
+    import math
+
+    import xxhash
+
+    h64, mask = xxhash.xxh64_intdigest, (1 << 64) - 1
+    long = lambda x: (x & mask).to_bytes(8, "little")
+    exp = lambda half: -math.log((half + 0.5) / 2**32)
+    terms = Counter()
+    for (a, b), n in bag(text).items():
+        h = h64(a.encode(), 42)
+        terms[h if b is None else h64(b.encode(), h)] += n
+    out = []
+    for k in range(fingerprints.SAMPLES):
+        best = (-1, 0)
+        for term, n in terms.items():
+            h = h64(long(term ^ fingerprints.seed(k // 2)), 42)
+            half = h & 0xFFFFFFFF if k % 2 else h >> 32
+            name = (term >> 34) | 1
+            if n > 1:
+                o = h64((k % 2).to_bytes(4, "little"), h64(long(h), 42))
+                a1 = exp(half)
+                c = a1 + exp(o >> 32)
+                v = -math.log(a1 / c)
+                r = v + exp(o & 0xFFFFFFFF)
+                t = math.floor(math.log(n) / r + 1 - v / r)
+                half = min(int(math.exp(-math.exp(math.log(c) - r * (t - (1 - v / r) + 1))) * 2**32), 2**32 - 1)
+                name = name if t == 0 else (h64(long(t), h64(long(term), 42)) >> 34) | 1
+            best = max(best, (half, name))
+        out.append(best[1])
+    return "".join(f"{x:08x}" for x in out)
+
+
+def heavy_texts(seed):
+    """Pairs of texts whose weights are flat, skewed to 1000, or shared by a heavy term beside words of their own."""
+    rng = np.random.default_rng(seed)
+    flat = [f"v{j}" for j in range(300)]
+    yield tuple(" ".join(f"{w} z{w}" for w in flat for _ in range(int(rng.integers(1, 5)) if rng.random() < p else 0)) for p in (1, 0.7))
+    few = [f"s{seed}x{j}" for j in range(12)]
+    yield tuple(" ".join(f"{w} " * int(1000 ** rng.random()) for w in few) for _ in range(2))
+    yield tuple("heavy " * int(rng.integers(1000, 1400)) + " ".join(f"{side}{seed}w{j}" for j in range(120)) for side in "ab")
+
+
 def test_collision_rate_is_generalised_jaccard(spark):
-    rng = np.random.default_rng(0)
-    pairs = []
-    for i in range(60):
-        words = [f"v{j}" for j in range(400)]
-        a = " ".join(f"{w} z" for w in words for _ in range(int(rng.integers(1, 5))))
-        b = " ".join(f"{w} z" for w in words for _ in range(int(rng.integers(1, 5)) if rng.random() < 0.7 else 0))
-        pairs.append((i, a, b))
+    kinds = [[], [], []]
+    for seed in range(40):
+        for kind, pair in zip(kinds, heavy_texts(seed)):
+            kind.append(pair)
+    pairs = [(i, a, b) for i, (a, b) in enumerate(p for kind in kinds for p in kind)]
     df = spark.createDataFrame(pairs, "i int, a string, b string")
-    out = fingerprints.with_samples(fingerprints.with_samples(df, "a", "fa"), "b", "fb")
-    got = out.select("i", fingerprints.likeness(F.col("fa"), F.col("fb")).alias("s")).orderBy("i").collect()
-    errors = [r.s - jaccard(a, b) for r, (_, a, b) in zip(got, pairs)]
-    assert abs(np.mean(errors)) < 0.02
+    one, two = (fingerprints.with_samples(df, side, ["i"], f"f{side}") for side in "ab")
+    got = {r.i: r.s for r in one.join(two, "i").select("i", fingerprints.likeness(F.col("fa"), F.col("fb")).alias("s")).collect()}
+    for k in range(3):
+        errors = [got[i] - jaccard(a, b) for i, a, b in pairs[40 * k : 40 * k + 40]]
+        assert abs(np.mean(errors)) < 0.03 and np.mean(np.abs(errors)) < 0.05, (k, np.mean(errors), np.mean(np.abs(errors)))
+
+
+def test_fingerprints_by_hand(spark, docs):
+    texts = [t for kind in heavy_texts(99) for t in kind] + [d[1] for d in docs[:20]] + ["a", "A  b\ta b", "", "ÀÉ é x x x"]
+    df = spark.createDataFrame(list(enumerate(texts)), "i int, t string")
+    got = {r.i: r.f for r in fingerprints.with_samples(df, "t", ["i"], "s").select("i", fingerprints.as_text(F.col("s")).alias("f")).collect()}
+    for i, t in enumerate(texts):
+        assert got[i] == (samples_by_hand(t) if t else "0" * 8 * fingerprints.SAMPLES)
+
+
+@pytest.mark.parametrize("blocks", [1, 2, 7, 40])
+def test_common_ids_are_split_into_ranges(spark, blocks):
+    rows = [(5, f"text {i}", "en") for i in range(60)] + [(None, f"no {i}", "en") for i in range(60)] + [(100 + i, f"own {i}", "en") for i in range(60)]
+    plain = documents(spark, rows).select("doc_id", "text")
+    order = sorted(plain.select("doc_id", "text", F.xxhash64("text").alias("h")).collect(), key=lambda r: (r.doc_id is not None, r.doc_id or 0, r.h))
+    want = {r.text: order[(i + 1) % len(order)].text for i, r in enumerate(order)}
+    got = fingerprints.next_rows(plain, "doc_id", "text", ["text"], blocks).where("NOT _copy").collect()
+    assert {r.text: r.next_text for r in got} == want and len(got) == len(rows)
+    assert max(Counter(r["_range"] for r in got).values()) <= max(20, 3 * 180 // blocks)
 
 
 def test_fingerprint_edges(spark):
@@ -282,7 +344,7 @@ def test_fingerprint_edges(spark):
     by = {}
     for r in out:
         by.setdefault(r.doc_id, set()).add(r.fingerprint)
-    assert by[1] == by[2] == by[3] == {"0000" * fingerprints.BINS} and by[5] == by[6] and by[7] == by[8] and len(by[7]) == 1
+    assert by[1] == by[2] == by[3] == {"0" * 8 * fingerprints.SAMPLES} and by[5] == by[6] and by[7] == by[8] and len(by[7]) == 1
     order = sorted(r[0] for r in ROWS if r[0] is not None)
     texts = {r[0]: r[1] or "" for r in ROWS}
     for r in out:
