@@ -8,9 +8,14 @@ of equal samples estimates it with a standard error of at most 0.5 / sqrt(SAMPLE
 
 The three variables are built so that weight one, the common case, needs no more than one of them.  With a1, a2, e2 exponential, put
 c = a1 + a2 and v = a1 / c, which is uniform and independent of c; then r = -ln v + e2 and b = 1 + ln v / r have the laws asked for,
-and at w = 1 (t = 0) the score is just ln a1.  Since a1 = -ln u of a uniform u, least score is greatest u: a term of weight one costs half a hash a sample.
+and at w = 1 (t = 0) the score is just ln a1.  Since a1 = -ln u of a uniform u, least score is greatest u.
 Scores are kept as u = exp(-exp(score)) in 32 bits, above 31 bits that name (term, t), which settle ties.
 
+A term of weight one is drawn for all samples at once as far as that is possible: bit k of the j-th hash of the term is the j-th bit of u for
+sample k, so the AND of the first m hashes shows the samples whose u starts with m ones.  In a document of n terms only those with m ones are looked
+at, m so that 20 to 40 terms a sample are to be expected; the winner is among them.  The chance that none is, is about 1e-7 a
+document; the sample then takes the best draw of the other samples.  Heavier terms are drawn for every sample.
+
 A fingerprint is 8 hex digits a sample (the name), zeros where the document has no terms.  Likeness is the share of equal samples.
 
 Defined results: null, empty and blank texts have the all-zero fingerprint, and two such are alike (1.0); equal texts have equal
@@ -26,7 +31,9 @@ from pyspark.sql import functions as F
 
 from .common import table, text_or_empty
 
-SAMPLES = 64
+SAMPLES = 64  # one for each bit of a hash
+#: Hashes of a term that are read as bits of all samples.
+LEVELS = 12
 _NAMES = (1 << 31) - 1
 _BLANKS = "\t\n\r\f\x0b"
 
@@ -42,9 +49,9 @@ def with_terms(df: DataFrame, text: str) -> DataFrame:
     return out.withColumn("_ends", F.array_remove(F.transform("_terms", lambda x, i: F.when(x == F.get("_terms", i + 1), -1).otherwise(i)), -1))
 
 
-def seed(pair: int) -> int:
-    """The constant that makes a pair of samples read hashes of their own: multiples of an odd number, as signed longs."""
-    x = ((pair + 1) * 0x9E3779B97F4A7C15) % (1 << 64)
+def seed(level: int) -> int:
+    """The constant that makes a level's hash its own: multiples of an odd number, as signed longs."""
+    x = ((level + 1) * 0x9E3779B97F4A7C15) % (1 << 64)
     return x - (1 << 64) if x >> 63 else x
 
 
@@ -61,47 +68,55 @@ def lower_half(h: Column) -> Column:
     return h.bitwiseAND(F.lit((1 << 32) - 1))
 
 
-def packed(rank: Column, name: Column) -> Column:
-    return F.shiftleft(rank, 31).bitwiseOR(name)
-
-
 def named(h: Column) -> Column:
     return F.shiftrightunsigned(h, 34).bitwiseOR(F.lit(1))
 
 
-def light(pair: int) -> tuple[Column, Column]:
-    """The draws of a term of weight one for the two samples of a pair; more is better."""
-    h = F.xxhash64(F.col("_term").bitwiseXOR(F.lit(seed(pair))))
-    return packed(upper(h), F.col("_name")), packed(lower_half(h), F.col("_name"))
-
-
-def heavy_draws(rows: DataFrame) -> DataFrame:
-    """rows(_term, _n, _name, _g, ...) -> the same with _d0.._d3, the term's draws for samples 4 _g to 4 _g + 3; null where _g is negative.
-
-    Each step is a set of columns that the next one uses more than once, so it is worked out once, and not at all for terms of weight one.
-    """
-    steps: list[dict[str, Column]] = [{"_x": F.when(F.col("_g") >= 0, F.col("_term"))}, {}, {}, {}, {}, {}, {}, {}]
-    for i in range(2):  # two pairs of samples a row
-        seeds = F.lit([seed(p) for p in range(i, SAMPLES // 2, 2)]).cast("array<bigint>")
-        steps[1][f"_h{i}"] = F.xxhash64(F.col("_x").bitwiseXOR(F.get(seeds, F.greatest("_g", F.lit(0)))))
-        for j, half in ((0, upper), (1, lower_half)):
-            at = 2 * i + j
-            steps[2] |= {f"_a{at}": exponential(half(F.col(f"_h{i}"))), f"_o{at}": F.xxhash64(f"_h{i}", F.lit(j))}
-            steps[3][f"_c{at}"] = F.col(f"_a{at}") + exponential(upper(F.col(f"_o{at}")))
-            steps[4][f"_v{at}"] = -F.log(F.col(f"_a{at}") / F.col(f"_c{at}"))
-            steps[5][f"_r{at}"] = F.col(f"_v{at}") + exponential(lower_half(F.col(f"_o{at}")))
-            steps[6][f"_b{at}"] = 1.0 - F.col(f"_v{at}") / F.col(f"_r{at}")
-            steps[7][f"_t{at}"] = F.floor(F.log(F.col("_n").cast("double")) / F.col(f"_r{at}") + F.col(f"_b{at}"))
-    out = rows
-    for step in steps:
-        out = out.withColumns(step)
-    draws = {}
-    for at in range(4):
-        t = F.col(f"_t{at}")
-        u = F.exp(-F.exp(F.log(F.col(f"_c{at}")) - F.col(f"_r{at}") * (t - F.col(f"_b{at}") + 1.0)))
-        rank = F.least(F.floor(u * float(1 << 32)), F.lit((1 << 32) - 1))
-        draws[f"_d{at}"] = packed(rank, F.when(t == 0, F.col("_name")).otherwise(named(F.xxhash64("_term", t))))
-    return out.withColumns(draws).drop(*(c for step in steps for c in step))
+def bit(mask: Column, k: Column) -> Column:
+    return F.call_function("shiftright", mask, k).bitwiseAND(F.lit(1))
+
+
+def stepwise(rows: DataFrame, steps: dict[str, Column]) -> DataFrame:
+    """Columns one after the other: later ones use earlier ones more than once, so each is worked out once."""
+    for name, value in steps.items():
+        rows = rows.withColumn(name, value)
+    return rows
+
+
+def candidate_draws(rows: DataFrame, keys: list[str]) -> DataFrame:
+    """rows(keys, _term, _n, _m) -> (keys, _k, _draw) of the samples for which a term may win; _n 0 stands for no terms."""
+    masks: dict[str, Column] = {}
+    for j in range(LEVELS):
+        own = F.xxhash64(F.col("_term").bitwiseXOR(F.lit(seed(j))))
+        masks[f"_b{j + 1}"] = own if j == 0 else F.col(f"_b{j}").bitwiseAND(own)
+    chosen = F.when(F.col("_n") == 0, F.lit(1).cast("long")).when((F.col("_n") > 1) | (F.col("_m") == 0), F.lit(-1).cast("long"))
+    for j in range(1, LEVELS):
+        chosen = chosen.when(F.col("_m") == j, F.col(f"_b{j}"))
+    looked = stepwise(rows, masks).withColumn("_mask", chosen.otherwise(F.col(f"_b{LEVELS}"))).withColumn("_k", F.explode(F.lit(list(range(SAMPLES)))))
+    met = looked.where(bit(F.col("_mask"), F.col("_k")) == 1)
+    ones = F.lit(0).cast("long")
+    for j in range(1, LEVELS + 1):
+        ones = ones + bit(F.col(f"_b{j}"), F.col("_k"))
+    # u in 32 bits: the leading ones, a zero if they end before the last level, then bits of the term's own hash for the sample
+    u = stepwise(met.select(*keys, "_term", "_n", "_k", ones.cast("int").alias("_ones")), {
+        "_h": F.xxhash64("_term", "_k"),
+        "_u": F.lit(1 << 32) - F.call_function("shiftleft", F.lit(1).cast("long"), 32 - F.col("_ones")) + F.call_function("shiftrightunsigned", F.col("_h"), F.least(33 + F.col("_ones"), F.lit(32 + LEVELS))),
+    })
+    # null, hence not worked out, at weight one
+    drawn = stepwise(u, {
+        "_x": F.when(F.col("_n") > 1, F.xxhash64("_h", F.lit(1))),
+        "_a1": F.when(F.col("_n") > 1, exponential(F.col("_u"))),
+        "_c": F.col("_a1") + exponential(upper(F.col("_x"))),
+        "_v": -F.log(F.col("_a1") / F.col("_c")),
+        "_r": F.col("_v") + exponential(lower_half(F.col("_x"))),
+        "_b": 1.0 - F.col("_v") / F.col("_r"),
+        "_t": F.floor(F.log(F.col("_n").cast("double")) / F.col("_r") + F.col("_b")),
+        "_w": F.exp(-F.exp(F.log("_c") - F.col("_r") * (F.col("_t") - F.col("_b") + 1.0))),
+    })
+    rank = F.when(F.col("_n") > 1, F.least(F.floor(F.col("_w") * float(1 << 32)), F.lit((1 << 32) - 1))).otherwise(F.col("_u"))
+    name = F.when((F.col("_n") > 1) & (F.col("_t") != 0), named(F.xxhash64("_term", "_t"))).otherwise(named(F.col("_term")))
+    draw = F.when(F.col("_n") > 0, F.shiftleft(rank, 31).bitwiseOR(name)).otherwise(F.lit(0).cast("long"))
+    return drawn.select(*keys, "_k", draw.alias("_draw"))
 
 
 def with_samples(df: DataFrame, text: str, keys: list[str], into: str) -> DataFrame:
@@ -111,16 +126,13 @@ def with_samples(df: DataFrame, text: str, keys: list[str], into: str) -> DataFr
     by some of the keys; else a row of samples a task and key is.
     """
     terms = with_terms(df.select(*keys, F.col(text).alias("_text")), "_text").drop("_text")
-    rows = terms.select(*keys, "_terms", "_ends", F.posexplode_outer("_ends").alias("_i", "_e"))
+    level = F.least(F.greatest(F.floor(F.log2(F.size("_ends") / 20.0)), F.lit(0)), F.lit(LEVELS)).cast("int")
+    rows = terms.select(*keys, "_terms", "_ends", F.coalesce(level, F.lit(0)).alias("_m"), F.posexplode_outer("_ends").alias("_i", "_e"))
     rows = rows.withColumn("_n", F.coalesce(F.col("_e") - F.coalesce(F.get("_ends", F.col("_i") - 1), F.lit(-1)), F.lit(0)))
-    rows = rows.select(*keys, F.coalesce(F.get("_terms", F.coalesce("_e", F.lit(0))), F.lit(0)).alias("_term"), "_n")
-    # a heavy term is a row for each four samples, for its draws need logarithms; a light one is one row that all samples read
-    groups = F.when(F.col("_n") == 1, F.lit([-1])).when(F.col("_n") > 1, F.lit(list(range(SAMPLES // 4)))).otherwise(F.lit([-2]))
-    drawn = heavy_draws(rows.select(*keys, "_term", "_n", F.explode(groups).alias("_g")).withColumn("_name", named(F.col("_term"))))
-    drawn = drawn.withColumns({f"_d{i}": F.coalesce(f"_d{i}", F.lit(0)) for i in range(4)})
-    one = [x for pair in range(SAMPLES // 2) for x in light(pair)]
-    best = [F.max(F.when(F.col("_g") == -1, one[k]).when(F.col("_g") == k // 4, F.col(f"_d{k % 4}")).otherwise(F.lit(0))).alias(f"_s{k}") for k in range(SAMPLES)]
-    return drawn.groupBy(*keys).agg(*best).select(*keys, F.array(*[f"_s{k}" for k in range(SAMPLES)]).alias(into))
+    rows = rows.select(*keys, F.coalesce(F.get("_terms", F.coalesce("_e", F.lit(0))), F.lit(0)).alias("_term"), "_n", "_m")
+    best = candidate_draws(rows, keys).groupBy(*keys, "_k").agg(F.max("_draw").alias("_draw"))
+    wide = best.groupBy(*keys).agg(F.max("_draw").alias("_top"), *[F.max(F.when(F.col("_k") == k, F.col("_draw"))).alias(f"_s{k}") for k in range(SAMPLES)])
+    return wide.select(*keys, F.array(*[F.coalesce(f"_s{k}", "_top") for k in range(SAMPLES)]).alias(into))
 
 
 def as_text(samples: Column) -> Column:
@@ -188,15 +200,15 @@ def with_edits(docs: DataFrame, blocks: int) -> DataFrame:
     n = F.length("text")
     half = F.floor(F.length("text") / 2).cast("int")
     edited = led.withColumn("edited", F.concat(F.substring("text", F.lit(1), n - half), F.substring(F.coalesce("next_text", F.lit("")), F.lit(1), half)))
-    shown = edited.withColumn("edited_sha256", F.sha2("edited", 256)).withColumn("n_chars", n.cast("long"))
-    keys = ["_range", "_place", "_kind", "_copy", "doc_id", "n_chars", "edited_sha256"]
+    shown = edited.withColumn("_sha", F.unhex(F.sha2("edited", 256))).withColumn("n_chars", n.cast("long"))
+    keys = ["_range", "_place", "_kind", "_copy", "doc_id", "n_chars", "_sha"]
     own, changed = F.struct(F.lit(0).alias("_kind"), F.col("text").alias("_body")), F.struct(F.lit(1).alias("_kind"), F.col("edited").alias("_body"))
     bodies = shown.withColumn("_e", F.explode(F.when(F.col("_copy"), F.array(own)).otherwise(F.array(own, changed)))).select("*", "_e.*")
     sampled = with_samples(bodies, "_body", keys, "_samples")
     # by place and kind: a document's own samples, those of its edited text, then those of the next document
     w = Window.partitionBy("_range").orderBy("_place", "_kind")
     out = sampled.select("*", F.lead("_samples", 1).over(w).alias("_edited"), F.lead("_samples", 2).over(w).alias("_next")).where("_kind = 0 AND NOT _copy")
-    return out.select("doc_id", "n_chars", "edited_sha256", as_text(F.col("_samples")).alias("fingerprint"), as_text(F.col("_edited")).alias("edited_fingerprint"), likeness(F.col("_samples"), F.col("_edited")).alias("near_edited"), likeness(F.col("_samples"), F.col("_next")).alias("near_next"))
+    return out.select("doc_id", "n_chars", F.lower(F.hex("_sha")).alias("edited_sha256"), as_text(F.col("_samples")).alias("fingerprint"), as_text(F.col("_edited")).alias("edited_fingerprint"), likeness(F.col("_samples"), F.col("_edited")).alias("near_edited"), likeness(F.col("_samples"), F.col("_next")).alias("near_next"))
 
 
 def op3_fingerprints(spark, sf_dir: str) -> DataFrame:

@@ -62,7 +62,7 @@ def classes_by_hand(rows, tau=4):
     low = {}
     for i, (d, _) in enumerate(rows):
         low.setdefault(find(i), []).append(d)
-    return {i: (f"{fps[i]:016x}", None if None in low[find(i)] else min(low[find(i)])) for i in range(len(rows))}
+    return {i: (f"{fps[i]:016x}", min((d for d in low[find(i)] if d is not None), default=None)) for i in range(len(rows))}
 
 
 def test_simhash_classes(spark, sf, docs):
@@ -72,6 +72,8 @@ def test_simhash_classes(spark, sf, docs):
 
 
 def test_simhash_edges(spark):
+    odd = documents(spark, [(None, "one two three four five", None), (4, "one two three four five", None), (2, "one two three four five", None), (None, "other", None)])
+    assert Counter((r.doc_id, r.component_id) for r in simhash_dedup.near_duplicates(odd).collect()) == Counter([(None, 2), (4, 2), (2, 2), (None, None)])
     got = Counter((r.doc_id, f"{r.fp & (2**64 - 1):016x}", r.component_id) for r in simhash_dedup.near_duplicates(documents(spark)).collect())
     want = classes_by_hand([r[:2] for r in ROWS])
     assert got == Counter((ROWS[i][0], *v) for i, v in want.items())
@@ -166,26 +168,25 @@ def test_local_links_is_a_forest():
 
 # -- 2 --------------------------------------------------------------------------------------------------------------------
 def cut_by_hand(rows, least=50):
-    seen, out = {}, []
-    spans = []
-    for k, (doc, text) in sorted(enumerate(rows), key=lambda x: (x[1][0] is not None, x[1][0] or 0)):
+    """Lines go that lie in any run of enough words that occurred earlier, and blank lines between two that go."""
+    seen, out = set(), {}
+    for doc, text in sorted(set(rows), key=lambda x: (x[0] is not None, x[0] or 0)):
         lines = (text or "").split("\n")
         words = [re.findall(r"[^\x20\x09-\x0D]+", line) for line in lines]
         full = [i for i, w in enumerate(words) if w]
-        for a in range(len(full)):
-            n = 0
-            for b in range(a, len(full)):
-                n += len(words[full[b]])
-                if n >= least:
-                    spans.append((tuple(" ".join(words[i]) for i in full[a : b + 1]), (doc is not None, doc or 0), full[a], full[b], k))
-                    break
-    for content, doc, a, _, _ in spans:
-        seen[content] = min(seen.get(content, (doc, a)), (doc, a))
-    for k, (_, text) in enumerate(rows):
-        lines = (text or "").split("\n")
-        gone = {i for content, doc, a, b, kk in spans if kk == k and (doc, a) > seen[content] for i in range(a, b + 1)}
-        out.append(text if text is None else "\n".join(x for i, x in enumerate(lines) if i not in gone))
-    return out
+        gone = set()
+        for b in range(len(full)):
+            for a in range(b + 1):
+                run = tuple(" ".join(words[i]) for i in full[a : b + 1])
+                if sum(map(len, words[full[a] : full[b] + 1])) >= least:
+                    if run in seen:
+                        gone |= set(full[a : b + 1])
+                    seen.add(run)
+        for a, b in zip(full, full[1:]):
+            if a in gone and b in gone:
+                gone |= set(range(a, b))
+        out[doc, text] = text if text is None else "\n".join(x for i, x in enumerate(lines) if i not in gone)
+    return [out[r] for r in rows]
 
 
 def test_line_dedup_edges(spark):
@@ -205,35 +206,36 @@ def test_line_dedup_runs_within_a_text(spark):
     assert got[1] == f"x\n{once}\n\ny" and got[2] == PASSAGE and got[4] == f"{once} tail"
 
 
-def runs_cut_by_hand(rows, least=50):
-    """Lines go that lie in any run of enough words that occurred earlier; ids ascending and known."""
-    seen, out = set(), []
-    for _, text in rows:
-        lines = text.split("\n")
-        full = [i for i, line in enumerate(lines) if line.split()]
-        gone = set()
-        for b in range(len(full)):
-            for a in range(b + 1):
-                run = tuple(" ".join(lines[i].split()) for i in full[a : b + 1])
-                if sum(len(x.split()) for x in run) >= least:
-                    if run in seen:
-                        gone |= set(range(full[a], full[b] + 1))
-                    seen.add(run)
-        out.append("\n".join(x for i, x in enumerate(lines) if i not in gone))
-    return out
-
-
 def test_line_dedup_cuts_whole_runs(spark):
     import random
 
     long, short = " ".join(f"a{i}" for i in range(60)), " ".join(f"b{i}" for i in range(10))
     rows = [(1, f"x\n{long}\n{short}\ny", "en"), (2, f"p\n{long}\n\n{short}\nq", "en"), (3, f"{short}\n{long}\nr", "en"), (4, f"{short}\n{long}\n{short}", "en")]
+    apart = [" ".join(f"{c}{i}" for i in range(n)) for c, n in (("c", 30), ("d", 30), ("e", 10), ("f", 70), ("g", 70))]
+    rows += [(40, "\n".join(apart), "en"), (41, "\n".join([*apart[:3], "another end"]), "en"), (42, "\n\n".join([*apart[3:], "a", "b"]), "en")]
     r = random.Random(3)
     pool = [" ".join(f"l{i}w{j}" for j in range(n)) for i, n in enumerate((3, 8, 17, 30, 49, 55))]
     rows += [(k, "\n".join(r.choice(pool) for _ in range(9)), "en") for k in range(5, 30)]
     got = {x.doc_id: x.text for x in line_dedup.dedup_lines(documents(spark, rows)).collect()}
-    assert got == dict(zip((x[0] for x in rows), runs_cut_by_hand([x[:2] for x in rows])))
-    assert got[2] == "p\nq" and got[4] == ""
+    assert got == dict(zip((x[0] for x in rows), cut_by_hand([x[:2] for x in rows])))
+    assert got[2] == "p\nq" and got[4] == "" and got[41] == "another end" and got[42] == "\na\n\nb"
+
+
+def test_line_dedup_sql_equals_brute_force(spark, tmp_path):
+    import random
+
+    import duckdb
+
+    r = random.Random(8)
+    pool = ["", *(" ".join(f"l{i}w{j}" for j in range(n)) for i, n in enumerate((3, 8, 17, 30, 49, 55, 60)))]
+    rows = [(k, "\n".join(r.choice(pool) for _ in range(r.randrange(12)))) for k in range(60)]
+    want = dict(zip((x[0] for x in rows), cut_by_hand(rows)))
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    got = {x.doc_id: x.clean_sha256 for x in QUERIES["op2_line_dedup"](spark, str(tmp_path)).collect()}
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
+    sql = {x[0]: x[4] for x in con.sql(ORACLES["op2_line_dedup"]).fetchall()}
+    assert got == sql == {k: hashlib.sha256(t.encode()).hexdigest() for k, t in want.items()}
 
 
 # -- 3 --------------------------------------------------------------------------------------------------------------------
@@ -274,23 +276,28 @@ def samples_by_hand(text):
     for (a, b), n in bag(text).items():
         h = h64(a.encode(), 42)
         terms[h if b is None else h64(b.encode(), h)] += n
+    levels = min(max(math.floor(math.log2(len(terms) / 20)), 0), fingerprints.LEVELS)
     out = []
     for k in range(fingerprints.SAMPLES):
         best = (-1, 0)
         for term, n in terms.items():
-            h = h64(long(term ^ fingerprints.seed(k // 2)), 42)
-            half = h & 0xFFFFFFFF if k % 2 else h >> 32
+            bits = [h64(long(term ^ fingerprints.seed(j)), 42) >> k & 1 for j in range(fingerprints.LEVELS)] + [0]
+            ones = bits.index(0)
+            if n == 1 and ones < levels:
+                continue
+            own = h64(k.to_bytes(4, "little"), h64(long(term), 42))
+            u = 2**32 - 2 ** (32 - ones) + (own >> min(33 + ones, 32 + fingerprints.LEVELS))
             name = (term >> 34) | 1
             if n > 1:
-                o = h64((k % 2).to_bytes(4, "little"), h64(long(h), 42))
-                a1 = exp(half)
-                c = a1 + exp(o >> 32)
+                x = h64((1).to_bytes(4, "little"), h64(long(own), 42))
+                a1 = exp(u)
+                c = a1 + exp(x >> 32)
                 v = -math.log(a1 / c)
-                r = v + exp(o & 0xFFFFFFFF)
+                r = v + exp(x & 0xFFFFFFFF)
                 t = math.floor(math.log(n) / r + 1 - v / r)
-                half = min(int(math.exp(-math.exp(math.log(c) - r * (t - (1 - v / r) + 1))) * 2**32), 2**32 - 1)
+                u = min(int(math.exp(-math.exp(math.log(c) - r * (t - (1 - v / r) + 1))) * 2**32), 2**32 - 1)
                 name = name if t == 0 else (h64(long(t), h64(long(term), 42)) >> 34) | 1
-            best = max(best, (half, name))
+            best = max(best, (u, name))
         out.append(best[1])
     return "".join(f"{x:08x}" for x in out)
 
@@ -374,6 +381,19 @@ def test_decontamination_edges(spark):
     assert decontamination.remove_contaminated(empty(spark), bench).count() == 0
     small = list(decontamination.benchmark_slices(bench, 20))
     assert sum(map(len, small)) == 5 and len(small) > 1
+    sliced = {(r.doc_id, r.text): r._hits for r in decontamination.with_hits(docs_.drop("_hits"), bench, limit=20).collect()}
+    assert sliced == got
+    named = {r.doc_id: list(r._hits["items"]) for r in decontamination.with_hits(docs_.drop("_hits"), bench.select(F.concat(F.lit("i"), "item_id").alias("item_id"), "text")).collect()}
+    assert named[3] == ["i3", "i4"]
+
+
+def test_window_sets_stay_within_their_bound():
+    rng = np.random.default_rng(0)
+    items = [(i, " ".join(f"w{x}" for x in rng.integers(0, 5000, 300))) for i in range(400)]
+    made = decontamination.WindowSet(items)
+    text = sum(len(t) for _, t in items)
+    assert made.nbytes <= sum(decontamination.WindowSet.cost(t) for _, t in items) and made.nbytes < 5 * text
+    assert made.scan(items[7][1])[1:] == ([(i, i + 13) for i in range(288)], {7})
 
 
 # -- 5 --------------------------------------------------------------------------------------------------------------------
@@ -509,6 +529,9 @@ def test_language_spans(two_languages):
     assert [s[2] for s in spans] == ["en", "de", "ru"] and 0 < score < 1 and label in ("en", "ru")
     assert abs(spans[0][1] - 12) <= 1 and spans[2][0] == 18
     assert [r[0] for r in model.label(["", "12 !", "дом и лес", "the birds", "漢字"])][:4] == ["und", "und", "ru", "en"]
+    assert [r[:2] for r in model.label(["\u0301", "\u2764\ufe0f", "12\ufe0f\u20e3", "\u0301 \ufe0f 7"])] == [("und", 0.0)] * 4
+    plain, marked = model.label(["the birds sing", "the \u2764\ufe0f birds \u0301 sing\u0301"])
+    assert plain[0] == marked[0] == "en" and plain[2] == marked[2]
     rng = np.random.default_rng(5)
     for _ in range(30):  # the shortcut never changes the answer
         words = " ".join(rng.choice(en + de + ru, rng.integers(1, 40)))
@@ -607,11 +630,13 @@ def test_store_edges_and_lookup(spark, tmp_path, wide):
     for d, lists in want.items():
         assert sorted(x.tolist() for x in store.get(d)) == sorted(lists)
     assert store.get(123456) == [] and store.get(-6) == []
-    rows = sorted((r.start, r.n_tokens) for r in token_store.read_store(spark, path).collect())
+    rows = sorted((r.start, r.n_tokens) for r in token_store.read_store(spark, path, documents(spark).select("doc_id")).collect())
+    some = spark.createDataFrame([(7,), (None,), (99999,)], "doc_id long")
+    assert Counter(r.doc_id for r in token_store.read_store(spark, path, some).collect()) == Counter([7, 7, None, None])
     assert len(rows) == len(ROWS) and all(a + n == b for (a, n), (b, _) in zip(rows, rows[1:])) and rows[0][0] == 0
     bare = str(tmp_path / f"bare{wide}")
     token_store.write_store(empty(spark), bare)
-    assert token_store.read_store(spark, bare).count() == 0 and token_store.Store(spark, bare).get(1) == []
+    assert token_store.read_store(spark, bare, documents(spark).select("doc_id")).count() == 0 and token_store.Store(spark, bare).get(1) == []
 
 
 def test_store_width_follows_the_vocabulary():
@@ -622,16 +647,28 @@ def test_store_width_follows_the_vocabulary():
 @pytest.mark.parametrize("part", ["first", "stamps", "words"])
 def test_store_rows_come_by_lookup(spark, tmp_path, part):
     path = str(tmp_path / "store")
-    token_store.write_store(documents(spark, [(i, f"text {i} " * i, "en") for i in range(1, 9)]), path, shards=1)
-    right = sorted(token_store.read_store(spark, path).collect())
+    docs_ = documents(spark, [(i, f"text {i} " * i, "en") for i in range(1, 9)])
+    token_store.write_store(docs_, path, shards=1)
+    right = sorted(token_store.read_store(spark, path, docs_).collect())
     (at,) = tmp_path.glob("store/*.idx")
     arrays = token_store.unpack_arrays(at.read_bytes())
+    assert "keys" not in arrays and len(right) == 8
     arrays[part] = arrays[part][::-1] if part == "first" else ~arrays[part]
     at.write_bytes(token_store.pack_arrays(arrays))
     try:
-        assert sorted(token_store.read_store(spark, path).collect()) != right
+        assert sorted(token_store.read_store(spark, path, docs_).collect()) != right
     except Exception as e:
-        assert "not found by its hash" in str(e) or "out of bounds" in str(e)
+        assert "out of bounds" in str(e)
+
+
+def test_store_parts_one_key_between_shards(spark, tmp_path):
+    docs_ = documents(spark, [(5, f"text {i}", "en") for i in range(40)] + [(None, f"no {i}", "en") for i in range(40)] + [(i, "own", "en") for i in range(6, 40)])
+    path = str(tmp_path / "store")
+    token_store.write_store(docs_, path, shards=7)
+    got = sorted((r.start, r.n_tokens, r.doc_id) for r in token_store.read_store(spark, path, docs_).collect())
+    assert Counter(r[2] for r in got) == Counter(r.doc_id for r in docs_.collect())
+    assert all(a + n == b for (a, n, _), (b, _, _) in zip(got, got[1:]))
+    assert len(token_store.Store(spark, path).get(5)) == 40 == len(token_store.Store(spark, path).get(None))
 
 
 def test_perfect_hash():
