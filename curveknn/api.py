@@ -27,8 +27,8 @@ class Neighbours:
         return exact.exact_knn([point], self.index, k, where=where) if exact_ else knn.curve_knn([point], self.index, k, where=where)
 
     def join(self, q: DataFrame, k: int, exact_: bool = True, where_p: Column | str | None = None, where_q: Column | str | None = None, where_pq: Column | str | None = None) -> DataFrame:
-        if exact_ and where_pq is None:
-            return join.exact_knn_join(q, self.index, k, where_p=where_p, where_q=where_q)
+        if exact_:
+            return join.exact_knn_join(q, self.index, k, where_p=where_p, where_q=where_q, where_pq=where_pq)
         return join.curve_knn_join(q, self.index, k, where_p=where_p, where_q=where_q, where_pq=where_pq)
 
     def within(self, q: DataFrame, theta: int, how: str = "inner") -> DataFrame:

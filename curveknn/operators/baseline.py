@@ -5,6 +5,7 @@ from __future__ import annotations
 import random
 from collections.abc import Iterable, Sequence
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -15,6 +16,7 @@ from ..functions.grid import PointSpec
 from . import topk
 from .index import CurveIndex, settle
 from .knn import answer, curve_knn, queries
+from .rank import query_blocks
 
 
 def _measure(spec: PointSpec, metric: str = "l2") -> Column:
@@ -43,14 +45,17 @@ def scan_knn_udf(point: Sequence[int], points: DataFrame, spec: PointSpec, k: in
 
 
 def scan_knn_join(q: DataFrame, points: DataFrame, spec: PointSpec, k: int, where_p: Column | str | None = None, where_pq: Column | str | None = None, exclude_self: bool = False, ties: str = "row_number", metric: str = "l2") -> DataFrame:
-    """Every query against every row: the nested loop that the others are measured by. The query side is broadcast."""
+    """Every query against every row: the nested loop that the others are measured by. The query side is broadcast, in blocks if it is large."""
     rows = points if where_p is None else points.where(where_p)
-    pairs = rows.crossJoin(F.broadcast(q)).withColumn("dist2", _measure(spec, metric))
-    if where_pq is not None:
-        pairs = pairs.where(where_pq)
-    if exclude_self:
-        pairs = pairs.where("pid <> qid")
-    return answer(pairs.select("qid", "pid", "dist2"), k, ties)
+    parts = []
+    for part in query_blocks(q):
+        pairs = rows.crossJoin(F.broadcast(part)).withColumn("dist2", _measure(spec, metric))
+        if where_pq is not None:
+            pairs = pairs.where(where_pq)
+        if exclude_self:
+            pairs = pairs.where("pid <> qid")
+        parts.append(answer(pairs.select("qid", "pid", "dist2"), k, ties))
+    return reduce(DataFrame.unionByName, parts)
 
 
 # -- rings around pivots --------------------------------------------------------------------------------------------------

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterable, Sequence
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -12,7 +13,7 @@ from ..functions import metric as metrics
 from ..functions import ranges
 from . import rank, topk
 from .index import CurveIndex, settle
-from .knn import answer, candidates, choose_plan, distinct_candidates, queries
+from .knn import answer, candidates, distinct_candidates, held, queries, widened
 
 
 def per_run(c: DataFrame, idx: CurveIndex, k: int, metric: str = "l2") -> DataFrame:
@@ -63,29 +64,44 @@ def best_run(certified: DataFrame) -> DataFrame:
 
 def exact_knn(
     q: DataFrame | Iterable[Sequence[int]], idx: CurveIndex, k: int, gamma: int | None = None, certificate: str = "count", radius: str = "per_run", runs: Iterable[int] | None = None, where: Column | str | None = None,
-    plan: str = "auto", metric: str = "l2", exclude_self: bool = False, ties: str = "row_number", split: int = 0,
+    plan: str = "auto", metric: str = "l2", exclude_self: bool = False, ties: str = "row_number", split: int = 0, where_pq: Column | str | None = None,
 ) -> DataFrame:
     """(qid, pid, dist2, dist, rank, certified). certificate: 'count', 'interval' or 'none' (always repair).
 
+    ``where`` holds for the points, ``where_pq`` may use both sides; either is part of the scans of neighbourhoods and intervals.
     split: read the box in up to so many key ranges instead of one interval (keys of one word only).
+    Few queries are held locally with their verdicts, so one step is written: the candidates, which are read twice.
     """
     gamma = 2 * k if gamma is None else gamma
     idx = idx.where(where) if where is not None else idx
-    q = queries(idx.spark, q, idx.spec)
-    plan = choose_plan(q, idx, plan)
     want = k + int(exclude_self)
-    q = settle(q, "queries")
-    c = settle(candidates(q, idx, max(gamma, want), runs, plan, metric), "candidates")  # queries x runs x window rows at most; read twice
+    q, plan = held(queries(idx.spark, q, idx.spec), plan, rank.MAX_BROADCAST // max(1, idx.n_runs))
+    if idx.whole is not None or where_pq is not None:
+        c = widened(q, idx, max(gamma, want), runs, plan, metric, where_pq)  # from written rows
+    else:
+        c = settle(candidates(q, idx, max(gamma, want), runs, plan, metric), "candidates")  # queries x runs x window rows at most
     flags = certificates(c, idx, want, radius, plan, metric)
     passed = {"count": F.col("by_count"), "interval": F.col("by_interval"), "none": F.lit(False)}[certificate]
     verdict = flags.groupBy("qid").agg(F.max(passed).alias("certified"), F.min_by(F.struct("run", "p_lo", "p_hi", "r", *idx.spec.queries), F.struct("l", "run")).alias("m"))
-    verdict = settle(verdict, "verdicts")  # a row for each query
-    kept = c.join(verdict.where("certified").select("qid"), "qid", "left_semi")
-    spans = verdict.where("not certified").select("qid", "m.run", F.col("m.p_lo").alias("p_from"), F.col("m.p_hi").alias("p_to"), "m.r", *[f"m.{x}" for x in idx.spec.queries])
-    if split > 1:
-        spans = split_spans(spans, idx, split, plan)
-    repaired = rank.scan(spans, idx, plan).withColumn("dist2", metrics.MEASURES[metric]([F.col(x) for x in idx.spec.queries], [F.col(y) for y in idx.spec.coords]))
-    either = distinct_candidates(kept).withColumn("certified", F.lit(True)).unionByName(repaired.select("qid", "pid", "dist2").withColumn("certified", F.lit(False)))
+    verdict, plan = held(verdict, plan)  # a row for each query
+    size = verdict.agg(F.count_if("certified").alias("kept"), F.count_if(~F.col("certified")).alias("open"), F.sum(F.when(~F.col("certified"), F.col("m.p_hi") - F.col("m.p_lo"))).alias("rows"), F.max(F.when(~F.col("certified"), F.col("m.p_hi") - F.col("m.p_lo"))).alias("most")).first()
+    parts = []
+    if size.kept or not size.open:
+        kept = c.join(rank.small(verdict.where("certified").select("qid"), plan), "qid", "left_semi") if size.open else c
+        parts.append(distinct_candidates(kept).withColumn("certified", F.lit(True)))
+    if size.open:
+        spans = verdict.where("not certified").select("qid", "m.run", F.col("m.p_lo").alias("p_from"), F.col("m.p_hi").alias("p_to"), "m.r", *[f"m.{x}" for x in idx.spec.queries])
+        # what the intervals' pieces come to decides, not the number of queries: an interval can be most of the table
+        how = plan if rank.pieces(size.rows, size.open, idx) <= rank.MAX_BROADCAST else "shuffle"
+        if split > 1:
+            spans = split_spans(spans, idx, split, plan)
+        if where_pq is not None:
+            spans = spans.join(q.drop(*idx.spec.queries), "qid")
+        repaired = rank.scan(spans, idx, how, size.most)
+        repaired = repaired if where_pq is None else repaired.where(where_pq)
+        measured = repaired.withColumn("dist2", metrics.MEASURES[metric]([F.col(x) for x in idx.spec.queries], [F.col(y) for y in idx.spec.coords]))
+        parts.append(measured.select("qid", "pid", "dist2").withColumn("certified", F.lit(False)))
+    either = parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])
     if exclude_self:
         either = either.where("pid <> qid")
     out = topk.per_group(either, k, ["qid"], ties)
@@ -106,5 +122,5 @@ def radius_scan_knn(q: DataFrame, points: DataFrame, spec, radii: DataFrame, k:
     asked = q.join(radii, "qid").where("r is not null")
     measure = metrics.MEASURES[metric]([F.col(x) for x in spec.queries], [F.col(y) for y in spec.coords])
     bound = F.col("r") * F.col("r") if metric == "l2" else F.col("r")
-    near = points.crossJoin(F.broadcast(asked)).withColumn("dist2", measure).where(F.col("dist2") <= bound)
-    return answer(near.select("qid", "pid", "dist2"), k)
+    parts = [answer(points.crossJoin(F.broadcast(part)).withColumn("dist2", measure).where(F.col("dist2") <= bound).select("qid", "pid", "dist2"), k) for part in rank.query_blocks(asked)]
+    return reduce(DataFrame.unionByName, parts)

@@ -18,16 +18,19 @@ FEW = 20_000
 def filtered_knn(q: DataFrame | Iterable[Sequence[int]], idx: CurveIndex, k: int, where: Column | str, strategy: str = "auto", max_rounds: int = 6) -> DataFrame:
     """(qid, pid, dist2, dist, rank) of the k nearest qualifying rows, exact.
 
-    scan: filter, then compare all that is left.  rank: number the qualifying rows within buckets, then search as usual.
+    scan: filter, then compare all that is left.  widen: search the index as it is, reading on until enough rows qualify; writes no index.
+    rank: number the qualifying rows within buckets and write them, then search as usual, which pays where many searches share a predicate.
     overscan: exact search among all rows with k growing until k qualify, for predicates that most rows meet; what is still open
-    after ``max_rounds`` goes to 'rank'.  auto: a bounded count chooses between scan and rank.
+    after ``max_rounds`` goes to 'widen'.  auto: a bounded count chooses between scan and widen.
     """
     q = knn.queries(idx.spark, q, idx.spec)
     if strategy == "auto":
-        strategy = "scan" if idx.base().where(where).select(F.lit(1)).limit(FEW + 1).count() <= FEW else "rank"
+        strategy = "scan" if idx.base().where(where).select(F.lit(1)).limit(FEW + 1).count() <= FEW else "widen"
     if strategy == "scan":
         return baseline.scan_knn_join(q, idx.base(), idx.spec, k, where_p=where)
     if strategy == "rank":
+        return exact.exact_knn(q, idx.subset(where), k).drop("certified")
+    if strategy == "widen":
         return exact.exact_knn(q, idx, k, where=where).drop("certified")
     open_, out, want = q, None, 2 * k
     total = idx.directory.where("run = 0").agg(F.sum("n")).first()[0] or 0

@@ -13,7 +13,7 @@ import json
 import shutil
 import tempfile
 import uuid
-from collections.abc import Iterable
+from collections.abc import Callable, Iterable
 from functools import cache
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -79,8 +79,11 @@ class CurveIndex:
     def __init__(self, spark: SparkSession, spec: PointSpec, vectors: list[tuple[int, ...]], rows: DataFrame, directory: DataFrame, path: str | None = None, curve: str = "z", generation: int = 0, keys: DataFrame | None = None, fences: DataFrame | None = None):
         self.spark, self.spec, self.vectors, self.path, self.curve, self.generation = spark, spec, vectors, path, curve, generation
         self.rows, self.directory, self.keys, self.fences = rows, directory, keys, fences
+        #: Set on views that read qualifying rows alone; positions count all rows there.
+        self.whole: CurveIndex | None = None
         self._guide: DataFrame | None = None
         self._attrs: list[T.StructField] | None = None
+        self._size: tuple[int, int] | None = None
 
     # -- building ---------------------------------------------------------------------------------------------------------
     @classmethod
@@ -145,10 +148,23 @@ class CurveIndex:
         """The same index seen through some of its runs."""
         keep = sorted(set(runs))
         rows, directory, keys, fences = (df.where(F.col("run").isin(keep)) for df in (self.rows, self.directory, self.keys, self.fences))
-        return CurveIndex(self.spark, self.spec, self.vectors, rows, directory, self.path, self.curve, self.generation, keys, fences)
+        out = CurveIndex(self.spark, self.spec, self.vectors, rows, directory, self.path, self.curve, self.generation, keys, fences)
+        out.whole = self.whole and self.whole.only(keep)
+        return out
+
+    def where(self, condition: Column | str | Callable[[DataFrame], DataFrame]) -> CurveIndex:
+        """A view that reads qualifying rows alone; nothing is written. Searches widen their neighbourhoods until enough rows qualify.
 
-    def where(self, condition: Column | str) -> CurveIndex:
-        """The index of the qualifying rows alone: ranks are counted anew within buckets, so neighbourhoods hold qualifying rows only."""
+        A function of the rows may use more than a condition, such as a semi join with another table.
+        """
+        keep = condition if callable(condition) and not isinstance(condition, Column) else (lambda rows: rows.where(condition))
+        out = CurveIndex(self.spark, self.spec, self.vectors, keep(self.rows), self.directory, self.path, self.curve, self.generation, self.keys, self.fences)
+        out.whole = self.whole or self
+        return out
+
+    def subset(self, condition: Column | str) -> CurveIndex:
+        """An index of the qualifying rows alone, written anew from the sorted runs without a shuffle of their order: for a predicate
+        that many searches use."""
         place = Window.partitionBy("run", "bucket").orderBy("z", "pid")
         kept = self.rows.where(condition).drop("ord", "blk").withColumn("ord", (F.row_number().over(place) - 1).cast("long"))
         rows = settle(kept, "filtered").withColumn("blk", F.shiftright("ord", BLOCK_BITS))
@@ -168,15 +184,24 @@ class CurveIndex:
 
     def guide(self) -> DataFrame:
         """A row for each run with its bucket table as an array, and every chunk's last entry for lookup in two short scans. Written once."""
+        if self.whole is not None:
+            return self.whole.guide()
         if self._guide is None:
             self._guide = settle(self._make_guide().coalesce(1), "guide").where("run >= 0")
         return self._guide
 
+    def size(self) -> tuple[int, int]:
+        """Rows and buckets of a run, from the directory."""
+        if self._size is None:
+            row = self.directory.groupBy("run").agg(F.sum("n").alias("n"), F.count("*").alias("b")).agg(F.max("n").alias("n"), F.max("b").alias("b")).first()
+            self._size = (row.n or 0, row.b or 0)
+        return self._size
+
     def _make_guide(self) -> DataFrame:
         place = Window.partitionBy("run").orderBy("bucket")
         upto = F.sum("n").over(place)
-        listed = self.directory.select("run", "bucket", "n", "z_max", "ord_min", (upto - F.col("n")).alias("base"), upto.alias("end"))
-        per_run = listed.groupBy("run").agg(F.array_sort(F.collect_list(F.struct("bucket", "base", "end", "z_max", "ord_min"))).alias("buckets"), F.sum("n").alias("total"))
+        listed = self.directory.select("run", "bucket", "n", "z_min", "z_max", "ord_min", (upto - F.col("n")).alias("base"), upto.alias("end"))
+        per_run = listed.groupBy("run").agg(F.array_sort(F.collect_list(F.struct("bucket", "base", "end", "z_max", "ord_min", "z_min"))).alias("buckets"), F.sum("n").alias("total"))
         chunk = F.ceil(F.sqrt(F.size("buckets"))).cast("int")
         tops = F.transform(F.sequence(F.lit(0), F.floor((F.size("buckets") - 1) / F.col("chunk")).cast("int")), lambda i: F.get(F.col("buckets"), F.least(i * F.col("chunk") + F.col("chunk"), F.size("buckets")) - 1))
         return per_run.withColumn("chunk", chunk).withColumn("tops", tops)

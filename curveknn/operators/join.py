@@ -20,8 +20,9 @@ def curve_knn_join(q: DataFrame, idx: CurveIndex, k: int, gamma: int | None = No
     return knn.curve_knn(_split(q, where_q), idx, k, gamma, runs, where_p, where_pq, plan=plan, exclude_self=exclude_self)
 
 
-def exact_knn_join(q: DataFrame, idx: CurveIndex, k: int, gamma: int | None = None, where_p: Column | str | None = None, where_q: Column | str | None = None, exclude_self: bool = False, plan: str = "auto", certificate: str = "count", radius: str = "per_run") -> DataFrame:
-    return exact.exact_knn(_split(q, where_q), idx, k, gamma, certificate, radius, None, where_p, plan, exclude_self=exclude_self)
+def exact_knn_join(q: DataFrame, idx: CurveIndex, k: int, gamma: int | None = None, where_p: Column | str | None = None, where_q: Column | str | None = None, where_pq: Column | str | None = None, exclude_self: bool = False, plan: str = "auto", certificate: str = "count", radius: str = "per_run") -> DataFrame:
+    """where_pq: a condition on both sides, such as equal attributes; it may use any column of q and the index's attributes."""
+    return exact.exact_knn(_split(q, where_q), idx, k, gamma, certificate, radius, None, where_p, plan, exclude_self=exclude_self, where_pq=where_pq)
 
 
 def loop_knn_join(q: DataFrame, idx: CurveIndex, k: int, gamma: int | None = None, most: int = 1000) -> DataFrame:

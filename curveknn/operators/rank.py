@@ -11,6 +11,8 @@ from .index import BLOCK_BITS, CurveIndex
 
 #: Query rows (times runs) that are broadcast to the index at most; beyond, both sides are shuffled.
 MAX_BROADCAST = 50_000
+#: Blocks of a bucket up to which a span's piece is read block by block.
+SHORT = 8
 
 
 def leading(condition: Callable[[Column], Column]) -> Column:
@@ -44,8 +46,14 @@ def ranks(probes: DataFrame, idx: CurveIndex, plan: str = "broadcast") -> DataFr
     below = F.size(F.filter("zs", passed))
     return idx.keys.select("run", "bucket", "blk", "zs", "o").join(small(at_block, plan), ["run", "bucket", "blk"]).select(*keep, "total", (F.col("base") + F.col("o") - F.col("ord_min") + below).alias("rank"))
 
-def scan(spans: DataFrame, idx: CurveIndex, plan: str = "broadcast") -> DataFrame:
-    """spans(run, p_from, p_to, ...) half-open position intervals -> the index rows in them, with pos; an equi-join on block numbers."""
+
+
+def scan(spans: DataFrame, idx: CurveIndex, plan: str = "broadcast", most: int | None = None) -> DataFrame:
+    """spans(run, p_from, p_to, ...) half-open position intervals -> the index rows in them, with pos.
+
+    A piece of few blocks is joined on its block numbers; a longer one is one row for each bucket, joined on the bucket, so a span never
+    turns into more rows than it has buckets and ``SHORT`` blocks. ``most``: no span has more rows.
+    """
     keep = spans.columns
     from_ = leading(lambda x: x["end"] <= F.col("p_from"))
     to = leading(lambda x: x["base"] < F.col("p_to"))
@@ -53,6 +61,27 @@ def scan(spans: DataFrame, idx: CurveIndex, plan: str = "broadcast") -> DataFram
     first = F.greatest(F.col("p_from") - F.col("_bk.base"), F.lit(0)) + F.col("_bk.ord_min")
     last = F.least(F.col("p_to"), F.col("_bk.end")) - F.col("_bk.base") - 1 + F.col("_bk.ord_min")
     local = pieces.select(*keep, F.col("_bk.bucket").alias("bucket"), first.alias("o1"), last.alias("o2"), (F.col("_bk.base") - F.col("_bk.ord_min")).alias("off")).where("bucket >= 0")
-    blocks = local.withColumn("blk", F.explode(F.sequence(F.shiftright("o1", BLOCK_BITS), F.shiftright("o2", BLOCK_BITS))))
-    met = idx.rows.join(small(blocks, plan), ["run", "bucket", "blk"]).where("ord between o1 and o2")
-    return met.select(*keep, "z", "pid", *idx.spec.coords, *idx.spec.attrs, (F.col("ord") + F.col("off")).alias("pos"))
+    blocks = F.shiftright("o2", BLOCK_BITS) - F.shiftright("o1", BLOCK_BITS) + 1
+    columns = [*keep, "z", "pid", *idx.spec.coords, *idx.spec.attrs, (F.col("ord") + F.col("off")).alias("pos")]
+    short = local.where(blocks <= SHORT).withColumn("blk", F.explode(F.sequence(F.shiftright("o1", BLOCK_BITS), F.shiftright("o2", BLOCK_BITS))))
+    out = idx.rows.join(small(short, plan), ["run", "bucket", "blk"]).where("ord between o1 and o2").select(*columns)
+    if most is not None and most <= (SHORT - 1) << BLOCK_BITS:
+        return out
+    long = local.where(blocks > SHORT)
+    return out.unionByName(idx.rows.join(small(long, plan), ["run", "bucket"]).where("ord between o1 and o2").select(*columns))
+
+
+def pieces(rows: int, spans: int, idx: CurveIndex) -> int:
+    """At most so many rows does `scan` make of spans with so many rows in all."""
+    n, buckets = idx.size()
+    return min(rows >> BLOCK_BITS, spans * (SHORT + 1) * 2) + 2 * spans + rows * buckets // max(1, n)
+
+
+def query_blocks(q: DataFrame, most: int | None = None) -> list[DataFrame]:
+    """A query set in parts that are small enough to be broadcast, by count; one part as a rule."""
+    most = MAX_BROADCAST if most is None else most
+    n = q.select(F.lit(1)).limit(most + 1).count()
+    if n <= most:
+        return [q]
+    parts = -(-q.count() * 5 // (4 * most))
+    return [q.where(F.pmod(F.xxhash64("qid"), F.lit(parts)) == i) for i in range(parts)]

@@ -11,17 +11,34 @@ import uuid
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .index import _LOCAL, CurveIndex, keyed, shared_folder, summarize, write_keys
+from .index import _LOCAL, CurveIndex, keyed, settle, shared_folder, summarize, write_keys
 from .rank import leading
 
 MAX_GROWTH = 4.0
 
 
-def _placed(rows: DataFrame, idx: CurveIndex) -> DataFrame:
-    """Keyed rows -> their bucket: the first whose greatest key is not below the row's, else the last."""
+def _keyed_rows(points: DataFrame, idx: CurveIndex) -> DataFrame:
+    """Points with their keys in every run and their run's bucket table, null where the run has no bucket yet."""
+    return keyed(points, idx.spec, idx.vectors, idx.curve).join(F.broadcast(idx.guide()), "run", "left")
+
+
+def _placed(points: DataFrame, idx: CurveIndex) -> DataFrame:
+    """Points -> a row for each run with its bucket: the first whose greatest key is not below the row's, else the last; 0 if there is none."""
     before = leading(lambda b: b["z_max"] < F.col("z"))
-    at = rows.join(F.broadcast(idx.guide()), "run").withColumn("_b", F.get("buckets", F.least(before, F.size("buckets") - 1)))
-    return at.select(*rows.columns, F.col("_b.bucket").alias("bucket"))
+    at = _keyed_rows(points, idx).withColumn("_b", F.get("buckets", F.least(before, F.size("buckets") - 1)))
+    return at.select("run", "z", "pid", *idx.spec.coords, *idx.spec.attrs, F.coalesce("_b.bucket", F.lit(0)).alias("bucket"))
+
+
+def _homes(points: DataFrame, idx: CurveIndex) -> DataFrame:
+    """(run, bucket) of all buckets that may hold these points: equal keys may lie in several."""
+    from_, to = leading(lambda b: b["z_max"] < F.col("z")), leading(lambda b: b["z_min"] <= F.col("z"))
+    held = _keyed_rows(points, idx).where("size(buckets) > 0")
+    return held.select("run", F.explode(F.slice("buckets", from_ + 1, F.greatest(to - from_, F.lit(0)))).alias("_b")).select("run", F.col("_b.bucket").alias("bucket"))
+
+
+def _of(ids: DataFrame, idx: CurveIndex) -> DataFrame:
+    """The points of these pids, read from one run."""
+    return idx.base().join(ids, "pid", "left_semi")
 
 
 def _rewrite(idx: CurveIndex, touched: DataFrame, rows: DataFrame) -> CurveIndex:
@@ -40,18 +57,18 @@ def _rewrite(idx: CurveIndex, touched: DataFrame, rows: DataFrame) -> CurveIndex
 
 
 def insert(idx: CurveIndex, points: DataFrame) -> CurveIndex:
-    """Add points (pid, y.., attrs) to every run; returns the handle of the new generation."""
-    fresh = _placed(keyed(points, idx.spec, idx.vectors, idx.curve), idx)
-    touched = fresh.select("run", "bucket").distinct().persist()
+    """Add points (pid, y.., attrs) to every run, empty ones too; returns the handle of the new generation."""
+    fresh = _placed(points, idx)
+    touched = settle(fresh.select("run", "bucket").distinct(), "touched")
     old = idx.rows.join(F.broadcast(touched), ["run", "bucket"], "left_semi")
     cols = ["run", "bucket", "z", "pid", *idx.spec.coords, *idx.spec.attrs]
     return _rewrite(idx, touched, old.select(*cols).unionByName(fresh.select(*cols)))
 
 
 def delete(idx: CurveIndex, ids: DataFrame) -> CurveIndex:
-    """Remove the rows whose pid is in ids(pid). Finding their buckets reads the pid column of the runs."""
+    """Remove the rows whose pid is in ids(pid). Run 0 tells their cells; their keys in the other runs tell which buckets to write anew."""
     gone = ids.select("pid").distinct()
-    touched = idx.rows.join(gone, "pid", "left_semi").select("run", "bucket").distinct().persist()
+    touched = settle(_homes(_of(gone, idx), idx).distinct(), "touched")
     left = idx.rows.join(F.broadcast(touched), ["run", "bucket"], "left_semi").join(gone, "pid", "left_anti")
     return _rewrite(idx, touched, left)
 
@@ -59,9 +76,8 @@ def delete(idx: CurveIndex, ids: DataFrame) -> CurveIndex:
 def upsert(idx: CurveIndex, points: DataFrame) -> CurveIndex:
     """Replace the rows of these pids and add those that are new, in one rewrite."""
     gone = points.select("pid").distinct()
-    fresh = _placed(keyed(points, idx.spec, idx.vectors, idx.curve), idx)
-    hit = idx.rows.join(gone, "pid", "left_semi").select("run", "bucket")
-    touched = hit.union(fresh.select("run", "bucket")).distinct().persist()
+    fresh = _placed(points, idx)
+    touched = settle(_homes(_of(gone, idx), idx).union(fresh.select("run", "bucket")).distinct(), "touched")
     left = idx.rows.join(F.broadcast(touched), ["run", "bucket"], "left_semi").join(gone, "pid", "left_anti")
     cols = ["run", "bucket", "z", "pid", *idx.spec.coords, *idx.spec.attrs]
     return _rewrite(idx, touched, left.select(*cols).unionByName(fresh.select(*cols)))

@@ -14,27 +14,45 @@ from ..operators.knn import curve_knn
 
 
 class IndexHolder:
-    """The current generation of an index that a stream updates; batches seen before are skipped, so a retry changes nothing."""
-
-    def __init__(self, index: CurveIndex):
-        self.index, self.done = index, set()
+    """The current generation of an index that a stream updates.
+
+    Each batch ends with a mark beside the index: batch number and generation.  A holder starts from the last mark, and batches up to it are
+    skipped, so neither a retry nor a restart of the driver applies a batch twice; a generation without its mark is never read.
+    ``name`` tells apart several streams into one index.
+    """
+
+    def __init__(self, index: CurveIndex, name: str = "stream"):
+        self.index, self.marks, self.done = index, f"{index.path}/marks/{name}", -1
+        spark = index.spark
+        at = spark._jvm.org.apache.hadoop.fs.Path(self.marks)
+        if at.getFileSystem(spark._jsc.hadoopConfiguration()).exists(at):
+            last = spark.read.schema("generation int, batch long").parquet(self.marks).orderBy(F.desc("batch")).first()
+            if last:
+                self.done = last.batch
+                self.index = CurveIndex.load(spark, index.path, index.spec, index.vectors, last.generation, index.curve)
 
     def apply(self, batch: DataFrame, batch_id: int) -> None:
         """batch: points with op 'insert' (default), 'upsert' or 'delete'."""
-        if batch_id in self.done or batch.isEmpty():
+        if batch_id <= self.done:
             return
-        cols = ["pid", *self.index.spec.coords, *self.index.spec.attrs]
+        index, cols = self.index, ["pid", *self.index.spec.coords, *self.index.spec.attrs]
         batch = batch.persist()
-        if "op" not in batch.columns:
-            self.index = update.insert(self.index, batch.select(*cols))
-        else:
-            ops = {r.op for r in batch.select("op").distinct().limit(3).collect()}
-            for op, act in (("delete", update.delete), ("upsert", update.upsert), ("insert", update.insert)):
-                if op in ops:
-                    rows = batch.where(F.col("op") == op)
-                    self.index = act(self.index, rows.select("pid") if op == "delete" else rows.select(*cols))
-        batch.unpersist()
-        self.done.add(batch_id)
+        try:
+            if not batch.isEmpty():
+                if "op" not in batch.columns:
+                    index = update.insert(index, batch.select(*cols))
+                else:
+                    ops = {r.op for r in batch.select("op").distinct().limit(3).collect()}
+                    for op, act in (("delete", update.delete), ("upsert", update.upsert), ("insert", update.insert)):
+                        if op in ops:
+                            rows = batch.where(F.col("op") == op)
+                            index = act(index, rows.select("pid") if op == "delete" else rows.select(*cols))
+        finally:
+            batch.unpersist()
+        if index is not self.index:
+            mark = index.spark.createDataFrame([(index.generation,)], "generation int").coalesce(1)
+            mark.write.mode("overwrite").parquet(f"{self.marks}/batch={batch_id}")
+        self.index, self.done = index, batch_id
 
 
 def apply_updates(stream: DataFrame, holder: IndexHolder, checkpoint: str, once: bool = True):

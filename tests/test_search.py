@@ -101,11 +101,59 @@ def test_predicates(spark, idx, cloud):
     assert exact.exact_knn(QS, idx, 4, where="tag = 99").count() == 0
 
 
-@pytest.mark.parametrize("strategy", ["auto", "scan", "rank", "overscan"])
+@pytest.mark.parametrize("strategy", ["auto", "scan", "widen", "rank", "overscan"])
 def test_predicate_strategies_agree(idx, cloud, strategy):
     assert by_query(filtered.filtered_knn(QS, idx, 4, "tag = 1", strategy)) == {i: brute(cloud, q, 4, lambda p: p % 3 == 1) for i, q in enumerate(QS)}
 
 
+@pytest.mark.parametrize("plan", ["broadcast", "shuffle"])
+@pytest.mark.parametrize("condition,keep", [("tag = 1", lambda p, x: p % 3 == 1), ("y1 > 1000", lambda p, x: x[0] > 1000), ("pid in (3, 611)", lambda p, x: p in (3, 611)), ("tag = 9", lambda p, x: False)])
+def test_views_read_on_until_enough_rows_qualify(idx, cloud, plan, condition, keep, monkeypatch):
+    monkeypatch.setattr(rank, "SHORT", 0)  # joins on buckets as well
+    got = by_query(exact.exact_knn(QS, idx, 4, where=condition, plan=plan))
+    want = {i: w for i, q in enumerate(QS) if (w := brute(cloud, q, 4, lambda p: keep(p, cloud[p])))}
+    assert got == want
+    assert by_query(knn.curve_knn(QS, idx, 4, where=condition, plan=plan)) == by_query(knn.curve_knn(QS, idx.subset(condition), 4, plan=plan))
+
+
+@pytest.mark.parametrize("plan", ["broadcast", "shuffle"])
+def test_pair_predicates_through_the_index(spark, idx, cloud, plan):
+    q = spark.createDataFrame([(i, *x, i % 4) for i, x in enumerate(QS)], "qid long, x1 long, x2 long, own int")
+    got = by_query(join.exact_knn_join(q, idx, 4, where_pq="own = tag", plan=plan))
+    assert got == {i: brute(cloud, x, 4, lambda p, i=i: p % 3 == i % 4) for i, x in enumerate(QS) if i % 4 < 3}
+    near = by_query(join.curve_knn_join(q, idx, 4, where_pq="own = tag", plan=plan))
+    assert near.keys() == got.keys() and all(len(v) == 4 for v in near.values())
+    assert by_query(Neighbours(idx).join(q, 4, where_pq="own = tag")) == got
+
+
+def test_predicates_write_no_index(spark, idx, tmp_path):
+    from pathlib import Path
+
+    before = {str(p): p.stat().st_size for p in Path(idx.path).rglob("*") if p.is_file()}
+    steps = Path(idx.path).parent / f"steps-{spark.sparkContext.applicationId}"
+    had = {p for p in steps.rglob("*.parquet")} if steps.exists() else set()
+    assert exact.exact_knn(QS[:2], idx, 3, where="tag = 1").count() == 6
+    assert {str(p): p.stat().st_size for p in Path(idx.path).rglob("*") if p.is_file()} == before
+    assert not [p for p in {p for p in steps.rglob("*.parquet")} - had if p.parent.name.split("-")[0] in ("filtered", "keys", "fences", "directory")]
+
+
+def test_repair_of_a_whole_table_makes_few_rows(spark, idx, cloud):
+    q = knn.queries(spark, QS, SPEC)
+    spans = q.crossJoin(spark.range(3).select(F.col("id").cast("int").alias("run"))).withColumns({"p_from": F.lit(0).cast("long"), "p_to": F.lit(len(cloud)).cast("long")})
+    assert rank.scan(spans, idx).count() == 3 * len(QS) * len(cloud) == rank.scan(spans, idx, "shuffle").count()
+    n, buckets = idx.size()
+    assert n == len(cloud) and rank.pieces(10**9, 1, idx) < 10**9 * buckets // n + 1000
+
+
+def test_queries_in_blocks(spark, idx, cloud, monkeypatch):
+    monkeypatch.setattr(rank, "MAX_BROADCAST", 3)
+    q = knn.queries(spark, QS, SPEC)
+    want = {i: brute(cloud, x, 5) for i, x in enumerate(QS)}
+    assert len(rank.query_blocks(q)) > 1
+    assert by_query(baseline.scan_knn_join(q, frame(spark, cloud), SPEC, 5)) == want == by_query(exact.exact_knn(QS, idx, 5))
+    assert by_query(exact.exact_knn(QS, idx, 4, where="tag = 1")) == {i: brute(cloud, x, 4, lambda p: p % 3 == 1) for i, x in enumerate(QS)}
+
+
 def test_other_surfaces(spark, idx, cloud, tmp_path):
     with pytest.warns(UserWarning):
         assert filtered.post_filter_knn(QS, idx, 4, "tag = 1").count() <= 4 * len(QS)
@@ -156,6 +204,17 @@ def test_updates(spark, cloud):
     assert not update.needs_compaction(base)
 
 
+def test_updates_of_empty_indexes(spark, cloud):
+    pts = frame(spark, cloud)
+    bare = CurveIndex.build(pts.limit(0), SPEC, alpha=2, buckets=3)
+    want = {i: brute(cloud, q, 5) for i, q in enumerate(QS)}
+    assert by_query(exact.exact_knn(QS, update.insert(bare, pts), 5)) == want == by_query(exact.exact_knn(QS, update.upsert(bare, pts), 5))
+    gone = update.delete(CurveIndex.build(pts, SPEC, alpha=2, buckets=3), pts.select("pid"))
+    assert gone.base().count() == 0 and exact.exact_knn(QS, gone, 5).count() == 0
+    assert by_query(exact.exact_knn(QS, update.insert(gone, pts), 5)) == want
+    assert update.delete(bare, pts.select("pid")).base().count() == 0
+
+
 def test_baselines(spark, idx, cloud):
     pts, q = frame(spark, cloud), knn.queries(spark, QS, SPEC)
     want = {i: brute(cloud, x, 5) for i, x in enumerate(QS)}

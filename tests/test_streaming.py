@@ -24,8 +24,12 @@ def test_updates_and_queries(spark, folder):
     stream.apply_updates(arriving, holder, str(folder / "c1")).awaitTermination()
     assert holder.index.base().count() == 160
     before = holder.index
-    holder.apply(arriving.sparkSession.read.parquet(str(folder / "in")), next(iter(holder.done)))  # a repeated batch
+    holder.apply(arriving.sparkSession.read.parquet(str(folder / "in")), holder.done)  # a repeated batch
     assert holder.index is before
+    again = stream.IndexHolder(CurveIndex.load(spark, before.path, SPEC, before.vectors))  # a restarted driver
+    assert again.done == holder.done and again.index.base().count() == 160
+    again.apply(spark.read.parquet(str(folder / "in")), again.done)
+    assert again.index.base().count() == 160
     holder.apply(spark.createDataFrame([(5, 0, 0, "delete"), (6, 1, 1, "upsert")], SCHEMA), 99)
     assert holder.index.base().where("pid = 5").count() == 0 and holder.index.base().where("pid = 6 and y1 = 1").count() == 1
     got = []
