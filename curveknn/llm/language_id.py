@@ -7,7 +7,7 @@ penalty.  A text gets the language that labels most of its letters; the score is
 Before the exact dynamic programme runs, an exact test sorts out texts of one language: if no other language gains more than the
 penalty on any stretch over the best single language, the best path never switches.
 
-Defined results: null texts and texts without a letter are ``und`` with score 0; ties go to the first language by name; texts
+Defined results: null texts and texts without a letter (combining marks and variation selectors are none) are ``und`` with score 0; ties go to the first language by name; texts
 whose every script is unknown take the most likely language by trigrams alone; an empty training set makes everything ``und``.
 """
 
@@ -38,35 +38,45 @@ SCRIPT_NAMES = sorted({s for _, s in SCRIPTS})
 
 
 @lru_cache(1)
-def char_tables() -> tuple[np.ndarray, np.ndarray]:
-    """For each code point: its lower case (0: no letter) and its script's number."""
-    low = np.zeros(sys.maxunicode + 2, np.uint32)
+def char_tables() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """For each code point: its lower case (0: neither letter nor combining mark), its script's number, and whether it is a letter."""
+    low, alpha = np.zeros(sys.maxunicode + 2, np.uint32), np.zeros(sys.maxunicode + 2, bool)
     for c in range(sys.maxunicode + 1):
         ch = chr(c)
-        if ch.isalpha() or (c > 0x300 and unicodedata.category(ch)[0] == "M"):
+        alpha[c] = ch.isalpha()
+        if alpha[c] or (c > 0x300 and unicodedata.category(ch)[0] == "M"):
             small = ch.lower()
             low[c] = ord(small) if len(small) == 1 else c
     starts = np.array([a for a, _ in SCRIPTS])
     numbers = np.array([SCRIPT_NAMES.index(s) for _, s in SCRIPTS], np.uint8)
-    return low, numbers[np.searchsorted(starts, np.arange(len(low)), "right") - 1]
+    return low, numbers[np.searchsorted(starts, np.arange(len(low)), "right") - 1], alpha
 
 
 def cut_words(texts: list[str]):
-    """Code points of all texts -> trigram buckets of all letters, words as ranges over them, and each word's text and script."""
-    low, script = char_tables()
+    """Code points of all texts -> trigram buckets of all words' characters, words as ranges over them, and each word's text and script.
+
+    A word is a run of letters and combining marks with at least one letter; its first letter tells its script.
+    """
+    low, script, alpha = char_tables()
     lengths = np.fromiter(map(len, texts), np.int64, len(texts)) + 1
     flat = np.frombuffer("\0".join([*texts, ""]).encode("utf-32-le", "surrogatepass"), "<u4")
     c = low[flat]
-    # mark letters only: a combining mark alone is no word
-    letter = c > 0
     prev = np.concatenate(([np.uint32(0)], c[:-1]))
     nxt = np.concatenate((c[1:], [np.uint32(0)]))
-    at = np.flatnonzero(letter)
+    at = np.flatnonzero(c > 0)
+    letter = np.flatnonzero(alpha[flat[at]])  # in characters kept so far
+    first = np.flatnonzero(prev[at] == 0)
+    lead = np.searchsorted(letter, first)  # each run's first letter, if it has one
+    real = lead < np.searchsorted(letter, np.append(first[1:], len(at)))
+    if not real.all():
+        at = at[np.repeat(real, np.diff(np.append(first, len(at))))]
+        letter = np.flatnonzero(alpha[flat[at]])
+        first = np.flatnonzero(prev[at] == 0)
+        lead = np.searchsorted(letter, first)
     h = prev[at].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + c[at].astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F) + nxt[at].astype(np.uint64) * np.uint64(0x165667B19E3779F9)
     bucket = ((h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9) >> np.uint64(48)).astype(np.int64)
-    first = np.flatnonzero(prev[at] == 0)  # starts of words, in letters
     owner = np.searchsorted(np.cumsum(lengths), at[first], "right")
-    return bucket, first, owner, script[flat[at[first]]]
+    return bucket, first, owner, script[flat[at[letter[lead]]]]
 
 
 def count_buckets(docs: DataFrame) -> DataFrame:
@@ -184,8 +194,12 @@ def train(labelled: DataFrame, per_lang: int = TRAIN_DOCS, penalty: float = PENA
     share = F.coalesce(*[F.when(F.col("lang") == k, F.lit(min(1.0, per_lang / n))) for k, n in counts.items()])
     chosen = labelled.where("lang is not null").where(F.pmod(F.xxhash64("doc_id", F.lit(8)), F.lit(1_000_000)) < share * 1_000_000)
     grams, scripts = np.zeros((BUCKETS, len(langs))), np.zeros((len(SCRIPT_NAMES), len(langs)))
-    for r in count_buckets(chosen).collect():
-        (grams if r.kind == 0 else scripts)[r.bucket, langs.index(r.lang)] += r.n
+    # at most BUCKETS rows a language, whatever the corpus: the model itself
+    found = count_buckets(chosen).toPandas()
+    own = found.lang.map({k: i for i, k in enumerate(langs)}).to_numpy(np.int64)
+    for kind, into in ((0, grams), (1, scripts)):
+        some = (found.kind == kind).to_numpy()
+        into[found.bucket.to_numpy(np.int64)[some], own[some]] = found.n.to_numpy()[some]
     total = grams.sum(axis=0)
     scores = np.log((grams + 0.5 * (grams.sum(axis=1, keepdims=True) + 1) / (total.sum() + BUCKETS) * 1000) / (total + 500 * (1 + BUCKETS / (total.sum() + BUCKETS))))
     return Model(langs, scores, scripts > 0.01 * scripts.sum(axis=0), penalty)
@@ -213,6 +227,7 @@ def reject_unidentified(docs: DataFrame) -> DataFrame:
 
 
 def op8_language_id(spark, sf_dir: str) -> DataFrame:
+    """The language of every document; null and letterless texts are ``und`` with score 0, null ids count as the empty text in the split."""
     docs = table(spark, sf_dir, "documents")
     model = train(docs.where(id_crc_mod("doc_id", 5) != 0).select("doc_id", "lang", "text"))
     out = with_language(docs.select("doc_id", "text"), model)

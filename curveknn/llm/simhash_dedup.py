@@ -7,8 +7,8 @@ least one group), and one side of each group is probed with all flips within tha
 `keep_one` finds near copies for filtering by the similarity of their five-word shingles (0.8 or more) instead of fingerprints: candidates
 share one of their first shingles in a common order, which no similar pair misses, and every candidate is checked on the whole texts.
 
-Defined results: a null or blank text has fingerprint zero and links like any other; repeated rows share their class; an empty
-table gives an empty result.  Extra columns are ignored.
+Defined results: a null or blank text has fingerprint zero and links like any other; repeated rows share their class; a null id
+never names a class that has another; an empty table gives an empty result.  Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -189,8 +189,8 @@ def links(fps: DataFrame, tau: int, parts: list[Part], block: int = BLOCK) -> Da
 
 
 def classes(prints: DataFrame, tau: int) -> DataFrame:
-    """Written rows (doc_id, text_hash, fp) -> (fp, keeper): for each fingerprint the first row of its class, by (doc_id, hash), nulls first."""
-    place = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "text_hash")
+    """Written rows (doc_id, text_hash, fp) -> (fp, keeper): for each fingerprint the first row of its class, by (doc_id, hash), nulls last."""
+    place = F.struct(F.col("doc_id").isNull().alias("unknown"), "doc_id", "text_hash")
     distinct = materialize(prints.groupBy("fp").agg(F.min(place).alias("first")), "fps")
     n = distinct.count()
     labels = contract(links(distinct.select("fp"), tau, plan_parts(fp_sample(distinct, n), max(2, n), tau)))
@@ -202,7 +202,7 @@ def classes(prints: DataFrame, tau: int) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, tau: int = 4, width: int = 4) -> DataFrame:
-    """docs(doc_id, text) -> (doc_id, fp long, component_id): the class of each document by its smallest doc_id reachable (null if one has none)."""
+    """docs(doc_id, text) -> (doc_id, fp long, component_id): the class of each document by its smallest doc_id reachable; null ids count only where no document of the class has one."""
     prints = materialize(fingerprint_rows(docs, width), "simhash")
     return prints.join(classes(prints, tau), "fp").select("doc_id", "fp", F.col("keeper.doc_id").alias("component_id"))
 
@@ -364,6 +364,7 @@ def keep_one(docs: DataFrame) -> DataFrame:
 
 
 def op1_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:
+    """Every document's fingerprint and class; null and blank texts have fingerprint zero, repeated rows each give a row."""
     out = near_duplicates(table(spark, sf_dir, "documents"))
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
