@@ -10,6 +10,8 @@ from dataclasses import dataclass, field
 BLOCK = frozenset("address article aside blockquote body button caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol optgroup option p pre search section select summary table tbody td tfoot th thead tr ul".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("iframe noembed noframes noscript object script style svg template textarea title xmp head-raw".split())
+#: Of these, those that hold markup and may be self-closed or left open.
+HOLDERS = frozenset("noscript object svg template".split())
 CLOSES_P = BLOCK - frozenset("body html button caption td th tr tbody thead tfoot option optgroup legend summary select".split())
 #: An opening tag ends open elements of the second kind unless one of the third stands between.
 IMPLIED = {
@@ -86,8 +88,14 @@ def parse(page: str | None) -> list[Block]:
                     break
             continue
         if tag in RAW:
+            if tag in HOLDERS and m["attrs"].rstrip().endswith("/"):
+                continue
             end = re.compile(rf"</{re.escape(tag)}\b[^>]*(?:>|\Z)", re.I).search(page, at)
-            at = end.end() if end else len(page)
+            if end or tag not in HOLDERS:
+                at = end.end() if end else len(page)
+                continue
+            flush()
+            stack.append((tag, (), True))  # left open: hidden as far as its parent goes
             continue
         if tag in BLOCK:
             flush()

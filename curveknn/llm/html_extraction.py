@@ -335,4 +335,5 @@ def extract(pages: DataFrame) -> DataFrame:
 
 
 def op9_html_extraction(spark, sf_dir: str) -> DataFrame:
+    """Every page's main text; null and empty pages give an empty text, repeated rows each give a row."""
     return extract(table(spark, sf_dir, "pages"))

@@ -132,4 +132,5 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, vocabulary: str = DEFAULT) -
 
 
 def op7_best_fit_packing(spark, sf_dir: str) -> DataFrame:
+    """Every document's pieces and their places; null texts are an end id alone, repeated rows are packed each."""
     return pack(table(spark, sf_dir, "documents"))

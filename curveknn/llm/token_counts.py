@@ -30,4 +30,5 @@ def count_tokens(docs: DataFrame, key: str = "doc_id", text: str = "text", vocab
 
 
 def op6_token_counts(spark, sf_dir: str) -> DataFrame:
+    """Every document's tokens; null texts count as empty ones."""
     return count_tokens(table(spark, sf_dir, "documents"))

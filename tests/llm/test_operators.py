@@ -422,7 +422,20 @@ def test_quality_edges(spark):
     p, u = rng.normal(1, 1, (600, 5)), np.vstack((rng.normal(1, 1, (300, 5)), rng.normal(-1, 1, (300, 5))))
     net = quality.fit(p, u, 0.5, epochs=15)
     assert (net.raw(rng.normal(1, 1, (300, 5))) > 0).mean() > 0.85 and (net.raw(rng.normal(-1, 1, (300, 5))) < 0).mean() > 0.85
-    assert 0.3 < quality.estimate_prior(p, u) < 0.75
+    for share in (0.2, 0.5, 0.8):
+        mixed = np.vstack((rng.normal(1, 1, (int(2000 * share), 5)), rng.normal(-1, 1, (2000 - int(2000 * share), 5))))
+        assert abs(quality.estimate_prior(rng.normal(1, 1, (1000, 5)), mixed) - share) < 0.07
+
+
+def test_quality_prior_reads_no_negative_labels(spark):
+    d = "/root/testdata/sf0.001"
+    docs_, labels = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/labels.parquet").select("doc_id", "quality")
+    one = quality.train(docs_, labels)
+    two = quality.train(docs_, labels.where("quality = 1").unionByName(labels.limit(5)).unionByName(labels.where("quality = 1")))
+    assert all((a == b).all() for a, b in zip(one.p, two.p))
+
+
+def test_quality_edges_of_arrays():
     assert np.isfinite(quality.matrix([None, "", LONG])).all()
 
 
@@ -600,6 +613,8 @@ def test_decoding_is_the_best_path():
 def test_parser_and_edges(spark):
     b = parse("<div>a<p>one &amp; two<p>three<br>four<!-- no --><script>x<y</script></div><ul><li>five<li>six</ul>tail<a href='>'>link</a> &nbsp; <p hidden>h")
     assert [x.text for x in b] == ["a", "one & two", "three four", "five", "six", "taillink", "h"] and b[3].tags[-1] == "li" and b[6].hidden
+    b = parse("<div><p>one <svg width='1'/> two</p><p>three</p><p>four <svg><path></p><p>five</p></div><p>six<object>x</object>y")
+    assert [x.text for x in b if not x.hidden] == ["one two", "three", "four", "five", "sixy"]
     assert parse(None) == parse("") == parse("<html><style>p{}</style>") == []
     rows = [(1, "u", None), (2, "u", ""), (3, None, "<p>" + "word " * 5000), (4, "u", "<article><p>cut off in a ta<b"), (4, "u", "<article><p>cut off in a ta<b")]
     pages = spark.createDataFrame([(*r, 1) for r in rows], "page_id long, url string, html string, text int")
