@@ -26,31 +26,44 @@ def session():
 
 
 def headline(spark):
-    """name -> thunk; indexes are built first, under their own names, as they would be once for many queries."""
+    """name -> thunk. All indexes, the baselines' too, are built first under names of their own; every method then reads files."""
     from curveknn.operators import baseline, exact, join, knn
+    from curveknn.operators.index import settle
     from curveknn.plans.queries import index
     from curveknn.sources import fixtures as fx
 
     o, e = fx.ORDERS, fx.EVENTS
-    q = fx.frame(spark, fx.uniform_queries(o, 100), 2).persist()
-    qe = fx.frame(spark, fx.uniform_queries(e, 100), 2).persist()
-    pts = o.load(spark, SF_DIR).repartition(int(CPUS)).persist()  # one row group on disk: dealt out, so that scans use all cores
-    pts.count()
-    yield "build_orders", lambda: index(spark, SF_DIR, o, 2).directory
-    yield "build_events", lambda: index(spark, SF_DIR, e, 4).directory
-    io, ie = (lambda: index(spark, SF_DIR, o, 2)), (lambda: index(spark, SF_DIR, e, 4))
-    yield "warm_up", lambda: knn.curve_knn(q, io(), 10)
-    yield "curve_knn_100q", lambda: knn.curve_knn(q, io(), 10)
-    yield "curve_knn_100q_events", lambda: knn.curve_knn(qe, ie(), 10)
-    yield "exact_knn_100q", lambda: exact.exact_knn(q, io(), 10)
-    yield "exact_knn_100q_events", lambda: exact.exact_knn(qe, ie(), 10)
-    yield "curve_knn_1q", lambda: knn.curve_knn([(25_000_000, 24_000_000)], io(), 10, plan="broadcast")
-    yield "exact_knn_join_1pct", lambda: join.exact_knn_join(pts.where("pid % 100 = 0").selectExpr("pid AS qid", "y1 AS x1", "y2 AS x2"), io(), 10)
-    yield "curve_self_join_all", lambda: join.curve_knn_join(pts.selectExpr("pid AS qid", "y1 AS x1", "y2 AS x2"), io(), 10, exclude_self=True)
-    yield "within_join", lambda: join.within_join(qe, ie(), 20_000)
+    q = fx.frame(spark, fx.uniform_queries(o, 100), 2)
+    qe = fx.frame(spark, fx.uniform_queries(e, 100), 2)
+    pts = settle(o.load(spark, SF_DIR).repartition(int(CPUS)), "points")  # one row group on disk: dealt out, so that scans use all cores
+    made = {}
+
+    def build(name, make):
+        def run():
+            made[name] = make()
+            return spark.range(1)
+
+        return run
+
+    yield "build_orders", build("o", lambda: index(spark, SF_DIR, o, 2))
+    yield "build_events", build("e", lambda: index(spark, SF_DIR, e, 4))
+    yield "build_rings", build("rings", lambda: baseline.build_rings(pts, o.spec, baseline.kmeans_pivots(pts, o.spec)))
+    yield "build_lists", build("lists", lambda: baseline.build_projections(pts, o.spec))
+    yield "warm_up", lambda: knn.curve_knn(q, made["o"], 10)
+    yield "warm_up", lambda: exact.exact_knn(qe, made["e"], 10)
+    yield "curve_knn_100q", lambda: knn.curve_knn(q, made["o"], 10)
+    yield "curve_knn_100q_events", lambda: knn.curve_knn(qe, made["e"], 10)
+    yield "exact_knn_100q", lambda: exact.exact_knn(q, made["o"], 10)
+    yield "exact_knn_100q_events", lambda: exact.exact_knn(qe, made["e"], 10)
+    yield "curve_knn_1q", lambda: knn.curve_knn([(25_000_000, 24_000_000)], made["o"], 10)
+    yield "exact_knn_1q", lambda: exact.exact_knn([(25_000_000, 24_000_000)], made["o"], 10)
+    yield "curve_knn_where_100q", lambda: knn.curve_knn(q, made["o"], 10, where="o_orderpriority = '1-URGENT'")
+    yield "exact_knn_join_1pct", lambda: join.exact_knn_join(pts.where("pid % 100 = 0").selectExpr("pid AS qid", "y1 AS x1", "y2 AS x2"), made["o"], 10)
+    yield "curve_self_join_all", lambda: join.curve_knn_join(pts.selectExpr("pid AS qid", "y1 AS x1", "y2 AS x2"), made["o"], 10, exclude_self=True)
+    yield "within_join", lambda: join.within_join(qe, made["e"], 20_000)
     yield "scan_knn_join_100q", lambda: baseline.scan_knn_join(q, pts, o.spec, 10)
-    yield "rankagg_10q", lambda: baseline.rankagg_knn(q.where("qid < 10"), baseline.build_projections(pts, o.spec), 10)
-    yield "ring_100q", lambda: baseline.ring_knn(q, baseline.build_rings(pts, o.spec, baseline.lattice_pivots(o.spec, o.extent)), 10)
+    yield "rankagg_100q", lambda: baseline.rankagg_knn(q, made["lists"], 10)
+    yield "ring_100q", lambda: baseline.ring_knn(q, made["rings"], 10)
 
 
 def main(names: list[str]) -> None:

@@ -15,8 +15,8 @@ from ..functions import shifts
 from ..functions.grid import PointSpec
 from . import topk
 from .index import CurveIndex, settle
-from .knn import answer, curve_knn, queries
-from .rank import query_blocks
+from .knn import answer, curve_knn, held, queries, with_runs
+from .rank import MAX_BROADCAST, query_blocks, ranks, scan, small
 
 
 def _measure(spec: PointSpec, metric: str = "l2") -> Column:
@@ -59,14 +59,22 @@ def scan_knn_join(q: DataFrame, points: DataFrame, spec: PointSpec, k: int, wher
 
 
 # -- rings around pivots --------------------------------------------------------------------------------------------------
+#: Keys of one pivot's rings lie within a stride; distances must stay below it.
+STRIDE = 1 << 40
+
+
 @dataclass
 class RingIndex:
-    """Rows (pivot, ring, pid, y..): ring is the floor of the distance to the nearest pivot; reach holds each pivot's largest ring."""
+    """Rows sorted by (nearest pivot, ring), ring being the floor of the distance to it; reach holds each pivot's largest ring.
+
+    Pivot and ring make up one key of an ordered index like a curve run, so a range of rings is a range of positions.
+    """
 
     spec: PointSpec
     pivots: list[tuple[int, ...]]
-    rows: DataFrame
-    reach: DataFrame
+    index: CurveIndex
+    reach: dict[int, int]
+    step: int
 
 
 def kmeans_pivots(points: DataFrame, spec: PointSpec, n: int = 120, seed: int = 42, sample: int = 100_000) -> list[tuple[int, ...]]:
@@ -87,58 +95,71 @@ def lattice_pivots(spec: PointSpec, extent: Sequence[int], n: int = 120, seed: i
     return [tuple(r.randrange(e) for e in extent) for _ in range(n)]
 
 
-def _pivot_frame(points: DataFrame, pivots: list[tuple[int, ...]], d: int) -> DataFrame:
-    return points.sparkSession.createDataFrame([(i, *p) for i, p in enumerate(pivots)], "pivot int, " + ", ".join(f"o{j} long" for j in range(1, d + 1)))
-
-
-def build_rings(points: DataFrame, spec: PointSpec, pivots: list[tuple[int, ...]]) -> RingIndex:
+def build_rings(points: DataFrame, spec: PointSpec, pivots: list[tuple[int, ...]], k: int = 10) -> RingIndex:
+    """The first radius is about half of what holds k rows of an even spread."""
     far = [metrics.dist2([F.col(y) for y in spec.coords], [F.lit(c).cast("long") for c in p]) for p in pivots]
     nearest = F.array_min(F.array(*[F.struct(d.alias("d2"), F.lit(i).alias("pivot")) for i, d in enumerate(far)]))
-    placed = points.withColumn("n", nearest).select(F.col("n.pivot").alias("pivot"), F.floor(F.sqrt(F.col("n.d2").cast("double"))).cast("long").alias("ring"), "pid", *spec.coords, *spec.attrs)
-    rows = settle(placed.repartitionByRange("pivot", "ring").sortWithinPartitions("pivot", "ring"), "rings")
-    return RingIndex(spec, pivots, rows, rows.groupBy("pivot").agg(F.max("ring").alias("reach")))
+    placed = points.withColumn("n", nearest).withColumn("z", F.col("n.pivot") * F.lit(STRIDE) + F.floor(F.sqrt(F.col("n.d2").cast("double"))).cast("long"))
+    index = CurveIndex.build(points, spec, vectors=[(0,) * spec.d], curve="ring", rows=placed.withColumn("run", F.lit(0)))
+    rows = index.rows
+    reach = {r.p: r.m for r in rows.groupBy(F.floor(F.col("z") / STRIDE).cast("int").alias("p")).agg(F.max(F.col("z") % STRIDE).alias("m")).collect()}  # a row for each pivot
+    spread = rows.agg(*[(F.max(c) - F.min(c)).alias(c) for c in spec.coords]).first()
+    volume = 1.0
+    for c in spec.coords:
+        volume *= max(1, spread[c] or 1)
+    return RingIndex(spec, pivots, index, reach, max(1, int((volume * k / max(1, index.size()[0])) ** (1 / spec.d) / 2)))
 
 
-def _ring_hits(asked: DataFrame, rings: RingIndex) -> DataFrame:
-    """asked(qid, x.., r) -> rows whose ring meets the sphere of radius r, with dist2. The ranges are widened by one for rounding."""
-    spec = rings.spec
-    pivots = _pivot_frame(rings.rows, rings.pivots, spec.d)
-    to_pivot = F.sqrt(metrics.dist2([F.col(x) for x in spec.queries], [F.col(f"o{j}") for j in range(1, spec.d + 1)]).cast("double"))
-    met = asked.join(F.broadcast(pivots)).withColumn("c", to_pivot).join(F.broadcast(rings.reach), "pivot")
-    spans = met.withColumn("from", F.greatest(F.floor(F.col("c") - F.col("r")).cast("long") - 1, F.lit(0))).withColumn("to", F.least(F.col("reach"), F.ceil(F.col("c") + F.col("r")).cast("long") + 1)).where(F.col("from") <= F.col("to"))
-    hit = rings.rows.join(F.broadcast(spans.select("pivot", "qid", *spec.queries, "r", "from", "to")), "pivot").where("ring between `from` and `to`")
-    return hit.withColumn("dist2", _measure(spec))
+def _ring_hits(asked: DataFrame, rings: RingIndex, plan: str) -> DataFrame:
+    """asked(qid, x.., r, done) -> rows (qid, pid, dist2) whose ring meets the sphere of radius r, but not that of radius ``done`` (negative: none).
+
+    The ranges are widened by one for rounding. At most two ranges of keys a query and pivot are looked up and read.
+    """
+    spec, idx = rings.spec, rings.index
+    own = [(i, *p, rings.reach[i]) for i, p in enumerate(rings.pivots) if i in rings.reach]
+    centres = idx.spark.createDataFrame(own, "pivot long, " + ", ".join(f"o{j} long" for j in range(1, spec.d + 1)) + ", reach long")  # as many rows as pivots
+    c = F.sqrt(metrics.dist2([F.col(x) for x in spec.queries], [F.col(f"o{j}") for j in range(1, spec.d + 1)]).cast("double"))
+    met = asked.join(F.broadcast(centres)).withColumn("c", c)
+    low = lambda r: F.greatest(F.floor(F.col("c") - F.col(r)).cast("long") - 1, F.lit(0).cast("long"))
+    high = lambda r: F.least(F.col("reach"), F.ceil(F.col("c") + F.col(r)).cast("long") + 1)
+    met = met.withColumns({"f": low("r"), "t": high("r"), "f0": low("done"), "t0": high("done")}).where("f <= t")
+    ranges = F.when((F.col("done") >= 0) & (F.col("f0") <= F.col("t0")), F.array(F.struct("f", (F.col("f0") - 1).alias("t")), F.struct((F.col("t0") + 1).alias("f"), "t"))).otherwise(F.array(F.struct("f", "t")))
+    spans = met.select("qid", *spec.queries, F.lit(0).alias("run"), "pivot", F.explode(ranges).alias("e")).where("e.f <= e.t")
+    ends = F.explode(F.array(F.struct(F.lit(False).alias("closed"), (F.col("pivot") * STRIDE + F.col("e.f")).alias("key")), F.struct(F.lit(True).alias("closed"), (F.col("pivot") * STRIDE + F.col("e.t")).alias("key"))))
+    probes = spans.select("qid", *spec.queries, "run", "pivot", F.col("e.f").alias("f"), ends.alias("p")).select("qid", *spec.queries, "run", "pivot", "f", "p.*")
+    ranked = ranks(probes, idx, plan)
+    keys = ["qid", *spec.queries, "run", "pivot", "f"]
+    found = ranked.groupBy(*keys).agg(F.max(F.when(~F.col("closed"), F.col("rank"))).alias("p_from"), F.max(F.when(F.col("closed"), F.col("rank"))).alias("p_to"))
+    return scan(found, idx, plan).select("qid", "pid", _measure(spec).alias("dist2"))
+
+
+def _ring_plan(q: DataFrame, rings: RingIndex, plan: str = "auto") -> tuple[DataFrame, str]:
+    return held(q, plan, max(1, MAX_BROADCAST // (4 * len(rings.pivots))))
 
 
 def ring_knn(q: DataFrame | Iterable[Sequence[int]], rings: RingIndex, k: int, delta_r: int | None = None, max_rounds: int = 64) -> DataFrame:
     """Grow every query's sphere by ``delta_r`` until k rows lie within it (or it covers all); exact by the triangle inequality.
 
-    One round is one job for all open queries; the step doubles every fourth round, which bounds the rounds. Adds ``rounds``.
+    One round is one job for all open queries and reads the rings that the sphere newly meets; the step doubles every fourth round,
+    which bounds the rounds. Adds ``rounds``.
     """
-    spec, spark = rings.spec, rings.rows.sparkSession
-    q = queries(spark, q, spec).select("qid", *spec.queries)
-    total = rings.rows.count()
-    if delta_r is None:
-        spread = rings.rows.agg(*[(F.max(c) - F.min(c)).alias(c) for c in spec.coords]).first()
-        volume = 1.0
-        for c in spec.coords:
-            volume *= max(1, spread[c] or 1)
-        delta_r = max(1, int((volume * k / max(1, total)) ** (1 / spec.d) / 2))
-    out, open_, r, step = None, settle(q), delta_r, delta_r
+    spec = rings.spec
+    open_, plan = _ring_plan(queries(rings.index.spark, q, spec).select("qid", *spec.queries), rings)
+    limit = min(k, rings.index.size()[0])
+    out, pool, done = None, None, -1
+    r = step = delta_r or rings.step
     for turn in range(1, max_rounds + 1):
-        asked = open_.withColumn("r", F.lit(r).cast("long"))
-        hits = _ring_hits(asked, rings)
-        within = hits.where(F.col("dist2") <= F.col("r") * F.col("r"))
-        best = settle(topk.per_group(within.select("qid", "pid", "dist2"), k, ["qid"]))
-        limit = min(k, total)
+        fresh = _ring_hits(open_.withColumns({"r": F.lit(r).cast("long"), "done": F.lit(done).cast("long")}), rings, plan)
+        pool = settle(fresh if pool is None else fresh.unionByName(pool.join(small(open_.select("qid"), plan), "qid", "left_semi")), "pool")
+        best = settle(topk.per_group(pool.where(F.col("dist2") <= r * r), k, ["qid"]))
         full = best.groupBy("qid").agg(F.count("*").alias("n")).where(F.col("n") >= limit).select("qid")
-        done = best.join(full, "qid", "left_semi").withColumn("rounds", F.lit(turn))
-        out = done if out is None else out.unionByName(done)
-        open_ = settle(open_.join(full, "qid", "left_anti"))
-        if open_.isEmpty():
+        ready = best.join(full, "qid", "left_semi").withColumn("rounds", F.lit(turn))
+        out = ready if out is None else out.unionByName(ready)
+        open_, plan = _ring_plan(open_.join(full, "qid", "left_anti"), rings, plan)
+        if limit == 0 or open_.isEmpty():
             break
         step = step * 2 if turn % 4 == 0 else step
-        r += step
+        done, r = r, r + step
     else:
         raise RuntimeError(f"spheres still open after {max_rounds} rounds")
     return out.select("qid", "pid", "dist2", F.sqrt("dist2").alias("dist"), "rank", "rounds")
@@ -146,18 +167,12 @@ def ring_knn(q: DataFrame | Iterable[Sequence[int]], rings: RingIndex, k: int, d
 
 def ring_knn_join(q: DataFrame, rings: RingIndex, k: int, radii: DataFrame) -> DataFrame:
     """Set form: with a radius for each query that is known to hold k rows, one pass over the rings."""
-    hits = _ring_hits(q.select("qid", *rings.spec.queries).join(radii, "qid"), rings)
+    asked, plan = _ring_plan(q.select("qid", *rings.spec.queries).join(radii, "qid").withColumn("done", F.lit(-1).cast("long")), rings)
+    hits = _ring_hits(asked, rings, plan).join(small(asked.select("qid", "r"), plan), "qid")
     return answer(hits.where(F.col("dist2") <= F.col("r") * F.col("r")).select("qid", "pid", "dist2"), k)
 
 
 # -- rank aggregation over projections ------------------------------------------------------------------------------------
-@dataclass
-class ProjectionIndex:
-    spec: PointSpec
-    vectors: list[tuple[int, ...]]
-    rows: DataFrame
-
-
 def projection_vectors(d: int, n: int | None = None, seed: int = 42, scale: int = 1000) -> list[tuple[int, ...]]:
     """Random integer directions; two in the plane, four above, unless told."""
     r = random.Random(f"p{seed}:{d}")
@@ -165,60 +180,51 @@ def projection_vectors(d: int, n: int | None = None, seed: int = 42, scale: int
     return [tuple(r.randrange(-scale, scale + 1) or 1 for _ in range(d)) for _ in range(n)]
 
 
-def build_projections(points: DataFrame, spec: PointSpec, n: int | None = None, seed: int = 42) -> ProjectionIndex:
-    vectors = projection_vectors(spec.d, n, seed)
-    dots = {f"w{j}": sum((F.col(c) * F.lit(v) for c, v in zip(spec.coords, vec)), F.lit(0).cast("long")) for j, vec in enumerate(vectors)}
-    return ProjectionIndex(spec, vectors, points.withColumns(dots))
-
-
-def _gaps(q: DataFrame, p: ProjectionIndex) -> DataFrame:
-    """(qid, pid, list, gap, dist2): how far each row is from the query in each list."""
-    dots = {f"u{j}": sum((F.col(c) * F.lit(v) for c, v in zip(p.spec.queries, vec)), F.lit(0).cast("long")) for j, vec in enumerate(p.vectors)}
-    pairs = p.rows.crossJoin(F.broadcast(q.select("qid", *p.spec.queries).withColumns(dots)))
-    lists = F.array(*[F.struct(F.lit(j).alias("list"), F.abs(F.col(f"w{j}") - F.col(f"u{j}")).alias("gap")) for j in range(len(p.vectors))])
-    return pairs.select("qid", "pid", _measure(p.spec).alias("dist2"), F.explode(lists).alias("e")).select("qid", "pid", "dist2", "e.list", "e.gap")
-
-
-def _rank_depth(q: DataFrame, p: ProjectionIndex, depth: int) -> DataFrame:
-    """The first ``depth`` rows of each list of each query, with their rank in it."""
-    place = Window.partitionBy("qid", "list").orderBy("gap", "pid")
-    return _gaps(q, p).withColumn("rho", F.row_number().over(place)).where(F.col("rho") <= depth)
+def build_projections(points: DataFrame, spec: PointSpec, n: int | None = None, seed: int = 42) -> CurveIndex:
+    """One list for each direction: the points sorted by their projection, once."""
+    return CurveIndex.build(points, spec, vectors=projection_vectors(spec.d, n, seed), curve="line")
 
 
-def rankagg_knn(q: DataFrame | Iterable[Sequence[int]], p: ProjectionIndex, k: int, stop: str = "majority", minfreq: float = 0.5) -> DataFrame:
-    """majority: rows in the order in which they have been met in more than ``minfreq`` of the lists (approximate).
-    threshold: lists are read deeper until the k-th distance met is below what an unmet row must have (exact).
+def rankagg_knn(q: DataFrame | Iterable[Sequence[int]], lists: CurveIndex, k: int, stop: str = "majority", minfreq: float = 0.5) -> DataFrame:
+    """Two cursors in each list start at the query's place and move apart, the nearer row first (ties: the lower side, then by distance in the list).
 
-    Both double the depth for all open queries until they may stop; the lists' heads alone are shuffled.
+    majority: rows in the order in which they have been met in more than ``minfreq`` of the lists (approximate).
+    threshold: the cursors move on until the k-th distance met is below what an unmet row must have (exact).
+    Cursors move in steps that grow fourfold for all open queries at once; only the blocks of a step are read.
     """
-    spark = p.rows.sparkSession
-    q = queries(spark, q, p.spec).select("qid", *p.spec.queries)
-    lists = len(p.vectors)
-    need = min(int(lists * minfreq) + 1, lists)
-    total = p.rows.count()
-    depth, out, open_ = min(total, max(4 * k, 64)), None, settle(q)
+    spec = lists.spec
+    need = min(int(lists.n_runs * minfreq) + 1, lists.n_runs)
+    total = lists.size()[0]
+    q, plan = held(queries(lists.spark, q, spec).select("qid", *spec.queries), "auto", MAX_BROADCAST // lists.n_runs)
+    place = ranks(with_runs(q, lists).withColumn("closed", F.lit(False)), lists, plan)
+    place, plan = held(place.select("qid", *spec.queries, "run", F.col("key").alias("u"), F.col("rank").alias("s"), F.col("total").alias("size")), plan)
+    depth, read, out, pool, open_ = min(total, max(4 * k, 64)), 0, None, None, place
+    norms = F.element_at(F.array(*[F.lit(sum(x * x for x in v) ** 0.5) for v in lists.vectors]), F.col("run") + 1)
+    cursor = Window.partitionBy("qid", "run").orderBy("gap", F.when(F.col("z") < F.col("u"), -F.col("pid") - 1).otherwise(F.col("pid")))
     while True:
-        heads = settle(_rank_depth(open_, p, depth))
+        down = F.struct(F.greatest(F.col("s") - depth, F.lit(0)).alias("p_from"), F.greatest(F.col("s") - read, F.lit(0)).alias("p_to"))
+        up = F.struct(F.least(F.col("s") + read, F.col("size")).alias("p_from"), F.least(F.col("s") + depth, F.col("size")).alias("p_to"))
+        spans = open_.withColumn("e", F.explode(F.array(down, up))).select("qid", *spec.queries, "run", "u", "e.*")
+        fresh = scan(spans, lists, plan, depth).select("qid", "run", "u", "z", "pid", F.abs(F.col("z") - F.col("u")).alias("gap"), _measure(spec).alias("dist2"))
+        pool = settle(fresh if pool is None else fresh.unionByName(pool.join(small(open_.select("qid").distinct(), plan), "qid", "left_semi")), "pool")
+        heads = pool.withColumn("rho", F.row_number().over(cursor)).where(F.col("rho") <= depth)
         if stop == "majority":
             met = heads.groupBy("qid", "pid", "dist2").agg(F.sort_array(F.collect_list("rho")).alias("rhos")).where(F.size("rhos") >= need)
             scored = met.select("qid", "pid", "dist2", F.element_at("rhos", need).alias("score"))
             best = scored.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("score", "pid"))).where(F.col("rank") <= k)
-            ready = best.groupBy("qid").agg(F.count("*").alias("n")).where(F.col("n") >= min(k, total)).select("qid")
+            ready = best.groupBy("qid").agg(F.count("*").alias("n")).where(F.lit(depth >= total) | (F.col("n") >= min(k, total))).select("qid")
         else:
-            norms = F.element_at(F.array(*[F.lit(sum(x * x for x in v) ** 0.5) for v in p.vectors]), F.col("list") + 1)
             bound = heads.groupBy("qid").agg(F.max(F.col("gap") / norms).alias("tau"))
             best = topk.per_group(heads.select("qid", "pid", "dist2").distinct(), k, ["qid"])
             reached = best.groupBy("qid").agg(F.max("dist2").alias("far"), F.count("*").alias("n")).join(bound, "qid")
-            ready = reached.where((F.lit(depth) >= total) | ((F.col("n") >= k) & (F.sqrt(F.col("far").cast("double")) < F.col("tau") * (1 - 1e-9)))).select("qid")
-        ready = settle(ready)
-        done = best.join(ready, "qid", "left_semi")
+            ready = reached.where(F.lit(depth >= total) | ((F.col("n") >= k) & (F.sqrt(F.col("far").cast("double")) < F.col("tau") * (1 - 1e-9)))).select("qid")
+        ready, _ = held(ready, plan)
+        done = best.join(small(ready, plan), "qid", "left_semi")
         out = done if out is None else out.unionByName(done)
-        open_ = settle(open_.join(ready, "qid", "left_anti"))
+        open_, plan = held(open_.join(small(ready, plan), "qid", "left_anti"), plan)
         if depth >= total or open_.isEmpty():
-            if stop == "majority" and depth >= total:
-                out = out.unionByName(best.join(ready, "qid", "left_anti"))
             break
-        depth = min(total, depth * 4)
+        read, depth = depth, min(total, depth * 4)
     cols = ["qid", "pid", "dist2", F.sqrt("dist2").alias("dist"), "rank"]
     return out.select(*cols, "score") if stop == "majority" else out.select(*cols)
 

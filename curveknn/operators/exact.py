@@ -11,9 +11,9 @@ from pyspark.sql import functions as F
 from ..functions import box as boxes
 from ..functions import metric as metrics
 from ..functions import ranges
-from . import rank, topk
+from . import point, rank, topk
 from .index import CurveIndex, settle
-from .knn import answer, candidates, distinct_candidates, held, queries, widened
+from .knn import answer, candidates, distinct_candidates, held, queries, single, widened
 
 
 def per_run(c: DataFrame, idx: CurveIndex, k: int, metric: str = "l2") -> DataFrame:
@@ -74,6 +74,9 @@ def exact_knn(
     """
     gamma = 2 * k if gamma is None else gamma
     idx = idx.where(where) if where is not None else idx
+    one = single(q, plan, ties, exclude_self, metric, where_pq) if (certificate, radius, runs, split) == ("count", "per_run", None, 0) else None
+    if one and point.table(idx) is not None:
+        return point.exact_knn(one, idx, k, gamma)
     want = k + int(exclude_self)
     q, plan = held(queries(idx.spark, q, idx.spec), plan, rank.MAX_BROADCAST // max(1, idx.n_runs))
     if idx.whole is not None or where_pq is not None:

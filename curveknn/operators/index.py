@@ -59,10 +59,19 @@ def shift_array(vectors: list[tuple[int, ...]]) -> Column:
 
 
 def keyed(points: DataFrame, spec: PointSpec, vectors: list[tuple[int, ...]], curve: str = "z") -> DataFrame:
-    """A row for each point and run, with its shifted key; the coordinates stay unshifted."""
+    """A row for each point and run, with its key in it; the coordinates stay as they are."""
     out = points.select(F.explode(shift_array(vectors)).alias("s"), "pid", *spec.coords, *spec.attrs)
-    moved = {f"_m{j}": F.col(c) + F.col(f"s.v{j}") for j, c in enumerate(spec.coords, 1)}
-    return out.withColumns(moved).select(F.col("s.run").alias("run"), curve_key([F.col(m) for m in moved], spec, curve).alias("z"), "pid", *spec.coords, *spec.attrs)
+    return with_key(out, spec, curve, [F.col(c) for c in spec.coords], "z").select(F.col("s.run").alias("run"), "z", "pid", *spec.coords, *spec.attrs)
+
+
+def with_key(rows: DataFrame, spec: PointSpec, curve: str, cells: list[Column], into: str) -> DataFrame:
+    """Add the key of cells in the run of the struct column ``s``: on a curve through the shifted grid, or ('line') along the run's direction."""
+    vs = [F.col(f"s.v{j}") for j in range(1, spec.d + 1)]
+    if curve == "line":
+        return rows.withColumn(into, sum((c * v for c, v in zip(cells, vs)), F.lit(0).cast("long")))
+    # shifted cells as columns of their own: the key refers to each many times
+    moved = {f"_m{j}": c + v for j, (c, v) in enumerate(zip(cells, vs), 1)}
+    return rows.withColumns(moved).withColumn(into, curve_key([F.col(m) for m in moved], spec, curve)).drop(*moved)
 
 
 def curve_key(cols: list[Column], spec: PointSpec, curve: str) -> Column:
@@ -84,18 +93,23 @@ class CurveIndex:
         self._guide: DataFrame | None = None
         self._attrs: list[T.StructField] | None = None
         self._size: tuple[int, int] | None = None
+        #: The bucket table as the driver holds it for searches of one point.
+        self.held: dict | None = None
 
     # -- building ---------------------------------------------------------------------------------------------------------
     @classmethod
-    def build(cls, points: DataFrame, spec: PointSpec, alpha: int | None = None, seed: int = 42, buckets: int | None = None, vectors: list[tuple[int, ...]] | None = None, path: str | None = None, curve: str = "z") -> CurveIndex:
-        """One range shuffle of narrow rows on (run, z, pid): equal keys may part between buckets, so no key makes a bucket too large."""
+    def build(cls, points: DataFrame, spec: PointSpec, alpha: int | None = None, seed: int = 42, buckets: int | None = None, vectors: list[tuple[int, ...]] | None = None, path: str | None = None, curve: str = "z", rows: DataFrame | None = None) -> CurveIndex:
+        """One range shuffle of narrow rows on (run, z, pid): equal keys may part between buckets, so no key makes a bucket too large.
+
+        ``rows``: the points with a run and a key z of the caller's own, for orders other than the curve's.
+        """
         spark = points.sparkSession
         vectors = vectors or shift_vectors.make(spec.d, spec.bits, shift_vectors.default_alpha(spec.d) if alpha is None else alpha, seed)
         n = min(buckets or int(spark.conf.get("spark.sql.shuffle.partitions")), MAX_BUCKETS)
         path = path or f"{shared_folder(spark)}/index-{uuid.uuid4().hex}"
         attrs = T.StructType([points.schema[a] for a in spec.attrs])
         spark.createDataFrame([(attrs.json(),)], "attrs string").coalesce(1).write.text(f"{path}/meta")
-        sorted_ = keyed(points, spec, vectors, curve).repartitionByRange(n, "run", "z", "pid").sortWithinPartitions("run", "z", "pid")
+        sorted_ = (keyed(points, spec, vectors, curve) if rows is None else rows.select("run", "z", "pid", *spec.coords, *spec.attrs)).repartitionByRange(n, "run", "z", "pid").sortWithinPartitions("run", "z", "pid")
         numbered = sorted_.withColumn("_m", F.monotonically_increasing_id()).withColumn("bucket", F.shiftright("_m", 33).cast("int")).withColumn("ord", F.col("_m").bitwiseAND(F.lit(_LOCAL))).drop("_m")
         numbered.withColumn("version", F.lit(0)).write.partitionBy("version", "run", "bucket").parquet(f"{path}/rows")
         out = cls._at(spark, spec, vectors, path, curve, 0, None)
@@ -130,7 +144,7 @@ class CurveIndex:
         return self._attrs
 
     def key_type(self) -> T.DataType:
-        if self.curve == "hilbert" or zorder.fits(self.spec.d, self.spec.key_bits):
+        if self.curve != "z" or zorder.fits(self.spec.d, self.spec.key_bits):
             return T.LongType()
         words = -(-self.spec.d * self.spec.key_bits // zorder.WORD)
         return T.StructType([T.StructField(f"w{i}", T.LongType()) for i in range(words)])

@@ -14,8 +14,8 @@ from pyspark.sql import types as T
 from ..functions import metric as metrics
 from ..functions.box import clamp
 from ..functions.grid import PointSpec
-from . import rank, topk
-from .index import BLOCK_BITS, CurveIndex, curve_key, settle, shift_array
+from . import point, rank, topk
+from .index import BLOCK_BITS, CurveIndex, settle, shift_array, with_key
 
 
 def local(spark: SparkSession, rows: pa.Table, like: T.StructType) -> DataFrame:
@@ -54,9 +54,8 @@ def with_runs(q: DataFrame, idx: CurveIndex, runs: Iterable[int] | None = None)
     """A row for each query and run, with the run's key of the query (clamped to the grid)."""
     chosen = set(range(idx.n_runs) if runs is None else runs)
     out = q.withColumn("s", F.explode(shift_array(idx.vectors))).where(F.col("s.run").isin(sorted(chosen)))
-    # shifted cells as columns of their own: the key refers to each many times
-    moved = {f"_m{j}": clamp(idx.spec, F.col(x)) + v for j, (x, v) in enumerate(zip(idx.spec.queries, idx.shift_columns()))}
-    return out.withColumns(moved).withColumn("key", curve_key([F.col(m) for m in moved], idx.spec, idx.curve)).withColumn("run", F.col("s.run")).drop("s", *moved)
+    cells = [F.col(x) if idx.curve == "line" else clamp(idx.spec, F.col(x)) for x in idx.spec.queries]
+    return with_key(out, idx.spec, idx.curve, cells, "key").withColumn("run", F.col("s.run")).drop("s")
 
 
 def windows(q: DataFrame, idx: CurveIndex, gamma: int, runs: Iterable[int] | None = None, plan: str = "broadcast") -> DataFrame:
@@ -150,6 +149,9 @@ def curve_knn(
     if gamma < k:
         warnings.warn("gamma below k voids the accuracy bound", stacklevel=2)
     idx = idx.where(where) if where is not None else idx
+    one = single(q, plan, ties, exclude_self, metric, where_pq)
+    if one and point.table(idx) is not None:
+        return point.curve_knn(one, idx, k, gamma, runs)
     q, plan = held(queries(idx.spark, q, idx.spec), plan, rank.MAX_BROADCAST // max(1, idx.n_runs))
     span = gamma + int(exclude_self)
     found = candidates(q, idx, span, runs, plan, metric) if where_pq is None else trimmed(widened(q, idx, span, runs, plan, metric, where_pq), span)
@@ -158,14 +160,17 @@ def curve_knn(
     return answer(distinct_candidates(found), k, ties)
 
 
-def staged_knn(point: Sequence[int], idx: CurveIndex, k: int, gamma: int | None = None) -> DataFrame:
-    """Two steps for one point: find the windows first, then ask for them with literals, which prune partitions when planned."""
-    gamma = 2 * k if gamma is None else gamma
-    q = queries(idx.spark, [point], idx.spec)
-    rows = windows(q, idx, gamma).select("run", "a", "b").collect()  # a row for each run
-    spans = idx.spark.createDataFrame([(0, *map(int, point), r.run, r.a, r.b + 1) for r in rows], "qid long, " + ", ".join(f"{x} long" for x in idx.spec.queries) + ", run int, p_from long, p_to long")
-    found = rank.scan(spans, idx).withColumn("dist2", metrics.dist2([F.col(x) for x in idx.spec.queries], [F.col(y) for y in idx.spec.coords]))
-    return answer(distinct_candidates(found), k)
+def single(q, plan: str, ties: str, exclude_self: bool, metric: str, where_pq) -> Sequence[int] | None:
+    """The only point of a search without further conditions, which has a shorter way."""
+    plain = plan == "auto" and ties == "row_number" and not exclude_self and metric == "l2" and where_pq is None
+    return q[0] if plain and isinstance(q, list) and len(q) == 1 else None
+
+
+def staged_knn(at: Sequence[int], idx: CurveIndex, k: int, gamma: int | None = None) -> DataFrame:
+    """Two steps for one point: find the windows first, then ask for them with literals, which prune files when planned."""
+    if point.table(idx) is None:
+        return curve_knn([at], idx, k, gamma, plan="broadcast")
+    return point.curve_knn(at, idx, k, 2 * k if gamma is None else gamma)
 
 
 def attach(result: DataFrame, points: DataFrame) -> DataFrame:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -39,12 +41,11 @@ def recall(approx: DataFrame, exact: DataFrame) -> DataFrame:
 
 
 def touched(spans: DataFrame, idx: CurveIndex) -> DataFrame:
-    """spans(qid, run, p_from, p_to) -> buckets and rows that a scan of them reads, by query: the observed counterpart of page reads."""
-    from .rank import scan
+    """spans(qid, run, p_from, p_to) -> buckets (files), blocks and rows that a scan of them reads, by query: the observed counterpart of page reads."""
+    from .rank import blocks_read, located
 
-    rows = scan(spans, idx)
-    located = rows.join(F.broadcast(idx.directory.select("run", "bucket", "z_min", "z_max")), (rows["run"] == idx.directory["run"]) & rows["z"].between(F.col("z_min"), F.col("z_max"))).drop(idx.directory["run"])
-    return located.groupBy("qid").agg(F.countDistinct("run", "bucket").alias("buckets"), F.countDistinct("run", "pid").alias("rows_read"))
+    met = located(spans, idx).withColumn("blocks", blocks_read())
+    return met.groupBy("qid").agg(F.countDistinct("run", "bucket").alias("buckets"), F.sum("blocks").alias("blocks"), F.sum(F.col("o2") - F.col("o1") + 1).alias("rows_read"))
 
 
 def certificate_rate(verdicts: DataFrame) -> DataFrame:
@@ -65,6 +66,15 @@ def false_positives(flags: DataFrame, idx: CurveIndex) -> DataFrame:
     return rows.groupBy("qid", "run").agg(F.count("*").alias("l"), F.count_if(inside).alias("in_box"), F.count_if(~inside).alias("false_positives"))
 
 
+def plan_facts(df: DataFrame) -> str:
+    """What the optimizer made of a statement: predicates in the scan, pruning by partitions, and how sides are joined."""
+    text = df._jdf.queryExecution().executedPlan().toString()
+    pushed = sorted({p for line in text.split("PushedFilters: [")[1:] for p in line.split("]")[0].split(", ") if p and "IsNotNull" not in p and "ord" not in p})
+    facts = [f"pushed {', '.join(pushed) or 'nothing'}"]
+    facts += [what for what, mark in (("partitions pruned", "dynamicpruning"), ("nested loop", "NestedLoop"), ("broadcast join", "BroadcastHashJoin"), ("merge join", "SortMergeJoin")) if mark in text]
+    return "; ".join(facts)
+
+
 def candidate_counts(c: DataFrame) -> DataFrame:
     """Rows met by each query, and distinct points among them."""
     return c.groupBy("qid").agg(F.count("*").alias("met"), F.countDistinct("pid").alias("points"))
@@ -84,8 +94,11 @@ def stored_bytes(idx: CurveIndex) -> int:
 def doubling_constant(points: DataFrame, spec: PointSpec, centres: DataFrame, radius: int) -> float:
     """Largest ratio of rows within twice a radius to rows within it, over sample centres(qid, x..)."""
     from ..functions import metric
+    from .rank import query_blocks
 
     d2 = metric.dist2([F.col(x) for x in spec.queries], [F.col(y) for y in spec.coords])
-    near = points.crossJoin(F.broadcast(centres)).withColumn("d2", d2).where(F.col("d2") <= 4 * radius * radius)
-    counts = near.groupBy("qid").agg(F.count("*").alias("wide"), F.count_if(F.col("d2") <= radius * radius).alias("narrow"))
-    return counts.where("narrow > 0").agg(F.max(F.col("wide") / F.col("narrow")).alias("v")).first().v or 0.0
+    parts = []
+    for part in query_blocks(centres):
+        near = points.crossJoin(F.broadcast(part)).withColumn("d2", d2).where(F.col("d2") <= 4 * radius * radius)
+        parts.append(near.groupBy("qid").agg(F.count("*").alias("wide"), F.count_if(F.col("d2") <= radius * radius).alias("narrow")))
+    return reduce(DataFrame.unionByName, parts).where("narrow > 0").agg(F.max(F.col("wide") / F.col("narrow")).alias("v")).first().v or 0.0

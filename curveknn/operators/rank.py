@@ -48,26 +48,34 @@ def ranks(probes: DataFrame, idx: CurveIndex, plan: str = "broadcast") -> DataFr
 
 
 
+def located(spans: DataFrame, idx: CurveIndex) -> DataFrame:
+    """spans(run, p_from, p_to, ...) half-open position intervals -> a row for each bucket that they meet: rows o1..o2 of it, and ``off`` from ord to position."""
+    keep = spans.columns
+    from_ = leading(lambda x: x["end"] <= F.col("p_from"))
+    to = leading(lambda x: x["base"] < F.col("p_to"))
+    met = spans.where("p_from < p_to").join(F.broadcast(idx.guide()), "run").select(*keep, F.explode(F.slice("buckets", from_ + 1, F.greatest(to - from_, F.lit(0)))).alias("_bk"))
+    first = F.greatest(F.col("p_from") - F.col("_bk.base"), F.lit(0)) + F.col("_bk.ord_min")
+    last = F.least(F.col("p_to"), F.col("_bk.end")) - F.col("_bk.base") - 1 + F.col("_bk.ord_min")
+    return met.select(*keep, F.col("_bk.bucket").alias("bucket"), first.alias("o1"), last.alias("o2"), (F.col("_bk.base") - F.col("_bk.ord_min")).alias("off")).where("bucket >= 0")
+
+
+def blocks_read() -> Column:
+    return F.shiftright("o2", BLOCK_BITS) - F.shiftright("o1", BLOCK_BITS) + 1
+
+
 def scan(spans: DataFrame, idx: CurveIndex, plan: str = "broadcast", most: int | None = None) -> DataFrame:
     """spans(run, p_from, p_to, ...) half-open position intervals -> the index rows in them, with pos.
 
     A piece of few blocks is joined on its block numbers; a longer one is one row for each bucket, joined on the bucket, so a span never
     turns into more rows than it has buckets and ``SHORT`` blocks. ``most``: no span has more rows.
     """
-    keep = spans.columns
-    from_ = leading(lambda x: x["end"] <= F.col("p_from"))
-    to = leading(lambda x: x["base"] < F.col("p_to"))
-    pieces = spans.where("p_from < p_to").join(F.broadcast(idx.guide()), "run").select(*keep, F.explode(F.slice("buckets", from_ + 1, F.greatest(to - from_, F.lit(0)))).alias("_bk"))
-    first = F.greatest(F.col("p_from") - F.col("_bk.base"), F.lit(0)) + F.col("_bk.ord_min")
-    last = F.least(F.col("p_to"), F.col("_bk.end")) - F.col("_bk.base") - 1 + F.col("_bk.ord_min")
-    local = pieces.select(*keep, F.col("_bk.bucket").alias("bucket"), first.alias("o1"), last.alias("o2"), (F.col("_bk.base") - F.col("_bk.ord_min")).alias("off")).where("bucket >= 0")
-    blocks = F.shiftright("o2", BLOCK_BITS) - F.shiftright("o1", BLOCK_BITS) + 1
+    local, keep = located(spans, idx), spans.columns
     columns = [*keep, "z", "pid", *idx.spec.coords, *idx.spec.attrs, (F.col("ord") + F.col("off")).alias("pos")]
-    short = local.where(blocks <= SHORT).withColumn("blk", F.explode(F.sequence(F.shiftright("o1", BLOCK_BITS), F.shiftright("o2", BLOCK_BITS))))
+    short = local.where(blocks_read() <= SHORT).withColumn("blk", F.explode(F.sequence(F.shiftright("o1", BLOCK_BITS), F.shiftright("o2", BLOCK_BITS))))
     out = idx.rows.join(small(short, plan), ["run", "bucket", "blk"]).where("ord between o1 and o2").select(*columns)
     if most is not None and most <= (SHORT - 1) << BLOCK_BITS:
         return out
-    long = local.where(blocks > SHORT)
+    long = local.where(blocks_read() > SHORT)
     return out.unionByName(idx.rows.join(small(long, plan), ["run", "bucket"]).where("ord between o1 and o2").select(*columns))
 
 

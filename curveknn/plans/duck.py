@@ -34,23 +34,46 @@ def points(ps: PointSet, where: str = "TRUE") -> str:
     return f"p AS (SELECT * FROM ({ps.duck}) WHERE {where})"
 
 
-def asked(spec: PointSpec, rows) -> str:
-    return f"q(qid, {xs(spec)}) AS (SELECT * FROM (VALUES {values(rows)}))"
+#: Offset of the query numbers of a set's own rows, above those of the given queries.
+OWN = 1_000_000
 
 
-def runs(ps: PointSet, vectors, rows, gamma: int, where: str = "TRUE", chosen=None) -> str:
+def asked(spec: PointSpec, rows, own: str | None = None) -> str:
+    """Given queries and, from the SELECT ``own``, every row of the set whose id is divisible by 100."""
+    more = f" UNION ALL SELECT {OWN} + pid, {ys(spec)} FROM ({own}) WHERE pid % 100 = 0" if own else ""
+    return f"q(qid, {xs(spec)}) AS (SELECT * FROM (VALUES {values(rows)}){more})"
+
+
+def hilbert(spec: PointSpec, of: str) -> str:
+    """Recursion over the bits of plane cells (kind, run, id, x, y): CTE hk(kind, run, id, z)."""
+    return f"""hs AS (SELECT kind, run, id, x, y, {spec.key_bits - 1} AS b, CAST(0 AS BIGINT) AS h FROM ({of})
+UNION ALL SELECT kind, run, id, CASE WHEN ry = 0 THEN ty ELSE tx END, CASE WHEN ry = 0 THEN tx ELSE ty END, b - 1, (h << 2) | xor(3 * rx, ry)
+FROM (SELECT *, CASE WHEN ry = 0 AND rx = 1 THEN m - (x & m) ELSE x & m END AS tx, CASE WHEN ry = 0 AND rx = 1 THEN m - (y & m) ELSE y & m END AS ty
+      FROM (SELECT *, (x >> b) & 1 AS rx, (y >> b) & 1 AS ry, (CAST(1 AS BIGINT) << b) - 1 AS m FROM hs WHERE b >= 0))),
+hk AS (SELECT kind, run, id, h AS z FROM hs WHERE b < 0)"""
+
+
+def runs(ps: PointSet, vectors, rows, gamma: int, where: str = "TRUE", chosen=None, curve_: str = "z") -> str:
     """CTEs p, q, sh, pr (rows with pos), w (windows) and c (candidates)."""
     spec, bits = ps.spec, ps.spec.key_bits
     vs = ", ".join(f"v{j}" for j in range(1, spec.d + 1))
     kept = [(i, *v) for i, v in enumerate(vectors) if chosen is None or i in chosen]
     moved_p = key([f"({y} + v{j})" for j, y in enumerate(spec.coords, 1)], bits)
     moved_q = key([f"(greatest(0, least({x}, {spec.top})) + v{j})" for j, x in enumerate(spec.queries, 1)], bits)
+    pz = f"pz AS (SELECT run, pid, {ys(spec)}, {moved_p} AS z FROM p, sh)"
+    qz = f"qz AS (SELECT qid, {xs(spec)}, run, {vs}, {moved_q} AS zq FROM q, sh)"
+    if curve_ == "hilbert":
+        clamped = ", ".join(f"greatest(0, least({x}, {spec.top})) + v{j}" for j, x in enumerate(spec.queries, 1))
+        moved = ", ".join(f"{y} + v{j}" for j, y in enumerate(spec.coords, 1))
+        cells = f"SELECT kind, CAST(run AS INTEGER) AS run, id, x, y FROM (SELECT 0 AS kind, run, pid AS id, {moved} FROM p, sh UNION ALL SELECT 1, run, qid, {clamped} FROM q, sh) AS c(kind, run, id, x, y)"
+        pz = f"{hilbert(spec, cells)}, pz AS (SELECT hk.run, pid, {ys(spec)}, z FROM p JOIN hk ON hk.kind = 0 AND hk.id = pid)"
+        qz = f"qz AS (SELECT qid, {xs(spec)}, hk.run, {vs}, z AS zq FROM q JOIN hk ON hk.kind = 1 AND hk.id = qid JOIN sh ON sh.run = hk.run)"
     return f"""{points(ps, where)},
-{asked(spec, rows)},
+{asked(spec, rows, ps.duck)},
 sh(run, {vs}) AS (SELECT * FROM (VALUES {values(kept)})),
-pz AS (SELECT run, pid, {ys(spec)}, {moved_p} AS z FROM p, sh),
+{pz},
 pr AS (SELECT *, row_number() OVER (PARTITION BY run ORDER BY z, pid) - 1 AS pos, count(*) OVER (PARTITION BY run) AS total FROM pz),
-qz AS (SELECT qid, {xs(spec)}, run, {vs}, {moved_q} AS zq FROM q, sh),
+{qz},
 rk AS (SELECT qz.qid, qz.run, {xs(spec, 'qz.')}, any_value(pr.total) AS total, count(*) FILTER (WHERE pr.z < qz.zq) AS below FROM qz JOIN pr ON pr.run = qz.run GROUP BY ALL),
 w AS (SELECT qid, run, {xs(spec)}, total, least(below, total - 1) AS s, greatest(least(least(below, total - 1) - {gamma}, total - 1 - 2 * {gamma}), 0) AS a FROM rk),
 c AS (SELECT w.qid, w.run, pr.pid, pr.pos, pr.z, w.a, least(w.total - 1, w.a + 2 * {gamma}) AS b, w.total, {xs(spec, 'w.')}, {ys(spec, 'pr.')}, {dist2(spec)} AS dist2
@@ -61,12 +84,12 @@ def top(source: str, k: int) -> str:
     return f"SELECT qid, pid, dist2, sqrt(dist2) AS dist, CAST(rank AS INTEGER) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY dist2, pid) AS rank FROM ({source})) WHERE rank <= {k}"
 
 
-def curve(ps: PointSet, vectors, rows, k: int, gamma: int, where: str = "TRUE", chosen=None, keep: str = "TRUE") -> str:
-    return f"WITH {runs(ps, vectors, rows, gamma, where, chosen)} {top(f'SELECT qid, pid, min(dist2) AS dist2 FROM c WHERE {keep} GROUP BY qid, pid', k)}"
+def curve(ps: PointSet, vectors, rows, k: int, gamma: int, where: str = "TRUE", chosen=None, keep: str = "TRUE", curve_: str = "z") -> str:
+    return f"WITH {'RECURSIVE ' * (curve_ == 'hilbert')}{runs(ps, vectors, rows, gamma, where, chosen, curve_)} {top(f'SELECT qid, pid, min(dist2) AS dist2 FROM c WHERE {keep} GROUP BY qid, pid', k)}"
 
 
 def brute(ps: PointSet, rows, k: int, where: str = "TRUE", keep: str = "TRUE") -> str:
-    return f"WITH {points(ps, where)}, {asked(ps.spec, rows)} {top(f'SELECT qid, pid, {dist2(ps.spec)} AS dist2 FROM q, p WHERE {keep}', k)}"
+    return f"WITH {points(ps, where)}, {asked(ps.spec, rows, ps.duck)} {top(f'SELECT qid, pid, {dist2(ps.spec)} AS dist2 FROM q, p WHERE {keep}', k)}"
 
 
 def intervals(ps: PointSet, vectors, rows, k: int, gamma: int) -> str:

@@ -37,13 +37,14 @@ def flags(ps: fx.PointSet, select: str) -> str:
 
 
 POINT = ASKED["orders2d"][3][1:]
-ORDER_Q = f"SELECT pid AS qid, y1 AS x1, y2 AS x2 FROM ({O.duck}) WHERE pid % 751 = 0"
-EVENT_Q = f"SELECT pid AS qid, y1 AS x1, y2 AS x2 FROM ({E.duck}) WHERE pid % 101 = 0"
+ORDER_Q = f"SELECT pid AS qid, y1 AS x1, y2 AS x2 FROM ({O.duck}) WHERE pid % 100 = 0"
+EVENT_Q = f"SELECT pid AS qid, y1 AS x1, y2 AS x2 FROM ({E.duck}) WHERE pid % 100 = 0"
+EVENT_ALL = f"SELECT pid AS qid, y1 AS x1, y2 AS x2 FROM ({E.duck})"
 
 
 def with_queries(sql: str, ps: fx.PointSet, source: str) -> str:
     """The statement with its query rows taken from a SELECT instead of literals."""
-    literal = duck.asked(ps.spec, ASKED[ps.name])
+    literal = duck.asked(ps.spec, ASKED[ps.name], ps.duck)
     assert literal in sql
     return sql.replace(literal, f"q AS ({source})")
 
@@ -52,11 +53,11 @@ def measure_sql(ps: fx.PointSet, how: str) -> str:
     d = ps.spec.d
     terms = [f"abs(x{j} - y{j})" for j in range(1, d + 1)]
     value = " + ".join(terms) if how == "l1" else f"greatest({', '.join(terms)})"
-    return f"WITH {duck.points(ps)}, {duck.asked(ps.spec, ASKED[ps.name])} SELECT qid, pid, m AS measure, CAST(rank AS INTEGER) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY m, pid) AS rank FROM (SELECT qid, pid, {value} AS m FROM q, p)) WHERE rank <= {K}"
+    return f"WITH {duck.points(ps)}, {duck.asked(ps.spec, ASKED[ps.name], ps.duck)} SELECT qid, pid, m AS measure, CAST(rank AS INTEGER) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY m, pid) AS rank FROM (SELECT qid, pid, {value} AS m FROM q, p)) WHERE rank <= {K}"
 
 
 def within(ps: fx.PointSet, theta: int, source: str, select: str) -> str:
-    q = f"q AS ({source})" if source else duck.asked(ps.spec, ASKED[ps.name])
+    q = f"q AS ({source})" if source else duck.asked(ps.spec, ASKED[ps.name], ps.duck)
     return f"WITH {duck.points(ps)}, {q}, pairs AS (SELECT qid, pid, {duck.dist2(ps.spec)} AS dist2 FROM q, p WHERE {duck.dist2(ps.spec)} <= {theta * theta}) {select}"
 
 
@@ -66,10 +67,11 @@ def rankagg(stop: str) -> str:
         return f"SELECT qid, pid, dist2, dist, rank FROM ({brute(E, rows)})"
     vs = baseline.projection_vectors(2)
     need = min(int(len(vs) * 0.5) + 1, len(vs))
-    gaps = [f"abs(({' + '.join(f'y{i} * ({w})' for i, w in enumerate(v, 1))}) - ({' + '.join(f'x{i} * ({w})' for i, w in enumerate(v, 1))}))" for v in vs]
-    ranks = ", ".join(f"row_number() OVER (PARTITION BY qid ORDER BY {g}, pid) AS r{j}" for j, g in enumerate(gaps))
+    gaps = [f"(({' + '.join(f'y{i} * ({w})' for i, w in enumerate(v, 1))}) - ({' + '.join(f'x{i} * ({w})' for i, w in enumerate(v, 1))}))" for v in vs]
+    # from the query's place both ways, the nearer row first; at equal gaps the lower side, then the nearer place
+    ranks = ", ".join(f"row_number() OVER (PARTITION BY qid ORDER BY abs({g}), CASE WHEN {g} < 0 THEN -pid - 1 ELSE pid END) AS r{j}" for j, g in enumerate(gaps))
     listed = ", ".join(f"r{j}" for j in range(len(vs)))
-    return f"""WITH {duck.points(E)}, {duck.asked(E.spec, rows)}, r AS (SELECT qid, pid, {duck.dist2(E.spec)} AS dist2, {ranks} FROM q, p),
+    return f"""WITH {duck.points(E)}, {duck.asked(E.spec, rows, E.duck)}, r AS (SELECT qid, pid, {duck.dist2(E.spec)} AS dist2, {ranks} FROM q, p),
 s AS (SELECT qid, pid, dist2, CAST(list_sort([{listed}])[{need}] AS INTEGER) AS score FROM r)
 SELECT qid, pid, dist2, sqrt(dist2) AS dist, CAST(rank AS INTEGER) AS rank, score FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY score, pid) AS rank FROM s) WHERE rank <= {K}"""
 
@@ -145,9 +147,9 @@ ORACLES = {
     "q_certificate_flags": flags(E, "SELECT qid, CAST(run AS INTEGER) AS run, by_count, by_interval FROM fl"),
     "q_curve_knn_join": with_queries(curve(O, 2), O, ORDER_Q),
     "q_curve_knn_join_shuffle": with_queries(curve(O, 2), O, ORDER_Q),
-    "q_curve_knn_join_self": with_queries(curve(E, 2, gamma=GAMMA + 1, keep="pid <> qid"), E, EVENT_Q),
+    "q_curve_knn_join_self": with_queries(curve(E, 2, gamma=GAMMA + 1, keep="pid <> qid"), E, EVENT_ALL),
     "q_exact_knn_join": with_queries(brute(O), O, ORDER_Q),
-    "q_exact_knn_join_filtered": with_queries(brute(E, where="event_type = 'click'", keep="pid <> qid"), E, EVENT_Q + " AND pid % 2 = 0"),
+    "q_exact_knn_join_filtered": with_queries(brute(E, where="event_type = 'click'", keep="pid <> qid"), E, EVENT_Q),
     "q_within_join": within(E, 20_000, EVENT_Q, "SELECT * FROM pairs"),
     "q_within_count": within(E, 20_000, EVENT_Q, "SELECT q.qid, count(pairs.pid) AS n FROM q LEFT JOIN pairs USING (qid) GROUP BY q.qid"),
     "q_within_semi": within(E, 20_000, EVENT_Q, "SELECT DISTINCT qid FROM pairs"),
@@ -159,6 +161,13 @@ ORACLES = {
     "q_topk_aggregate": f"SELECT qid, pid, dist2, rank FROM ({curve(O)})",
     "q_knn_where_json": brute(E, where="json_extract_string(props, '$.k') = '3'"),
     "q_knn_where_empty": brute(O, where="o_orderstatus = 'none'"),
+    "q_exact_join_pair": f"WITH p AS ({E.duck}), q AS (SELECT pid AS qid, y1 AS x1, y2 AS x2, event_type AS own FROM ({E.duck}) WHERE pid % 100 = 0) {duck.top('SELECT qid, pid, ' + duck.dist2(E.spec) + ' AS dist2 FROM q, p WHERE own = event_type AND pid <> qid', K)}",
+    "q_knn_where_rank": brute(E, where="event_type = 'click'"),
+    "q_knn_where_widen": brute(E, where="event_type = 'click'"),
+    "q_insert_into_empty": brute(E),
+    "q_exact_knn_emb10": brute(fx.embeddings(10)),
+    "q_hilbert_knn": duck.curve(O, shifts.diagonal(2, 26), ASKED["orders2d"], K, 2 * K, curve_="hilbert"),
+    "q_rollup_report": f"SELECT event_type, user_id % 3 AS user_group, count(*) AS n, CAST(grouping(event_type, user_group) AS INTEGER) AS level FROM (SELECT event_type, user_id % 3 AS user_group, user_id FROM ({brute(E)}) JOIN ({E.duck}) USING (pid)) GROUP BY ROLLUP (event_type, user_group)",
     "q_knn_pair_predicate": f"WITH p AS ({C.duck}), q AS (SELECT pid AS qid, y1 AS x1, s_nationkey FROM ({fx.SUPPLIER.duck})) {duck.top('SELECT qid, pid, (x1 - y1) * (x1 - y1) AS dist2 FROM q, p WHERE s_nationkey = c_nationkey', 3)}",
     "q_knn_docs_quality": brute(D, where="lang = 'en' AND pid IN (SELECT doc_id FROM labels WHERE quality = 1)"),
     "q_after_insert": brute(E),

@@ -12,10 +12,11 @@ from pyspark.sql import functions as F
 from ..functions import grid, shifts, zorder
 from ..operators import baseline, exact, join, knn, measure, theory, topk, update
 from ..operators import filtered as filters
-from ..operators.index import CurveIndex, shared_folder
+from ..operators.index import CurveIndex, settle, shared_folder
 from ..sources import fixtures as fx
 from ..streaming.stream import IndexHolder, apply_updates
 from . import sql
+from .duck import OWN
 
 K, GAMMA = 10, 20
 _HELD: dict[tuple, CurveIndex] = {}
@@ -25,7 +26,7 @@ def asked(ps: fx.PointSet, m: int = 20, edges: bool = True) -> list[tuple[int, .
     return fx.uniform_queries(ps, m) + (fx.edge_queries(ps) if edges else [])
 
 
-ASKED = {ps.name: asked(ps) for ps in (fx.ORDERS, fx.EVENTS, fx.LINEITEM, fx.PART, fx.CUSTOMER, fx.DOCS, fx.embeddings(2), fx.embeddings(4))}
+ASKED = {ps.name: asked(ps) for ps in (fx.ORDERS, fx.EVENTS, fx.LINEITEM, fx.PART, fx.CUSTOMER, fx.DOCS, fx.embeddings(2), fx.embeddings(4), fx.embeddings(10))}
 
 
 def points(spark: SparkSession, d: str, ps: fx.PointSet) -> DataFrame:
@@ -40,12 +41,14 @@ def index(spark: SparkSession, d: str, ps: fx.PointSet, alpha: int | None = None
     return _HELD[at]
 
 
-def q_of(spark: SparkSession, ps: fx.PointSet, rows=None) -> DataFrame:
-    return fx.frame(spark, rows or ASKED[ps.name], ps.spec.d)
+def q_of(spark: SparkSession, d: str, ps: fx.PointSet, rows=None) -> DataFrame:
+    """Given points, edges, and every row of the set whose id is divisible by 100, numbered above them."""
+    own = points(spark, d, ps).where("pid % 100 = 0").select((F.col("pid") + OWN).alias("qid"), *[F.col(y).alias(x) for x, y in zip(ps.spec.queries, ps.spec.coords)])
+    return fx.frame(spark, rows or ASKED[ps.name], ps.spec.d).unionByName(own)
 
 
 def flagship(spark: SparkSession, d: str) -> DataFrame:
-    return exact.exact_knn(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS), K)
+    return exact.exact_knn(q_of(spark, d, fx.ORDERS), index(spark, d, fx.ORDERS), K)
 
 
 # -- building blocks ------------------------------------------------------------------------------------------------------
@@ -88,21 +91,21 @@ def directory_counts(spark, d):
 
 
 def successor(spark, d):
-    w = knn.windows(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS, 2), GAMMA)
+    w = knn.windows(q_of(spark, d, fx.ORDERS), index(spark, d, fx.ORDERS, 2), GAMMA)
     return w.select("qid", "run", "s", "a", "b", "total")
 
 
 def neighbourhood(spark, d):
-    return knn.candidates(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS, 2), GAMMA).select("qid", "run", "pos", "pid", "dist2")
+    return knn.candidates(q_of(spark, d, fx.ORDERS), index(spark, d, fx.ORDERS, 2), GAMMA).select("qid", "run", "pos", "pid", "dist2")
 
 
 def candidate_union(spark, d):
-    return knn.distinct_candidates(knn.candidates(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS, 2), GAMMA))
+    return knn.distinct_candidates(knn.candidates(q_of(spark, d, fx.ORDERS), index(spark, d, fx.ORDERS, 2), GAMMA))
 
 
 # -- search ---------------------------------------------------------------------------------------------------------------
 def curve(ps: fx.PointSet, spark, d, alpha=None, gamma=GAMMA, runs=None, where=None, plan="auto"):
-    return knn.curve_knn(q_of(spark, ps), index(spark, d, ps, alpha), K, gamma, runs, where, plan=plan)
+    return knn.curve_knn(q_of(spark, d, ps), index(spark, d, ps, alpha), K, gamma, runs, where, plan=plan)
 
 
 def single_point_sql(spark, d):
@@ -116,24 +119,23 @@ def staged(spark, d):
 
 
 def exact_query(ps: fx.PointSet, spark, d, **kw):
-    return exact.exact_knn(q_of(spark, ps), index(spark, d, ps), K, GAMMA, **kw).drop("certified")
+    return exact.exact_knn(q_of(spark, d, ps), index(spark, d, ps), K, GAMMA, **kw).drop("certified")
 
 
 def exact_metric(metric: str, spark, d):
-    return exact.exact_knn(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS), K, GAMMA, metric=metric).select("qid", "pid", F.col("dist2").alias("measure"), "rank")
+    return exact.exact_knn(q_of(spark, d, fx.ORDERS), index(spark, d, fx.ORDERS), K, GAMMA, metric=metric).select("qid", "pid", F.col("dist2").alias("measure"), "rank")
 
 
 def radius_scan(spark, d):
-    ps, q = fx.ORDERS, q_of(spark, fx.ORDERS)
+    ps, q = fx.ORDERS, q_of(spark, d, fx.ORDERS)
     near = knn.curve_knn(q, index(spark, d, ps), K)
     radii = near.where(F.col("rank") == K).select("qid", F.ceil("dist").cast("long").alias("r"))
     return exact.radius_scan_knn(q, points(spark, d, ps), ps.spec, radii, K)
 
 
 def _flags(spark, d, ps=fx.EVENTS):
-    q, idx = q_of(spark, ps), index(spark, d, ps, 2)
     idx = index(spark, d, ps, 2)
-    return exact.certificates(knn.candidates(q_of(spark, ps), idx, GAMMA).persist(), idx, K), idx
+    return exact.certificates(settle(knn.candidates(q_of(spark, d, ps), idx, GAMMA), "candidates"), idx, K), idx
 
 
 def interval_sizes(spark, d):
@@ -150,11 +152,11 @@ def best_run(spark, d):
 
 # -- joins ----------------------------------------------------------------------------------------------------------------
 def _order_queries(spark, d) -> DataFrame:
-    return points(spark, d, fx.ORDERS).where("pid % 751 = 0").select(F.col("pid").alias("qid"), F.col("y1").alias("x1"), F.col("y2").alias("x2"), "o_orderstatus")
+    return points(spark, d, fx.ORDERS).where("pid % 100 = 0").select(F.col("pid").alias("qid"), F.col("y1").alias("x1"), F.col("y2").alias("x2"), "o_orderstatus")
 
 
 def _event_queries(spark, d) -> DataFrame:
-    return points(spark, d, fx.EVENTS).where("pid % 101 = 0").select(F.col("pid").alias("qid"), F.col("y1").alias("x1"), F.col("y2").alias("x2"))
+    return points(spark, d, fx.EVENTS).where("pid % 100 = 0").select(F.col("pid").alias("qid"), F.col("y1").alias("x1"), F.col("y2").alias("x2"))
 
 
 def knn_join(spark, d):
@@ -166,7 +168,8 @@ def knn_join_shuffle(spark, d):
 
 
 def self_join(spark, d):
-    return join.curve_knn_join(_event_queries(spark, d), index(spark, d, fx.EVENTS, 2), K, GAMMA, exclude_self=True)
+    every = points(spark, d, fx.EVENTS).select(F.col("pid").alias("qid"), F.col("y1").alias("x1"), F.col("y2").alias("x2"))
+    return join.curve_knn_join(every, index(spark, d, fx.EVENTS, 2), K, GAMMA, exclude_self=True)
 
 
 def exact_join(spark, d):
@@ -174,22 +177,22 @@ def exact_join(spark, d):
 
 
 def exact_join_filtered(spark, d):
-    return join.exact_knn_join(_event_queries(spark, d), index(spark, d, fx.EVENTS), K, where_p="event_type = 'click'", where_q="qid % 2 = 0", exclude_self=True).drop("certified")
+    return join.exact_knn_join(_event_queries(spark, d), index(spark, d, fx.EVENTS), K, where_p="event_type = 'click'", exclude_self=True).drop("certified")
 
 
 def within(how: str, ps: fx.PointSet, theta: int, spark, d):
-    q = _event_queries(spark, d) if ps is fx.EVENTS else q_of(spark, ps)
+    q = _event_queries(spark, d) if ps is fx.EVENTS else q_of(spark, d, ps)
     out = join.within_join(q, index(spark, d, ps), theta, how)
     return out.select("qid") if how in ("semi", "anti") else out
 
 
 # -- predicates -----------------------------------------------------------------------------------------------------------
 def where_query(ps: fx.PointSet, condition: str, spark, d):
-    return exact.exact_knn(q_of(spark, ps), index(spark, d, ps), K, where=condition).drop("certified")
+    return exact.exact_knn(q_of(spark, d, ps), index(spark, d, ps), K, where=condition).drop("certified")
 
 
 def filtered(strategy: str, spark, d):
-    return filters.filtered_knn(q_of(spark, fx.EVENTS), index(spark, d, fx.EVENTS), K, "event_type = 'click'", strategy)
+    return filters.filtered_knn(q_of(spark, d, fx.EVENTS), index(spark, d, fx.EVENTS), K, "event_type = 'click'", strategy)
 
 
 def within_one(spark, d):
@@ -197,20 +200,32 @@ def within_one(spark, d):
 
 
 def topk_aggregate(spark, d):
-    c = knn.distinct_candidates(knn.candidates(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS), GAMMA))
+    c = knn.distinct_candidates(knn.candidates(q_of(spark, d, fx.ORDERS), index(spark, d, fx.ORDERS), GAMMA))
     return topk.by_aggregate(c, K, ["qid"])
 
 
 def pair_predicate(spark, d):
     sup = points(spark, d, fx.SUPPLIER).select(F.col("pid").alias("qid"), F.col("y1").alias("x1"), "s_nationkey")
-    return baseline.scan_knn_join(sup, points(spark, d, fx.CUSTOMER), fx.CUSTOMER.spec, 3, where_pq="s_nationkey = c_nationkey")
+    return join.exact_knn_join(sup, index(spark, d, fx.CUSTOMER), 3, where_pq="s_nationkey = c_nationkey").drop("certified")
+
+
+def exact_join_pair(spark, d):
+    q = points(spark, d, fx.EVENTS).where("pid % 100 = 0").select(F.col("pid").alias("qid"), F.col("y1").alias("x1"), F.col("y2").alias("x2"), F.col("event_type").alias("own"))
+    return join.exact_knn_join(q, index(spark, d, fx.EVENTS), K, where_pq="own = event_type", exclude_self=True).drop("certified")
 
 
 def docs_quality(spark, d):
+    """A predicate through a join, on the index of all documents."""
     good = spark.read.parquet(f"{d}/labels.parquet").where("quality = 1").select(F.col("doc_id").cast("long").alias("pid"))
-    rows = points(spark, d, fx.DOCS).join(good, "pid", "left_semi").where("lang = 'en'")
-    idx = CurveIndex.build(rows, fx.DOCS.spec)
-    return exact.exact_knn(q_of(spark, fx.DOCS), idx, K).drop("certified")
+    view = index(spark, d, fx.DOCS).where(lambda rows: rows.where("lang = 'en'").join(good, "pid", "left_semi"))
+    return exact.exact_knn(q_of(spark, d, fx.DOCS), view, K).drop("certified")
+
+
+def rollup_report(spark, d):
+    """Neighbours by event type and group of users, with sums of both levels."""
+    found = exact.exact_knn(q_of(spark, d, fx.EVENTS), index(spark, d, fx.EVENTS), K).select("pid")
+    rows = found.join(points(spark, d, fx.EVENTS).select("pid", "event_type", (F.col("user_id") % 3).alias("user_group")), "pid")
+    return rows.rollup("event_type", "user_group").agg(F.count("*").alias("n"), F.grouping_id().cast("int").alias("level"))
 
 
 # -- updates --------------------------------------------------------------------------------------------------------------
@@ -222,25 +237,30 @@ def _base_and_rest(spark, d):
     return ev.where(F.col("y2") < _CUT), ev.where(F.col("y2") >= _CUT)
 
 
-def _after(idx, spark):
-    return exact.exact_knn(q_of(spark, fx.EVENTS), idx, K).drop("certified")
+def _after(idx, spark, d):
+    return exact.exact_knn(q_of(spark, d, fx.EVENTS), idx, K).drop("certified")
 
 
 def after_insert(spark, d):
     base, rest = _base_and_rest(spark, d)
-    return _after(update.insert(CurveIndex.build(base, fx.EVENTS.spec), rest), spark)
+    return _after(update.insert(CurveIndex.build(base, fx.EVENTS.spec), rest), spark, d)
+
+
+def insert_into_empty(spark, d):
+    ev = points(spark, d, fx.EVENTS)
+    return _after(update.insert(CurveIndex.build(ev.limit(0), fx.EVENTS.spec), ev), spark, d)
 
 
 def after_delete(spark, d):
     ev = points(spark, d, fx.EVENTS)
-    return _after(update.delete(CurveIndex.build(ev, fx.EVENTS.spec), ev.where("pid % 7 = 0").select("pid")), spark)
+    return _after(update.delete(CurveIndex.build(ev, fx.EVENTS.spec), ev.where("pid % 7 = 0").select("pid")), spark, d)
 
 
 def after_upsert(spark, d):
     base, _ = _base_and_rest(spark, d)
     ev = points(spark, d, fx.EVENTS).where("pid % 5 = 0")
     moved = ev.withColumn("y1", F.col("y1") + 1000)
-    return _after(update.compact(update.upsert(CurveIndex.build(base, fx.EVENTS.spec), moved)), spark)
+    return _after(update.compact(update.upsert(CurveIndex.build(base, fx.EVENTS.spec), moved)), spark, d)
 
 
 def stream_insert(spark, d):
@@ -252,7 +272,7 @@ def stream_insert(spark, d):
     arriving = spark.sql(fx.EVENTS.spark.replace("{src}", "events_arriving")).where(F.col("y2") >= _CUT)
     done = apply_updates(arriving, holder, f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}")
     done.awaitTermination()
-    return _after(holder.index, spark)
+    return _after(holder.index, spark, d)
 
 
 # -- baselines ------------------------------------------------------------------------------------------------------------
@@ -265,7 +285,7 @@ def scan_udf(spark, d):
 
 
 def scan_join(spark, d):
-    return baseline.scan_knn_join(q_of(spark, fx.ORDERS), points(spark, d, fx.ORDERS), fx.ORDERS.spec, K)
+    return baseline.scan_knn_join(q_of(spark, d, fx.ORDERS), points(spark, d, fx.ORDERS), fx.ORDERS.spec, K)
 
 
 def _rings(spark, d):
@@ -273,35 +293,35 @@ def _rings(spark, d):
 
 
 def ring(spark, d):
-    return baseline.ring_knn(q_of(spark, fx.ORDERS, asked(fx.ORDERS, edges=False)), _rings(spark, d), K).drop("rounds")
+    return baseline.ring_knn(q_of(spark, d, fx.ORDERS, asked(fx.ORDERS, edges=False)), _rings(spark, d), K).drop("rounds")
 
 
 def ring_join(spark, d):
-    q = q_of(spark, fx.ORDERS, asked(fx.ORDERS, edges=False))
+    q = q_of(spark, d, fx.ORDERS, asked(fx.ORDERS, edges=False))
     radii = knn.curve_knn(q, index(spark, d, fx.ORDERS), K).where(F.col("rank") == K).select("qid", F.ceil("dist").cast("long").alias("r"))
     return baseline.ring_knn_join(q, _rings(spark, d), K, radii)
 
 
 def rankagg(stop: str, spark, d):
-    return baseline.rankagg_knn(q_of(spark, fx.EVENTS, asked(fx.EVENTS, edges=False)), baseline.build_projections(points(spark, d, fx.EVENTS), fx.EVENTS.spec), K, stop)
+    return baseline.rankagg_knn(q_of(spark, d, fx.EVENTS, asked(fx.EVENTS, edges=False)), baseline.build_projections(points(spark, d, fx.EVENTS), fx.EVENTS.spec), K, stop)
 
 
 def hilbert(spark, d):
-    return baseline.hilbert_knn(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS, vectors=shifts.diagonal(2, 26), curve="hilbert"), K)
+    return baseline.hilbert_knn(q_of(spark, d, fx.ORDERS), index(spark, d, fx.ORDERS, vectors=shifts.diagonal(2, 26), curve="hilbert"), K)
 
 
 def diagonal(spark, d):
-    return knn.curve_knn(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS, vectors=shifts.diagonal(2, 26)), K, GAMMA)
+    return knn.curve_knn(q_of(spark, d, fx.ORDERS), index(spark, d, fx.ORDERS, vectors=shifts.diagonal(2, 26)), K, GAMMA)
 
 
 def lsh(spark, d):
     ps = fx.embeddings(10)
-    return baseline.lsh_knn(fx.frame(spark, fx.uniform_queries(ps, 20), 10), points(spark, d, ps), ps.spec, K, width=8000.0)
+    return baseline.lsh_knn(q_of(spark, d, ps), points(spark, d, ps), ps.spec, K, width=8000.0)
 
 
 # -- measures -------------------------------------------------------------------------------------------------------------
 def _both(spark, d, alpha=2):
-    q = q_of(spark, fx.ORDERS)
+    q = q_of(spark, d, fx.ORDERS)
     return knn.curve_knn(q, index(spark, d, fx.ORDERS, alpha), K, GAMMA), baseline.scan_knn_join(q, points(spark, d, fx.ORDERS), fx.ORDERS.spec, K)
 
 
@@ -323,7 +343,7 @@ def false_positives(spark, d):
 
 
 def candidate_counts(spark, d):
-    return measure.candidate_counts(knn.candidates(q_of(spark, fx.ORDERS), index(spark, d, fx.ORDERS, 2), GAMMA))
+    return measure.candidate_counts(knn.candidates(q_of(spark, d, fx.ORDERS), index(spark, d, fx.ORDERS, 2), GAMMA))
 
 
 def certificate_rate(spark, d):
@@ -337,7 +357,7 @@ def theory_levels(spark, d):
 
 
 def bench_cube(spark, d):
-    q = q_of(spark, fx.ORDERS)
+    q = q_of(spark, d, fx.ORDERS)
     truth = baseline.scan_knn_join(q, points(spark, d, fx.ORDERS), fx.ORDERS.spec, K).persist()
     out = None
     for alpha in (0, 2):
@@ -398,6 +418,12 @@ QUERIES = {
     "q_within_anti": partial(within, "anti", fx.PART, 300),
     "q_knn_where_selective": partial(where_query, fx.EVENTS, "user_id = 7"),
     "q_knn_where_scan": partial(filtered, "scan"),
+    "q_knn_where_widen": partial(filtered, "widen"),
+    "q_knn_where_rank": partial(filtered, "rank"),
+    "q_exact_join_pair": exact_join_pair,
+    "q_insert_into_empty": insert_into_empty,
+    "q_exact_knn_emb10": partial(exact_query, fx.embeddings(10)),
+    "q_rollup_report": rollup_report,
     "q_knn_where_overscan": partial(filtered, "overscan"),
     "q_within_range": within_one,
     "q_topk_aggregate": topk_aggregate,

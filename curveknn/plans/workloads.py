@@ -14,8 +14,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.grid import PointSpec
-from ..operators import baseline, exact, join, knn, measure, theory, update
-from ..operators.index import CurveIndex
+from ..operators import baseline, exact, join, knn, measure, rank, theory, update
+from ..operators.index import CurveIndex, settle
 from ..sources import fixtures as fx
 from ..sources import gen
 
@@ -25,58 +25,64 @@ MAX_PAIRS = 10**9
 
 
 class Bed:
-    """A point set with its indexes, ready for sweeps."""
+    """A point set with its indexes, ready for sweeps. ``alpha``: shifts unless a sweep sets them; None: min(4, d)."""
 
-    def __init__(self, spark: SparkSession, name: str, points: DataFrame, spec: PointSpec, queries: list[tuple[int, ...]]):
+    def __init__(self, spark: SparkSession, name: str, points: DataFrame, spec: PointSpec, queries: list[tuple[int, ...]], alpha: int | None = None):
         self.spark, self.name, self.spec = spark, name, spec
-        self.points = points.persist()
+        self.alpha = min(4, spec.d) if alpha is None else alpha
+        self.points = settle(points.repartition(spark.sparkContext.defaultParallelism), "bed")  # all methods read files
         self.n = self.points.count()
-        self.q = fx.frame(spark, queries, spec.d).persist()
+        self.q = fx.frame(spark, queries, spec.d).coalesce(1)
         self.m = len(queries)
-        self.indexes: dict[int, CurveIndex] = {}
-        self.truth: dict[int, DataFrame] = {}
-        self.rings: baseline.RingIndex | None = None
-        self.projections: baseline.ProjectionIndex | None = None
+        self.made: dict[tuple, object] = {}
 
-    def index(self, alpha: int) -> CurveIndex:
-        if alpha not in self.indexes:
-            self.indexes[alpha] = CurveIndex.build(self.points, self.spec, alpha)
-        return self.indexes[alpha]
+    def once(self, key: tuple, make: Callable[[], object]):
+        """Indexes and truths are made once, outside the clock."""
+        if key not in self.made:
+            self.made[key] = make()
+        return self.made[key]
+
+    def index(self, alpha: int | None = None) -> CurveIndex:
+        alpha = self.alpha if alpha is None else alpha
+        return self.once(("curve", alpha), lambda: CurveIndex.build(self.points, self.spec, alpha))
+
+    def rings(self) -> baseline.RingIndex:
+        return self.once(("rings",), lambda: baseline.build_rings(self.points, self.spec, baseline.kmeans_pivots(self.points, self.spec)))
+
+    def lists(self, n: int | None = None) -> CurveIndex:
+        return self.once(("lists", n), lambda: baseline.build_projections(self.points, self.spec, n))
 
     def exact(self, k: int) -> DataFrame:
-        if k not in self.truth:
-            self.truth[k] = baseline.scan_knn_join(self.q, self.points, self.spec, k).persist()
-        return self.truth[k]
+        return self.once(("truth", k), lambda: settle(baseline.scan_knn_join(self.q, self.points, self.spec, k), "truth"))
 
-    def method(self, name: str, k: int, alpha: int, gamma: int) -> Callable[[], DataFrame]:
+    def method(self, name: str, k: int, alpha: int, gamma: int, lists: int | None) -> Callable[[], DataFrame]:
         if name == "curve":
-            return lambda: knn.curve_knn(self.q, self.index(alpha), k, gamma, plan="broadcast")
+            idx = self.index(alpha)
+            return lambda: knn.curve_knn(self.q, idx, k, gamma)
         if name == "exact":
-            return lambda: exact.exact_knn(self.q, self.index(alpha), k, gamma, plan="broadcast").drop("certified")
+            idx = self.index(alpha)
+            return lambda: exact.exact_knn(self.q, idx, k, gamma).drop("certified")
         if name == "scan":
             return lambda: baseline.scan_knn_join(self.q, self.points, self.spec, k)
         if name == "ring":
-            if self.rings is None:
-                self.rings = baseline.build_rings(self.points, self.spec, baseline.kmeans_pivots(self.points, self.spec))
-            return lambda: baseline.ring_knn(self.q, self.rings, k)
+            rings = self.rings()
+            return lambda: baseline.ring_knn(self.q, rings, k)
         if name == "rankagg":
-            if self.projections is None:
-                self.projections = baseline.build_projections(self.points, self.spec)
-            return lambda: baseline.rankagg_knn(self.q, self.projections, k)
+            lists_ = self.lists(lists)
+            return lambda: baseline.rankagg_knn(self.q, lists_, k)
         raise ValueError(name)
 
-    def run(self, workload: str, name: str, k: int = 10, alpha: int | None = None, gamma: int | None = None, param: str = "") -> DataFrame:
-        alpha = min(4, self.spec.d) if alpha is None else alpha
+    def run(self, workload: str, name: str, k: int = 10, alpha: int | None = None, gamma: int | None = None, param: str = "", lists: int | None = None) -> DataFrame:
+        alpha = self.alpha if alpha is None else alpha
         gamma = 2 * k if gamma is None else gamma
         const = (workload, name, self.name, self.n, self.spec.d, k, alpha, gamma, param)
-        if name in ("scan", "rankagg") and self.n * self.m > MAX_PAIRS:
+        if name == "scan" and self.n * self.m > MAX_PAIRS:
             return self.spark.createDataFrame([(const[0], f"{name}: skipped, over {MAX_PAIRS} pairs", *const[2:], None, None, None, None)], SCHEMA)
-        made = self.method(name, k, alpha, gamma)
+        made = self.method(name, k, alpha, gamma, lists)
         began = time.perf_counter()
-        got = made().persist()
-        got.count()
+        got = settle(made(), "answer")
         each = (time.perf_counter() - began) / self.m
-        ratios = measure.ratio(got.withColumn("rank", F.col("rank")), self.exact(k), min(k, self.n))
+        ratios = measure.ratio(got, self.exact(k), min(k, self.n))
         counts = got.groupBy("qid").agg(F.count("*").alias("candidates"))
         if name == "curve":
             counts = knn.candidates(self.q, self.index(alpha), gamma).groupBy("qid").agg(F.count("*").alias("candidates"))
@@ -107,7 +113,7 @@ def bed(spark: SparkSession, sf_dir: str, ps: fx.PointSet, m: int = 100) -> Bed:
 
 def made_bed(spark: SparkSession, kind: str, n: int, d: int, m: int = 100) -> Bed:
     pts = gen.uniform(spark, n, d) if kind == "uniform" else gen.clustered(spark, n, d)
-    return Bed(spark, f"{kind}{d}d", pts, gen.spec(d), gen.uniform_queries(m, d))
+    return Bed(spark, f"{kind}{d}d", pts, gen.spec(d), gen.uniform_queries(m, d), 2 if kind == "uniform" else None)
 
 
 def _planar(spark, sf_dir, sets=None):
@@ -130,8 +136,13 @@ def w03(spark, sf_dir, sizes=(10_000, 100_000, 1_000_000)):
 
 
 def w04(spark, sf_dir, alphas=(0, 1, 2, 4, 6, 8), sets=None):
-    """Shifts against accuracy."""
-    return both([b.run("W4", "curve", alpha=a, param=f"alpha={a}") for b in _planar(spark, sf_dir, sets) for a in alphas] + [b.run("W4", "rankagg") for b in _planar(spark, sf_dir, sets)])
+    """Shifts against accuracy; rank aggregation with as many lists."""
+    out = []
+    for b in [*_planar(spark, sf_dir, sets), *([] if sets else [made_bed(spark, "uniform", 100_000, 2)])]:
+        for a in alphas:
+            out.append(b.run("W4", "curve", alpha=a, param=f"alpha={a}"))
+            out += [b.run("W4", "rankagg", alpha=a, param=f"alpha={a}", lists=a)] if a else []
+    return both(out)
 
 
 def w05(spark, sf_dir, factors=(1, 2, 4, 8), k=10, sets=None):
@@ -174,12 +185,13 @@ def _joins(b: Bed, workload: str, param: str, k: int = 10):
 
 def w10(spark, sf_dir, sizes=(100_000, 1_000_000, 7_000_000), m=100):
     """Join time against size."""
-    return both([r for n in sizes for r in _joins(made_bed(spark, "uniform", n, 2, m), "W10", f"n={n}")])
+    return both([r for kind in ("uniform", "clustered") for n in sizes for r in _joins(made_bed(spark, kind, n, 2, m), "W10", f"n={n}")])
 
 
-def w11(spark, sf_dir, dims=(2, 4, 6, 8, 10), m=100):
+def w11(spark, sf_dir, dims=(2, 4, 6, 8, 10), m=100, n=100_000):
     """Join time against dimensions."""
-    return both([r for d in dims for r in _joins(bed(spark, sf_dir, fx.embeddings(d), m), "W11", f"d={d}")])
+    beds = lambda d: (bed(spark, sf_dir, fx.embeddings(d), m), made_bed(spark, "uniform", n, d, m), made_bed(spark, "clustered", n, d, m))
+    return both([r for d in dims for b in beds(d) for r in _joins(b, "W11", f"d={d}")])
 
 
 def w12(spark, sf_dir, ks=(1, 10, 50, 100), m=100):
@@ -192,21 +204,25 @@ def w13(spark, sf_dir, factors=(0.5, 1.0, 2.0), sets=None):
     """Radius joins around the median 10th distance; ratio holds pairs found over pairs true."""
     out = []
     for b in _planar(spark, sf_dir, sets or (fx.ORDERS, fx.EVENTS)):
+        idx = b.index(2)
         typical = b.exact(10).where("rank = 10").agg(F.percentile("dist", F.lit(0.5))).first()[0] or 1.0
         for f in factors:
             theta = max(1, int(typical * f))
-            for name, make in (("within", lambda t=theta, b=b: join.within_join(b.q, b.index(2), t, plan="broadcast")), ("scan", lambda t=theta, b=b: b.points.crossJoin(F.broadcast(b.q)).withColumn("dist2", (F.col("x1") - F.col("y1")) ** 2 + (F.col("x2") - F.col("y2")) ** 2).where(F.col("dist2") <= t * t))):
+            far = (F.col("x1") - F.col("y1")) * (F.col("x1") - F.col("y1")) + (F.col("x2") - F.col("y2")) * (F.col("x2") - F.col("y2"))
+            met = {}
+            for name, make in (("scan", lambda t=theta, b=b: b.points.crossJoin(F.broadcast(b.q)).withColumn("dist2", far).where(F.col("dist2") <= t * t)), ("within", lambda t=theta, b=b, idx=idx: join.within_join(b.q, idx, t, plan="broadcast"))):
                 began = time.perf_counter()
-                n = make().count()
-                out.append(("W13", name, b.name, b.n, 2, 10, 2, 20, f"theta={f}", None, None, n, (time.perf_counter() - began) / b.m))
+                met[name] = make().count()
+                ratio = met[name] / met["scan"] if met["scan"] else None
+                out.append(("W13", name, b.name, b.n, 2, 10, 2, 20, f"theta={f}", None, ratio, met[name], (time.perf_counter() - began) / b.m))
     return spark.createDataFrame(out, SCHEMA)
 
 
 def w14(spark, sf_dir, k=10):
-    """Search before and after inserts and deletes, with the updates' own time."""
+    """All methods before and after inserts and deletes, with the updates' own time; rings keep the pivots of the first rows."""
     ps, cut, out = fx.EVENTS, 20 * 86_400, []
-    ev, q = ps.load(spark, sf_dir), fx.frame(spark, fx.uniform_queries(ps, 100), 2)
-    base, rest = ev.where(F.col("y2") < cut), ev.where(F.col("y2") >= cut)
+    ev, q = settle(ps.load(spark, sf_dir), "events"), fx.frame(spark, fx.uniform_queries(ps, 100), 2)
+    base, rest, gone = ev.where(F.col("y2") < cut), ev.where(F.col("y2") >= cut), ev.where("pid % 10 = 0").select("pid")
 
     def clock(what: str, act):
         began = time.perf_counter()
@@ -216,44 +232,55 @@ def w14(spark, sf_dir, k=10):
         out.append(("W14", what, ps.name, None, 2, k, 2, 2 * k, "", None, None, None, time.perf_counter() - began))
         return got
 
-    idx = clock("build", lambda: CurveIndex.build(base, ps.spec))
-    clock("search before", lambda: exact.exact_knn(q, idx, k))
-    idx2 = clock("insert", lambda: update.insert(idx, rest))
-    clock("search after insert", lambda: exact.exact_knn(q, idx2, k))
-    idx3 = clock("delete", lambda: update.delete(idx2, ev.where("pid % 10 = 0").select("pid")))
-    clock("search after delete", lambda: exact.exact_knn(q, idx3, k))
+    pivots = baseline.kmeans_pivots(base, ps.spec)
+    idx = clock("build: curve", lambda: CurveIndex.build(base, ps.spec))
+    lists = clock("build: rankagg", lambda: baseline.build_projections(base, ps.spec))
+    rings = clock("build: ring", lambda: baseline.build_rings(base, ps.spec, pivots))
+    for when, change in (("before", None), ("after insert", lambda i: update.insert(i, rest)), ("after delete", lambda i: update.delete(i, gone))):
+        if change:
+            idx, lists = clock(f"{when}: change curve", lambda: change(idx)), clock(f"{when}: change rankagg", lambda: change(lists))
+            now = ev if when == "after insert" else ev.join(gone, "pid", "left_anti")
+            rings = clock(f"{when}: change ring", lambda: baseline.build_rings(now, ps.spec, pivots))
+        clock(f"{when}: curve", lambda: knn.curve_knn(q, idx, k))
+        clock(f"{when}: exact", lambda: exact.exact_knn(q, idx, k))
+        clock(f"{when}: ring", lambda: baseline.ring_knn(q, rings, k))
+        clock(f"{when}: rankagg", lambda: baseline.rankagg_knn(q, lists, k))
     return spark.createDataFrame(out, SCHEMA)
 
 
-def w15(spark, sf_dir, k=10):
-    """Predicates of falling selectivity, exact search on qualifying rows against a filtered scan."""
-    cases = [(fx.EVENTS, "user_id >= 0"), (fx.EVENTS, "event_type = 'click'"), (fx.ORDERS, "o_orderpriority = '1-URGENT'"), (fx.LINEITEM, "l_returnflag = 'R'"), (fx.EVENTS, "user_id = 7"), (fx.ORDERS, "o_orderstatus = 'none'")]
-    out = []
+def w15(spark, sf_dir, k=10, cases=None):
+    """Predicates of falling selectivity: both searches on the index as it is against a filtered scan, and what the plan made of them."""
+    cases = cases or [(fx.EVENTS, "user_id >= 0"), (fx.EVENTS, "event_type = 'click'"), (fx.ORDERS, "o_orderpriority = '1-URGENT'"), (fx.LINEITEM, "l_returnflag = 'R'"), (fx.EVENTS, "user_id = 7"), (fx.ORDERS, "o_orderstatus = 'none'")]
+    out, made = [], {}
     for ps, condition in cases:
-        pts, q = ps.load(spark, sf_dir), fx.frame(spark, fx.uniform_queries(ps, 20), 2)
-        idx = CurveIndex.build(pts, ps.spec)
+        if ps.name not in made:
+            pts = settle(ps.load(spark, sf_dir).repartition(spark.sparkContext.defaultParallelism), "points")
+            made[ps.name] = pts, CurveIndex.build(pts, ps.spec)
+        (pts, idx), q = made[ps.name], fx.frame(spark, fx.uniform_queries(ps, 20), 2)
         share = pts.where(condition).count() / max(1, pts.count())
-        for name, make in (("exact", lambda: exact.exact_knn(q, idx, k, where=condition)), ("scan", lambda: baseline.scan_knn_join(q, pts, ps.spec, k, where_p=condition))):
+        for name, make in (("curve", lambda: knn.curve_knn(q, idx, k, where=condition)), ("exact", lambda: exact.exact_knn(q, idx, k, where=condition)), ("scan", lambda: baseline.scan_knn_join(q, pts, ps.spec, k, where_p=condition))):
             began = time.perf_counter()
             n = make().count()
             out.append(("W15", name, ps.name, None, 2, k, 2, 2 * k, f"{condition}: {share:.5f}", None, None, n, (time.perf_counter() - began) / 20))
+        spans = rank.scan(knn.windows(q, idx, 2 * k).select("qid", "run", F.col("a").alias("p_from"), (F.col("b") + 1).alias("p_to")), idx.where(condition))
+        out.append(("W15", "plan: " + measure.plan_facts(spans), ps.name, None, 2, k, 2, 2 * k, f"{condition}: {share:.5f}", None, None, None, None))
     return spark.createDataFrame(out, SCHEMA)
 
 
-def w16(spark, sf_dir, k=10):
+def w16(spark, sf_dir, k=10, dims=(2, 4, 6), n=50_000):
     """Theory: interval sizes, false positives and certificate rates, and the covering-box law, as (name, dataset, d, value)."""
     out = []
-    for b in (bed(spark, sf_dir, fx.ORDERS), made_bed(spark, "uniform", 50_000, 2), made_bed(spark, "clustered", 50_000, 2)):
-        idx = b.index(2)
-        flags = exact.certificates(knn.candidates(b.q, idx, 2 * k).persist(), idx, k).persist()
+    for b in [bed(spark, sf_dir, fx.ORDERS)] + [made_bed(spark, kind, n, d) for d in dims for kind in ("uniform", "clustered")]:
+        idx, d = b.index(2), b.spec.d
+        flags = settle(exact.certificates(settle(knn.candidates(b.q, idx, 2 * k)), idx, k), "flags")
         fp = measure.false_positives(flags, idx).agg(F.avg("in_box").alias("box"), F.avg("false_positives").alias("fp")).first()
         best = exact.best_run(flags).agg(F.avg("l").alias("l")).first()
         rate = measure.certificate_rate(flags.select("qid", F.col("by_count").alias("certified"))).first()
-        lo, hi = ([F.col(f"{s}{j}") for j in range(1, 3)] for s in ("lo", "hi"))
+        lo, hi = ([F.col(f"{s}{j}") for j in range(1, d + 1)] for s in ("lo", "hi"))
         level = flags.select("run", theory.observed_level(lo, hi).alias("level")).agg(F.avg("level").alias("v")).first()
-        out += [("false positives", b.name, 2, float(fp.fp)), ("rows in box", b.name, 2, float(fp.box)), ("shortest interval", b.name, 2, float(best.l)), ("certificate rate", b.name, 2, float(rate.rate)), ("mean level", b.name, 2, float(level.v))]
+        out += [("false positives", b.name, d, float(fp.fp)), ("rows in box", b.name, d, float(fp.box)), ("shortest interval", b.name, d, float(best.l)), ("certificate rate", b.name, d, float(rate.rate)), ("mean level", b.name, d, float(level.v))]
         typical = int(b.exact(k).where(F.col("rank") == k).agg(F.percentile("dist", F.lit(0.5))).first()[0] or 1)
-        out.append(("doubling constant", b.name, 2, float(measure.doubling_constant(b.points, b.spec, b.q, max(1, typical)))))
+        out.append(("doubling constant", b.name, d, float(measure.doubling_constant(b.points, b.spec, b.q, max(1, typical)))))
     out += [("expected inflation", "closed form", d, theory.expected_inflation(d)) for d in (1, 2, 3, 4, 6, 8, 10)]
     return spark.createDataFrame(out, "name string, dataset string, d int, value double")
 

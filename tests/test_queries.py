@@ -10,7 +10,7 @@ from curveknn.plans.workloads import SCHEMA, WORKLOADS, report, summary
 
 SOME = """q_zorder_example q_zorder_orders q_zorder_wide q_grid_unit_scale q_shift_apply q_index_positions q_successor q_neighbourhood q_curve_knn_orders q_curve_knn_part_ties q_curve_knn_customer
 q_curve_knn_emb4 q_curve_knn_where q_curve_knn_sql q_exact_knn_events q_exact_knn_emb2 q_certificate_flags q_best_run q_curve_knn_join_self q_within_join q_knn_where_json q_knn_pair_predicate q_after_upsert
-q_stream_insert_knn q_rankagg_majority q_ring_knn_join q_ratio_summary q_false_positives q_theory_levels q_bench_cube""".split()
+q_stream_insert_knn q_rankagg_majority q_rankagg_threshold q_ring_knn q_ring_knn_join q_exact_join_pair q_knn_docs_quality q_knn_where_widen q_insert_into_empty q_hilbert_knn q_exact_knn_emb10 q_rollup_report q_exact_knn_join_filtered q_ratio_summary q_false_positives q_theory_levels q_bench_cube""".split()
 
 
 @pytest.mark.parametrize("name", SOME)

@@ -80,6 +80,17 @@ def test_layout_does_not_change_answers(spark, cloud, idx):
     assert [r.pid for r in knn.staged_knn(QS[3], idx, 5).orderBy("rank").collect()] == [p for p, _ in want[3]]
 
 
+def test_one_point_has_the_same_answers(spark, idx, cloud):
+    bare = CurveIndex.build(frame(spark, []), SPEC, alpha=2, buckets=4)
+    for q in [*QS, (501, 501)]:
+        plain = knn.curve_knn([q], idx, 5, plan="broadcast")
+        short = knn.curve_knn([q], idx, 5)
+        assert short.schema.simpleString() == plain.schema.simpleString() and by_query(short) == by_query(plain)
+        assert by_query(exact.exact_knn([q], idx, 5)) == {0: brute(cloud, q, 5)}
+        assert knn.curve_knn([q], bare, 5).count() == 0 == exact.exact_knn([q], bare, 5).count()
+    assert by_query(exact.exact_knn([QS[0]], idx, 10**4)) == {0: brute(cloud, QS[0], 10**4)}
+
+
 @pytest.mark.parametrize("n", [0, 1, 3, 20, 21])
 def test_small_sets(spark, n):
     pts = [(i * 37 % 1024, i * 91 % 1024) for i in range(n)]
