@@ -167,7 +167,7 @@ ORACLES = {
     "q_insert_into_empty": brute(E),
     "q_exact_knn_emb10": brute(fx.embeddings(10)),
     "q_hilbert_knn": duck.curve(O, shifts.diagonal(2, 26), ASKED["orders2d"], K, 2 * K, curve_="hilbert"),
-    "q_rollup_report": f"SELECT event_type, user_id % 3 AS user_group, count(*) AS n, CAST(grouping(event_type, user_group) AS INTEGER) AS level FROM (SELECT event_type, user_id % 3 AS user_group, user_id FROM ({brute(E)}) JOIN ({E.duck}) USING (pid)) GROUP BY ROLLUP (event_type, user_group)",
+    "q_rollup_report": f"SELECT event_type, user_group, count(*) AS n, CAST(grouping(event_type, user_group) AS INTEGER) AS level FROM (SELECT event_type, user_id % 3 AS user_group FROM ({brute(E)}) JOIN ({E.duck}) USING (pid)) GROUP BY ROLLUP (event_type, user_group)",
     "q_knn_pair_predicate": f"WITH p AS ({C.duck}), q AS (SELECT pid AS qid, y1 AS x1, s_nationkey FROM ({fx.SUPPLIER.duck})) {duck.top('SELECT qid, pid, (x1 - y1) * (x1 - y1) AS dist2 FROM q, p WHERE s_nationkey = c_nationkey', 3)}",
     "q_knn_docs_quality": brute(D, where="lang = 'en' AND pid IN (SELECT doc_id FROM labels WHERE quality = 1)"),
     "q_after_insert": brute(E),
