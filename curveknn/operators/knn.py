@@ -75,7 +75,7 @@ def _measured(rows: DataFrame, idx: CurveIndex, metric: str) -> DataFrame:
 def widened(q: DataFrame, idx: CurveIndex, gamma: int, runs: Iterable[int] | None = None, plan: str = "broadcast", metric: str = "l2", where_pq: Column | str | None = None) -> DataFrame:
     """Qualifying rows around each query's place in each run: as `candidates`, with [a, b] the positions read and s the place among all rows.
 
-    Both sides are read in steps that grow eightfold until gamma rows before the place and gamma + 1 from it on qualify, or, where a run
+    Both sides are read in steps that grow eightfold or more until gamma rows before the place and gamma + 1 from it on qualify, or, where a run
     ends, 2 * gamma + 1 in all. Only blocks within a step are read, with the predicate in their scan; sides that have enough are read no further.
     """
     probes = with_runs(q, idx, runs).withColumn("closed", F.lit(False))
@@ -103,7 +103,9 @@ def widened(q: DataFrame, idx: CurveIndex, gamma: int, runs: Iterable[int] | Non
         met = rows.groupBy("qid", "run").agg(F.count_if(F.col("pos") < F.col("s")).alias("b"), F.count_if(F.col("pos") >= F.col("s")).alias("f"))
         moved = reach.join(met, ["qid", "run"], "left").select(*extra, "run", "total", "s", F.col("lo2").alias("lo"), F.col("hi2").alias("hi"), (F.col("before") + F.coalesce("b", F.lit(0))).alias("before"), (F.col("after") + F.coalesce("f", F.lit(0))).alias("after"))
         state, plan = held(moved, plan)
-        step *= 8
+        # the share that qualified so far tells how far to go next, eightfold at least
+        seen = state.agg(F.sum(F.col("before") + F.col("after")).alias("met"), F.sum(F.col("hi") - F.col("lo")).alias("read")).first()
+        step = max(8 * step, int(1.5 * (gamma + 1) * seen.read / seen.met) if seen.met else 64 * step)
     both = lambda frames: reduce(DataFrame.unionByName, frames)
     reached = both(settled).select("qid", "run", F.col("lo").alias("a"), (F.col("hi") - 1).alias("b"), "before", "after")
     return both(found).join(rank.small(reached, plan), ["qid", "run"])  # rows carry s, a and b as those of `candidates` do
