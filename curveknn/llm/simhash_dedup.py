@@ -296,16 +296,20 @@ def may_be_similar(size_a, at_a, size_b, at_b):
     return rest * (1 + SIMILARITY) >= SIMILARITY * (size_a + size_b) - 1e-6
 
 
-def with_enough(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
-    """Pairs (a, b) whose prefixes have so much in common that the sets can be similar.
+def enough(shared, size_a, size_b):
+    """Sets whose prefixes share so many shingles can be similar.
 
     Up to the end of the prefix that ends first, all shared shingles are in both prefixes; after it, at most the rest of that set.
     """
-    left, right = (nodes.select(F.col("text_hash").alias(k), F.col("size").alias(f"size_{k}"), F.col("prefix").alias(f"prefix_{k}")) for k in "ab")
-    rest = F.greatest(*[F.ceil(SIMILARITY * F.col(f"size_{k}") - 1e-6) - 1 for k in "ab"])
-    most = F.size(F.array_intersect("prefix_a", "prefix_b")) + rest
+    rest = F.greatest(*[F.ceil(SIMILARITY * n - 1e-6) - 1 for n in (size_a, size_b)])
+    return (shared + rest) * (1 + SIMILARITY) >= SIMILARITY * (size_a + size_b) - 1e-6
+
+
+def with_enough(pairs: DataFrame, held: DataFrame) -> DataFrame:
+    """Pairs (a, b) whose prefixes share enough; held(text_hash, size, some): repeated prefix shingles."""
+    left, right = (held.select(F.col("text_hash").alias(k), F.col("size").alias(f"size_{k}"), F.col("some").alias(f"some_{k}")) for k in "ab")
     both = pairs.join(left, "a").join(right, "b")
-    return both.where(most * (1 + SIMILARITY) >= SIMILARITY * (F.col("size_a") + F.col("size_b")) - 1e-6).select("a", "b")
+    return both.where(enough(F.size(F.array_intersect("some_a", "some_b")), F.col("size_a"), F.col("size_b"))).select("a", "b")
 
 
 def checked(docs: DataFrame, nodes: DataFrame, pairs: DataFrame) -> DataFrame:
@@ -317,54 +321,34 @@ def checked(docs: DataFrame, nodes: DataFrame, pairs: DataFrame) -> DataFrame:
     return materialize(pairs.join(left, "a").join(right, "b").where(similar(F.col("sa"), F.col("sb"))).select("a", "b"), "checked")
 
 
-#: Shingles of a prefix, the first ones, by which large groups are gathered before all others are looked at. Changes cost, never results.
-GATHER = 3
-
-
-def classed(nodes: DataFrame, edges: DataFrame | None) -> DataFrame:
-    """Nodes with the class that the edges so far put them in, written."""
-    if edges is None:
-        return nodes.withColumn("class", F.col("text_hash"))
-    labels = contract(edges).select(F.col("node").alias("text_hash"), "label")
-    return materialize(nodes.join(labels, "text_hash", "left").withColumn("class", F.coalesce("label", "text_hash")).drop("label"), "classed")
-
-
-def star_pairs(own: DataFrame, most: int | None = None) -> DataFrame:
-    """Each text with the least text of each of its prefix shingles (of the first ``most``), unless both are in one class already."""
-    prefix_ = F.col("prefix") if most is None else F.slice("prefix", 1, most)
-    rows = own.select("text_hash", "size", "class", F.posexplode(prefix_).alias("at", "shingle"))
-    heads = rows.groupBy("shingle").agg(F.min(F.struct("text_hash", "size", "class", "at")).alias("h"), F.min("class").alias("low"), F.max("class").alias("high")).where("low <> high").select("shingle", "h")
-    ok = may_be_similar(F.col("size"), F.col("at"), F.col("h.size"), F.col("h.at"))
-    met = rows.join(heads, (rows["shingle"] == heads["shingle"]) & (F.col("class") != F.col("h.class")) & ok)
-    return met.select(F.col("h.text_hash").alias("a"), F.col("text_hash").alias("b")).distinct()
-
-
-def all_pairs(own: DataFrame) -> DataFrame:
-    """Pairs of texts of different classes that share a prefix shingle."""
-    rows = own.select("text_hash", "size", "class", F.posexplode("prefix").alias("at", "shingle"))
-    mixed = rows.groupBy("shingle").agg(F.min("class").alias("low"), F.max("class").alias("high")).where("low <> high").select("shingle")
-    rows = rows.join(mixed, "shingle", "left_semi")
-    x, y = (rows.select("shingle", *[F.col(c).alias(f"{c}_{k}") for c in ("text_hash", "size", "at", "class")]) for k in "ab")
-    ok = may_be_similar(F.col("size_a"), F.col("at_a"), F.col("size_b"), F.col("at_b"))
-    across = x.join(y, (x.shingle == y.shingle) & F.expr("text_hash_a < text_hash_b AND class_a <> class_b") & ok)
-    return across.select(F.col("text_hash_a").alias("a"), F.col("text_hash_b").alias("b")).distinct()
-
-
 def copy_edges(docs: DataFrame, nodes: DataFrame) -> DataFrame:
     """Written nodes -> edges (a, b) between similar texts that join all that similar pairs join.
 
-    Similar texts share a shingle of their prefixes.  First each text is compared with the least text of its first few shingles, then, where
-    their classes still differ, of all its shingles: that settles large groups in a pair or two a member.  Then all pairs of a
-    shingle whose texts are not yet in one class are compared; pairs within a class could join nothing more.
+    Similar texts share a shingle of their prefixes.  First each text is compared with the least text of each shingle, which settles
+    large groups in one pair a member.  Then all pairs of a shingle whose texts are not yet in one class are compared; pairs within
+    a class could join nothing more.
     """
-    edges, tried = None, None
-    for pairs in (lambda own: star_pairs(own, GATHER), star_pairs, all_pairs):
-        fresh = pairs(classed(nodes, edges))
-        fresh = materialize(fresh if tried is None else fresh.join(tried, ["a", "b"], "left_anti"), "pairs")
-        found = checked(docs, nodes, materialize(with_enough(fresh, nodes), "likely"))
-        edges = found if edges is None else edges.unionByName(found)
-        tried = fresh if tried is None else tried.unionByName(fresh)
-    return edges
+    rows = nodes.select("text_hash", "size", F.posexplode("prefix").alias("at", "shingle"))
+    repeated = rows.groupBy("shingle").agg(F.min("text_hash").alias("head"), F.count("*").alias("n")).where("n > 1").drop("n")
+    shared = materialize(rows.join(repeated, "shingle"), "shared")
+    heads = shared.where("text_hash = head").select("shingle", F.col("size").alias("head_size"), F.col("at").alias("head_at"))
+    ok = may_be_similar(F.col("size"), F.col("at"), F.col("head_size"), F.col("head_at"))
+    stars = materialize(shared.where("text_hash <> head").join(heads, "shingle").where(ok).select(F.col("head").alias("a"), F.col("text_hash").alias("b")).distinct(), "stars")
+    held = materialize(shared.groupBy("text_hash").agg(F.any_value("size").alias("size"), F.transform(F.array_sort(F.collect_list(F.struct("at", "shingle"))), lambda x: x["shingle"]).alias("some")), "held")
+    first = checked(docs, nodes, materialize(with_enough(stars, held), "likely"))
+    labels = contract(first)
+    own = shared.join(labels.select(F.col("node").alias("text_hash"), "label"), "text_hash", "left").select("shingle", "text_hash", "size", "at", F.coalesce("label", "text_hash").alias("class"))
+    own = materialize(own, "own")
+    mixed = own.groupBy("shingle").agg(F.min("class").alias("low"), F.max("class").alias("high")).where("low <> high").select("shingle")
+    own = own.join(mixed, "shingle", "left_semi")
+    own = own.join(held.select("text_hash", "some"), "text_hash")
+    x, y = (own.select("shingle", *[F.col(c).alias(f"{c}_{k}") for c in ("text_hash", "size", "at", "class", "prefix")]) for k in "ab")
+    # a pair is made once, at the first shingle that both prefixes hold, and only if they share enough
+    shared_ = F.array_intersect("some_a", "some_b")  # in the order of all prefixes
+    ok = may_be_similar(F.col("size_a"), F.col("at_a"), F.col("size_b"), F.col("at_b")) & (F.get(shared_, F.lit(0)) == x.shingle) & enough(F.size(shared_), F.col("size_a"), F.col("size_b"))
+    across = x.join(y, (x.shingle == y.shingle) & F.expr("text_hash_a < text_hash_b AND class_a <> class_b") & ok)
+    across = across.select(F.col("text_hash_a").alias("a"), F.col("text_hash_b").alias("b")).join(stars, ["a", "b"], "left_anti")
+    return first.unionByName(checked(docs, nodes, materialize(across, "across")))
 
 
 def fp_sample(distinct: DataFrame, n: int) -> np.ndarray:
