@@ -342,7 +342,7 @@ def copy_edges(docs: DataFrame, nodes: DataFrame) -> DataFrame:
     mixed = own.groupBy("shingle").agg(F.min("class").alias("low"), F.max("class").alias("high")).where("low <> high").select("shingle")
     own = own.join(mixed, "shingle", "left_semi")
     own = own.join(held.select("text_hash", "some"), "text_hash")
-    x, y = (own.select("shingle", *[F.col(c).alias(f"{c}_{k}") for c in ("text_hash", "size", "at", "class", "prefix")]) for k in "ab")
+    x, y = (own.select("shingle", *[F.col(c).alias(f"{c}_{k}") for c in ("text_hash", "size", "at", "class", "some")]) for k in "ab")
     # a pair is made once, at the first shingle that both prefixes hold, and only if they share enough
     shared_ = F.array_intersect("some_a", "some_b")  # in the order of all prefixes
     ok = may_be_similar(F.col("size_a"), F.col("at_a"), F.col("size_b"), F.col("at_b")) & (F.get(shared_, F.lit(0)) == x.shingle) & enough(F.size(shared_), F.col("size_a"), F.col("size_b"))
