@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..functions import metric as metrics
 from ..functions import shifts
 from ..functions.grid import PointSpec
-from . import topk
+from . import cells, topk
 from .index import CurveIndex, settle
 from .knn import answer, curve_knn, held, queries, with_runs
 from .rank import MAX_BROADCAST, query_blocks, ranks, scan, small
@@ -23,6 +23,10 @@ def _measure(spec: PointSpec, metric: str = "l2") -> Column:
     return metrics.MEASURES[metric]([F.col(x) for x in spec.queries], [F.col(y) for y in spec.coords])
 
 
+#: Pairs up to which a scan join compares all: each is a row to rank.
+PAIRS = 1 << 24
+
+
 # -- full scans -----------------------------------------------------------------------------------------------------------
 def scan_knn(point: Sequence[int], points: DataFrame, spec: PointSpec, k: int, where: Column | str | None = None, metric: str = "l2") -> DataFrame:
     """Distance to every row, then top k: one scan, k rows a task."""
@@ -45,9 +49,17 @@ def scan_knn_udf(point: Sequence[int], points: DataFrame, spec: PointSpec, k: in
 
 
 def scan_knn_join(q: DataFrame, points: DataFrame, spec: PointSpec, k: int, where_p: Column | str | None = None, where_pq: Column | str | None = None, exclude_self: bool = False, ties: str = "row_number", metric: str = "l2") -> DataFrame:
-    """Every query against every row: the nested loop that the others are measured by. The query side is broadcast, in blocks if it is large."""
+    """Every query against every row, by scans alone: the join that the others are measured by.
+
+    Up to ``PAIRS`` pairs are all compared, as are all under a condition on pairs. Beyond, a query is compared with the rows of its cells (see
+    `cells`), which hold the k nearest. The query side is broadcast, in blocks if it is large.
+    """
     rows = points if where_p is None else points.where(where_p)
-    parts = []
+    want, parts = k + int(exclude_self), []
+    if where_pq is None and q.count() * rows.count() > PAIRS:
+        parts = [cells.nearest_pairs(part, rows, spec, want, metric) for part in query_blocks(q, cells.MOST)]
+        parts = [answer(pairs.where("pid <> qid") if exclude_self else pairs, k, ties) for pairs in parts]
+        return reduce(DataFrame.unionByName, parts)
     for part in query_blocks(q):
         pairs = rows.crossJoin(F.broadcast(part)).withColumn("dist2", _measure(spec, metric))
         if where_pq is not None:
