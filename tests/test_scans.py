@@ -80,3 +80,9 @@ def test_scan_join_of_few_or_equal_rows(spark, large, n):
 def test_scan_join_in_blocks_of_queries(spark, large, monkeypatch):
     monkeypatch.setattr(cells, "MOST", 3)
     assert found(baseline.scan_knn_join(asked(spark, QS), frame(spark, cloud()), SPEC, 5)) == brute(cloud(), QS, 5)
+
+
+def test_filtered_scan_has_no_loop(spark, large):
+    pts = cloud()
+    got = filtered.filtered_knn(QS, CurveIndex.build(frame(spark, pts), SPEC, alpha=1, buckets=3), 4, "tag = 1", "scan")
+    assert not looped(got) and found(got) == brute(pts, QS, 4, lambda i, j: i % 3 == 1)
