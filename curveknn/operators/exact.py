@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from ..functions import box as boxes
 from ..functions import metric as metrics
 from ..functions import ranges
-from . import point, rank, topk
+from . import cells, point, rank, topk
 from .index import CurveIndex, settle
 from .knn import answer, candidates, distinct_candidates, held, queries, single, widened
 
@@ -121,9 +121,10 @@ def split_spans(spans: DataFrame, idx: CurveIndex, most: int, plan: str) -> Data
 
 
 def radius_scan_knn(q: DataFrame, points: DataFrame, spec, radii: DataFrame, k: int, metric: str = "l2") -> DataFrame:
-    """The straightforward repair: scan all points once, keep those within each query's radius, cut to k. radii(qid, r)."""
-    asked = q.join(radii, "qid").where("r is not null")
-    measure = metrics.MEASURES[metric]([F.col(x) for x in spec.queries], [F.col(y) for y in spec.coords])
-    bound = F.col("r") * F.col("r") if metric == "l2" else F.col("r")
-    parts = [answer(points.crossJoin(F.broadcast(part)).withColumn("dist2", measure).where(F.col("dist2") <= bound).select("qid", "pid", "dist2"), k) for part in rank.query_blocks(asked)]
+    """The straightforward repair: scan all points, keep those within each query's radius, cut to k. radii(qid, r).
+
+    A row meets only the queries whose box reaches its cell (see `cells`).
+    """
+    asked = settle(q.select("qid", *spec.queries).join(radii, "qid").where("r is not null"), "asked")
+    parts = [answer(cells.pairs_within(part, points, spec, metric), k) for part in rank.query_blocks(asked, cells.MOST)]
     return reduce(DataFrame.unionByName, parts)

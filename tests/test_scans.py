@@ -86,3 +86,11 @@ def test_filtered_scan_has_no_loop(spark, large):
     pts = cloud()
     got = filtered.filtered_knn(QS, CurveIndex.build(frame(spark, pts), SPEC, alpha=1, buckets=3), 4, "tag = 1", "scan")
     assert not looped(got) and found(got) == brute(pts, QS, 4, lambda i, j: i % 3 == 1)
+
+
+@pytest.mark.parametrize("metric", ["l2", "l1"])
+def test_radius_scan_has_no_loop(spark, metric):
+    pts, radii = cloud(), [(0, 700), (1, 0), (2, 2), (3, None), (4, 9000), (5, 1), (6, 9_000_500)]
+    got = exact.radius_scan_knn(asked(spark, QS), frame(spark, pts), SPEC, spark.createDataFrame(radii, "qid long, r long"), 5, metric)
+    near = {j: [(i, x) for i, x in rows if radii[j][1] is not None and x <= radii[j][1] ** (2 if metric == "l2" else 1)][:5] for j, rows in brute(pts, QS, len(pts), metric=metric).items()}
+    assert not looped(got) and found(got) == {j: rows for j, rows in near.items() if rows}
