@@ -3,12 +3,14 @@
 import random
 
 import pytest
+from conftest import same_rows
 from pyspark.sql import functions as F
 
 from curveknn.functions.grid import PointSpec
 from curveknn.operators import baseline, cells, exact, filtered
 from curveknn.operators.index import CurveIndex
 from curveknn.plans import queries
+from curveknn.plans.oracles import ORACLES
 
 SPEC = PointSpec(2, 10, ("tag",))
 
@@ -94,3 +96,11 @@ def test_radius_scan_has_no_loop(spark, metric):
     got = exact.radius_scan_knn(asked(spark, QS), frame(spark, pts), SPEC, spark.createDataFrame(radii, "qid long, r long"), 5, metric)
     near = {j: [(i, x) for i, x in rows if radii[j][1] is not None and x <= radii[j][1] ** (2 if metric == "l2" else 1)][:5] for j, rows in brute(pts, QS, len(pts), metric=metric).items()}
     assert not looped(got) and found(got) == {j: rows for j, rows in near.items() if rows}
+
+
+MEASURES = ["q_bench_cube"]
+
+
+@pytest.mark.parametrize("name", MEASURES)
+def test_measures_against_scans_over_cells(spark, sf, duck, large, name):
+    same_rows(queries.QUERIES[name](spark, sf).toPandas(), duck.sql(ORACLES[name]).df())
