@@ -98,9 +98,14 @@ def test_radius_scan_has_no_loop(spark, metric):
     assert not looped(got) and found(got) == {j: rows for j, rows in near.items() if rows}
 
 
-MEASURES = ["q_bench_cube"]
+MEASURES = ["q_bench_cube", "q_ratio"]
 
 
 @pytest.mark.parametrize("name", MEASURES)
 def test_measures_against_scans_over_cells(spark, sf, duck, large, name):
     same_rows(queries.QUERIES[name](spark, sf).toPandas(), duck.sql(ORACLES[name]).df())
+
+
+def test_truth_of_measures_has_no_loop(spark, sf, large):
+    approx, truth = queries._both(spark, sf)
+    assert not looped(truth) and not looped(approx)
