@@ -98,7 +98,7 @@ def test_radius_scan_has_no_loop(spark, metric):
     assert not looped(got) and found(got) == {j: rows for j, rows in near.items() if rows}
 
 
-MEASURES = ["q_bench_cube", "q_ratio", "q_ratio_summary"]
+MEASURES = ["q_bench_cube", "q_ratio", "q_ratio_summary", "q_recall"]
 
 
 @pytest.mark.parametrize("name", MEASURES)
