@@ -6,6 +6,7 @@ import random
 from collections.abc import Iterable, Sequence
 from dataclasses import dataclass
 from functools import reduce
+from math import comb
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -14,9 +15,9 @@ from ..functions import metric as metrics
 from ..functions import shifts
 from ..functions.grid import PointSpec
 from . import cells, topk
-from .index import CurveIndex, settle
+from .index import BLOCK_BITS, CurveIndex, settle
 from .knn import answer, curve_knn, held, queries, with_runs
-from .rank import MAX_BROADCAST, query_blocks, ranks, scan, small
+from .rank import MAX_BROADCAST, key_bounds, query_blocks, ranks, scan, small
 
 
 def _measure(spec: PointSpec, metric: str = "l2") -> Column:
@@ -197,38 +198,58 @@ def build_projections(points: DataFrame, spec: PointSpec, n: int | None = None,
     return CurveIndex.build(points, spec, vectors=projection_vectors(spec.d, n, seed), curve="line")
 
 
+def _first_depth(total: int, k: int, n: int, need: int) -> int:
+    """How deep ``need`` of n lists must be read to meet about 2k rows in all of them, if lists are in no common order."""
+    return min(total, int(total * (2 * k / (max(1, total) * comb(n, need))) ** (1 / need)) + 1)
+
+
 def rankagg_knn(q: DataFrame | Iterable[Sequence[int]], lists: CurveIndex, k: int, stop: str = "majority", minfreq: float = 0.5) -> DataFrame:
     """Two cursors in each list start at the query's place and move apart, the nearer row first (ties: the lower side, then by distance in the list).
 
     majority: rows in the order in which they have been met in more than ``minfreq`` of the lists (approximate).
     threshold: the cursors move on until the k-th distance met is below what an unmet row must have (exact).
-    Cursors move in steps that grow fourfold for all open queries at once; only the blocks of a step are read.
+    Cursors of all open queries move in steps. What they have passed is known from the lists' fences as a range of keys, so only as many lists are
+    read as it takes to meet every row that enough cursors passed, and a row is kept if it lies in enough of the ranges. A kept row's turn
+    in a list follows from its position and that of the key as far on the other side of the query.
     """
-    spec = lists.spec
-    need = min(int(lists.n_runs * minfreq) + 1, lists.n_runs)
+    spec, n = lists.spec, lists.n_runs
+    need = min(int(n * minfreq) + 1, n) if stop == "majority" else n
     total = lists.size()[0]
-    q, plan = held(queries(lists.spark, q, spec).select("qid", *spec.queries), "auto", MAX_BROADCAST // lists.n_runs)
+    q, plan = held(queries(lists.spark, q, spec).select("qid", *spec.queries), "auto", MAX_BROADCAST // n)
     place = ranks(with_runs(q, lists).withColumn("closed", F.lit(False)), lists, plan)
     place, plan = held(place.select("qid", *spec.queries, "run", F.col("key").alias("u"), F.col("rank").alias("s"), F.col("total").alias("size")), plan)
-    depth, read, out, pool, open_ = min(total, max(4 * k, 64)), 0, None, None, place
-    norms = F.element_at(F.array(*[F.lit(sum(x * x for x in v) ** 0.5) for v in lists.vectors]), F.col("run") + 1)
-    cursor = Window.partitionBy("qid", "run").orderBy("gap", F.when(F.col("z") < F.col("u"), -F.col("pid") - 1).otherwise(F.col("pid")))
+    norms = [sum(x * x for x in v) ** 0.5 for v in lists.vectors]
+    along = [sum((F.col(y) * v for y, v in zip(spec.coords, vec)), F.lit(0).cast("long")) for vec in lists.vectors]
+    depth, out, open_, guess = min(total, max(4 * k, 64)), None, place, _first_depth(total, k, n, need)
     while True:
-        down = F.struct(F.greatest(F.col("s") - depth, F.lit(0)).alias("p_from"), F.greatest(F.col("s") - read, F.lit(0)).alias("p_to"))
-        up = F.struct(F.least(F.col("s") + read, F.col("size")).alias("p_from"), F.least(F.col("s") + depth, F.col("size")).alias("p_to"))
-        spans = open_.withColumn("e", F.explode(F.array(down, up))).select("qid", *spec.queries, "run", "u", "e.*")
-        fresh = scan(spans, lists, plan, depth).select("qid", "run", "u", "z", "pid", F.abs(F.col("z") - F.col("u")).alias("gap"), _measure(spec).alias("dist2"))
-        pool = settle(fresh if pool is None else fresh.unionByName(pool.join(small(open_.select("qid").distinct(), plan), "qid", "left_semi")), "pool")
-        heads = pool.withColumn("rho", F.row_number().over(cursor)).where(F.col("rho") <= depth)
+        # half of the depth on each side holds as many rows as the cursors pass; for a bound on unmet rows each side counts alone
+        side = (depth + 1) // 2 if stop == "majority" else depth
+        far = depth if stop == "majority" else depth + (1 << BLOCK_BITS)
+        passed = key_bounds(open_.withColumns({"p_from": F.greatest(F.col("s") - side, F.lit(0)), "p_to": F.least(F.col("s") + side, F.col("size"))}), lists, plan)
+        below, above = F.col("u") - F.col("lo"), F.col("hi") - F.col("u")
+        gap = F.when(F.col("lo").isNotNull() & F.col("hi").isNotNull(), F.greatest(below, above)) if stop == "majority" else F.least(below, above)
+        ranges = passed.groupBy("qid").agg(*[F.max(F.when(F.col("run") == i, c)).alias(f"{name}{i}") for i in range(n) for name, c in (("u", F.col("u")), ("g", gap))])
+        ranges, plan = held(ranges, plan)
+        spans = open_.where(F.col("run") <= n - need).select("qid", *spec.queries, "run", F.greatest(F.col("s") - far, F.lit(0)).alias("p_from"), F.least(F.col("s") + far, F.col("size")).alias("p_to"))
+        blocks = spans.join(small(ranges, plan), "qid")
+        how = plan if open_.count() * (far * 2 >> BLOCK_BITS) <= MAX_BROADCAST else "shuffle"
+        inside = [F.col(f"g{i}").isNull() | ((F.abs(z - F.col(f"u{i}")) <= F.col(f"g{i}")) if stop == "majority" else (F.abs(z - F.col(f"u{i}")) < F.col(f"g{i}"))) for i, z in enumerate(along)]
+        enough = reduce(lambda a, b: a + b, [c.cast("int") for c in inside]) >= need
+        met = scan(blocks, lists, how, by_block=True).where(enough).select("qid", "pid", _measure(spec).alias("dist2"))
+        met = met if need == n else met.distinct()
         if stop == "majority":
-            met = heads.groupBy("qid", "pid", "dist2").agg(F.sort_array(F.collect_list("rho")).alias("rhos")).where(F.size("rhos") >= need)
-            scored = met.select("qid", "pid", "dist2", F.element_at("rhos", need).alias("score"))
-            best = scored.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("score", "pid"))).where(F.col("rank") <= k)
+            met = settle(met, "met")
+            turns = lists.positions().select("run", "pid", "z", "pos").join(met, "pid").join(small(open_.select("qid", "run", "u"), plan), ["qid", "run"])
+            turns = settle(turns.withColumn("key", 2 * F.col("u") - F.col("z")), "turns")
+            other = ranks(turns.select("qid", "run", "key").distinct().withColumn("closed", F.lit(False)), lists, "shuffle").select("qid", "run", "key", F.col("rank").alias("across"))
+            rho = F.when(F.col("z") < F.col("u"), F.col("across") - F.col("pos")).otherwise(F.col("pos") - F.col("across") + 1).cast("int")
+            met = turns.join(other, ["qid", "run", "key"]).withColumn("rho", rho).groupBy("qid", "pid", "dist2").agg(F.element_at(F.sort_array(F.collect_list("rho")), need).alias("score")).where(F.col("score") <= depth)
+            best = settle(met.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("score", "pid"))).where(F.col("rank") <= k), "best")
             ready = best.groupBy("qid").agg(F.count("*").alias("n")).where(F.lit(depth >= total) | (F.col("n") >= min(k, total))).select("qid")
         else:
-            bound = heads.groupBy("qid").agg(F.max(F.col("gap") / norms).alias("tau"))
-            best = topk.per_group(heads.select("qid", "pid", "dist2").distinct(), k, ["qid"])
-            reached = best.groupBy("qid").agg(F.max("dist2").alias("far"), F.count("*").alias("n")).join(bound, "qid")
+            best = settle(topk.per_group(met, k, ["qid"]), "best")
+            tau = reduce(F.least, [F.coalesce(F.col(f"g{i}") / norms[i], F.lit(float("inf"))) for i in range(n)])
+            reached = best.groupBy("qid").agg(F.max("dist2").alias("far"), F.count("*").alias("n")).join(small(ranges.select("qid", tau.alias("tau")), plan), "qid")
             ready = reached.where(F.lit(depth >= total) | ((F.col("n") >= k) & (F.sqrt(F.col("far").cast("double")) < F.col("tau") * (1 - 1e-9)))).select("qid")
         ready, _ = held(ready, plan)
         done = best.join(small(ready, plan), "qid", "left_semi")
@@ -236,7 +257,7 @@ def rankagg_knn(q: DataFrame | Iterable[Sequence[int]], lists: CurveIndex, k: in
         open_, plan = held(open_.join(small(ready, plan), "qid", "left_anti"), plan)
         if depth >= total or open_.isEmpty():
             break
-        read, depth = depth, min(total, depth * 4)
+        depth = min(total, guess if depth < guess else 2 * depth)
     cols = ["qid", "pid", "dist2", F.sqrt("dist2").alias("dist"), "rank"]
     return out.select(*cols, "score") if stop == "majority" else out.select(*cols)
 

@@ -59,21 +59,41 @@ def located(spans: DataFrame, idx: CurveIndex) -> DataFrame:
     return met.select(*keep, F.col("_bk.bucket").alias("bucket"), first.alias("o1"), last.alias("o2"), (F.col("_bk.base") - F.col("_bk.ord_min")).alias("off")).where("bucket >= 0")
 
 
+def key_bounds(spans: DataFrame, idx: CurveIndex, plan: str = "broadcast") -> DataFrame:
+    """spans(run, p_from, p_to, size, ...) -> the same with keys lo and hi of all rows in them, null where a span ends with its run.
+
+    Both are taken from the fences: no row with a key above lo and below hi is a block's rows or more away from the span.
+    """
+    keep = spans.columns
+    at = F.array(F.struct(F.lit(0).alias("side"), F.col("p_from").alias("p")), F.struct(F.lit(1).alias("side"), (F.col("p_to") - 1).alias("p")))
+    ends = spans.withColumn("_e", F.explode(at)).select(*keep, F.col("_e.side").alias("side"), F.col("_e.p").alias("_p"))
+    ends = ends.select(*[F.col(c).alias(f"_{c}") if c in ("p_from", "p_to") else F.col(c) for c in keep], "side", F.col("_p").alias("p_from"), (F.col("_p") + 1).alias("p_to"))
+    met = located(ends, idx).drop("p_from", "p_to").join(F.broadcast(idx.directory.select("run", "bucket", "z_min")), ["run", "bucket"])
+    posts = idx.fences.select("run", "bucket", "fences").join(small(met, plan), ["run", "bucket"])
+    place = (F.shiftright("o1", BLOCK_BITS) - F.col("fences")[0]["blk"]).cast("int")
+    z = F.when(F.col("side") == 1, F.get("fences", place)["z_max"]).when(place == 0, F.col("z_min")).otherwise(F.get("fences", F.greatest(place - 1, F.lit(0)))["z_max"])
+    names = [f"_{c}" if c in ("p_from", "p_to") else c for c in keep]
+    both = posts.select(*names, "side", z.alias("_z")).groupBy(*names).agg(F.max(F.when(F.col("side") == 0, F.col("_z"))).alias("lo"), F.max(F.when(F.col("side") == 1, F.col("_z"))).alias("hi"))
+    cut = both.withColumns({"lo": F.when(F.col("_p_from") > 0, F.col("lo")), "hi": F.when(F.col("_p_to") < F.col("size"), F.col("hi"))})
+    return cut.select(*[F.col(n).alias(c) for n, c in zip(names, keep)], "lo", "hi")
+
+
 def blocks_read() -> Column:
     return F.shiftright("o2", BLOCK_BITS) - F.shiftright("o1", BLOCK_BITS) + 1
 
 
-def scan(spans: DataFrame, idx: CurveIndex, plan: str = "broadcast", most: int | None = None) -> DataFrame:
+def scan(spans: DataFrame, idx: CurveIndex, plan: str = "broadcast", most: int | None = None, by_block: bool = False) -> DataFrame:
     """spans(run, p_from, p_to, ...) half-open position intervals -> the index rows in them, with pos.
 
     A piece of few blocks is joined on its block numbers; a longer one is one row for each bucket, joined on the bucket, so a span never
-    turns into more rows than it has buckets and ``SHORT`` blocks. ``most``: no span has more rows.
+    turns into more rows than it has buckets and ``SHORT`` blocks. ``most``: no span has more rows. ``by_block``: join all pieces on blocks,
+    which compares no row with spans of other blocks, where many spans of many blocks share buckets.
     """
     local, keep = located(spans, idx), spans.columns
     columns = [*keep, "z", "pid", *idx.spec.coords, *idx.spec.attrs, (F.col("ord") + F.col("off")).alias("pos")]
-    short = local.where(blocks_read() <= SHORT).withColumn("blk", F.explode(F.sequence(F.shiftright("o1", BLOCK_BITS), F.shiftright("o2", BLOCK_BITS))))
+    short = (local if by_block else local.where(blocks_read() <= SHORT)).withColumn("blk", F.explode(F.sequence(F.shiftright("o1", BLOCK_BITS), F.shiftright("o2", BLOCK_BITS))))
     out = idx.rows.join(small(short, plan), ["run", "bucket", "blk"]).where("ord between o1 and o2").select(*columns)
-    if most is not None and most <= (SHORT - 1) << BLOCK_BITS:
+    if by_block or most is not None and most <= (SHORT - 1) << BLOCK_BITS:
         return out
     long = local.where(blocks_read() > SHORT)
     return out.unionByName(idx.rows.join(small(long, plan), ["run", "bucket"]).where("ord between o1 and o2").select(*columns))
