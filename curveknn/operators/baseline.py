@@ -257,7 +257,8 @@ def rankagg_knn(q: DataFrame | Iterable[Sequence[int]], lists: CurveIndex, k: in
         open_, plan = held(open_.join(small(ready, plan), "qid", "left_anti"), plan)
         if depth >= total or open_.isEmpty():
             break
-        depth = min(total, guess if depth < guess else 2 * depth)
+        # few queries read little more by a long step; it spares them rounds
+        depth = min(total, guess if depth < guess else (2 if open_.count() > 1000 * n else 8) * depth)
     cols = ["qid", "pid", "dist2", F.sqrt("dist2").alias("dist"), "rank"]
     return out.select(*cols, "score") if stop == "majority" else out.select(*cols)
 
