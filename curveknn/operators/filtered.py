@@ -8,6 +8,7 @@ from collections.abc import Iterable, Sequence
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.grid import PointSpec
 from . import baseline, exact, knn
 from .index import CurveIndex, settle
 
@@ -15,6 +16,11 @@ from .index import CurveIndex, settle
 FEW = 20_000
 
 
+def filtered_scan(q: DataFrame | Iterable[Sequence[int]], points: DataFrame, spec: PointSpec, k: int, where: Column | str) -> DataFrame:
+    """The scan of `filtered_knn` on a point table that no index was built on."""
+    return baseline.scan_knn_join(knn.queries(points.sparkSession, q, spec), points, spec, k, where_p=where)
+
+
 def filtered_knn(q: DataFrame | Iterable[Sequence[int]], idx: CurveIndex, k: int, where: Column | str, strategy: str = "auto", max_rounds: int = 6) -> DataFrame:
     """(qid, pid, dist2, dist, rank) of the k nearest qualifying rows, exact.
 
@@ -27,7 +33,7 @@ def filtered_knn(q: DataFrame | Iterable[Sequence[int]], idx: CurveIndex, k: int
     if strategy == "auto":
         strategy = "scan" if idx.base().where(where).select(F.lit(1)).limit(FEW + 1).count() <= FEW else "widen"
     if strategy == "scan":
-        return baseline.scan_knn_join(q, idx.base(), idx.spec, k, where_p=where)
+        return filtered_scan(q, idx.base(), idx.spec, k, where)
     if strategy == "rank":
         return exact.exact_knn(q, idx.subset(where), k).drop("certified")
     if strategy == "widen":

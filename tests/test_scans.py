@@ -90,6 +90,12 @@ def test_filtered_scan_has_no_loop(spark, large):
     assert not looped(got) and found(got) == brute(pts, QS, 4, lambda i, j: i % 3 == 1)
 
 
+def test_filtered_scan_query_builds_no_index(spark, sf, duck, large, monkeypatch):
+    monkeypatch.setattr(queries, "_HELD", {})
+    monkeypatch.setattr(CurveIndex, "build", lambda *a, **kw: pytest.fail("an index was built"))
+    same_rows(queries.QUERIES["q_knn_where_scan"](spark, sf).toPandas(), duck.sql(ORACLES["q_knn_where_scan"]).df())
+
+
 @pytest.mark.parametrize("metric", ["l2", "l1"])
 def test_radius_scan_has_no_loop(spark, metric):
     pts, radii = cloud(), [(0, 700), (1, 0), (2, 2), (3, None), (4, 9000), (5, 1), (6, 9_000_500)]
