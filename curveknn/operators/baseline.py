@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import random
 from collections.abc import Iterable, Sequence
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 from functools import reduce
 from math import comb
 
@@ -194,8 +194,8 @@ def projection_vectors(d: int, n: int | None = None, seed: int = 42, scale: int
 
 
 def build_projections(points: DataFrame, spec: PointSpec, n: int | None = None, seed: int = 42) -> CurveIndex:
-    """One list for each direction: the points sorted by their projection, once."""
-    return CurveIndex.build(points, spec, vectors=projection_vectors(spec.d, n, seed), curve="line")
+    """One list for each direction: the points sorted by their projection, once. Lists hold ids and coordinates alone, which is all that answers show."""
+    return CurveIndex.build(points, replace(spec, attrs=()), vectors=projection_vectors(spec.d, n, seed), curve="line")
 
 
 def _first_depth(total: int, k: int, n: int, need: int) -> int:

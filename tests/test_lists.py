@@ -5,7 +5,7 @@ import random
 import pytest
 
 from curveknn.functions.grid import PointSpec
-from curveknn.operators import baseline
+from curveknn.operators import baseline, index
 
 SPEC = PointSpec(2, 10)
 QS = [(0, 0), (500, 500), (8, 905), (-50, 2000), (501, 499)]
@@ -40,3 +40,15 @@ def test_turns_by_hand_without_a_pool_of_rows_passed(spark, stop, monkeypatch):
     near = {j: sorted(((p[0] - q[0]) ** 2 + (p[1] - q[1]) ** 2, i) for i, p in enumerate(pts))[:5] for j, q in enumerate(QS)}
     assert got == {j: by_hand(pts, q, 5, lists.vectors) if stop == "majority" else [(i, x) for x, i in near[j]] for j, q in enumerate(QS)}
     assert "pool" not in written
+
+
+def test_lists_hold_no_attributes_and_leave_no_shuffle_files(spark, monkeypatch):
+    within, wide = [], spark.range(400).selectExpr("id AS pid", "id % 37 * 20 AS y1", "id % 11 * 90 AS y2", "repeat('x', 100) AS note")
+    fences = index.write_keys
+    monkeypatch.setattr(index, "write_keys", lambda *a: within.append(spark.conf.get(index.CLEANUP)) or fences(*a))
+    before = spark.conf.get(index.CLEANUP)
+    lists = baseline.build_projections(wide, PointSpec(2, 10, ("note",)))
+    assert "note" not in lists.rows.columns and within == ["true"] and spark.conf.get(index.CLEANUP) == before
+    for r in lists.rows.collect():
+        assert r.z == sum(a * b for a, b in zip((r.y1, r.y2), lists.vectors[r.run]))
+    assert lists.rows.count() == 400 * len(lists.vectors)
