@@ -16,6 +16,8 @@ from .index import settle
 
 #: Queries of one scan; their cells (at most four a query) are broadcast. More are searched in blocks.
 MOST = 250_000
+#: Cells asked for on all levels at once up to which one scan counts them all; more are bisected.
+AT_ONCE = 1 << 18
 #: Axes that make up cells, and bits between levels.
 AXES, STEP = 2, 2
 
@@ -39,6 +41,12 @@ def _placed(points: DataFrame, spec: PointSpec, levels: list[int], low: list[int
     return leveled.withColumns({c: _shifted(F.col(y) - b, F.col("level")) for c, y, b in zip(_cells(spec), spec.coords, low)})
 
 
+def _counted(points: DataFrame, spec: PointSpec, levels: list[int], low: list[int], wanted: DataFrame, k: int) -> DataFrame:
+    """Which of the wanted cells (level, c..) that hold rows are full: k rows or more."""
+    key = ["level", *_cells(spec)]
+    return _placed(points, spec, levels, low).join(F.broadcast(wanted.distinct()), key).groupBy(*key).agg((F.count("*") >= k).alias("full"))
+
+
 def pairs_within(q: DataFrame, points: DataFrame, spec: PointSpec, metric: str = "l2") -> DataFrame:
     """Written q(qid, x.., r) -> all pairs (qid, pid, dist2) at most r apart.
 
@@ -59,7 +67,8 @@ def pairs_within(q: DataFrame, points: DataFrame, spec: PointSpec, metric: str =
 def radii(q: DataFrame, points: DataFrame, spec: PointSpec, k: int, metric: str = "l2") -> DataFrame:
     """Written q(qid, x..) -> the same with a radius r that holds k rows, or all rows if there are fewer; no rows without points.
 
-    Bisection over the levels finds the smallest cell around each query with k rows, from counts of the cells that queries ask for;
+    The smallest cell around each query with k rows is found from counts of the cells that queries ask for: of all levels in one scan, or,
+    where those are many, by bisection over the levels;
     the k-th distance within that cell is the radius.
     """
     ends = points.agg(F.count("*").alias("n"), *[f(c).alias(f"{name}_{c}") for c in spec.coords for f, name in ((F.min, "lo"), (F.max, "hi"))]).first()
@@ -75,13 +84,21 @@ def radii(q: DataFrame, points: DataFrame, spec: PointSpec, k: int, metric: str
         df = df.withColumn("level", (step * STEP).cast("int"))
         return df.withColumns({c: _shifted(i, F.col("level")) for c, i in zip(_cells(spec), inside)})
 
-    state, key = q.select("qid", *spec.queries).withColumns({"from": F.lit(0), "to": F.lit(steps)}), ["level", *_cells(spec)]
+    key, each = ["level", *_cells(spec)], q.select("qid", *spec.queries)
+    if 0 < steps and q.count() * steps <= AT_ONCE:
+        asked = at(each.withColumn("to", F.explode(F.sequence(F.lit(0), F.lit(steps - 1)))), F.col("to"))
+        full = _counted(points, spec, [i * STEP for i in range(steps)], low, asked.select(*key), k).where("full")
+        least = asked.join(F.broadcast(full), key, "left_semi").groupBy("qid").agg(F.min("to").alias("to"))
+        state = settle(each.join(least, "qid", "left").select("qid", *spec.queries, F.coalesce("to", F.lit(steps)).alias("to")), "levels")
+        spans = set()
+    else:
+        state = each.withColumns({"from": F.lit(0), "to": F.lit(steps)})
     while any(a < b for a, b in spans):
         middle = F.floor((F.col("from") + F.col("to")) / 2).cast("int")
         levels = sorted({(a + b) // 2 * STEP for a, b in spans if a < b})
         asked = at(state, middle)
-        wanted = asked.where(F.col("from") < F.col("to")).select(*key).distinct()
-        counts = _placed(points, spec, levels, low).join(F.broadcast(wanted), key).groupBy(*key).agg((F.count("*") >= k).alias("full"))
+        wanted = asked.where(F.col("from") < F.col("to")).select(*key)
+        counts = _counted(points, spec, levels, low, wanted, k)
         full, open_ = F.coalesce("full", F.lit(False)), F.col("from") < F.col("to")
         moved = asked.join(F.broadcast(counts), key, "left").withColumn("mid", middle)
         moved = moved.select("qid", *spec.queries, F.when(open_ & ~full, F.col("mid") + 1).otherwise(F.col("from")).alias("from"), F.when(open_ & full, F.col("mid")).otherwise(F.col("to")).alias("to"))
@@ -95,7 +112,7 @@ def radii(q: DataFrame, points: DataFrame, spec: PointSpec, k: int, metric: str
     corners = {f"_{x}": F.greatest(F.abs(F.col(x) - a), F.abs(F.col(x) - b)) for x, a, b in zip(spec.queries, low, high)}
     all_ = metrics.MEASURES[metric]([F.col(c) for c in corners], [F.lit(0).cast("long")] * spec.d)
     reached = settle(state.join(far, "qid", "left").withColumns(corners).select("qid", *spec.queries, F.when(F.col("n") >= k, F.col("far")).otherwise(all_).alias("far")), "reached")
-    return settle(reached.select("qid", *spec.queries, metrics.radius_of(F.col("far"), metric).alias("r")), "radii")
+    return reached.select("qid", *spec.queries, metrics.radius_of(F.col("far"), metric).alias("r"))
 
 
 def nearest_pairs(q: DataFrame, points: DataFrame, spec: PointSpec, k: int, metric: str = "l2") -> DataFrame:

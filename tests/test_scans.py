@@ -115,3 +115,14 @@ def test_measures_against_scans_over_cells(spark, sf, duck, large, name):
 def test_truth_of_measures_has_no_loop(spark, sf, large):
     approx, truth = queries._both(spark, sf)
     assert not looped(truth) and not looped(approx)
+
+
+def test_counts_of_all_levels_take_one_scan_and_equal_bisection(spark, large, monkeypatch):
+    written, settle = [], cells.settle
+    monkeypatch.setattr(cells, "settle", lambda df, name="step": written.append(name) or settle(df, name))
+    want = brute(cloud(), QS, 5)
+    assert found(baseline.scan_knn_join(asked(spark, QS), frame(spark, cloud()), SPEC, 5)) == want
+    assert "levels" in written and "bisected" not in written
+    monkeypatch.setattr(cells, "AT_ONCE", 0)
+    assert found(baseline.scan_knn_join(asked(spark, QS), frame(spark, cloud()), SPEC, 5)) == want
+    assert "bisected" in written
