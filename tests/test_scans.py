@@ -126,3 +126,11 @@ def test_counts_of_all_levels_take_one_scan_and_equal_bisection(spark, large, mo
     monkeypatch.setattr(cells, "AT_ONCE", 0)
     assert found(baseline.scan_knn_join(asked(spark, QS), frame(spark, cloud()), SPEC, 5)) == want
     assert "bisected" in written
+
+
+def test_bench_cube_builds_one_index(spark, sf, monkeypatch):
+    built, build = [], CurveIndex.build
+    monkeypatch.setattr(queries, "_HELD", {})
+    monkeypatch.setattr(CurveIndex, "build", lambda *a, **kw: built.append(a) or build(*a, **kw))
+    queries.QUERIES["q_bench_cube"](spark, sf)
+    assert len(built) == 1
