@@ -4,8 +4,9 @@ Fingerprint bits are grouped by correlation, each group gets its own threshold b
 counts (the thresholds of m groups sum to tau - m + 1, so any two fingerprints within tau agree within the threshold on at
 least one group), and one side of each group is probed with all flips within that threshold.  Hits are verified on all bits.
 
-`keep_one` finds near copies for filtering by the similarity of their five-word shingles (0.8 or more) instead of fingerprints: candidates
-share one of their first shingles in a common order, which no similar pair misses, and every candidate is checked on the whole texts.
+`keep_one` keeps one of each class of near copies (five-word shingles at a similarity of 0.8 or more). Its candidates are the links between
+SimHash fingerprints of those shingles; as some similar texts are further apart than that, texts that share one of their first shingles in a
+common order, which no similar pair misses, follow where they are not yet in one class. Every candidate is checked on the whole texts.
 
 Defined results: a null or blank text has fingerprint zero and links like any other; repeated rows share their class; a null id
 never names a class that has another; an empty table gives an empty result.  Extra columns are ignored.
@@ -22,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .bitmath import local_links, shingle_hashes, simhash
+from .bitmath import local_links, majority, shingle_hashes, simhash
 from .common import boxed, materialize, slices_of, table
 from .components import contract
 
@@ -214,12 +215,16 @@ SHINGLE, SIMILARITY = 5, 0.8
 COMMON_SAMPLE, COMMON, MOST_COMMON = 5_000, 2, 1 << 16
 
 
-def shingle_set(text: str | None) -> np.ndarray:
+def distinct_of(hashes: np.ndarray) -> np.ndarray:
     """Distinct shingle hashes, sorted; a text without words has one that stands for that, so that such texts are alike."""
-    found = np.unique(shingle_hashes(text or "", SHINGLE))
+    found = np.unique(hashes)
     return found if len(found) else np.zeros(1, np.uint64)
 
 
+def shingle_set(text: str | None) -> np.ndarray:
+    return distinct_of(shingle_hashes(text or "", SHINGLE))
+
+
 def common_shingles(docs: DataFrame) -> np.ndarray:
     """Common shingles of a sample of the texts, from rare to frequent."""
 
@@ -247,20 +252,22 @@ def prefix(found: np.ndarray, common: np.ndarray, place: np.ndarray) -> np.ndarr
 
 
 def copy_nodes(docs: DataFrame) -> DataFrame:
-    """A row for each distinct text (by 64-bit hash): number of shingles, prefix, and its first row by (doc_id, hash)."""
+    """A row for each distinct text (by 64-bit hash): fingerprint, number of shingles, prefix, and its first row by (doc_id, hash)."""
     ordered = common_shingles(docs)
     place = np.argsort(ordered, kind="stable")
     common = ordered[place]
 
     def run(batches):
         for b in slices_of(batches):
-            sets = [shingle_set(t) for t in b.column("text").to_pylist()]
+            hashes = [shingle_hashes(t or "", SHINGLE) for t in b.column("text").to_pylist()]
+            sets = [distinct_of(h) for h in hashes]
             heads = [prefix(s, common, place).view(np.int64) for s in sets]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("text_hash"), pa.array([len(s) for s in sets], pa.int32()), pa.array(heads, pa.list_(pa.int64()))], names=["doc_id", "text_hash", "size", "prefix"])
+            fps = np.array([majority(h) for h in hashes], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("text_hash"), pa.array(fps), pa.array([len(s) for s in sets], pa.int32()), pa.array(heads, pa.list_(pa.int64()))], names=["doc_id", "text_hash", "fp", "size", "prefix"])
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_hash"), "text").mapInArrow(run, "doc_id long, text_hash long, size int, prefix array<long>")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_hash"), "text").mapInArrow(run, "doc_id long, text_hash long, fp long, size int, prefix array<long>")
     first = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "text_hash")
-    return rows.groupBy("text_hash").agg(F.min(first).alias("first"), F.any_value("size").alias("size"), F.any_value("prefix").alias("prefix"))
+    return rows.groupBy("text_hash").agg(F.min(first).alias("first"), F.any_value("fp").alias("fp"), F.any_value("size").alias("size"), F.any_value("prefix").alias("prefix"))
 
 
 def keyed_rows(docs: DataFrame) -> DataFrame:
@@ -321,13 +328,26 @@ def checked(docs: DataFrame, nodes: DataFrame, pairs: DataFrame) -> DataFrame:
     return materialize(pairs.join(left, "a").join(right, "b").where(similar(F.col("sa"), F.col("sb"))).select("a", "b"), "checked")
 
 
+def fingerprint_pairs(nodes: DataFrame, tau: int = 4) -> DataFrame:
+    """Written nodes -> pairs (a, b) of texts that join all whose fingerprints are joined by links of at most ``tau`` bits: each text with the
+    least one of its fingerprint, and those of linked fingerprints."""
+    distinct = materialize(nodes.groupBy("fp").agg(F.min("text_hash").alias("head"), F.count("*").alias("n")), "fps")
+    n = distinct.count()
+    linked = materialize(links(distinct.select("fp"), tau, plan_parts(fp_sample(distinct, n), max(2, n), tau)), "linked")
+    left, right = (distinct.select(F.col("fp").alias(f"fp_{k}"), F.col("head").alias(k)) for k in "ab")
+    across = linked.select(F.col("a").alias("fp_a"), F.col("b").alias("fp_b")).join(left, "fp_a").join(right, "fp_b").select("a", "b")
+    within = nodes.select("fp", F.col("text_hash").alias("b")).join(distinct.where("n > 1").select("fp", F.col("head").alias("a")), "fp").where("a <> b").select("a", "b")
+    return within.unionByName(across)
+
+
 def copy_edges(docs: DataFrame, nodes: DataFrame) -> DataFrame:
     """Written nodes -> edges (a, b) between similar texts that join all that similar pairs join.
 
-    Similar texts share a shingle of their prefixes.  First each text is compared with the least text of each shingle, which settles
-    large groups in one pair a member.  Then all pairs of a shingle whose texts are not yet in one class are compared; pairs within
-    a class could join nothing more.
+    First come the links between fingerprints.  What these miss shares a shingle of its prefixes: each text is compared with the least
+    text of each shingle, which settles large groups in one pair a member, then all pairs of a shingle whose texts are not yet in one
+    class are compared; pairs within a class could join nothing more.
     """
+    near = materialize(fingerprint_pairs(nodes), "near")
     rows = nodes.select("text_hash", "size", F.posexplode("prefix").alias("at", "shingle"))
     repeated = rows.groupBy("shingle").agg(F.min("text_hash").alias("head"), F.count("*").alias("n")).where("n > 1").drop("n")
     shared = materialize(rows.join(repeated, "shingle"), "shared")
@@ -335,7 +355,8 @@ def copy_edges(docs: DataFrame, nodes: DataFrame) -> DataFrame:
     ok = may_be_similar(F.col("size"), F.col("at"), F.col("head_size"), F.col("head_at"))
     stars = materialize(shared.where("text_hash <> head").join(heads, "shingle").where(ok).select(F.col("head").alias("a"), F.col("text_hash").alias("b")).distinct(), "stars")
     held = materialize(shared.groupBy("text_hash").agg(F.any_value("size").alias("size"), F.transform(F.array_sort(F.collect_list(F.struct("at", "shingle"))), lambda x: x["shingle"]).alias("some")), "held")
-    first = checked(docs, nodes, materialize(with_enough(stars, held), "likely"))
+    likely = with_enough(stars, held).unionByName(near).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    first = checked(docs, nodes, materialize(likely, "likely"))
     labels = contract(first)
     own = shared.join(labels.select(F.col("node").alias("text_hash"), "label"), "text_hash", "left").select("shingle", "text_hash", "size", "at", F.coalesce("label", "text_hash").alias("class"))
     own = materialize(own, "own")
@@ -357,8 +378,8 @@ def fp_sample(distinct: DataFrame, n: int) -> np.ndarray:
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """Of each class of near copies (five-word shingles at a similarity of 0.8 or more, and what these join) the first row by
-    (doc_id, hash of the text) stays, nulls first; columns as they were."""
+    """Of each class of near copies (five-word shingles at a similarity of 0.8 or more, and what these join; candidates from fingerprints,
+    then from first shingles) the first row by (doc_id, hash of the text) stays, nulls first; columns as they were."""
     nodes = materialize(copy_nodes(docs), "nodes")
     labels = contract(copy_edges(docs, nodes))
     named = materialize(nodes.select("text_hash", "first").join(labels.select(F.col("node").alias("text_hash"), "label"), "text_hash"), "named")
