@@ -71,6 +71,20 @@ def scan_knn_join(q: DataFrame, points: DataFrame, spec: PointSpec, k: int, wher
     return reduce(DataFrame.unionByName, parts)
 
 
+def bounded_scan_join(q: DataFrame, points: DataFrame, spec: PointSpec, near: DataFrame, k: int, metric: str = "l2") -> DataFrame:
+    """The rows of `scan_knn_join` by one scan that looks as far as each query's answers in ``near`` (qid, pid, dist2; written), by whatever method.
+
+    Those are rows of the points, so k of them hold the k-th nearest row within their reach. Queries with fewer are scanned without a bound.
+    """
+    far = near.groupBy("qid").agg(F.when(F.size(F.collect_set("pid")) >= k, metrics.radius_of(F.max("dist2"), metric)).alias("r"))
+    bounded, _ = held(q.select("qid", *spec.queries).join(far, "qid", "left"), "auto")
+    parts = [answer(cells.pairs_within(part, points, spec, metric), k) for part in query_blocks(bounded, cells.MOST)]
+    open_ = bounded.where("r is null").drop("r")
+    if not open_.isEmpty():
+        parts.append(scan_knn_join(open_, points, spec, k, metric=metric))
+    return reduce(DataFrame.unionByName, parts)
+
+
 # -- rings around pivots --------------------------------------------------------------------------------------------------
 #: Keys of one pivot's rings lie within a stride; distances must stay below it.
 STRIDE = 1 << 40

@@ -11,7 +11,7 @@ import uuid
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .index import _LOCAL, CurveIndex, keyed, settle, shared_folder, summarize, write_keys
+from .index import _LOCAL, CurveIndex, keyed, settle, shared_folder, summarize_keys, write_keys
 from .rank import leading
 
 MAX_GROWTH = 4.0
@@ -49,8 +49,7 @@ def _rewrite(idx: CurveIndex, touched: DataFrame, rows: DataFrame) -> CurveIndex
     sorted_ = rows.select(*cols).repartition("run", "bucket").sortWithinPartitions("run", "bucket", "z", "pid")
     numbered = sorted_.withColumn("ord", F.monotonically_increasing_id().bitwiseAND(F.lit(_LOCAL))).withColumn("version", F.lit(turn))
     numbered.write.mode("append").partitionBy("version", "run", "bucket").parquet(f"{idx.path}/rows")
-    write_keys(idx.all_rows().where(F.col("version") == turn), idx.path, turn)
-    fresh = summarize(idx.all_rows().where(F.col("version") == turn))
+    fresh = summarize_keys(write_keys(idx.all_rows().where(F.col("version") == turn), idx.path, turn))
     kept = idx.directory.join(touched, ["run", "bucket"], "left_anti").select(fresh.columns)
     kept.unionByName(fresh).coalesce(1).write.parquet(f"{idx.path}/directory/{turn:06d}")
     return CurveIndex.load(spark, idx.path, spec, idx.vectors, turn, idx.curve)

@@ -7,8 +7,8 @@ from conftest import same_rows
 from pyspark.sql import functions as F
 
 from curveknn.functions.grid import PointSpec
-from curveknn.operators import baseline, cells, exact, filtered
-from curveknn.operators.index import CurveIndex
+from curveknn.operators import baseline, cells, exact, filtered, knn
+from curveknn.operators.index import CurveIndex, summarize
 from curveknn.plans import queries
 from curveknn.plans.oracles import ORACLES
 
@@ -134,3 +134,46 @@ def test_bench_cube_builds_one_index(spark, sf, monkeypatch):
     monkeypatch.setattr(CurveIndex, "build", lambda *a, **kw: built.append(a) or build(*a, **kw))
     queries.QUERIES["q_bench_cube"](spark, sf)
     assert len(built) == 1
+
+
+@pytest.mark.parametrize("metric", ["l2", "l1"])
+def test_bounded_scan_is_exact_whatever_the_answers(spark, metric):
+    """Answers that are near, far, too few, repeated or missing bound the scan; none changes what it finds."""
+    pts, k = cloud(), 5
+    every = brute(pts, QS, len(pts), metric=metric)
+    near = {0: every[0][:k], 1: every[1][3 : 3 + k], 2: every[2][-k:], 3: every[3][: k - 1], 4: [every[4][0]] * k, 5: every[5][:: len(pts) // k]}
+    given = spark.createDataFrame([(j, i, x) for j, rows in near.items() for i, x in rows], "qid long, pid long, dist2 long")
+    got = baseline.bounded_scan_join(asked(spark, QS), frame(spark, pts), SPEC, given, k, metric)
+    assert found(got) == brute(pts, QS, k, metric=metric)
+
+
+@pytest.mark.parametrize("n", [0, 4, 5])
+def test_bounded_scan_of_few_rows(spark, n):
+    pts = [(3, 900)] * n
+    near = knn.curve_knn(asked(spark, QS), CurveIndex.build(frame(spark, pts), SPEC, alpha=1, buckets=2), 5)
+    assert found(baseline.bounded_scan_join(asked(spark, QS), frame(spark, pts), SPEC, near, 5)) == brute(pts, QS, 5)
+
+
+def once(spark, sf, duck, monkeypatch, name):
+    """The query on a fresh session's terms: what it builds, with no search for radii allowed."""
+    built, build = [], CurveIndex.build
+    monkeypatch.setattr(queries, "_HELD", {})
+    monkeypatch.setattr(CurveIndex, "build", lambda points, spec, *a, **kw: built.append(spec) or build(points, spec, *a, **kw))
+    monkeypatch.setattr(cells, "radii", lambda *a, **kw: pytest.fail("radii were searched beside answers that bound the scan"))
+    same_rows(queries.QUERIES[name](spark, sf).toPandas(), duck.sql(ORACLES[name]).df())
+    return built
+
+
+def test_ratio_summary_scans_within_its_answers(spark, sf, duck, large, monkeypatch):
+    assert [spec.attrs for spec in once(spark, sf, duck, monkeypatch, "q_ratio_summary")] == [()]
+
+
+def test_index_rows_are_sorted_once(spark, sf):
+    """Beyond the order of the runs the writer asks for no sort of its own; rows, directory and keys agree."""
+    idx = CurveIndex.build(frame(spark, cloud()), SPEC, alpha=2, buckets=4)
+    spark.catalog.clearCache()
+    ran = [e.physicalPlanDescription() for e in map(spark._jsparkSession.sharedState().statusStore().executionsList().apply, range(spark._jsparkSession.sharedState().statusStore().executionsList().size()))]
+    writes = [p for p in ran if "monotonically_increasing_id" in p and idx.path.split("/")[-1] in p]
+    assert len(writes) == 1 and writes[0].split("== Initial Plan ==")[-1].split("\n\n")[0].count("Sort (") == 1
+    want = sorted(map(tuple, summarize(idx.all_rows()).collect()))
+    assert sorted(map(tuple, idx.directory.select("version", "run", "bucket", "z_min", "z_max", "n", "ord_min").collect())) == want
