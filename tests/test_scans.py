@@ -177,3 +177,7 @@ def test_index_rows_are_sorted_once(spark, sf):
     assert len(writes) == 1 and writes[0].split("== Initial Plan ==")[-1].split("\n\n")[0].count("Sort (") == 1
     want = sorted(map(tuple, summarize(idx.all_rows()).collect()))
     assert sorted(map(tuple, idx.directory.select("version", "run", "bucket", "z_min", "z_max", "n", "ord_min").collect())) == want
+
+
+def test_recall_scans_within_its_answers(spark, sf, duck, large, monkeypatch):
+    assert [spec.attrs for spec in once(spark, sf, duck, monkeypatch, "q_recall")] == [()]
