@@ -22,6 +22,16 @@ def leading(condition: Callable[[Column], Column]) -> Column:
     return F.when(whole >= F.size("buckets"), F.size("buckets")).otherwise(whole + F.size(F.filter(rest, condition)))
 
 
+def leading_of(entries: str, key: Callable[[Column], Column], condition: Callable[[Column], Column]) -> Column:
+    """The same for a sorted array column that is not empty, by the keys of its entries: the last ones of chunks of about its root are asked first, then one chunk."""
+    n = F.size(entries)
+    chunk = F.ceil(F.sqrt(n)).cast("int")
+    chunks = F.sequence(F.lit(0), F.floor((n - 1) / chunk).cast("int"))
+    whole = F.size(F.filter(chunks, lambda i: condition(key(F.get(entries, F.least((i + 1) * chunk, n) - 1))))) * chunk
+    rest = F.slice(entries, F.least(whole, n - 1) + 1, chunk)
+    return F.when(whole >= n, n).otherwise(whole + F.size(F.filter(rest, lambda e: condition(key(e)))))
+
+
 def small(df: DataFrame, plan: str) -> DataFrame:
     return F.broadcast(df) if plan == "broadcast" else df
 
@@ -41,9 +51,9 @@ def ranks(probes: DataFrame, idx: CurveIndex, plan: str = "broadcast") -> DataFr
     b = F.get(F.col("buckets"), F.least(leading(lambda x: passed(x["z_max"])), F.size("buckets") - 1))
     located = probes.join(F.broadcast(idx.guide()), "run").select(*keep, "total", b.alias("_bk")).select(*keep, "total", "_bk.bucket", "_bk.base", "_bk.ord_min")
     inside = located.where("bucket >= 0")  # the comparison lets Spark prune partitions by what the probes need
-    post = F.get(F.col("fences"), F.least(F.size(F.filter("fences", lambda f: passed(f["z_max"]))), F.size("fences") - 1))
+    post = F.get(F.col("fences"), F.least(leading_of("fences", lambda f: f["z_max"], passed), F.size("fences") - 1))
     at_block = idx.fences.select("run", "bucket", "fences").join(small(inside, plan), ["run", "bucket"]).withColumn("blk", post["blk"]).drop("fences").where("blk >= 0")
-    below = F.size(F.filter("zs", passed))
+    below = leading_of("zs", lambda z: z, passed)
     return idx.keys.select("run", "bucket", "blk", "zs", "o").join(small(at_block, plan), ["run", "bucket", "blk"]).select(*keep, "total", (F.col("base") + F.col("o") - F.col("ord_min") + below).alias("rank"))
 
 

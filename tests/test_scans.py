@@ -7,7 +7,7 @@ from conftest import same_rows
 from pyspark.sql import functions as F
 
 from curveknn.functions.grid import PointSpec
-from curveknn.operators import baseline, cells, exact, filtered, knn
+from curveknn.operators import baseline, cells, exact, filtered, knn, rank
 from curveknn.operators.index import CurveIndex, summarize
 from curveknn.plans import queries
 from curveknn.plans.oracles import ORACLES
@@ -181,3 +181,14 @@ def test_index_rows_are_sorted_once(spark, sf):
 
 def test_recall_scans_within_its_answers(spark, sf, duck, large, monkeypatch):
     assert [spec.attrs for spec in once(spark, sf, duck, monkeypatch, "q_recall")] == [()]
+
+
+@pytest.mark.parametrize("n", [1, 2, 3, 8, 9, 10, 511, 512])
+def test_places_in_sorted_arrays_take_two_short_scans(spark, n):
+    """Keys that repeat, probes below, at, between and above them; about two roots of the entries are compared, not all."""
+    zs = sorted(3 * (i // 2) for i in range(n))
+    probes = sorted({p for z in zs[:: max(1, n // 40)] + [zs[-1]] for p in (z - 1, z, z + 1)})
+    rows = spark.createDataFrame([(p, zs, [(i, z) for i, z in enumerate(zs)]) for p in probes], "key long, zs array<long>, fences array<struct<blk:bigint,z_max:bigint>>").repartition(2)
+    below, upto = (lambda z: z < F.col("key")), (lambda z: z <= F.col("key"))
+    got = rows.select("key", rank.leading_of("zs", lambda z: z, below).alias("a"), rank.leading_of("fences", lambda f: f["z_max"], upto).alias("b")).collect()
+    assert {r.key: (r.a, r.b) for r in got} == {p: (sum(z < p for z in zs), sum(z <= p for z in zs)) for p in probes}
