@@ -15,7 +15,7 @@ from ..functions import metric as metrics
 from ..functions.box import clamp
 from ..functions.grid import PointSpec
 from . import point, rank, topk
-from .index import BLOCK_BITS, CurveIndex, settle, shift_array, with_key
+from .index import BLOCK_BITS, CurveIndex, settle, shift_array, spread, with_key
 
 
 def local(spark: SparkSession, rows: pa.Table, like: T.StructType) -> DataFrame:
@@ -47,7 +47,7 @@ def held(df: DataFrame, plan: str, most: int | None = None) -> tuple[DataFrame,
         rows = df.limit(most + 1).toArrow()
         if rows.num_rows <= most:
             return local(df.sparkSession, rows, df.schema), "broadcast"
-    return settle(df), "shuffle"
+    return spread(settle(df)), "shuffle"
 
 
 def with_runs(q: DataFrame, idx: CurveIndex, runs: Iterable[int] | None = None) -> DataFrame:

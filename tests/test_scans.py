@@ -192,3 +192,9 @@ def test_places_in_sorted_arrays_take_two_short_scans(spark, n):
     below, upto = (lambda z: z < F.col("key")), (lambda z: z <= F.col("key"))
     got = rows.select("key", rank.leading_of("zs", lambda z: z, below).alias("a"), rank.leading_of("fences", lambda f: f["z_max"], upto).alias("b")).collect()
     assert {r.key: (r.a, r.b) for r in got} == {p: (sum(z < p for z in zs), sum(z <= p for z in zs)) for p in probes}
+
+
+def test_written_queries_are_dealt_over_all_cores(spark):
+    one = spark.range(100).coalesce(1)
+    dealt, plan = knn.held(one, "auto", 10)
+    assert plan == "shuffle" and dealt.rdd.getNumPartitions() == spark.sparkContext.defaultParallelism and dealt.count() == 100
