@@ -217,6 +217,17 @@ def _first_depth(total: int, k: int, n: int, need: int) -> int:
     return min(total, int(total * (2 * k / (max(1, total) * comb(n, need))) ** (1 / need)) + 1)
 
 
+def contenders(met: DataFrame, k: int) -> DataFrame:
+    """met(qid, pid, dist2, least, most) without rows that k others of their query precede in every list, whatever the turns.
+
+    least, most: of a row's distances from the query in the lists, each over a length that is the list's own. If k rows have no such share above
+    t, rows with all shares above t come after them in all lists, so their turns need not be found.
+    """
+    first = topk.per_group(met.select("qid", F.col("most").alias("dist2"), "pid"), k, ["qid"])
+    bound = first.groupBy("qid").agg(F.max("dist2").alias("t"), F.count("*").alias("n"))
+    return met.join(bound, "qid").where((F.col("n") < k) | (F.col("least") <= F.col("t"))).select("qid", "pid", "dist2")
+
+
 def rankagg_knn(q: DataFrame | Iterable[Sequence[int]], lists: CurveIndex, k: int, stop: str = "majority", minfreq: float = 0.5) -> DataFrame:
     """Two cursors in each list start at the query's place and move apart, the nearer row first (ties: the lower side, then by distance in the list).
 
@@ -224,7 +235,8 @@ def rankagg_knn(q: DataFrame | Iterable[Sequence[int]], lists: CurveIndex, k: in
     threshold: the cursors move on until the k-th distance met is below what an unmet row must have (exact).
     Cursors of all open queries move in steps. What they have passed is known from the lists' fences as a range of keys, so only as many lists are
     read as it takes to meet every row that enough cursors passed, and a row is kept if it lies in enough of the ranges. A kept row's turn
-    in a list follows from its position and that of the key as far on the other side of the query.
+    in a list follows from its position and that of the key as far on the other side of the query; it is found for rows that k others do not
+    precede in every list.
     """
     spec, n = lists.spec, lists.n_runs
     need = min(int(n * minfreq) + 1, n) if stop == "majority" else n
@@ -242,22 +254,26 @@ def rankagg_knn(q: DataFrame | Iterable[Sequence[int]], lists: CurveIndex, k: in
         passed = key_bounds(open_.withColumns({"p_from": F.greatest(F.col("s") - side, F.lit(0)), "p_to": F.least(F.col("s") + side, F.col("size"))}), lists, plan)
         below, above = F.col("u") - F.col("lo"), F.col("hi") - F.col("u")
         gap = F.when(F.col("lo").isNotNull() & F.col("hi").isNotNull(), F.greatest(below, above)) if stop == "majority" else F.least(below, above)
-        ranges = passed.groupBy("qid").agg(*[F.max(F.when(F.col("run") == i, c)).alias(f"{name}{i}") for i in range(n) for name, c in (("u", F.col("u")), ("g", gap))])
+        kept = {"u": F.col("u"), "g": gap} | ({"w": F.greatest(below, above, F.lit(1))} if stop == "majority" else {})
+        ranges = passed.groupBy("qid").agg(*[F.max(F.when(F.col("run") == i, c)).alias(f"{name}{i}") for i in range(n) for name, c in kept.items()])
         ranges, plan = held(ranges, plan)
         spans = open_.where(F.col("run") <= n - need).select("qid", *spec.queries, "run", F.greatest(F.col("s") - far, F.lit(0)).alias("p_from"), F.least(F.col("s") + far, F.col("size")).alias("p_to"))
         blocks = spans.join(small(ranges, plan), "qid")
         how = plan if open_.count() * (far * 2 >> BLOCK_BITS) <= MAX_BROADCAST else "shuffle"
         inside = [F.col(f"g{i}").isNull() | ((F.abs(z - F.col(f"u{i}")) <= F.col(f"g{i}")) if stop == "majority" else (F.abs(z - F.col(f"u{i}")) < F.col(f"g{i}"))) for i, z in enumerate(along)]
         enough = reduce(lambda a, b: a + b, [c.cast("int") for c in inside]) >= need
-        met = scan(blocks, lists, how, by_block=True).where(enough).select("qid", "pid", _measure(spec).alias("dist2"))
+        away = [F.abs(z - F.col(f"u{i}")) / F.col(f"w{i}") for i, z in enumerate(along)] if stop == "majority" else []
+        shares = [F.array_min(F.array(*away)).alias("least"), F.array_max(F.array(*away)).alias("most")] if away else []
+        met = scan(blocks, lists, how, by_block=True).where(enough).select("qid", "pid", _measure(spec).alias("dist2"), *shares)
         met = met if need == n else met.distinct()
         if stop == "majority":
-            met = settle(met, "met")
-            turns = lists.positions().select("run", "pid", "z", "pos").join(met, "pid").join(small(open_.select("qid", "run", "u"), plan), ["qid", "run"])
+            met = contenders(settle(met, "met"), k)
+            turns = met.join(lists.positions().select("run", "pid", "z", "pos"), "pid").join(small(open_.select("qid", "run", "u"), plan), ["qid", "run"])
             turns = settle(turns.withColumn("key", 2 * F.col("u") - F.col("z")), "turns")
             other = ranks(turns.select("qid", "run", "key").distinct().withColumn("closed", F.lit(False)), lists, "shuffle").select("qid", "run", "key", F.col("rank").alias("across"))
             rho = F.when(F.col("z") < F.col("u"), F.col("across") - F.col("pos")).otherwise(F.col("pos") - F.col("across") + 1).cast("int")
-            met = turns.join(other, ["qid", "run", "key"]).withColumn("rho", rho).groupBy("qid", "pid", "dist2").agg(F.element_at(F.sort_array(F.collect_list("rho")), need).alias("score")).where(F.col("score") <= depth)
+            met = turns.join(other, ["qid", "run", "key"]).withColumn("rho", rho).groupBy("qid", "pid", "dist2").agg(*[F.max(F.when(F.col("run") == i, F.col("rho"))).alias(f"rho{i}") for i in range(n)])
+            met = met.select("qid", "pid", "dist2", F.element_at(F.sort_array(F.array(*[f"rho{i}" for i in range(n)])), need).alias("score")).where(F.col("score") <= depth)
             best = settle(met.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("score", "pid"))).where(F.col("rank") <= k), "best")
             ready = best.groupBy("qid").agg(F.count("*").alias("n")).where(F.lit(depth >= total) | (F.col("n") >= min(k, total))).select("qid")
         else:

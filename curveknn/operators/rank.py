@@ -17,19 +17,20 @@ SHORT = 8
 
 def leading(condition: Callable[[Column], Column]) -> Column:
     """How many of a run's buckets, in order, fulfil a condition that no bucket fulfils after one that does not."""
-    whole = F.size(F.filter("tops", condition)) * F.col("chunk")
-    rest = F.slice(F.col("buckets"), F.least(whole, F.size("buckets") - 1) + 1, F.col("chunk"))
-    return F.when(whole >= F.size("buckets"), F.size("buckets")).otherwise(whole + F.size(F.filter(rest, condition)))
+    return leading_of("buckets", lambda b: b, condition)
+
+
+#: Steps of a search in a sorted array, halved each time; an array has fewer than 2^31 entries.
+_STEPS = [1 << i for i in range(30, -1, -1)]
 
 
 def leading_of(entries: str, key: Callable[[Column], Column], condition: Callable[[Column], Column]) -> Column:
-    """The same for a sorted array column that is not empty, by the keys of its entries: the last ones of chunks of about its root are asked first, then one chunk."""
-    n = F.size(entries)
-    chunk = F.ceil(F.sqrt(n)).cast("int")
-    chunks = F.sequence(F.lit(0), F.floor((n - 1) / chunk).cast("int"))
-    whole = F.size(F.filter(chunks, lambda i: condition(key(F.get(entries, F.least((i + 1) * chunk, n) - 1))))) * chunk
-    rest = F.slice(entries, F.least(whole, n - 1) + 1, chunk)
-    return F.when(whole >= n, n).otherwise(whole + F.size(F.filter(rest, lambda e: condition(key(e)))))
+    """The same for a sorted array column, by the keys of its entries: a search by halved steps. Each step asks one entry, the array is never copied."""
+
+    def step(at: Column, by: Column) -> Column:
+        return F.when((at + by <= F.size(entries)) & condition(key(F.get(F.col(entries), at + by - 1))), at + by).otherwise(at)
+
+    return F.aggregate(F.array(*map(F.lit, _STEPS)), F.lit(0), step)
 
 
 def small(df: DataFrame, plan: str) -> DataFrame:
@@ -40,7 +41,8 @@ def ranks(probes: DataFrame, idx: CurveIndex, plan: str = "broadcast") -> DataFr
     """probes(run, key, closed, ...) -> the same with rank: rows of the run with a key below (closed: or equal to) the probe's, and total.
 
     Guide, then the bucket's fences, then the block's keys: each step is an equi-join that keeps one row a probe, so nothing is
-    aggregated. Few probes are broadcast; many are shuffled with the buckets, where Spark can split a bucket that many ask for.
+    aggregated. Few probes are broadcast; many are shuffled with the buckets, where Spark can split a bucket that many ask for. A merge
+    join holds its right rows of one key in the heap and never spills them: that is the bucket's or block's one row, not all probes of it.
     """
     keep = probes.columns
 
@@ -49,13 +51,18 @@ def ranks(probes: DataFrame, idx: CurveIndex, plan: str = "broadcast") -> DataFr
 
     # a key beyond all rows goes to the last block, all of which is below it
     b = F.get(F.col("buckets"), F.least(leading(lambda x: passed(x["z_max"])), F.size("buckets") - 1))
-    located = probes.join(F.broadcast(idx.guide()), "run").select(*keep, "total", b.alias("_bk")).select(*keep, "total", "_bk.bucket", "_bk.base", "_bk.ord_min")
+    # exploded, since a filter on a plain column would go below it and search again
+    located = probes.join(F.broadcast(idx.guide()), "run").select(*keep, "total", F.explode(F.array(b)).alias("_bk")).select(*keep, "total", "_bk.bucket", "_bk.base", "_bk.ord_min")
     inside = located.where("bucket >= 0")  # the comparison lets Spark prune partitions by what the probes need
-    post = F.get(F.col("fences"), F.least(leading_of("fences", lambda f: f["z_max"], passed), F.size("fences") - 1))
-    at_block = idx.fences.select("run", "bucket", "fences").join(small(inside, plan), ["run", "bucket"]).withColumn("blk", post["blk"]).drop("fences").where("blk >= 0")
+    blk = F.col("first") + F.least(leading_of("tops", lambda z: z, passed), F.size("tops") - 1)
+    at_block = small(inside, plan).join(fence_keys(idx), ["run", "bucket"]).select(*inside.columns, F.explode(F.array(blk)).alias("blk")).where("blk >= 0")
     below = leading_of("zs", lambda z: z, passed)
-    return idx.keys.select("run", "bucket", "blk", "zs", "o").join(small(at_block, plan), ["run", "bucket", "blk"]).select(*keep, "total", (F.col("base") + F.col("o") - F.col("ord_min") + below).alias("rank"))
+    return small(at_block, plan).join(idx.keys.select("run", "bucket", "blk", "zs", "o"), ["run", "bucket", "blk"]).select(*keep, "total", (F.col("base") + F.col("o") - F.col("ord_min") + below).alias("rank"))
+
 
+def fence_keys(idx: CurveIndex) -> DataFrame:
+    """A row for each bucket: its first block, and the last keys of it and those that follow; a join copies them for each probe."""
+    return idx.fences.select("run", "bucket", F.col("fences")[0]["blk"].alias("first"), F.col("fences.z_max").alias("tops"))
 
 
 def located(spans: DataFrame, idx: CurveIndex) -> DataFrame:
@@ -79,9 +86,9 @@ def key_bounds(spans: DataFrame, idx: CurveIndex, plan: str = "broadcast") -> Da
     ends = spans.withColumn("_e", F.explode(at)).select(*keep, F.col("_e.side").alias("side"), F.col("_e.p").alias("_p"))
     ends = ends.select(*[F.col(c).alias(f"_{c}") if c in ("p_from", "p_to") else F.col(c) for c in keep], "side", F.col("_p").alias("p_from"), (F.col("_p") + 1).alias("p_to"))
     met = located(ends, idx).drop("p_from", "p_to").join(F.broadcast(idx.directory.select("run", "bucket", "z_min")), ["run", "bucket"])
-    posts = idx.fences.select("run", "bucket", "fences").join(small(met, plan), ["run", "bucket"])
-    place = (F.shiftright("o1", BLOCK_BITS) - F.col("fences")[0]["blk"]).cast("int")
-    z = F.when(F.col("side") == 1, F.get("fences", place)["z_max"]).when(place == 0, F.col("z_min")).otherwise(F.get("fences", F.greatest(place - 1, F.lit(0)))["z_max"])
+    posts = small(met, plan).join(fence_keys(idx), ["run", "bucket"])
+    place = (F.shiftright("o1", BLOCK_BITS) - F.col("first")).cast("int")
+    z = F.when(F.col("side") == 1, F.get("tops", place)).when(place == 0, F.col("z_min")).otherwise(F.get("tops", F.greatest(place - 1, F.lit(0))))
     names = [f"_{c}" if c in ("p_from", "p_to") else c for c in keep]
     both = posts.select(*names, "side", z.alias("_z")).groupBy(*names).agg(F.max(F.when(F.col("side") == 0, F.col("_z"))).alias("lo"), F.max(F.when(F.col("side") == 1, F.col("_z"))).alias("hi"))
     cut = both.withColumns({"lo": F.when(F.col("_p_from") > 0, F.col("lo")), "hi": F.when(F.col("_p_to") < F.col("size"), F.col("hi"))})
@@ -102,7 +109,8 @@ def scan(spans: DataFrame, idx: CurveIndex, plan: str = "broadcast", most: int |
     local, keep = located(spans, idx), spans.columns
     columns = [*keep, "z", "pid", *idx.spec.coords, *idx.spec.attrs, (F.col("ord") + F.col("off")).alias("pos")]
     short = (local if by_block else local.where(blocks_read() <= SHORT)).withColumn("blk", F.explode(F.sequence(F.shiftright("o1", BLOCK_BITS), F.shiftright("o2", BLOCK_BITS))))
-    out = idx.rows.join(small(short, plan), ["run", "bucket", "blk"]).where("ord between o1 and o2").select(*columns)
+    # a merge join holds the right rows of one key: those of a block, not all spans that meet it
+    out = small(short, plan).join(idx.rows, ["run", "bucket", "blk"]).where("ord between o1 and o2").select(*columns)
     if by_block or most is not None and most <= (SHORT - 1) << BLOCK_BITS:
         return out
     long = local.where(blocks_read() > SHORT)

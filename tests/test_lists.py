@@ -5,7 +5,7 @@ import random
 import pytest
 
 from curveknn.functions.grid import PointSpec
-from curveknn.operators import baseline, index
+from curveknn.operators import baseline, index, rank
 
 SPEC = PointSpec(2, 10)
 QS = [(0, 0), (500, 500), (8, 905), (-50, 2000), (501, 499)]
@@ -52,3 +52,48 @@ def test_lists_hold_no_attributes_and_leave_no_shuffle_files(spark, monkeypatch)
     for r in lists.rows.collect():
         assert r.z == sum(a * b for a, b in zip((r.y1, r.y2), lists.vectors[r.run]))
     assert lists.rows.count() == 400 * len(lists.vectors)
+
+
+def test_turns_are_found_for_rows_that_k_others_do_not_precede(spark, monkeypatch):
+    """Fewer turns are written than rows met in all lists, and no row that counts is missing."""
+    pts = cloud(3000)
+    rows = spark.createDataFrame([(i, *p) for i, p in enumerate(pts)], "pid long, y1 long, y2 long")
+    for n in (2, 3):
+        lists, written = baseline.build_projections(rows, SPEC, n), {"met": 0, "turns": 0}
+
+        def counted(df, name="step", settle=index.settle):
+            out = settle(df, name)
+            if name in written:
+                written[name] += out.count()
+            return out
+
+        monkeypatch.setattr(baseline, "settle", counted)
+        got = {}
+        for r in baseline.rankagg_knn(QS, lists, 5).orderBy("qid", "rank").collect():
+            got.setdefault(r.qid, []).append((r.pid, r.score))
+        assert got == {j: by_hand(pts, q, 5, lists.vectors) for j, q in enumerate(QS)}
+        assert 0 < written["turns"] < 0.9 * n * written["met"]
+
+
+def test_merge_joins_hold_rows_of_the_index_not_all_probes(spark):
+    """The right side of a merge join is held in the heap for one key: a bucket's or block's rows, however many probes and spans ask for it."""
+    rows = spark.createDataFrame([(i, *p) for i, p in enumerate(cloud(3000))], "pid long, y1 long, y2 long")
+    lists, most = baseline.build_projections(rows, SPEC, 2), "spark.sql.autoBroadcastJoinThreshold"
+    probes = spark.range(4000).selectExpr("cast(id % 2 AS int) AS run", "id * 500 - 1000000 AS key", "id % 3 = 0 AS closed")
+    spans = spark.range(50).selectExpr("id AS qid", "cast(id % 2 AS int) AS run", "id * 50 AS p_from", "id * 50 + 700 AS p_to", "3030L AS size")
+    before = spark.conf.get(most)
+    spark.conf.set(most, -1)
+    try:
+        for df, own in ((rank.ranks(probes, lists, "shuffle"), "key"), (rank.scan(spans, lists, "shuffle", by_block=True), "p_from"), (rank.key_bounds(spans, lists, "shuffle"), "_p_from")):
+            nodes, joins = [df._jdf.queryExecution().sparkPlan()], []
+            while nodes:
+                node = nodes.pop()
+                nodes += [node.children().apply(i) for i in range(node.children().size())]
+                if node.nodeName() == "SortMergeJoin":
+                    joins.append([own in [side.output().apply(i).name() for i in range(side.output().size())] for side in (node.left(), node.right())])
+            assert joins and all(j == [True, False] for j in joins)
+        zs = {run: [r.z for r in lists.rows.where(f"run = {run}").select("z").collect()] for run in (0, 1)}
+        for r in rank.ranks(probes.where("key % 37 = 0"), lists, "shuffle").collect():
+            assert r.rank == sum(z <= r.key if r.closed else z < r.key for z in zs[r.run])
+    finally:
+        spark.conf.set(most, before)
